@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from votemine.llm import ann, chat_format, decontaminate, language_id, mixing, simhash, suffix_dedup, token_counts, url_rules
+from votemine.llm import ann, chat_format, decontaminate, dom_extract, language_id, mixing, simhash, suffix_dedup, token_counts, url_rules
 from votemine.llm.common import table
 
 
@@ -18,6 +18,10 @@ def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_format.digest_turns(chat_format.format_turns(rows))
 
 
+def op2_dom_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return dom_extract.extract(table(spark, sf_dir, "pages"))
+
+
 def op3_ann(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ann.search(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
 
@@ -52,6 +56,7 @@ def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_chat_format": op1_chat_format,
+    "op2_dom_extract": op2_dom_extract,
     "op3_ann": op3_ann,
     "op4_suffix_dedup": op4_suffix_dedup,
     "op5_simhash": op5_simhash,
