@@ -28,7 +28,7 @@ from votemine.llm.common import Rolling, WordHashes, cut, mix64
 SLACK = 16
 _WORDS_RE = r"[^\x20\x09-\x0D]+"
 _SUFFIX = ["key", "r0", "r1", "l0", "l1", "doc_id", "pos"]
-_FOUND = "doc_id long, start int, stop int, first_doc long, later boolean, open_window long"
+_FOUND = "doc_id long, start int, stop int, later boolean, open_window long"
 
 
 def _pack(bytes_: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -117,60 +117,63 @@ def windows_of(rows: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.
     return np.concatenate(number), np.concatenate(offset), np.concatenate(value)
 
 
-def settle(rows: dict[str, np.ndarray], length: int) -> tuple[np.ndarray, ...]:
-    """doc, start, stop, first_doc, later of the repeated stretches of complete runs of equal grams."""
+def settle(rows: dict[str, np.ndarray], length: int, border: bool = False) -> tuple[tuple[np.ndarray, ...], tuple[np.ndarray, ...]]:
+    """Repeated stretches (doc, start, stop, later) among runs of equal grams, and the windows left open.
+
+    Complete runs leave nothing open. Of runs at a border, windows seen in one document only stay open, and of every
+    other window its first occurrence, marked as repeated: another range may hold more of them, or an earlier one.
+    """
     number, offset, value = windows_of(rows)
     order = np.argsort(value, kind="stable")
-    same = value[order][1:] == value[order][:-1]
-    twice = np.r_[same, False] | np.r_[False, same]
-    pick = order[twice]
-    number, offset, value = number[pick], offset[pick], value[pick]
+    if not border:
+        same = value[order][1:] == value[order][:-1]
+        order = order[np.r_[same, False] | np.r_[False, same]]
+    number, offset, value = number[order], offset[order], value[order]
     doc, start = rows["doc_id"][number], rows["pos"][number] - offset
     order = np.lexsort((start, doc, value))
     number, offset, value, doc, start = (x[order] for x in (number, offset, value, doc, start))
     head = np.flatnonzero(np.r_[True, value[1:] != value[:-1]]) if len(value) else np.zeros(0, dtype=np.int64)
-    group = np.repeat(np.arange(len(head)), np.diff(np.r_[head, len(value)]))
-    first = doc[head][group] if len(head) else doc
-    last = doc[np.r_[head[1:], len(value)] - 1][group] if len(head) else doc
+    size = np.diff(np.r_[head, len(value)])
+    cross = np.repeat(doc[head] != doc[np.r_[head[1:], len(value)] - 1] if len(head) else np.zeros(0, dtype=bool), size)
     later = np.ones(len(value), dtype=bool)
     later[head] = False
-    return stretches(*(x[first != last] for x in (number, offset, doc, start, first, later)), length)
+    left = (~cross | ~later) if border else np.zeros(len(value), dtype=bool)
+    return stretches(*(x[cross] for x in (number, offset, doc, start, later)), length), (doc[left], start[left], cross[left], value[left])
 
 
-def stretches(number, offset, doc, start, first, later, length) -> tuple[np.ndarray, ...]:
+def stretches(number, offset, doc, start, later, length) -> tuple[np.ndarray, ...]:
     """Windows of one row that follow each other, with the same standing, as one stretch."""
     if not len(number):
         empty = np.zeros(0, dtype=np.int64)
-        return empty, empty, empty, empty, empty.astype(bool)
+        return empty, empty, empty, empty.astype(bool)
     order = np.lexsort((offset, number))
-    number, offset, doc, start, first, later = (x[order] for x in (number, offset, doc, start, first, later))
+    number, offset, doc, start, later = (x[order] for x in (number, offset, doc, start, later))
     head = np.flatnonzero(np.r_[True, (number[1:] != number[:-1]) | (offset[1:] != offset[:-1] + 1) | (later[1:] != later[:-1])])
     tail = np.r_[head[1:], len(number)] - 1
-    return doc[head], start[tail], start[head] + length, np.minimum.reduceat(first, head), later[head]
+    return doc[head], start[tail], start[head] + length, later[head]
 
 
 def compare_sorted(suffixes: DataFrame, length: int) -> DataFrame:
     """Stretches of repeated words, and the windows of runs that a range border cuts."""
 
-    def frame(doc, start, stop, first, later, window) -> pa.RecordBatch:
+    def frame(doc, start, stop, later, window) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays(
-            [pa.array(doc, pa.int64()), pa.array(start, pa.int32()), pa.array(stop, pa.int32()), pa.array(first, pa.int64()), pa.array(later, pa.bool_()), window],
-            names=["doc_id", "start", "stop", "first_doc", "later", "open_window"],
+            [pa.array(doc, pa.int64()), pa.array(start, pa.int32()), pa.array(stop, pa.int32()), pa.array(later, pa.bool_()), window],
+            names=["doc_id", "start", "stop", "later", "open_window"],
         )
 
-    def opened(rows: dict[str, np.ndarray]) -> pa.RecordBatch:
-        number, offset, value = windows_of(rows)
-        doc, start = rows["doc_id"][number], rows["pos"][number] - offset
-        return frame(doc, start, start + length, doc, np.zeros(len(doc), dtype=bool), pa.array(value.view(np.int64)))
-
-    def closed(rows: dict[str, np.ndarray]) -> pa.RecordBatch | None:
-        key = rows["key"]
-        same = key[1:] == key[:-1]
-        keep = np.r_[same, False] | np.r_[False, same]
-        if not keep.any():
-            return None
-        made = settle({k: v[keep] for k, v in rows.items()}, length)
-        return frame(*made, pa.nulls(len(made[0]), pa.int64())) if len(made[0]) else None
+    def compared(rows: dict[str, np.ndarray], border: bool) -> Iterator[pa.RecordBatch]:
+        if not border:
+            same = rows["key"][1:] == rows["key"][:-1]
+            keep = np.r_[same, False] | np.r_[False, same]
+            if not keep.any():
+                return
+            rows = {k: v[keep] for k, v in rows.items()}
+        made, (doc, start, cross, value) = settle(rows, length, border)
+        if len(made[0]):
+            yield frame(*made, pa.nulls(len(made[0]), pa.int64()))
+        if len(doc):
+            yield frame(doc, start, start + length, cross, pa.array(value.view(np.int64)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[str, np.ndarray] | None = None
@@ -187,46 +190,44 @@ def compare_sorted(suffixes: DataFrame, length: int) -> DataFrame:
             if key[0] != first_key:
                 lo = 0
             if lo and hi >= lo:  # the first run is over: another range may hold more of it
-                yield opened({k: v[:lo] for k, v in held.items()})
+                yield from compared({k: v[:lo] for k, v in held.items()}, border=True)
             if hi > lo:
-                done = closed({k: v[lo:hi] for k, v in held.items()})
-                if done is not None:
-                    yield done
+                yield from compared({k: v[lo:hi] for k, v in held.items()}, border=False)
             if hi >= lo:
                 held = {k: v[max(lo, hi):] for k, v in held.items()}
         if held is not None and len(held["key"]):
-            yield opened(held)
+            yield from compared(held, border=True)
 
     order = ["key", "r0", "r1", "l0", "l1", "doc_id"]
     return suffixes.repartitionByRange(*order).sortWithinPartitions(*order, "pos").mapInArrow(run, _FOUND)
 
 
 def repeated_spans(docs: DataFrame, length: int = 50, later_only: bool = False) -> DataFrame:
-    """doc_id, start_word, stop_word, n_words, first_doc_id: merged stretches of words of `docs(doc_id, text)`
-    in which every window of `length` words also occurs in another document.
+    """doc_id, start_word, stop_word, n_words: merged stretches of words of `docs(doc_id, text)` in which every window
+    of `length` words also occurs in another document.
 
-    first_doc_id is the smallest doc_id that holds one of the windows. With later_only, stretches that are the
-    first occurrence of their words are left out: what remains is what a deduplicated corpus drops. Words are
-    separated by ASCII white space and compared exactly. Null ids, null texts and texts under `length` words
-    have no stretches; rows that share a doc_id count as one document. Other columns are ignored.
+    With later_only, windows that are the first occurrence (by doc_id, then place) of their words do not count: what
+    remains is what a deduplicated corpus drops. Words are separated by ASCII white space and compared exactly. Null ids,
+    null texts and texts under `length` words have no stretches; rows that share a doc_id count as one document. Other
+    columns are ignored.
     """
     found = cut(compare_sorted(sparse_suffixes(docs, length), length))
-    settled = found.where("open_window is null").select("doc_id", "start", "stop", "first_doc", "later")
-    opened = found.where("open_window is not null").select("open_window", "doc_id", "start", "stop")
+    settled = found.where("open_window is null").select("doc_id", "start", "stop", "later")
+    opened = found.where("open_window is not null").withColumnRenamed("later", "crossed").select("open_window", "doc_id", "start", "stop", "crossed")
     shared = (
-        opened.groupBy("open_window").agg(F.min(F.struct("doc_id", "start")).alias("head"), F.max("doc_id").alias("most"))
-        .where("head.doc_id != most")
+        opened.groupBy("open_window").agg(F.min(F.struct("doc_id", "start")).alias("head"), F.max("doc_id").alias("most"), F.max("crossed").alias("any_crossed"), F.count("*").alias("n"))
+        .where("n > 1 and (any_crossed or head.doc_id != most)")
     )
-    joined = opened.join(shared, "open_window").select("doc_id", "start", "stop", F.col("head.doc_id").alias("first_doc"), (F.struct("doc_id", "start") != F.col("head")).alias("later"))
+    joined = opened.join(shared, "open_window").select("doc_id", "start", "stop", (F.struct("doc_id", "start") != F.col("head")).alias("later"))
     spans = settled.unionByName(joined)
     if later_only:
         spans = spans.where("later")
-    spans = spans.groupBy("doc_id", "start").agg(F.max("stop").alias("stop"), F.min("first_doc").alias("first_doc"))
+    spans = spans.groupBy("doc_id", "start").agg(F.max("stop").alias("stop"))
     before = F.max("stop").over(Window.partitionBy("doc_id").orderBy("start").rowsBetween(Window.unboundedPreceding, -1))
     islands = spans.withColumn("new", F.coalesce((F.col("start") > before).cast("int"), F.lit(1)))
     islands = islands.withColumn("island", F.sum("new").over(Window.partitionBy("doc_id").orderBy("start")))
-    merged = islands.groupBy("doc_id", "island").agg(F.min("start").alias("start_word"), F.max("stop").alias("stop_word"), F.min("first_doc").alias("first_doc_id"))
-    return merged.select("doc_id", "start_word", "stop_word", (F.col("stop_word") - F.col("start_word")).alias("n_words"), "first_doc_id")
+    merged = islands.groupBy("doc_id", "island").agg(F.min("start").alias("start_word"), F.max("stop").alias("stop_word"))
+    return merged.select("doc_id", "start_word", "stop_word", (F.col("stop_word") - F.col("start_word")).alias("n_words"))
 
 
 def without_words(text: Column, spans: Column) -> Column:
