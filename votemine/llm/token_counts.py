@@ -1,10 +1,10 @@
 """Token counts: batch encoding inside Arrow functions that return lengths only.
 
-Texts are packed into batches of about equal bytes. Texts longer than `split_chars` are cut
-where the byte-level tokenizer can never join both sides: before a blank or line feed that
-follows a printable ASCII character (a pre-token never holds white space after a non-space,
-and no special string holds white space), so the parts' counts add up to the whole's count.
-A text without such a place, and other kinds of tokenizer, are encoded uncut.
+Texts are cut where the byte-level tokenizer can never join both sides: before a blank or line feed
+that follows a character other than white space (a pre-token never holds white space after a
+non-space, and no special string holds white space), so the parts' counts add up to the whole's
+count. Counts of short parts are remembered in a bounded table, the others are encoded in batches
+of about equal bytes. Other kinds of tokenizer encode whole texts.
 """
 
 from __future__ import annotations
@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-SAFE_CUT = re.compile(r"(?<=[!-~])[ \n]")
+SAFE_CUT = re.compile(r"(?<=\S)(?=[ \n])")
 
 
 def _resolve(tokenizer: str) -> str:
@@ -63,48 +63,47 @@ def _encoder(path: str) -> tuple[Callable[[list[str]], list[int]], bool]:
     return (lambda texts: [len(x.ids) for x in tok.encode_batch_fast(texts, add_special_tokens=False)]), cuttable
 
 
-def safe_pieces(text: str, split_chars: int) -> list[str]:
-    """Parts of a text, each about split_chars long, cut at safe places only."""
-    out, at = [], 0
-    while len(text) - at > split_chars:
-        m = SAFE_CUT.search(text, at + split_chars)
-        if m is None:
-            break
-        out.append(text[at : m.start()])
-        at = m.start()
-    out.append(text[at:])
-    return out
-
-
-def lengths(texts: list[str], encode: Callable[[list[str]], list[int]], cuttable: bool, batch_bytes: int, split_chars: int) -> list[int]:
-    counts = [0] * len(texts)
-    batch, owners, held = [], [], 0
-    for i, text in enumerate(texts):
-        for piece in safe_pieces(text, split_chars) if cuttable else [text]:
-            batch.append(piece)
-            owners.append(i)
-            held += len(piece)
-            if held >= batch_bytes:
-                for k, n in zip(owners, encode(batch), strict=True):
-                    counts[k] += n
-                batch, owners, held = [], [], 0
-    if batch:
-        for k, n in zip(owners, encode(batch), strict=True):
-            counts[k] += n
-    return counts
-
-
-def token_count(text: Column, tokenizer: str = "byte_bpe_50k.json", batch_bytes: int = 1 << 18, split_chars: int = 1 << 15) -> Column:
+def in_batches(pieces: list[str], encode: Callable[[list[str]], list[int]], batch_bytes: int) -> list[int]:
+    """Counts of all pieces, encoded in batches of about batch_bytes characters."""
+    out, batch, held = [], [], 0
+    for piece in pieces:
+        batch.append(piece)
+        held += len(piece)
+        if held >= batch_bytes:
+            out += encode(batch)
+            batch, held = [], 0
+    return out + (encode(batch) if batch else [])
+
+
+def lengths(texts: list[str], encode: Callable[[list[str]], list[int]], cuttable: bool, batch_bytes: int, known: dict[str, int], keep: int) -> list[int]:
+    """Tokens of each text; `known` remembers up to `keep` short parts between calls."""
+    if not cuttable:
+        return in_batches(texts, encode, batch_bytes)
+    cut = [SAFE_CUT.split(text) for text in texts]
+    new = list({piece for pieces in cut for piece in pieces if piece not in known})
+    if len(known) + len(new) > keep:
+        known.clear()
+        new = list({piece for pieces in cut for piece in pieces})
+    known.update(zip(new, in_batches(new, encode, batch_bytes), strict=True))
+    return [sum(map(known.__getitem__, pieces)) for pieces in cut]
+
+
+def token_count(text: Column, tokenizer: str = "byte_bpe_50k.json", batch_bytes: int = 1 << 18, keep: int = 500_000) -> Column:
     """Column of token counts (null text: 0). `tokenizer` is a path, or a name known to the tokenizer files."""
 
     @F.arrow_udf("long")
     def count(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         encode, cuttable = _encoder(_resolve(tokenizer))
+        known: dict[str, int] = {}
         for column in batches:
-            done = []
-            for lo in range(0, len(column), 512):
-                texts = [x or "" for x in column.slice(lo, 512).to_pylist()]
-                done += lengths(texts, encode, cuttable, batch_bytes, split_chars)
+            done, texts, held = [], [], 0
+            for i in range(len(column)):
+                texts.append(column[i].as_py() or "")
+                held += len(texts[-1])
+                if held >= 4 * batch_bytes:
+                    done += lengths(texts, encode, cuttable, batch_bytes, known, keep)
+                    texts, held = [], 0
+            done += lengths(texts, encode, cuttable, batch_bytes, known, keep)
             yield pa.array(done, pa.int64())
 
     return count(text)
