@@ -4,8 +4,8 @@ Documents are counted by exact length in each source (pre-aggregated; the histog
 by the number of different lengths). For each source one function fits the copies to take
 of every length: a proportional share of each length first, then long lengths that still fit,
 then a bounded-knapsack table over the last `table_words` words. Inside a length, documents
-are taken in seeded order; the order is cut into `slots` so that no group is ranked in one
-task, and only lengths that are taken in part are ranked at all.
+are taken in seeded order; the order is cut into `slots`, each ranked by itself behind the counts of
+those before it, so that no length of a source is ranked in one task.
 """
 
 from __future__ import annotations
@@ -125,18 +125,28 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), share: fl
         histogram.withColumn("key", source_key).join(plan.select("key", "source_size", "target"), "key")
         .groupBy("key").applyInPandas(fit_source, "key string, size long, docs long, rounds long, more long")
     )
-    keyed = sized.withColumn("key", source_key).withColumn("draw", F.xxhash64(F.lit(seed), F.col("doc_id")))
-    joined = keyed.join(fitted, ["key", "size"]).withColumn("partly", (F.col("more") > 0) & (F.col("more") < F.col("docs")))
-    whole = joined.where("not partly").select("doc_id", "key", "size", (F.col("rounds") + F.when(F.col("more") > 0, 1).otherwise(0)).alias("copies"))
-    slotted = joined.where("partly").withColumn("slot", F.pmod(F.col("draw"), F.lit(slots)))
-    ahead = (
+    slotted = sized.withColumn("key", source_key).withColumn("draw", F.xxhash64(F.lit(seed), F.col("doc_id"))).withColumn("slot", F.pmod(F.col("draw"), F.lit(slots)))
+    in_length = Window.partitionBy("key", "size").orderBy("slot")
+    per_slot = (
         slotted.groupBy("key", "size", "slot").agg(F.count("*").alias("here"))
-        .withColumn("ahead", F.sum("here").over(Window.partitionBy("key", "size").orderBy("slot")) - F.col("here"))
-        .select("key", "size", "slot", "ahead")
+        .withColumn("ahead", F.sum("here").over(in_length) - F.col("here"))
+        .join(fitted, ["key", "size"]).select("key", "size", "slot", "rounds", (F.col("more") - F.col("ahead")).alias("more_here"))
     )
     in_slot = Window.partitionBy("key", "size", "slot").orderBy("draw", "doc_id")
-    ranked = (
-        slotted.withColumn("place", F.row_number().over(in_slot)).join(ahead, ["key", "size", "slot"])
-        .select("doc_id", "key", "size", (F.col("rounds") + F.when(F.col("ahead") + F.col("place") <= F.col("more"), 1).otherwise(0)).alias("copies"))
+    taken = (
+        slotted.join(per_slot, ["key", "size", "slot"]).withColumn("place", F.row_number().over(in_slot))
+        .select("doc_id", "key", "size", (F.col("rounds") + F.when(F.col("place") <= F.col("more_here"), 1).otherwise(0)).alias("copies"))
     )
-    return whole.unionByName(ranked).join(plan, "key").select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).cast("long").alias("taken"))
+    return taken.join(plan, "key").select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).cast("long").alias("taken"))
+
+
+def mix_rows(docs: DataFrame, **options: object) -> DataFrame:
+    """The rows of `docs` with size, source_size, target and taken added (columns of these names in docs give way).
+
+    Needs a doc_id that tells rows apart, as after near-duplicate removal; of rows that share one, each takes
+    what the least of them takes. Rows with a null doc_id take nothing.
+    """
+    mixed = mix(docs, **options).where("doc_id is not null").groupBy("doc_id", "size").agg(F.max("source_size").alias("source_size"), F.max("target").alias("target"), F.min("taken").alias("taken"))
+    added = ["size", "source_size", "target", "taken"]
+    kept = docs.select(*[docs[c] for c in docs.columns if c not in added]).withColumn("size", word_count(F.col("text")))
+    return kept.join(mixed, ["doc_id", "size"]).select(*[c for c in docs.columns if c not in added], *added)
