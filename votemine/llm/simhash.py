@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from votemine.llm.common import LOWER, UPPER, cut
+from votemine.llm.common import LOWER, UPPER, cut, mix64
 from votemine.llm.components import components
 
 _FOLD = str.maketrans(UPPER, LOWER)
@@ -161,3 +161,132 @@ def near_duplicates(docs: DataFrame, width: int = 3, bits: int = 3, blocks: int
     least = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
     named = rooted.join(least, "root").select("fp", "component_id")
     return prints.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def wide_text(text: str | None, width: int, words64: int, seed: int = 42) -> np.ndarray:
+    """A SimHash of words64 x 64 bits over the set of shingles; zeros if there is no word."""
+    import xxhash
+
+    words = [w for w in (text or "").translate(_FOLD).translate(_SPACE).encode("utf-8", "surrogatepass").split(b" ") if w]
+    if not words:
+        return np.zeros(words64, dtype=np.uint64)
+    shingles = {b" ".join(words)} if len(words) < width else set(map(b" ".join, zip(*(words[i:] for i in range(width)), strict=False)))
+    digest = xxhash.xxh64_intdigest
+    h = np.array([digest(s, seed) for s in shingles], dtype=np.uint64)
+    return np.array([majority(mix64(h + np.uint64(i * 0x9E3779B97F4A7C15 & (1 << 64) - 1))) for i in range(words64)], dtype=np.uint64)
+
+
+def _group_forest(keys: np.ndarray, prints: np.ndarray, ids: np.ndarray, most: int, parent: dict[int, int]) -> list[tuple[int, int]]:
+    """Links within runs of equal keys (rows in order) that join two trees of the task's forest.
+
+    All rows are compared with the rows 1, 2, 3, ... places after them, as long as their run goes on.
+    """
+
+    def top(x: int) -> int:
+        while (up := parent.setdefault(x, x)) != x:
+            parent[x] = x = parent.setdefault(up, up)
+        return x
+
+    links, at, shift = [], np.arange(len(keys)), 1
+    while len(at):
+        at = at[at + shift < len(keys)]
+        at = at[keys[at] == keys[at + shift]]
+        if not len(at):
+            break
+        ahead = at + shift
+        near = np.bitwise_count(prints[at] ^ prints[ahead]).sum(axis=1) <= most
+        for a, b in zip(ids[at[near]].tolist(), ids[ahead[near]].tolist(), strict=True):
+            x, y = top(a), top(b)
+            if x != y:
+                parent[max(x, y)] = min(x, y)
+                links.append((a, b))
+        shift += 1
+    return links
+
+
+def similar_links(prints: DataFrame, words64: int, most: int, block_bits: int = 16, chunk: int = 2048) -> DataFrame:
+    """Links a, b of ids whose wide fingerprints share a block of block_bits bits and differ in `most` bits at most.
+
+    `prints(id, print)`. Lists longer than `chunk` are compared chunk by chunk, each pair of chunks by itself.
+    """
+    per = 64 // block_bits
+
+    def blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n = batch.num_rows
+            for lo in range(0, n, 2000):
+                part = batch.slice(lo, 2000)
+                bits = np.frombuffer(b"".join(part.column(1).to_pylist()), dtype="<u8").reshape(part.num_rows, words64)
+                value = np.stack([(bits[:, w] >> np.uint64(block_bits * b)) & np.uint64((1 << block_bits) - 1) for w in range(words64) for b in range(per)], axis=1)
+                key = value.astype(np.int64) + (np.arange(words64 * per, dtype=np.int64) << block_bits)
+                again = np.repeat(np.arange(part.num_rows), words64 * per)
+                yield pa.RecordBatch.from_arrays([pa.array(key.ravel()), part.column(0).take(pa.array(again)), part.column(1).take(pa.array(again))], names=["key", "id", "print"])
+
+    listed = prints.select("id", "print").mapInArrow(blocks, "key long, id long, print binary")
+    long_lists = prints.select("id", "print").mapInArrow(blocks, "key long, id long, print binary").groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > chunk)
+    dealt = (
+        listed.join(long_lists, "key", "left").withColumn("chunks", F.ceil(F.coalesce("n", F.lit(1)) / F.lit(chunk)).cast("int"))
+        .withColumn("own", F.pmod(F.xxhash64("id"), F.col("chunks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
+        .select("key", F.least("own", "other").alias("left"), F.greatest("own", "other").alias("right"), "id", "print")
+    )
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parent: dict[int, int] = {}
+        held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+
+        def merged():
+            return tuple(np.concatenate(c) for c in zip(*held, strict=True))
+
+        def out(links):
+            a, b = zip(*links, strict=True)
+            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            key, left, right, ids = (batch.column(i).to_numpy() for i in range(4))
+            bits = np.frombuffer(b"".join(batch.column(4).to_pylist()), dtype="<u8").reshape(len(ids), words64)
+            run = key * np.int64(1 << 40) + left.astype(np.int64) * (1 << 20) + right
+            held.append((run, bits, ids))
+            if sum(len(h[0]) for h in held) < 20_000:
+                continue
+            run, bits, ids = merged()
+            end = int(np.flatnonzero(run != run[-1])[-1]) + 1 if (run != run[-1]).any() else 0
+            links = _group_forest(run[:end], bits[:end], ids[:end], most, parent)
+            held[:] = [(run[end:], bits[end:], ids[end:])]
+            if len(parent) > 500_000:
+                parent.clear()
+            if links:
+                yield out(links)
+        if held:
+            run, bits, ids = merged()
+            links = _group_forest(run, bits, ids, most, parent)
+            if links:
+                yield out(links)
+
+    order = ["key", "left", "right"]
+    return dealt.repartition(*order).sortWithinPartitions(*order).mapInArrow(compare, "a long, b long")
+
+
+def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, words64: int = 8, block_bits: int = 16) -> DataFrame:
+    """doc_id, component_id for every row of `docs(doc_id, text)`: near-duplicates by similarity of shingle sets.
+
+    Fingerprints of words64 x 64 bits tell a Jaccard similarity of 0.8 from one of 0.7 where 64 bits cannot: pairs at the
+    similarity differ in a known share of bits on average; `most` allows one and a half standard deviations more. Null ids,
+    repeated rows and wordless texts as in near_duplicates.
+    """
+    share = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
+    bits = 64 * words64
+    most = int(bits * share + 1.5 * np.sqrt(bits * share * (1 - share)))
+
+    @F.arrow_udf("binary")
+    def wide(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for column in batches:
+            yield pa.array([wide_text(column[i].as_py(), width, words64).astype("<u8").tobytes() for i in range(len(column))], pa.binary())
+
+    prints = cut(docs.select("doc_id", wide(F.col("text")).alias("print")).withColumn("id", F.xxhash64("print")))
+    first = prints.groupBy("id").agg(F.min("doc_id").alias("first"), F.min("print").alias("print"))
+    member = components(similar_links(first.select("id", "print"), words64, most, block_bits))
+    rooted = first.select("id", "first").join(member, F.col("id") == F.col("node"), "left").select("id", "first", F.coalesce("root", "id").alias("root"))
+    least = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
+    return prints.select("doc_id", "id").join(rooted.join(least, "root").select("id", "component_id"), "id").select("doc_id", "component_id")
