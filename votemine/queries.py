@@ -1,14 +1,717 @@
-"""Registered queries of the mining engine and their SQL twins."""
+"""Registered queries of the mining engine and their SQL twins.
+
+Itemsets are shown as sorted items joined by `|`, counts as longs, doubles rounded to six places. Randomised queries use
+hashed draws and plans from a fixed d, so DuckDB makes the same samples.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from votemine import api, oracle, workloads
+from votemine.functions import itemsets as fx
+from votemine.operators import costs, exact, miners, quality, sampling, transactions, vote
+from votemine.plans import params
+from votemine.schemas import EVENTS
+from votemine.session import table
+from votemine.sources.baskets import basket, mixed_lines
+from votemine.streaming import baskets as streams
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLE_SQL: dict[str, str] = {}
 
 
+def query(name: str, sql: str | None = None):
+    def keep(f: Callable[[SparkSession, str], DataFrame]):
+        QUERIES[name] = f
+        if sql is not None:
+            ORACLE_SQL[name] = sql
+        return f
+
+    return keep
+
+
+def r6(c: Column | str) -> Column:
+    return F.round(c, 6)
+
+
+def shown(found: DataFrame) -> DataFrame:
+    """Exact itemsets."""
+    return found.select(fx.itemset_key(F.col("items")).alias("itemset"), F.col("cnt").cast("long").alias("cnt"), r6("freq").alias("freq"))
+
+
+def shown_votes(voted: DataFrame) -> DataFrame:
+    return voted.select(fx.itemset_key(F.col("items")).alias("itemset"), *[r6(c).alias(c) for c in ("freq_est", "lo", "hi")], "votes")
+
+
+def shown_rules(rules: DataFrame) -> DataFrame:
+    rest = [c for c in rules.columns if c not in ("antecedent", "consequent")]
+    return rules.select(fx.itemset_key(F.col("antecedent")).alias("antecedent"), fx.itemset_key(F.col("consequent")).alias("consequent"), *[F.col(c) if c == "votes" else r6(c).alias(c) for c in rest])
+
+
+# ---------------------------------------------------------------- profiles
+
+
+def _profile(view: str) -> Callable[[SparkSession, str], DataFrame]:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        h = transactions.size_histogram(basket(spark, sf_dir, view)).withColumn("cum", F.sum("n").over(Window.orderBy(F.desc("len"))))
+        return h.agg(F.sum("n").alias("n"), r6(F.sum(F.col("n") * F.col("len")) / F.sum("n")).alias("avg_len"), F.max("len").alias("max_len"), F.max(F.least(F.col("len").cast("long"), "cum")).alias("d"))
+
+    return run
+
+
+def _profile_sql(view: str) -> str:
+    return f"""WITH {oracle.tx(view)}, h AS (SELECT len(items) AS len, count(*) AS n FROM tx GROUP BY 1), c AS (SELECT len, n, sum(n) OVER (ORDER BY len DESC) AS cum FROM h)
+SELECT sum(n)::BIGINT AS n, round(sum(n * len) / sum(n), 6) AS avg_len, max(len)::INT AS max_len, max(least(len, cum))::BIGINT AS d FROM c"""
+
+
+for _view in oracle.VIEW_SQL:
+    query(f"profile_{_view}", _profile_sql(_view))(_profile(_view))
+
+
+@query("size_histogram", f"WITH {oracle.tx('order_mixed')} SELECT len(items)::INT AS len, count(*) AS n FROM tx GROUP BY 1")
+def size_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return transactions.size_histogram(basket(spark, sf_dir, "order_mixed"))
+
+
+@query("d_index_brands", f"SELECT d FROM ({_profile_sql('order_brands')})")
+def d_index_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return transactions.d_index(basket(spark, sf_dir, "order_brands"))
+
+
+@query(
+    "support_pairs_brands",
+    f"""WITH {oracle.tx('order_brands')}, occ AS (SELECT tid, unnest(items) AS item FROM tx)
+SELECT x.item || '|' || y.item AS itemset, count(*) AS cnt, round(count(*) / (SELECT count(*) FROM tx), 6) AS freq FROM occ x JOIN occ y ON x.tid = y.tid AND x.item < y.item GROUP BY 1""",
+)
+def support_pairs_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    tx = basket(spark, sf_dir, "order_brands")
+    brands = table(spark, sf_dir, "part").select("p_brand").distinct()
+    pairs = brands.join(brands.select(F.col("p_brand").alias("other")), F.col("p_brand") < F.col("other")).select(F.array("p_brand", "other").alias("items"))
+    return shown(transactions.support(tx, pairs)).where("cnt > 0")
+
+
+@query("encode_decode_brands", f"WITH {oracle.tx('order_brands')} SELECT tid, list_aggregate(items, 'string_agg', '|') AS itemset FROM tx")
+def encode_decode_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    coded, words = transactions.encode(basket(spark, sf_dir, "order_brands"))
+    return transactions.decode(coded, words).select("tid", fx.itemset_key(F.col("items")).alias("itemset"))
+
+
+# ---------------------------------------------------------------- exact methods and baselines
+
+
+def _exact(name: str, view: str, theta: float, algo: str, longest: int | None, **options) -> None:
+    sql = oracle.exact(view, theta) if longest is None else oracle.exact_levels(view, theta, longest)
+
+    @query(name, sql)
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        found = exact.exact_itemsets(basket(spark, sf_dir, view), theta, algo, **options)
+        return shown(found.where(F.size("items") <= longest) if longest else found)
+
+
+_exact("exact_types", "order_types", 0.1, "brute", None)
+_exact("exact_brands_len2", "order_brands", 0.02, "levelwise", 2, max_len=2)
+_exact("exact_lineattrs", "line_attrs", 0.1, "levelwise", 3, max_len=3)
+_exact("exact_userday", "user_day_events", 0.05, "library", None)
+_exact("exact_userday_kinds_len2", "user_day_kinds", 0.02, "levelwise", 2, max_len=2)
+_exact("exact_embedding_peaks_len2", "embedding_peaks", 0.06, "levelwise", 2, max_len=2)
+_exact("exact_mixed_len3", "order_mixed", 0.09, "library", 3)
+_exact("exact_parts_empty", "order_parts", 0.06, "levelwise", 2)
+_exact("exact_names_len2", "order_names", 0.06, "levelwise", 2)
+_exact("words_exact_len2", "doc_head_words", 0.09, "levelwise", 2, max_len=2)
+_exact("context_exact_len3", "order_context", 0.02, "library", 3)
+_exact("label_items_exact_len2", "label_items", 0.09, "levelwise", 2, max_len=2)
+_exact("powerset_types", "order_types", 0.1, "powerset", None)
+_exact("powerset_uncombined_types", "order_types", 0.1, "powerset", None, combine=False)
+_exact("powerset_userday", "user_day_events", 0.05, "powerset", None)
+_exact("growth_library_types", "order_types", 0.1, "library", None)
+_exact("growth_library_mixed_len3", "order_mixed", 0.12, "library", 3)
+_exact("growth_sharded_types", "order_types", 0.1, "sharded", None)
+_exact("growth_sharded_mixed_len3", "order_mixed", 0.12, "sharded", 3)
+_exact("levelwise_types", "order_types", 0.1, "levelwise", None)
+
+_VIEWS_BY_COST = ["order_types", "order_brands", "order_mixed", "order_parts", "order_names", "line_attrs", "customer_brands", "user_day_events"]
+
+
+@query(
+    "powerset_cost_by_view",
+    " UNION ALL ".join(f"SELECT '{v}' AS view, count(*) AS n, sum((1::BIGINT << len(items)) - 1)::BIGINT AS pairs, max(len(items))::INT AS max_len FROM ({oracle.VIEW_SQL[v]})" for v in _VIEWS_BY_COST),
+)
+def powerset_cost_by_view(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.union(exact.subset_pairs(basket(spark, sf_dir, v)).select(F.lit(v).alias("view"), "n", "pairs", "max_len") for v in _VIEWS_BY_COST)
+
+
+_REPLICATION_SQL = f"""WITH {oracle.tx('order_types')}, occ AS (SELECT tid, unnest(items) AS item FROM tx),
+hit AS (SELECT item, count(*) AS cnt FROM occ GROUP BY 1 HAVING count(*) >= {oracle.least(0.1)}),
+ranked AS (SELECT item, (row_number() OVER (ORDER BY cnt DESC, item) - 1) % 3 AS grp FROM hit)
+SELECT 3 AS groups, (SELECT count(*) FROM tx) AS n, count(*) AS sent FROM (SELECT DISTINCT tid, grp FROM occ JOIN ranked USING (item))"""
+
+
+@query("growth_replication", _REPLICATION_SQL)
+def growth_replication(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return exact.replication(basket(spark, sf_dir, "order_types"), 0.1, 3)
+
+
+@query(
+    "topk_types_k10",
+    f"{oracle.masks('order_types')} SELECT itemset, cnt, round(cnt / n, 6) AS freq FROM (SELECT *, rank() OVER (ORDER BY cnt DESC) AS r FROM fi) JOIN name USING (w), size WHERE r <= 10",
+)
+def topk_types_k10(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown(exact.exact_topk(basket(spark, sf_dir, "order_types"), 10))
+
+
+def _rules(name: str, view: str, theta: float, gamma: float) -> None:
+    @query(name, oracle.exact_rules(view, theta, gamma))
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return shown_rules(exact.exact_rules(exact.growth_library(basket(spark, sf_dir, view), theta), gamma))
+
+
+_rules("rules_types", "order_types", 0.1, 0.5)
+_rules("rules_userday", "user_day_events", 0.05, 0.4)
+
+
+@query("rules_sequential_types", oracle.exact_rules("order_types", 0.1, 0.5))
+def rules_sequential_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_rules(exact.rules_sequential(exact.growth_library(basket(spark, sf_dir, "order_types"), 0.1), 0.5))
+
+
+@query(
+    "rule_metrics_types",
+    f"""{oracle.masks('order_types')}, hit AS (SELECT w, cnt FROM fi WHERE cnt >= {oracle.least(0.1)}),
+r AS (SELECT a.w AS aw, z.w - a.w AS bw, z.cnt / n AS freq, a.cnt / n AS af, z.cnt / a.cnt::DOUBLE AS conf FROM hit z JOIN hit a ON (z.w & a.w) = a.w AND a.w < z.w, size WHERE z.cnt / a.cnt::DOUBLE >= 0.5::DOUBLE - 1e-12)
+SELECT x.itemset AS antecedent, y.itemset AS consequent, round(freq, 6) AS freq, round(conf, 6) AS conf, round(conf / (b.cnt / n), 6) AS lift, round(freq - af * (b.cnt / n), 6) AS leverage,
+  round(CASE WHEN conf < 1 THEN (1 - b.cnt / n) / (1 - conf) END, 6) AS conviction
+FROM r JOIN fi b ON b.w = bw JOIN name x ON x.w = aw JOIN name y ON y.w = bw, size""",
+)
+def rule_metrics_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = exact.growth_library(basket(spark, sf_dir, "order_types"), 0.1)
+    return shown_rules(exact.rule_metrics(exact.exact_rules(found, 0.5), found))
+
+
+def _reduced(kind: str, test: str) -> str:
+    return f"""{oracle.masks('order_types')}, hit AS (SELECT w, cnt FROM fi WHERE cnt >= {oracle.least(0.15)})
+SELECT itemset, cnt, round(cnt / n, 6) AS freq FROM hit JOIN name USING (w), size WHERE NOT EXISTS (SELECT 1 FROM hit up WHERE (up.w & hit.w) = hit.w AND up.w <> hit.w {test})"""
+
+
+@query("maximal_types", _reduced("maximal", ""))
+def maximal_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown(exact.maximal_itemsets(exact.growth_library(basket(spark, sf_dir, "order_types"), 0.15)))
+
+
+@query("closed_types", _reduced("closed", "AND up.cnt = hit.cnt"))
+def closed_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown(exact.closed_itemsets(exact.growth_library(basket(spark, sf_dir, "order_types"), 0.15)))
+
+
+@query("with_item_types", f"SELECT * FROM ({oracle.exact('order_types', 0.1)}) WHERE list_contains(string_split(itemset, '|'), (SELECT min(p_type) FROM part))")
+def with_item_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    first = table(spark, sf_dir, "part").agg(F.min("p_type")).first()[0]
+    return shown(fx.with_item(exact.growth_library(basket(spark, sf_dir, "order_types"), 0.1), first))
+
+
+# ---------------------------------------------------------------- plans
+
+
+def _grid_rows(kind: str) -> list[tuple]:
+    return [(e, dl, d) for e in (0.05, 0.1) for dl in (0.01, 0.1) for d in (5, 6, 10, 20)]
+
+
+def _values(rows: list[tuple]) -> str:
+    return ", ".join("(" + ", ".join(f"{x}::DOUBLE" if isinstance(x, float) else str(x) for x in r) + ")" for r in rows)
+
+
+_PLAN_SQL = f"""WITH grid(eps, delta, d) AS (VALUES {_values(_grid_rows('plan'))}),
+scan AS (SELECT *, 1 - power((sqrt(2 * ln(1 / delta)) + sqrt(2 * ln(1 / delta) + 4 * (n / 2.0::DOUBLE + 1))) / 2, 2) / n AS phi FROM grid, range(1, 65) t(n)),
+sized AS (SELECT *, ceil(2 / (eps * eps) * (d + ln(1 / phi)) - 1e-9)::BIGINT AS w FROM scan WHERE phi > 0),
+best AS (SELECT *, row_number() OVER (PARTITION BY eps, delta, d ORDER BY n * w, n) AS pick, n * (1 - phi) - sqrt(n * (1 - phi) * 2 * ln(1 / delta)) AS r FROM sized)
+SELECT eps, delta, d::INT AS d, n::INT AS n_samples, w::INT AS sample_rows, (n * w)::BIGINT AS rows_shuffled, ceil(r - 1e-9)::INT AS min_votes, ceil(n - r + 1 - 1e-9)::INT AS window_votes, round(phi, 6) AS phi FROM best WHERE pick = 1"""
+
+
+@query("plan_grid", _PLAN_SQL)
+def plan_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.plan_grid(spark).withColumn("phi", r6("phi"))
+
+
+_INVERSE = [(46, 9000, 0.05, 0.01, 5), (64, 20000, 0.05, 0.01, 10), (160, 9000, 0.05, 0.01, 10), (64, 3000, 0.1, 0.1, 6)]
+
+
+@query(
+    "plan_inverse_grid",
+    f"""WITH grid(p, m, eps, delta, d) AS (VALUES {_values(_INVERSE)}),
+scan AS (SELECT *, 1 - power((sqrt(2 * ln(1 / delta)) + sqrt(2 * ln(1 / delta) + 4 * (n / 2.0::DOUBLE + 1))) / 2, 2) / n AS phi, exp(d - m * eps * eps / 2) AS low FROM grid, range(1, 1001) t(n))
+SELECT p::INT AS p, m::INT AS m, eps, delta, d::INT AS d, round(min(CASE WHEN phi > 0 AND n <= p THEN sqrt(2 * (d + ln(1 / phi)) / m) END), 6) AS best_eps,
+  round(min(CASE WHEN n <= p AND n * (1 - low) > n / 2.0::DOUBLE + 1 THEN exp(-power(n * (1 - low) - n / 2.0::DOUBLE - 1, 2) / (2 * n * (1 - low))) END), 6) AS best_delta,
+  min(CASE WHEN phi > 0 AND phi >= low THEN n END)::INT AS fewest_slots, min(CASE WHEN phi > 0 AND n <= p THEN ceil(2 / (eps * eps) * (d + ln(1 / phi)) - 1e-9) END)::INT AS least_memory
+FROM scan GROUP BY ALL""",
+)
+def plan_inverse_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = [(p, m, e, dl, d, params.plan_min_eps(p, m, dl, d), params.plan_min_delta(p, m, e, d), params.plan_min_slots(m, e, dl, d), params.plan_min_memory(p, e, dl, d)) for p, m, e, dl, d in _INVERSE]
+    made = spark.createDataFrame(rows, "p int, m int, eps double, delta double, d int, best_eps double, best_delta double, fewest_slots int, least_memory int")
+    return made.withColumn("best_eps", r6("best_eps")).withColumn("best_delta", r6("best_delta"))
+
+
+_SIZES = [(0.05, 5, 0.01), (0.05, 10, 0.0257), (0.1, 6, 0.1), (0.02, 20, 0.05)]
+
+
+@query("sample_size_grid", f"WITH grid(eps, d, phi) AS (VALUES {_values(_SIZES)}) SELECT eps, d::INT AS d, phi, ceil(2 / (eps * eps) * (d + ln(1 / phi)) - 1e-9)::BIGINT AS w FROM grid")
+def sample_size_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.createDataFrame([(e, d, p, params.sample_size_itemsets(e, d, p)) for e, d, p in _SIZES], "eps double, d int, phi double, w long")
+
+
+@query("topk_size_grid", f"WITH grid(eps, d, phi) AS (VALUES {_values(_SIZES)}) SELECT eps, d::INT AS d, phi, ceil(8 / (eps * eps) * (d + ln(1 / phi)) - 1e-9)::BIGINT AS w FROM grid")
+def topk_size_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.createDataFrame([(e, d, p, params.sample_size_topk(e, d, p)) for e, d, p in _SIZES], "eps double, d int, phi double, w long")
+
+
+_RULE_SIZES = [(0.05, 0.1, 0.5, 10, 0.01), (0.1, 0.2, 0.4, 6, 0.1), (0.1, 0.3, 0.5, 5, 0.1)]
+
+
+@query(
+    "rule_size_grid",
+    f"""WITH grid(eps, theta, gamma, d, phi) AS (VALUES {_values(_RULE_SIZES)}), k AS (SELECT *, eps / greatest(theta, gamma) / 4 AS eta FROM grid), p AS (SELECT *, theta * (1 - eta) / (1 + eta) AS low FROM k)
+SELECT eps, theta, gamma, d::INT AS d, phi, ceil((d * ln(1 / low) + ln(1 / phi)) / (eta * eta * low) - 1e-9)::BIGINT AS w FROM p""",
+)
+def rule_size_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.createDataFrame([(e, t, g, d, p, params.sample_size_rules(e, t, g, d, p)) for e, t, g, d, p in _RULE_SIZES], "eps double, theta double, gamma double, d int, phi double, w long")
+
+
+_FAIL = [(45, 0.0329, 23), (24, 0.05, 12), (154, 0.287, 78)]
+
+
+@query("vote_failure_grid", f"WITH grid(n, phi, q) AS (VALUES {_values(_FAIL)}) SELECT n::INT AS n, phi, q::INT AS q, round(exp(-n * (1 - phi) * power(1 - q / (n * (1 - phi)), 2) / 2), 6) AS bound FROM grid")
+def vote_failure_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.createDataFrame([(n, p, q, round(params.vote_failure_bound(n, p, q), 6)) for n, p, q in _FAIL], "n int, phi double, q int, bound double")
+
+
+# ---------------------------------------------------------------- the vote miner
+
+_TYPES = params.plan_min_transfer(0.05, 0.01, 6, theta=0.12)
+_DAYS = params.plan_min_transfer(0.1, 0.1, 5, theta=0.12)
+_TOP = params.plan_min_transfer(0.1, 0.1, 6, kind="topk", k=10)
+_RULE = params.plan_min_transfer(0.1, 0.1, 6, kind="rules", theta=0.2, gamma=0.4)
+_SINGLE = params.plan_single(0.05, 0.01, 6, theta=0.12)
+
+
+def types_mined(spark: SparkSession, sf_dir: str, theta: float = 0.12, **options) -> api.Mined:
+    return api.mine_itemsets(basket(spark, sf_dir, "order_types"), theta, 0.05, 0.01, d_upper=6, **options)
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    return shown_votes(types_mined(spark, sf_dir).result)
+
+
+QUERIES["vote_itemsets_types"] = flagship
+ORACLE_SQL["vote_itemsets_types"] = oracle.voted("order_types", _TYPES, 0.12 - 0.025)
+
+
+def _miner(kind: str) -> None:
+    @query(f"vote_itemsets_types_{kind}", ORACLE_SQL["vote_itemsets_types"])
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return shown_votes(types_mined(spark, sf_dir, miner=kind).result)
+
+
+for _kind in ("growth", "levelwise", "dataframe"):
+    _miner(_kind)
+
+
+@query("vote_by_lead_types", ORACLE_SQL["vote_itemsets_types"])
+def vote_by_lead_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    mined = types_mined(spark, sf_dir)
+    return shown_votes(vote.estimate_by_lead(mined.local, mined.plan))
+
+
+@query("vote_sql_types", ORACLE_SQL["vote_itemsets_types"])
+def vote_sql_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    mined = types_mined(spark, sf_dir)
+    mined.local.createOrReplaceTempView("local_itemsets")
+    return shown_votes(spark.sql(fx.vote_sql(mined.plan)).withColumn("votes", F.col("votes").cast("int")))
+
+
+@query(
+    "draws_check",
+    f"SELECT s::INT AS sample_id, count(*) AS distinct_rows, sum(k)::BIGINT AS sample_rows FROM (SELECT s, ('0x' || substr(md5('1:' || s || ':' || j), 1, 15))::BIGINT % 1000 AS i, count(*) AS k FROM range({_TYPES.n_samples}) a(s), range({_TYPES.sample_rows}) b(j) GROUP BY 1, 2) GROUP BY 1",
+)
+def draws_check(spark: SparkSession, sf_dir: str) -> DataFrame:
+    drawn = sampling.hashed_draws(spark, _TYPES.n_samples, _TYPES.sample_rows, 1000, 1)
+    return drawn.groupBy("sample_id").agg(F.count("*").alias("distinct_rows"), F.sum("mult").cast("long").alias("sample_rows"))
+
+
+@query(
+    "local_itemsets_types",
+    oracle.voted("order_types", _TYPES, 0.095, tail=f"SELECT s::INT AS sample_id, itemset, cnt FROM counted JOIN name USING (w) WHERE cnt >= {params.at_least(0.095, _TYPES.sample_rows)}"),
+)
+def local_itemsets_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return types_mined(spark, sf_dir).local.select("sample_id", fx.itemset_key(F.col("items")).alias("itemset"), "cnt")
+
+
+@query("vote_itemsets_userday", oracle.voted("user_day_events", _DAYS, 0.12 - 0.05))
+def vote_itemsets_userday(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_votes(api.mine_itemsets(basket(spark, sf_dir, "user_day_events"), 0.12, 0.1, 0.1, d_upper=5).result)
+
+
+@query("single_sample_types", oracle.voted("order_types", _SINGLE, 0.12 - 0.025))
+def single_sample_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_votes(api.mine_single(basket(spark, sf_dir, "order_types"), 0.12, 0.05, 0.01, d_upper=6).result)
+
+
+@query("vote_topk_types", oracle.topk("order_types", _TOP, 10))
+def vote_topk_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_votes(api.mine_topk(basket(spark, sf_dir, "order_types"), 10, 0.1, 0.1, d_upper=6).result)
+
+
+@query("vote_rules_types", oracle.rules("order_types", _RULE))
+def vote_rules_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_rules(api.mine_rules(basket(spark, sf_dir, "order_types"), 0.2, 0.4, 0.1, 0.1, d_upper=6).result)
+
+
+def _recount_sql() -> str:
+    inner = oracle.voted("order_types", _TYPES, 0.095, tail="")
+    head = inner[: inner.index("out AS (")]
+    w, half = float(_TYPES.sample_rows), _TYPES.eps / 2
+    return f"""{head} kept AS (SELECT w FROM local GROUP BY w HAVING count(*) >= {_TYPES.min_votes}),
+again AS (SELECT s, w, round(cnt / {w}::DOUBLE, 12) AS f FROM counted JOIN kept USING (w)),
+out AS (SELECT w, (a + b) / 2 AS freq_est, a - {half}::DOUBLE AS lo, b + {half}::DOUBLE AS hi, votes FROM ({oracle.windowed('again', 'w', 'f', _TYPES)}))
+{oracle.VOTED_TAIL}"""
+
+
+@query("recount_types", _recount_sql())
+def recount_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_votes(types_mined(spark, sf_dir, recount=True).result)
+
+
+@query("draw_then_build_types", ORACLE_SQL["vote_itemsets_types"])
+def draw_then_build_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same answer without building all transactions: ids first, then only the drawn orders' lines."""
+    lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey").join(table(spark, sf_dir, "part").select("p_partkey", "p_type"), F.col("l_partkey") == F.col("p_partkey"))
+    ids = table(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("tid")).distinct()
+    samples = sampling.draw_then_build(lines, "l_orderkey", "p_type", ids, _TYPES)
+    local = miners.mine_samples(samples, _TYPES, 0.12 - 0.025)
+    return shown_votes(vote.estimate(vote.vote(local, _TYPES), _TYPES))
+
+
+@query("vote_itemsets_mixed")
+def vote_itemsets_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Main workload: transactions with ten items on average."""
+    return shown_votes(api.mine_itemsets(basket(spark, sf_dir, "order_mixed"), 0.09, d_upper=22).result)
+
+
+@query("draw_then_build_mixed")
+def draw_then_build_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    plan = params.plan_min_transfer(0.05, 0.01, 22, theta=0.12)
+    ids = table(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("tid")).distinct()
+    samples = sampling.draw_then_build(mixed_lines(spark, sf_dir), "l_orderkey", "item", ids, plan)
+    return shown_votes(vote.estimate(vote.vote(miners.mine_samples(samples, plan, 0.095), plan), plan))
+
+
+@query("vote_partitioned")
+def vote_partitioned(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_votes(types_mined(spark, sf_dir, mode="partitioned").result)
+
+
+@query("vote_poisson")
+def vote_poisson(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_votes(types_mined(spark, sf_dir, mode="poisson").result)
+
+
+@query("vote_codes_brands")
+def vote_codes_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Mining over dictionary codes, decoded at the end."""
+    coded, words = transactions.encode(basket(spark, sf_dir, "order_brands"))
+    return shown_votes(transactions.decode(api.mine_itemsets(coded, 0.12, 0.1, 0.1, d_upper=12).result, words))
+
+
+# ---------------------------------------------------------------- accuracy
+
+_OUT = oracle.voted("order_types", _TYPES, 0.095, tail=", ")
+_PAIRED = f"{_OUT[:-2].rstrip().rstrip(',')}, both_ AS (SELECT w, cnt, cnt / n AS f, freq_est, lo, hi FROM fi LEFT JOIN out USING (w), size)"
+
+
+def _truth(spark: SparkSession, sf_dir: str, theta: float) -> DataFrame:
+    return exact.growth_library(basket(spark, sf_dir, "order_types"), theta)
+
+
+@query(
+    "approx_check_types",
+    f"""{_PAIRED} SELECT unnest(['1_missed', '2_forbidden', '3a_error', '3b_outside', '3c_width']) AS property, unnest([
+  count(*) FILTER (freq_est IS NULL AND f >= 0.12::DOUBLE - 1e-9), count(*) FILTER (freq_est IS NOT NULL AND f < 0.07::DOUBLE - 1e-9), count(*) FILTER (freq_est IS NOT NULL AND abs(f - freq_est) > 0.05::DOUBLE + 1e-9),
+  count(*) FILTER (freq_est IS NOT NULL AND NOT (lo <= f + 1e-9 AND f <= hi + 1e-9)), count(*) FILTER (hi - lo > 0.1::DOUBLE + 1e-9)]) AS violations FROM both_""",
+)
+def approx_check_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.check_itemsets(types_mined(spark, sf_dir).result, _truth(spark, sf_dir, 0.07), 0.12, 0.05)
+
+
+def _afp_sql(theta: float) -> str:
+    out = oracle.voted("order_types", _TYPES, theta - 0.025, tail=", ")[:-2].rstrip()
+    return f"""SELECT * FROM ({out}, both_ AS (SELECT cnt, freq_est FROM fi LEFT JOIN out USING (w))
+SELECT {theta}::DOUBLE AS theta, count(*) FILTER (cnt >= {oracle.least(theta)}) AS real_fi, count(*) FILTER (cnt >= {oracle.least(theta)} AND freq_est IS NULL) AS missed,
+  count(*) FILTER (freq_est IS NOT NULL AND cnt >= {oracle.least(theta - 0.05)} AND cnt < {oracle.least(theta)}) AS afp, count(*) FILTER (cnt >= {oracle.least(theta - 0.05)} AND cnt < {oracle.least(theta)}) AS max_afp,
+  count(*) FILTER (freq_est IS NOT NULL AND cnt < {oracle.least(theta - 0.05)}) AS forbidden FROM both_)"""
+
+
+@query("afp_table_types", " UNION ALL ".join(_afp_sql(t) for t in workloads.THETAS))
+def afp_table_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.false_positive_table(spark, sf_dir, "order_types", d_upper=6).drop("afp_share")
+
+
+def _six_sql(value: str, prefix: str) -> str:
+    q = lambda p: f"quantile_cont({value}, {p})"
+    return f"round(min({value}), 6) AS {prefix}_min, round({q(0.25)}, 6) AS {prefix}_q1, round({q(0.5)}, 6) AS {prefix}_median, round({q(0.75)}, 6) AS {prefix}_q3, round(max({value}), 6) AS {prefix}_max, round(avg({value}), 6) AS {prefix}_mean"
+
+
+def _rounded(frame: DataFrame) -> DataFrame:
+    return frame.select(*[r6(c).alias(c) if t == "double" else F.col(c) for c, t in frame.dtypes])
+
+
+@query("freq_error_types", f"{_PAIRED} SELECT count(*) AS itemsets, {_six_sql('abs(freq_est - f)', 'err')} FROM both_ WHERE freq_est IS NOT NULL")
+def freq_error_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _rounded(quality.frequency_error(types_mined(spark, sf_dir).result, _truth(spark, sf_dir, 0.01)))
+
+
+@query("interval_width_types", f"{_PAIRED} SELECT count(*) AS itemsets, {_six_sql('(hi - lo)', 'width')}, count(*) FILTER (hi - lo > 0.1::DOUBLE + 1e-9) AS too_wide FROM both_ WHERE freq_est IS NOT NULL")
+def interval_width_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _rounded(quality.interval_width(types_mined(spark, sf_dir).result, 0.05))
+
+
+@query("coverage_types", f"{_PAIRED} SELECT count(*) AS itemsets, count(*) FILTER (lo <= f + 1e-9 AND f <= hi + 1e-9) AS covered FROM both_ WHERE freq_est IS NOT NULL")
+def coverage_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.coverage(types_mined(spark, sf_dir).result, _truth(spark, sf_dir, 0.01))
+
+
+@query("vote_margins_types", f"{_OUT[:-2].rstrip()} SELECT itemset, votes::INT AS votes, {_TYPES.min_votes} AS min_votes, (votes - {_TYPES.min_votes})::INT AS margin FROM out JOIN name USING (w)")
+def vote_margins_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    mined = types_mined(spark, sf_dir)
+    return quality.vote_margins(mined.result, mined.plan).withColumn("itemset", fx.itemset_key(F.col("items"))).drop("items")
+
+
+_TOPK_OUT = oracle.topk("order_types", _TOP, 10)
+
+
+@query(
+    "topk_check_types",
+    f"""{_TOPK_OUT[: _TOPK_OUT.index(oracle.VOTED_TAIL)]}, cut AS (SELECT min(cnt) / any_value(n) AS t FROM (SELECT cnt FROM fi ORDER BY cnt DESC LIMIT 10), size),
+both_ AS (SELECT cnt / n AS f, freq_est, lo, hi, t FROM fi LEFT JOIN out USING (w), size, cut)
+SELECT unnest(['1_missed', '2_forbidden', '3a_error', '3b_outside', '3c_width']) AS property, unnest([
+  count(*) FILTER (freq_est IS NULL AND f >= t - 1e-9), count(*) FILTER (freq_est IS NOT NULL AND f < t - 0.1::DOUBLE - 1e-9), count(*) FILTER (freq_est IS NOT NULL AND abs(f - freq_est) > 0.1::DOUBLE + 1e-9),
+  count(*) FILTER (freq_est IS NOT NULL AND NOT (lo <= f + 1e-9 AND f <= hi + 1e-9)), count(*) FILTER (hi - lo > 0.2::DOUBLE + 1e-9)]) AS violations FROM both_""",
+)
+def topk_check_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = api.mine_topk(basket(spark, sf_dir, "order_types"), 10, 0.1, 0.1, d_upper=6).result
+    return quality.check_topk(found, _truth(spark, sf_dir, 0.01), 10, 0.1)
+
+
+_RULES_OUT = oracle.rules("order_types", _RULE)
+_RULES_BOTH = f"""{_RULES_OUT[: _RULES_OUT.index(oracle.RULES_TAIL)]}, truth AS (SELECT a.w AS aw, z.w - a.w AS bw, z.cnt / n AS f, z.cnt / a.cnt::DOUBLE AS c FROM fi z JOIN fi a ON (z.w & a.w) = a.w AND a.w < z.w, size),
+both_ AS (SELECT * FROM truth LEFT JOIN out USING (aw, bw))"""
+
+
+@query(
+    "rule_check_types",
+    f"""{_RULES_BOTH} SELECT unnest(['1_missed', '2_rare', '3_frequency', '4_weak', '5_confidence']) AS property, unnest([
+  count(*) FILTER (freq_est IS NULL AND f >= 0.2::DOUBLE - 1e-9 AND c >= 0.4::DOUBLE - 1e-9), count(*) FILTER (freq_est IS NOT NULL AND f < 0.1::DOUBLE - 1e-9),
+  count(*) FILTER (freq_est IS NOT NULL AND (abs(f - freq_est) > 0.1::DOUBLE + 1e-9 OR NOT (f_lo <= f + 1e-9 AND f <= f_hi + 1e-9) OR f_hi - f_lo > 0.2::DOUBLE + 1e-9)), count(*) FILTER (freq_est IS NOT NULL AND c < 0.3::DOUBLE - 1e-9),
+  count(*) FILTER (freq_est IS NOT NULL AND (abs(c - conf_est) > 0.1::DOUBLE + 1e-9 OR NOT (c_lo <= c + 1e-9 AND c <= c_hi + 1e-9) OR c_hi - c_lo > 0.2::DOUBLE + 1e-9))]) AS violations FROM both_""",
+)
+def rule_check_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = api.mine_rules(basket(spark, sf_dir, "order_types"), 0.2, 0.4, 0.1, 0.1, d_upper=6).result
+    return quality.check_rules(found, exact.exact_rules(_truth(spark, sf_dir, 0.1), 0.3), 0.2, 0.4, 0.1)
+
+
+@query("confidence_error_types", f"{_RULES_BOTH} SELECT count(*) AS rules, {_six_sql('abs(conf_est - c)', 'err')}, {_six_sql('(c_hi - c_lo)', 'width')} FROM both_ WHERE freq_est IS NOT NULL")
+def confidence_error_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = api.mine_rules(basket(spark, sf_dir, "order_types"), 0.2, 0.4, 0.1, 0.1, d_upper=6).result
+    return _rounded(quality.confidence_error(found, exact.exact_rules(_truth(spark, sf_dir, 0.05), 0.01)))
+
+
+@query("guarantee_runs_types")
+def guarantee_runs_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.guarantee_runs(spark, sf_dir, "order_types", 0.12, 0.1, 0.1, range(1, 4))
+
+
+@query("accuracy_vs_theta_mixed")
+def accuracy_vs_theta_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.accuracy_vs_theta(spark, sf_dir, "order_mixed", (0.12, 0.15))
+
+
+# ---------------------------------------------------------------- operators around the methods
+
+_FI_LEN = f"{oracle.masks('order_types')}, hit AS (SELECT w, cnt, len, cnt >= {oracle.least(0.12)} AS real FROM fi JOIN name USING (w) WHERE cnt >= {oracle.least(0.07)})"
+
+
+def _fi_len(spark: SparkSession, sf_dir: str) -> DataFrame:
+    tx = basket(spark, sf_dir, "order_types")
+    least = params.at_least(0.12, tx.count())
+    return exact.growth_library(tx, 0.07).select(F.size("items").alias("len"), (F.col("cnt") >= least).alias("real"), "cnt")
+
+
+@query("rollup_fi_by_length", f"{_FI_LEN} SELECT len::INT AS len, real, count(*) AS itemsets FROM hit GROUP BY ROLLUP (len, real)")
+def rollup_fi_by_length(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _fi_len(spark, sf_dir).rollup("len", "real").agg(F.count("*").alias("itemsets"))
+
+
+@query("cube_fi", f"{_FI_LEN} SELECT len::INT AS len, real, count(*) AS itemsets, max(cnt)::BIGINT AS best FROM hit GROUP BY CUBE (len, real)")
+def cube_fi(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _fi_len(spark, sf_dir).cube("len", "real").agg(F.count("*").alias("itemsets"), F.max("cnt").alias("best"))
+
+
+@query("grouping_sets_fi", f"{_FI_LEN} SELECT len::INT AS len, real, count(*) AS itemsets FROM hit GROUP BY GROUPING SETS ((len), (real), ())")
+def grouping_sets_fi(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _fi_len(spark, sf_dir).createOrReplaceTempView("fi_len")
+    return spark.sql("SELECT len, real, count(*) AS itemsets FROM fi_len GROUP BY GROUPING SETS ((len), (real), ())")
+
+
+@query("pivot_fi", f"{_FI_LEN} SELECT len::INT AS len, count(*) FILTER (real) AS real_fi, count(*) FILTER (NOT real) AS band FROM hit GROUP BY 1")
+def pivot_fi(spark: SparkSession, sf_dir: str) -> DataFrame:
+    wide = _fi_len(spark, sf_dir).groupBy("len").pivot("real", [True, False]).agg(F.count(F.lit(1)))
+    return wide.select("len", F.coalesce("true", F.lit(0)).alias("real_fi"), F.coalesce("false", F.lit(0)).alias("band"))
+
+
+@query("best_per_length", f"{_FI_LEN} SELECT itemset, len::INT AS len, cnt FROM (SELECT *, row_number() OVER (PARTITION BY len ORDER BY cnt DESC, itemset) AS r FROM hit JOIN name USING (w, len)) WHERE r <= 2")
+def best_per_length(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = exact.growth_library(basket(spark, sf_dir, "order_types"), 0.07).select(fx.itemset_key(F.col("items")).alias("itemset"), F.size("items").alias("len"), "cnt")
+    return found.withColumn("r", F.row_number().over(Window.partitionBy("len").orderBy(F.desc("cnt"), "itemset"))).where("r <= 2").drop("r")
+
+
+@query(
+    "asof_last_event",
+    """SELECT p.event_id, l.event_type AS before_type FROM (SELECT * FROM events WHERE event_type = 'purchase') p
+ASOF LEFT JOIN (SELECT user_id, ts, max(event_type) AS event_type FROM events WHERE event_type <> 'purchase' GROUP BY 1, 2) l ON p.user_id = l.user_id AND p.ts > l.ts""",
+)
+def asof_last_event(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The last other event of the user before each purchase; at equal times the largest type counts, strictly earlier only."""
+    e = table(spark, sf_dir, "events").select("event_id", "ts", "user_id", "event_type")
+    at = e.groupBy("user_id", "ts").agg(F.max(F.when(F.col("event_type") != "purchase", F.col("event_type"))).alias("other"), F.collect_list(F.when(F.col("event_type") == "purchase", F.col("event_id"))).alias("bought"))
+    before = Window.partitionBy("user_id").orderBy("ts").rowsBetween(Window.unboundedPreceding, -1)
+    return at.withColumn("before_type", F.last("other", ignorenulls=True).over(before)).select(F.explode("bought").alias("event_id"), "before_type")
+
+
+@query(
+    "session_baskets",
+    """WITH g AS (SELECT *, CASE WHEN ts - lag(ts) OVER w <= INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
+s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM g)
+SELECT user_id, min(ts) AS start, count(*) AS events, list_aggregate(list_sort(list(DISTINCT event_type)), 'string_agg', '|') AS itemset FROM s GROUP BY user_id, session""",
+)
+def session_baskets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    e = table(spark, sf_dir, "events").select("event_id", "ts", "user_id", "event_type")
+    e = e.withColumn("fresh", F.when(F.col("ts") - F.lag("ts").over(w) <= F.expr("INTERVAL 30 MINUTES"), 0).otherwise(1)).withColumn("session", F.sum("fresh").over(w))
+    return e.groupBy("user_id", "session").agg(F.min("ts").alias("start"), F.count("*").alias("events"), F.array_join(F.array_sort(F.collect_set("event_type")), "|").alias("itemset")).drop("session")
+
+
+@query(
+    "sliding_baskets",
+    "SELECT event_id, list_aggregate(list_sort(list_distinct(list(event_type) OVER (PARTITION BY user_id ORDER BY epoch(ts)::BIGINT RANGE BETWEEN 21600 PRECEDING AND CURRENT ROW))), 'string_agg', '|') AS itemset FROM (SELECT event_id, user_id, event_type, date_trunc('second', ts) AS ts FROM events)",
+)
+def sliding_baskets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = table(spark, sf_dir, "events").select("event_id", "user_id", "event_type", F.date_trunc("second", "ts").cast("timestamp").cast("long").alias("at"))
+    w = Window.partitionBy("user_id").orderBy("at").rangeBetween(-21600, 0)
+    return e.select("event_id", F.array_join(F.array_sort(F.collect_set("event_type").over(w)), "|").alias("itemset"))
+
+
+@query(
+    "interval_join_events",
+    "SELECT a.event_id AS first_id, b.event_id AS second_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 2 HOUR WHERE a.event_type = 'click' AND b.event_type = 'purchase'",
+)
+def interval_join_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A click and a purchase of one user within two hours: equi-joined on user and two-hour bucket, then on the times."""
+    e = table(spark, sf_dir, "events").select("event_id", "ts", "user_id", "event_type")
+    slot = (F.unix_micros(F.col("ts").cast("timestamp")) / F.lit(7_200_000_000)).cast("long")
+    a = e.where("event_type = 'click'").select(F.col("event_id").alias("first_id"), F.col("ts").alias("a_ts"), "user_id", F.explode(F.array(slot, slot + 1)).alias("slot"))
+    b = e.where("event_type = 'purchase'").select(F.col("event_id").alias("second_id"), F.col("ts").alias("b_ts"), "user_id", slot.alias("slot"))
+    near = (F.col("b_ts") > F.col("a_ts")) & (F.col("b_ts") <= F.col("a_ts") + F.expr("INTERVAL 2 HOURS"))
+    return a.join(b, ["user_id", "slot"]).where(near).select("first_id", "second_id")
+
+
+@query("json_kinds", f"WITH {oracle.tx('user_day_kinds')} SELECT item, count(*) AS cnt FROM (SELECT unnest(items) AS item FROM tx) GROUP BY 1")
+def json_kinds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return basket(spark, sf_dir, "user_day_kinds").select(F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("cnt"))
+
+
+@query("order_context_items", f"WITH {oracle.tx('order_context')} SELECT item, count(*) AS cnt FROM (SELECT unnest(items) AS item FROM tx) GROUP BY 1")
+def order_context_items(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return basket(spark, sf_dir, "order_context").select(F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("cnt"))
+
+
+@query("label_items", f"WITH {oracle.tx('label_items')} SELECT tid, list_aggregate(items, 'string_agg', '|') AS itemset FROM tx")
+def label_items(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return basket(spark, sf_dir, "label_items").select("tid", fx.itemset_key(F.col("items")).alias("itemset"))
+
+
+@query("subset_table_function", f"WITH {oracle.tx('order_types')}, occ AS (SELECT tid, unnest(items) AS a FROM tx) SELECT itemset, count(*) AS cnt FROM (SELECT a AS itemset FROM occ UNION ALL SELECT x.a || '|' || y.a FROM occ x JOIN occ y ON x.tid = y.tid AND x.a < y.a) GROUP BY 1")
+def subset_table_function(spark: SparkSession, sf_dir: str) -> DataFrame:
+    fx.register(spark)
+    basket(spark, sf_dir, "order_types").createOrReplaceTempView("type_baskets")
+    return spark.sql("SELECT array_join(subset, '|') AS itemset, count(*) AS cnt FROM type_baskets, LATERAL subsets_of(items, 2) GROUP BY 1")
+
+
+# ---------------------------------------------------------------- streams
+
+
+def _event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
+    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
+    stream = streams.read_events(spark, f"{sf_dir}/events.parque[t]", schema)
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+@query("stream_tumbling", "SELECT user_id, date_trunc('day', ts)::TIMESTAMP AS start, list_aggregate(list_sort(list(DISTINCT event_type)), 'string_agg', '|') AS itemset FROM events GROUP BY 1, 2")
+def stream_tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = streams.run_available(streams.tumbling_baskets(_event_stream(spark, sf_dir)), "complete")
+    return done.select("user_id", F.col("start").cast("timestamp_ntz").alias("start"), F.array_join("items", "|").alias("itemset"))
+
+
+@query("stream_dedupe", "SELECT event_type, count(DISTINCT event_id) AS events FROM events GROUP BY 1")
+def stream_dedupe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = streams.run_available(streams.distinct_events(_event_stream(spark, sf_dir)))
+    return done.groupBy("event_type").agg(F.count("*").alias("events"))
+
+
+@query("stream_sessions")
+def stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = streams.run_available(streams.session_baskets(_event_stream(spark, sf_dir)))
+    return done.select("user_id", "start", "stop", F.array_join("items", "|").alias("itemset"), "events")
+
+
+@query("stream_reservoirs")
+def stream_reservoirs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = streams.run_available(streams.reservoirs(_event_stream(spark, sf_dir), 3, 50), "update")
+    return done.select("sample_id", "seen", F.size("slots").alias("rows"))
+
+
+# ---------------------------------------------------------------- costs and synthetic data
+
+
+@query(
+    "shuffle_cost_types",
+    oracle.voted(
+        "order_types", _TYPES, 0.095,
+        tail=f"""SELECT (SELECT count(*) FROM (SELECT DISTINCT s, idx FROM (SELECT s, ('0x' || substr(md5('1:' || s || ':' || j), 1, 15))::BIGINT % (SELECT count(*) FROM tx) AS idx FROM range({_TYPES.n_samples}) a(s), range({_TYPES.sample_rows}) b(j)))) AS distinct_rows,
+  (SELECT sum(k) FROM drawn)::BIGINT AS sample_rows, (SELECT count(*) FROM local) AS local_itemsets, (SELECT count(DISTINCT w) FROM local) AS keys, {_TYPES.rows_shuffled}::BIGINT AS planned_rows""",
+    ),
+)
+def shuffle_cost_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return costs.shuffled(types_mined(spark, sf_dir))
+
+
+@query("keys_per_reducer_types")
+def keys_per_reducer_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return costs.keys_per_reducer(types_mined(spark, sf_dir).local, 8)
+
+
+@query("synth_tab1")
+def synth_tab1(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_votes(api.mine_itemsets(workloads.synthetic(spark, 20_000), 0.1, 0.1, 0.1).result)
+
+
+@query("synth_tab2")
+def synth_tab2(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_votes(api.mine_itemsets(workloads.synthetic(spark, 20_000, long=True), 0.1, 0.1, 0.1).result)
+
+
+@query("stage_costs")
+def stage_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.createDataFrame(costs.segments(basket(spark, sf_dir, "order_types"), 0.12), "segment string, seconds double, total double")
+
+
+__all__ = ["EVENTS", "ORACLE_SQL", "QUERIES", "flagship"]
