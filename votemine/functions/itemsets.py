@@ -76,10 +76,10 @@ def vote_threshold_expr(n: Column, phi: Column, delta: Column) -> Column:
 
 
 def shortest_interval(values: Column, window: int) -> Column:
-    """Struct(width, a, b) of the shortest interval that holds `window` of the sorted values; ties (to 12 places): the smallest a. Null for fewer values."""
+    """Struct(width, a, b) of the shortest interval that holds `window` of the sorted values; ties (to 9 places): the smallest a. Null for fewer values."""
     spread = F.transform(
         F.sequence(F.lit(0), F.size(values) - window),
-        lambda i: F.struct(F.round(F.get(values, i + window - 1) - F.get(values, i), 12).alias("width"), F.get(values, i).alias("a"), F.get(values, i + window - 1).alias("b")),
+        lambda i: F.struct(F.round(F.get(values, i + window - 1) - F.get(values, i), 9).alias("width"), F.get(values, i).alias("a"), F.get(values, i + window - 1).alias("b")),
     )
     return F.when(F.size(values) >= window, F.array_min(spread))
 

@@ -25,7 +25,7 @@ def vote(local: DataFrame, plan) -> DataFrame:
 def estimate(voted: DataFrame, plan, clip: bool = False) -> DataFrame:
     """items, freq_est, lo, hi, votes from the shortest interval that holds window_votes of the votes.
 
-    Spreads are compared after rounding to 12 places, so equal spreads tie in any engine.
+    Frequencies are rounded to 12 places and spreads to 9, so equal spreads tie in any engine.
     """
     even = F.transform("freqs", lambda f: F.round(f, 12))
     made = voted.withColumn("best", shortest_interval(even, plan.window_votes))
@@ -39,7 +39,7 @@ def estimate_by_lead(local: DataFrame, plan) -> DataFrame:
     rows = local.select("items", F.round(F.col("cnt") / F.col("rows"), 12).alias("freq"))
     rows = rows.withColumn("votes", F.count("*").over(Window.partitionBy("items"))).where(F.col("votes") >= plan.min_votes)
     rows = rows.withColumn("b", F.lead("freq", plan.window_votes - 1).over(over)).where("b is not null")
-    best = rows.groupBy("items").agg(F.max("votes").cast("int").alias("votes"), F.min(F.struct(F.round(F.col("b") - F.col("freq"), 12).alias("width"), F.col("freq").alias("a"), "b")).alias("best"))
+    best = rows.groupBy("items").agg(F.max("votes").cast("int").alias("votes"), F.min(F.struct(F.round(F.col("b") - F.col("freq"), 9).alias("width"), F.col("freq").alias("a"), "b")).alias("best"))
     est, lo, hi = _bounds(F.col("best"), plan.eps / 2, False)
     return best.select("items", est.alias("freq_est"), lo.alias("lo"), hi.alias("hi"), "votes")
 

@@ -75,7 +75,7 @@ counted AS (SELECT s, w, sum(k)::BIGINT AS cnt FROM drawn JOIN want ON (mask & w
 def windowed(source: str, keys: str, value: str, plan) -> str:
     """Select keys, a, b, votes of the shortest interval over `value` of `source`."""
     return f"""SELECT {keys}, votes, a, b FROM (
-  SELECT {keys}, votes, v AS a, b, row_number() OVER (PARTITION BY {keys} ORDER BY round(b - v, 12), v) AS pick FROM (
+  SELECT {keys}, votes, v AS a, b, row_number() OVER (PARTITION BY {keys} ORDER BY round(b - v, 9), v) AS pick FROM (
     SELECT {keys}, {value} AS v, count(*) OVER (PARTITION BY {keys}) AS votes, lead({value}, {plan.window_votes - 1}) OVER (PARTITION BY {keys} ORDER BY {value}) AS b FROM {source})
   WHERE votes >= {plan.min_votes} AND b IS NOT NULL) WHERE pick = 1"""
 
