@@ -124,12 +124,16 @@ def fit(docs: DataFrame, sample_rows: int = 2000, landmarks: int = 128) -> Model
         return pa.array([np.packbits(presence(column[i].as_py())).tobytes() for i in range(len(column))], pa.binary())
 
     usable = docs.where("doc_id is not null and lang is not null and text is not null").where(~held_out(F.col("doc_id"))).select("doc_id", "lang", "text")
-    n = usable.select(F.count_distinct("lang")).first()[0]
-    if not n:
+    spoken_rows = {r["lang"]: r["n"] for r in usable.groupBy("lang").agg(F.count("*").alias("n")).collect()}  # one row a language
+    if not spoken_rows:
         return None
-    quota = max(1, sample_rows // n)
+    quota = max(1, sample_rows // len(spoken_rows))
+    # rows whose hash falls in the lowest share that holds about twice the quota; the quota is cut from those
+    shares = usable.sparkSession.createDataFrame([(k, min(1.0, 2.0 * quota / n)) for k, n in spoken_rows.items()], "lang string, share double")
+    draw = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 40)) / F.lit(float(1 << 40))
     order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    picked = usable.select("doc_id", "lang").withColumn("place", F.row_number().over(order)).where(F.col("place") <= quota).select("doc_id").distinct()
+    low = usable.select("doc_id", "lang").join(F.broadcast(shares), "lang").where(draw < F.col("share"))
+    picked = low.withColumn("place", F.row_number().over(order)).where(F.col("place") <= quota).select("doc_id").distinct()
     rows = usable.join(F.broadcast(picked), "doc_id", "left_semi").select("doc_id", "lang", packed("text").alias("bits"))
     got = sorted({(r["lang"], r["doc_id"], bytes(r["bits"])) for r in rows.collect()})
     present = np.unpackbits(np.frombuffer(b"".join(b for _, _, b in got), dtype=np.uint8).reshape(len(got), -1), axis=1, count=BINS).astype(bool)
