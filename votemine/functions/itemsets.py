@@ -7,6 +7,9 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+
+_STRINGS = T.ArrayType(T.StringType())
 
 
 def canon(items: Column) -> Column:
@@ -84,7 +87,7 @@ def shortest_interval(values: Column, window: int) -> Column:
     return F.when(F.size(values) >= window, F.array_min(spread))
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(T.ArrayType(T.DoubleType()))
 def shortest_vote_interval(values: pd.Series, window: pd.Series) -> list:
     """Grouped aggregate twin of shortest_interval, for SQL and cross-checks: [a, b], nulls if votes are too few."""
     v, k = sorted(values), int(window.iloc[0])
@@ -92,7 +95,7 @@ def shortest_vote_interval(values: pd.Series, window: pd.Series) -> list:
     return [None, None] if best[1] is None else [best[1], best[1] + best[0]]
 
 
-@F.udtf(returnType="subset array<string>")
+@F.udtf(returnType=T.StructType([T.StructField("subset", _STRINGS)]))
 class SubsetsOf:
     """Table function: the subsets of an array of items with at most `most` of them."""
 
@@ -104,7 +107,7 @@ class SubsetsOf:
                 yield (list(s),)
 
 
-@F.udtf(returnType="antecedent array<string>, consequent array<string>")
+@F.udtf(returnType=T.StructType([T.StructField("antecedent", _STRINGS), T.StructField("consequent", _STRINGS)]))
 class RulesOf:
     """Table function: every way to cut an itemset into two parts."""
 

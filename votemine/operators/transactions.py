@@ -37,10 +37,10 @@ def profile(tx: DataFrame) -> Profile:
 
 
 def encode(tx: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Transactions over integer codes, frequent items first, and the dictionary (code, item, cnt)."""
+    """Transactions over integer codes, frequent items first, and the dictionary (code, item, cnt); empty ones stay."""
     counts = tx.select(F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("cnt"))
     words = counts.select((F.row_number().over(Window.orderBy(F.desc("cnt"), "item")) - 1).alias("code"), "item", "cnt")  # one row an item
-    long_ = tx.select("tid", F.explode("items").alias("item")).join(words.select("code", "item"), "item")
+    long_ = tx.select("tid", F.explode_outer("items").alias("item")).join(words.select("code", "item"), "item", "left")
     return long_.groupBy("tid").agg(F.array_sort(F.collect_set("code")).alias("items")), words
 
 

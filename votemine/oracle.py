@@ -10,7 +10,7 @@ VIEW_SQL = {
     "order_names": f"SELECT l_orderkey AS tid, list_sort(list(DISTINCT p_name)) AS items FROM {_LINES} GROUP BY 1",
     "order_parts": "SELECT l_orderkey AS tid, list_sort(list(DISTINCT l_partkey::VARCHAR)) AS items FROM lineitem GROUP BY 1",
     "order_mixed": f"SELECT tid, list_sort(list(DISTINCT item)) AS items FROM (SELECT l_orderkey AS tid, unnest(['b:' || p_brand, 't:' || p_type, 'r:' || l_returnflag, 's:' || l_linestatus]) AS item FROM {_LINES}) GROUP BY 1",
-    "line_attrs": "SELECT l_orderkey * 8 + l_linenumber AS tid, list_sort(['rf:' || l_returnflag, 'ls:' || l_linestatus, 'disc:' || round(l_discount * 100)::INT, 'tax:' || round(l_tax * 100)::INT, 'qty:' || floor(l_quantity / 10)::INT, 'year:' || year(l_shipdate)]) AS items FROM lineitem",
+    "line_attrs": "SELECT row_number() OVER () AS tid, list_sort(['rf:' || l_returnflag, 'ls:' || l_linestatus, 'disc:' || round(l_discount * 100)::INT, 'tax:' || round(l_tax * 100)::INT, 'qty:' || floor(l_quantity / 10)::INT, 'year:' || year(l_shipdate)]) AS items FROM lineitem",
     "customer_brands": f"SELECT o_custkey AS tid, list_sort(list(DISTINCT p_brand)) AS items FROM {_LINES} JOIN orders ON l_orderkey = o_orderkey GROUP BY 1",
     "user_day_events": "SELECT user_id * 1000 + date_diff('day', DATE '2024-01-01', ts::DATE) AS tid, list_sort(list(DISTINCT event_type)) AS items FROM events GROUP BY 1",
     "user_day_kinds": "SELECT user_id * 1000 + date_diff('day', DATE '2024-01-01', ts::DATE) AS tid, list_sort(list(DISTINCT event_type || ':' || (regexp_extract(props, '\"k\": *([0-9]+)', 1)::INT // 10))) AS items FROM events GROUP BY 1",

@@ -51,9 +51,9 @@ def order_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def line_attrs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A transaction for each line, without a shuffle."""
+    """A transaction for each line, without a shuffle; order and line number do not tell lines apart, so tid is the row's place in the scan."""
     rows = table(spark, sf_dir, "lineitem").select(
-        (F.col("l_orderkey") * 8 + F.col("l_linenumber")).alias("tid"),
+        F.monotonically_increasing_id().alias("tid"),
         canon(F.array(
             F.concat(F.lit("rf:"), "l_returnflag"), F.concat(F.lit("ls:"), "l_linestatus"),
             F.concat(F.lit("disc:"), F.round(F.col("l_discount") * 100).cast("int").cast("string")), F.concat(F.lit("tax:"), F.round(F.col("l_tax") * 100).cast("int").cast("string")),
