@@ -117,7 +117,7 @@ _exact("exact_brands_len2", "order_brands", 0.02, "levelwise", 2, max_len=2)
 _exact("exact_lineattrs", "line_attrs", 0.1, "levelwise", 3, max_len=3)
 _exact("exact_userday", "user_day_events", 0.05, "library", None)
 _exact("exact_userday_kinds_len2", "user_day_kinds", 0.02, "levelwise", 2, max_len=2)
-_exact("exact_embedding_peaks_len2", "embedding_peaks", 0.06, "levelwise", 2, max_len=2)
+_exact("exact_embedding_peaks", "embedding_peaks", 0.06, "levelwise", 2, max_len=2)
 _exact("exact_mixed_len3", "order_mixed", 0.09, "library", 3)
 _exact("exact_parts_empty", "order_parts", 0.06, "levelwise", 2)
 _exact("exact_names_len2", "order_names", 0.06, "levelwise", 2)
@@ -551,19 +551,25 @@ def rollup_fi_by_length(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _fi_len(spark, sf_dir).rollup("len", "real").agg(F.count("*").alias("itemsets"))
 
 
-@query("cube_fi", f"{_FI_LEN} SELECT len::INT AS len, real, count(*) AS itemsets, max(cnt)::BIGINT AS best FROM hit GROUP BY CUBE (len, real)")
-def cube_fi(spark: SparkSession, sf_dir: str) -> DataFrame:
+@query("cube_afp", f"{_FI_LEN} SELECT len::INT AS len, real, count(*) AS itemsets, max(cnt)::BIGINT AS best FROM hit GROUP BY CUBE (len, real)")
+def cube_afp(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _fi_len(spark, sf_dir).cube("len", "real").agg(F.count("*").alias("itemsets"), F.max("cnt").alias("best"))
 
 
-@query("grouping_sets_fi", f"{_FI_LEN} SELECT len::INT AS len, real, count(*) AS itemsets FROM hit GROUP BY GROUPING SETS ((len), (real), ())")
-def grouping_sets_fi(spark: SparkSession, sf_dir: str) -> DataFrame:
-    _fi_len(spark, sf_dir).createOrReplaceTempView("fi_len")
-    return spark.sql("SELECT len, real, count(*) AS itemsets FROM fi_len GROUP BY GROUPING SETS ((len), (real), ())")
+@query(
+    "grouping_sets_cost",
+    f"""WITH c AS (SELECT 'order_types' AS view, len(items)::INT AS len FROM ({oracle.VIEW_SQL['order_types']}) UNION ALL SELECT 'user_day_events', len(items)::INT FROM ({oracle.VIEW_SQL['user_day_events']}))
+SELECT view, len, grouping(view, len)::INT AS level, count(*) AS n, sum((1::BIGINT << len) - 1)::BIGINT AS pairs FROM c GROUP BY GROUPING SETS ((view), (len), ())""",
+)
+def grouping_sets_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pairs that subset counting makes, by view, by length, and in all."""
+    sizes = workloads.union(basket(spark, sf_dir, v).select(F.lit(v).alias("view"), F.size("items").alias("len")) for v in ("order_types", "user_day_events"))
+    sizes.createOrReplaceTempView("basket_sizes")
+    return spark.sql("SELECT view, len, cast(grouping_id(view, len) AS int) AS level, count(*) AS n, sum(shiftleft(1L, len) - 1) AS pairs FROM basket_sizes GROUP BY GROUPING SETS ((view), (len), ())")
 
 
-@query("pivot_fi", f"{_FI_LEN} SELECT len::INT AS len, count(*) FILTER (real) AS real_fi, count(*) FILTER (NOT real) AS band FROM hit GROUP BY 1")
-def pivot_fi(spark: SparkSession, sf_dir: str) -> DataFrame:
+@query("pivot_afp", f"{_FI_LEN} SELECT len::INT AS len, count(*) FILTER (real) AS real_fi, count(*) FILTER (NOT real) AS band FROM hit GROUP BY 1")
+def pivot_afp(spark: SparkSession, sf_dir: str) -> DataFrame:
     wide = _fi_len(spark, sf_dir).groupBy("len").pivot("real", [True, False]).agg(F.count(F.lit(1)))
     return wide.select("len", F.coalesce("true", F.lit(0)).alias("real_fi"), F.coalesce("false", F.lit(0)).alias("band"))
 

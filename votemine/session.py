@@ -15,10 +15,14 @@ def ensure_checkpoint_dir(spark: SparkSession) -> None:
         sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="votemine-ckpt-"))
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Materialise a plan in the shared checkpoint folder; lost executors do not lose it."""
-    ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+def cut(df: DataFrame, compact: bool = False) -> DataFrame:
+    """Materialise a plan in the shared checkpoint folder; lost executors do not lose it.
+
+    With `compact`, results that are small against their number of partitions are written as a few files a core.
+    """
+    spark = df.sparkSession
+    ensure_checkpoint_dir(spark)
+    return (df.coalesce(2 * spark.sparkContext.defaultParallelism) if compact else df).checkpoint(eager=True)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
