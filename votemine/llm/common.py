@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import Column
+from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
 from votemine.session import cut, ensure_checkpoint_dir, table  # noqa: F401
@@ -14,6 +14,17 @@ UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 LOWER = "abcdefghijklmnopqrstuvwxyz"
 
 
+def text_batches(spark: SparkSession) -> None:
+    """Smaller batches for tables whose rows are whole documents.
+
+    Spark's defaults (10000 rows an Arrow batch, 4096 rows a Parquet batch) would hold hundreds of MB of long texts
+    a task. Both are run-time settings; a session that has its own values keeps them.
+    """
+    for name, default, ours in (("spark.sql.execution.arrow.maxRecordsPerBatch", "10000", "1000"), ("spark.sql.parquet.columnarReaderBatchSize", "4096", "512")):
+        if spark.conf.get(name) == default:
+            spark.conf.set(name, ours)
+
+
 def ascii_lower(col: Column) -> Column:
     """Lower-case A-Z alone; every other code point stays."""
     return F.translate(col, UPPER, LOWER)
@@ -38,7 +49,7 @@ def mix64(x: np.ndarray) -> np.ndarray:
 class WordHashes(dict):
     """word -> 64-bit hash, remembered; forgets everything when it has grown to `keep` words."""
 
-    def __init__(self, keep: int = 400_000, seed: int = 0):
+    def __init__(self, keep: int = 150_000, seed: int = 0):
         super().__init__()
         self.keep, self.seed = keep, seed
 

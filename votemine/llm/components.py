@@ -16,7 +16,7 @@ def components(links: DataFrame, rounds: int = 60) -> DataFrame:
     pre-aggregated, links are deduplicated before they are shuffled, and a node with a huge number
     of neighbours only ever sends one minimum. Every round is written to the checkpoint folder.
     """
-    edges = cut(links.where("a != b").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct())
+    edges = cut(links.where("a != b").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct(), compact=True)
     for _ in range(rounds):
         both = edges.select(F.col("hi").alias("u"), F.col("lo").alias("v")).unionByName(edges.select(F.col("lo").alias("u"), F.col("hi").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("u", "m"))
@@ -28,7 +28,7 @@ def components(links: DataFrame, rounds: int = 60) -> DataFrame:
             large.join(floor, "hi").select(F.col("lo").alias("hi"), F.col("m").alias("lo")).where("hi != lo")
             .unionByName(floor.select("hi", F.col("m").alias("lo"))).distinct()
         )
-        after = cut(small)
+        after = cut(small, compact=True)
         # finished when every node hangs on a root that hangs on nothing
         chained = after.join(after.select(F.col("hi").alias("lo")).distinct(), "lo", "left_semi").limit(1).count()
         forked = after.groupBy("hi").agg(F.count("*").alias("n")).where("n > 1").limit(1).count()

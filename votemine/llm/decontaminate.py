@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from votemine.llm.common import Rolling, mix64
+from votemine.llm.common import Rolling, mix64, text_batches
 
 #: Units of measure that follow numbers.
 UNITS = frozenset(
@@ -36,7 +36,7 @@ _LOWER, _TITLE, _STOP, _DIGITS, _SIGN = range(5)
 class Codes(dict):
     """token -> hash of its lower-case form with the token's kind in the low bits."""
 
-    def __init__(self, keep: int = 400_000):
+    def __init__(self, keep: int = 150_000):
         super().__init__()
         self.keep = keep
 
@@ -179,6 +179,7 @@ def leaks(text: Column, book: Book, share: float = 0.6, enough: int = 20) -> Col
 
 def books(benchmark: DataFrame, window: int = 8, least: int = 5, slice_bytes: int = 32 << 20) -> list[Book]:
     """The benchmark in slices of at most about `slice_bytes` of text each (one at least)."""
+    text_batches(benchmark.sparkSession)
     rows = benchmark.select("item_id", "text").where("item_id is not null and text is not null")
     total = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     slices = max(1, -(-total // slice_bytes))

@@ -19,6 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from votemine.llm.common import text_batches
 from votemine.llm.dom_pages import labelled_page
 
 #: Element groups.
@@ -300,6 +301,7 @@ def extract(pages: DataFrame, extractor: Extractor | None = None, batch_chars: i
     Null html counts as empty and gives an empty text. Character references are decoded, white space inside a block becomes
     one blank, blocks are joined by line feeds in page order. Repeated rows give a row each; other columns are ignored.
     """
+    text_batches(pages.sparkSession)
     extractor = extractor or train()
     names = ["page_id", "url", "text", "n_chars"]
 

@@ -17,6 +17,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from votemine.llm.common import text_batches
+
 SIZES = (1, 2, 3)
 BINS = 1 << 14
 #: Odd multipliers, one for each place in an n-gram.
@@ -119,6 +121,8 @@ def fit(docs: DataFrame, sample_rows: int = 2000, landmarks: int = 128) -> Model
     None if no row can be learnt from.
     """
 
+    text_batches(docs.sparkSession)
+
     @F.arrow_udf("binary")
     def packed(column: pa.Array) -> pa.Array:
         return pa.array([np.packbits(presence(column[i].as_py())).tobytes() for i in range(len(column))], pa.binary())
@@ -143,7 +147,7 @@ def fit(docs: DataFrame, sample_rows: int = 2000, landmarks: int = 128) -> Model
     return train(present[spoken], [g[0] for g, ok in zip(got, spoken, strict=True) if ok], landmarks)
 
 
-def predict(text: Column, model: Model | None, batch: int = 256) -> Column:
+def predict(text: Column, model: Model | None, batch: int = 64) -> Column:
     """Struct of lang and score; `und` and 0 if the text is null or has no letter, or nothing was learnt."""
 
     @F.arrow_udf("struct<lang:string,score:double>")

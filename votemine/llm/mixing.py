@@ -14,7 +14,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from votemine.llm.common import cut, word_count
+from votemine.llm.common import cut, text_batches, word_count
 
 
 def targets(sizes: list[tuple[str | None, int]], weights: tuple[float, ...], budget: float, most: float) -> dict[str | None, float]:
@@ -104,6 +104,7 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), share: fl
     to most x size. Equal rows are interchangeable; reruns agree. Empty table: empty result. All
     other columns are ignored. The list of sources (not of documents) is held by the driver.
     """
+    text_batches(docs.sparkSession)
     sized = cut(docs.select("doc_id", "source", word_count(F.col("text")).alias("size")))  # texts are read once
     histogram = sized.groupBy("source", "size").agg(F.count("*").alias("docs"))
     per_source = [(r["source"], r["words"]) for r in histogram.groupBy("source").agg(F.sum(F.col("size") * F.col("docs")).alias("words")).collect()]
@@ -123,7 +124,8 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), share: fl
     plan = F.broadcast(plan.withColumn("key", source_key))
     fitted = cut(
         histogram.withColumn("key", source_key).join(plan.select("key", "source_size", "target"), "key")
-        .groupBy("key").applyInPandas(fit_source, "key string, size long, docs long, rounds long, more long")
+        .groupBy("key").applyInPandas(fit_source, "key string, size long, docs long, rounds long, more long"),
+        compact=True,
     )
     slotted = sized.withColumn("key", source_key).withColumn("draw", F.xxhash64(F.lit(seed), F.col("doc_id"))).withColumn("slot", F.pmod(F.col("draw"), F.lit(slots)))
     in_length = Window.partitionBy("key", "size").orderBy("slot")

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from votemine.llm.common import LOWER, UPPER, cut, mix64
+from votemine.llm.common import LOWER, UPPER, cut, mix64, text_batches
 from votemine.llm.components import components
 
 _FOLD = str.maketrans(UPPER, LOWER)
@@ -154,6 +154,7 @@ def near_duplicates(docs: DataFrame, width: int = 3, bits: int = 3, blocks: int
     with a null doc_id take part in links; their component_id is the smallest id reached, null if there
     is none. Repeated rows give a row each; other columns are ignored; an empty table gives an empty result.
     """
+    text_batches(docs.sparkSession)
     prints = cut(docs.select("doc_id", fingerprint(F.col("text"), width).alias("fp")))
     first = prints.groupBy("fp").agg(F.min("doc_id").alias("first"))
     member = components(near_links(first.select("fp"), bits, blocks))
@@ -254,7 +255,7 @@ def similar_links(prints: DataFrame, words64: int, most: int, block_bits: int =
             end = int(np.flatnonzero(run != run[-1])[-1]) + 1 if (run != run[-1]).any() else 0
             links = _group_forest(run[:end], bits[:end], ids[:end], most, parent)
             held[:] = [(run[end:], bits[end:], ids[end:])]
-            if len(parent) > 500_000:
+            if len(parent) > 100_000:
                 parent.clear()
             if links:
                 yield out(links)
@@ -275,6 +276,7 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, wor
     similarity differ in a known share of bits on average; `most` allows one and a half standard deviations more. Null ids,
     repeated rows and wordless texts as in near_duplicates.
     """
+    text_batches(docs.sparkSession)
     share = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
     bits = 64 * words64
     most = int(bits * share + 1.5 * np.sqrt(bits * share * (1 - share)))

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from votemine.llm.common import Rolling, WordHashes, cut, mix64
+from votemine.llm.common import Rolling, WordHashes, cut, mix64, text_batches
 
 #: Words on either side of a gram; they fill two longs a side.
 SLACK = 16
@@ -80,6 +80,7 @@ def sparse_suffixes(docs: DataFrame, length: int) -> DataFrame:
         key, r0, r1, l0, l1, pos = (np.concatenate(c) for c in zip(*found, strict=True))
         return pa.RecordBatch.from_arrays([pa.array(c) for c in (key, r0, r1, l0, l1, np.concatenate(ids), pos)], names=_SUFFIX)
 
+    text_batches(docs.sparkSession)
     usable = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
     return usable.mapInArrow(run, "key long, r0 long, r1 long, l0 long, l1 long, doc_id long, pos int")
 

@@ -18,6 +18,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from votemine.llm.common import text_batches
+
 SAFE_CUT = re.compile(r"(?<=\S)(?=[ \n])")
 
 
@@ -115,6 +117,7 @@ def token_counts(docs: DataFrame, limit: int = 1024, tokenizer: str = "byte_bpe_
     Null or empty text: 0 bytes, 0 tokens. Repeated rows and null ids give a row each; other
     columns are ignored, whatever their names. An empty table gives an empty result.
     """
+    text_batches(docs.sparkSession)
     text = F.coalesce(F.col("text"), F.lit(""))
     counted = docs.select("doc_id", F.octet_length(text).cast("long").alias("n_bytes"), token_count(text, tokenizer, **packing).alias("n_tokens"))
     return counted.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > F.lit(limit)).alias("over_limit"))
