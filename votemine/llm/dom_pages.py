@@ -90,11 +90,13 @@ def _article(r: random.Random) -> str:
             parts.append("<table>" + "".join(f"<tr><td>{_words(r, 2)}</td><td>{r.randint(1, 99)}</td></tr>" for _ in range(r.randint(1, 4))) + "</table>")
         elif roll < 0.93:
             parts.append(f"<pre>{_words(r, 8)}</pre>")
-        elif roll < 0.95:
+        elif roll < 0.94:
             parts.append(f"<div>{_prose(r)}</div>")
+        elif roll < 0.96:
+            parts.append(_prose(r))
         else:
             parts.append(_noise(r))
-    inside = "".join(parts)
+    inside = "".join(parts) if r.random() < 0.95 else _prose(r)
     kind = r.randrange(8)
     if kind < 3:
         return _marked(r, ["article"], ["", "", "post", "story"], inside, 1)
