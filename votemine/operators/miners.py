@@ -1,7 +1,7 @@
 """Exact miners for one sample in memory, and the grouped Arrow functions that run them for every sample.
 
-A miner takes distinct transactions with weights and a least count, and returns {itemset: count}. `vertical` extends
-prefixes by weighted bit rows, `growth` builds a prefix tree and mines conditional trees, `levelwise` counts
+A miner takes distinct transactions with weights and a least count, and returns {itemset: count}. `vertical` intersects
+long bit rows depth first, `growth` builds a prefix tree and mines conditional trees, `levelwise` counts
 candidates a size at a time. `mine_levels` does the same as plain DataFrame joins for all samples at once.
 """
 
@@ -51,26 +51,58 @@ def _matrix(rows: Weighted, least: int) -> tuple[list, np.ndarray, np.ndarray]:
     return names, bits, np.fromiter(merged.values(), dtype=float, count=len(merged))
 
 
-def vertical(rows: Weighted, least: int, most: int = 5_000_000) -> Found:
-    names, bits, weights = _matrix(rows, least)
+def _intersect(names: list, columns: list[int], least: int, most: int) -> Found:
+    """Itemsets of frequent items in order, from one long integer of transaction bits for each."""
     found: Found = {}
 
-    def extend(prefix: tuple, weight: np.ndarray, live: np.ndarray, tail: np.ndarray) -> None:
-        counts = weight @ bits[np.ix_(live, tail)]
-        good = np.flatnonzero(counts >= least)
-        for k, i in enumerate(good.tolist()):
-            items = (*prefix, names[tail[i]])
-            found[items] = int(counts[i])
-            _guard(found, most)
-            if k + 1 < len(good):
-                has = bits[live, tail[i]] > 0
-                extend(items, weight[has], live[has], tail[good[k + 1 :]])
+    def extend(prefix: tuple, level: list[tuple]) -> None:
+        for i, (name, mask, count) in enumerate(level):
+            items = (*prefix, name)
+            found[items] = count
+            below = []
+            for other, other_mask, _ in level[i + 1 :]:
+                both = mask & other_mask
+                if (n := both.bit_count()) >= least:
+                    below.append((other, both, n))
+            if below:
+                extend(items, below)
+        _guard(found, most)
 
-    if names:
-        extend((), weights, np.arange(len(weights)), np.arange(len(names)))
+    extend((), [(n, c, c.bit_count()) for n, c in zip(names, columns, strict=True)])
     return found
 
 
+def _bits(rows: np.ndarray, repeat: np.ndarray) -> int:
+    """The drawn transactions of the given rows as bits; a row of weight m has m of them."""
+    held = np.zeros(len(repeat), dtype=bool)
+    held[rows] = True
+    return int.from_bytes(np.packbits(np.repeat(held, repeat)).tobytes(), "big")
+
+
+def vertical(rows: Weighted, least: int, most: int = 5_000_000) -> Found:
+    names, bits, weights = _matrix(rows, least)
+    repeat = weights.astype(np.int64)
+    return _intersect(names, [_bits(np.flatnonzero(bits[:, i]), repeat) for i in range(len(names))], least, most)
+
+
+def vertical_table(table: pa.Table, most: int = 5_000_000) -> Callable[[int], Found]:
+    """vertical for an Arrow table (items, mult), without a Python object for each item of each row."""
+    items, repeat = table.column("items").combine_chunks(), table.column("mult").to_numpy().astype(np.int64)
+    coded = items.flatten().dictionary_encode()
+    codes, words = coded.indices.to_numpy(), coded.dictionary.to_pylist()
+    row = np.repeat(np.arange(len(items)), np.diff(items.offsets.to_numpy()))
+    counts = np.bincount(codes, weights=repeat[row], minlength=len(words))
+    order = np.argsort(codes, kind="stable")
+    ends = np.cumsum(np.bincount(codes, minlength=len(words)))
+
+    def mine(least: int) -> Found:
+        good = sorted((i for i in range(len(words)) if counts[i] >= least), key=words.__getitem__)
+        columns = [_bits(row[order[ends[i - 1] if i else 0 : ends[i]]], repeat) for i in good]
+        return _intersect([words[i] for i in good], columns, least, most)
+
+    return mine
+
+
 def levelwise(rows: Weighted, least: int, most: int = 5_000_000) -> Found:
     names, bits, weights = _matrix(rows, least)
     cols = bits.astype(bool)
@@ -141,22 +173,20 @@ def growth(rows: Weighted, least: int, most: int = 5_000_000) -> Found:
 MINERS: dict[str, Callable[[Weighted, int], Found]] = {"vertical": vertical, "growth": growth, "levelwise": levelwise}
 
 
-def kth_count(rows: Weighted, k: int, miner: Callable[[Weighted, int], Found]) -> int:
-    """Count of the k-th best itemset; the least count if there are fewer than k."""
-    single: dict = defaultdict(int)
-    for items, m in rows.items():
-        for x in items:
-            single[x] += m
-    if not single:
-        return 1
-    least = heapq.nlargest(k, single.values())[-1]
+def kth_of(mine: Callable[[int], Found], k: int, start: int) -> int:
+    """Count of the k-th best itemset, mining at falling thresholds; the least count if there are fewer than k."""
+    least = max(1, start)
     while True:
-        found = miner(rows, max(1, least))
+        found = mine(least)
         if len(found) >= k:
             return heapq.nlargest(k, found.values())[-1]
         if least <= 1:
-            return min(found.values())
-        least = least // 2
+            return min(found.values(), default=1)
+        least //= 2
+
+
+def kth_count(rows: Weighted, k: int, miner: Callable[[Weighted, int], Found]) -> int:
+    return kth_of(lambda least: miner(rows, least), k, sum(rows.values()))
 
 
 def rules_of(found: Found, rows: int, least_conf: float) -> Iterator[tuple[list, list, int, float]]:
@@ -169,11 +199,15 @@ def rules_of(found: Found, rows: int, least_conf: float) -> Iterator[tuple[list,
                     yield list(a), [x for x in items if x not in a], count, conf
 
 
-def _weighted(table: pa.Table) -> Weighted:
-    out: Weighted = defaultdict(int)
+def _source(table: pa.Table, miner: str, most: int) -> tuple[int, Callable[[int], Found]]:
+    """Rows drawn, and a function from a least count to the itemsets of one sample."""
+    total = int(table.column("mult").to_numpy().sum())
+    if miner == "vertical":
+        return total, vertical_table(table, most)
+    rows: Weighted = defaultdict(int)
     for items, m in zip(table.column("items").to_pylist(), table.column("mult").to_pylist(), strict=True):
-        out[tuple(items)] += m
-    return out
+        rows[tuple(items)] += m
+    return total, lambda least: MINERS[miner](rows, least, most)
 
 
 def _grouped(samples: DataFrame, plan, run: Callable, schema: str) -> DataFrame:
@@ -193,9 +227,8 @@ def mine_samples(samples: DataFrame, plan, threshold: float, miner: str = "verti
     schema = pa.schema([("sample_id", pa.int32()), ("items", pa.list_(arrow)), ("cnt", pa.int64()), ("rows", pa.int64())])
 
     def run(table: pa.Table) -> pa.Table:
-        rows = _weighted(table)
-        total = sum(rows.values())
-        found = MINERS[miner](rows, at_least(threshold, total), most)
+        total, mine = _source(table, miner, most)
+        found = mine(at_least(threshold, total))
         sample = table.column("sample_id")[0].as_py()
         return pa.table([[sample] * len(found), [list(k) for k in found], list(found.values()), [total] * len(found)], schema=schema)
 
@@ -208,12 +241,11 @@ def mine_samples_topk(samples: DataFrame, plan, k: int, miner: str = "vertical",
     schema = pa.schema([("sample_id", pa.int32()), ("items", pa.list_(arrow)), ("cnt", pa.int64()), ("rows", pa.int64())])
 
     def run(table: pa.Table) -> pa.Table:
-        rows = _weighted(table)
-        total = sum(rows.values())
-        threshold = kth_count(rows, k, MINERS[miner]) / total - plan.eps / 2
+        total, mine = _source(table, miner, most)
+        threshold = kth_of(mine, k, total) / total - plan.eps / 2
         if threshold <= 0:
             raise ValueError("the k-th frequency is not above eps/2: ask for fewer itemsets or a smaller eps")
-        found = MINERS[miner](rows, at_least(threshold, total), most)
+        found = mine(at_least(threshold, total))
         sample = table.column("sample_id")[0].as_py()
         return pa.table([[sample] * len(found), [list(x) for x in found], list(found.values()), [total] * len(found)], schema=schema)
 
@@ -227,9 +259,8 @@ def mine_samples_rules(samples: DataFrame, plan, miner: str = "vertical", most:
     theta, gamma = (1 - plan.eta) * plan.theta, (1 - plan.eta) / (1 + plan.eta) * plan.gamma
 
     def run(table: pa.Table) -> pa.Table:
-        rows = _weighted(table)
-        total = sum(rows.values())
-        found = MINERS[miner](rows, at_least(theta, total), most)
+        total, mine = _source(table, miner, most)
+        found = mine(at_least(theta, total))
         made = list(rules_of(found, total, gamma))
         sample = table.column("sample_id")[0].as_py()
         a, b, c, d = zip(*made, strict=True) if made else ((), (), (), ())
