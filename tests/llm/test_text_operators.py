@@ -330,6 +330,7 @@ def test_odd_documents_in_language(spark):
     rows = {r["doc_id"]: r for r in language_id.identify(odd(spark)).collect()}
     assert rows[1]["lang_pred"] == rows[2]["lang_pred"] == rows[4]["lang_pred"] == "und" and rows[4]["score"] == 0.0 and rows[5]["lang_pred"] == "en"
     assert not rows[None]["held_out"]
+    assert not language_id.presence("😀 1 ½").any() and language_id.presence("𠀀").any() and language_id.presence("é").any()
     untaught = frame(spark, [(1, "abc def", None, None, 1)])
     assert language_id.identify(untaught).first()["lang_pred"] == "und" and language_id.identify(untaught.limit(0)).count() == 0
 

@@ -26,15 +26,15 @@ _PLACES = np.array([0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D, 0x27D4EB2F, 0x165667B1],
 
 
 class Letters:
-    """Code points of the basic plane that are letters; others of higher planes count as letters."""
+    """Which code points are letters; beyond the third plane none is assigned."""
 
     _mask: np.ndarray | None = None
 
     @classmethod
-    def mask(cls) -> np.ndarray:
+    def among(cls, points: np.ndarray) -> np.ndarray:
         if cls._mask is None:
-            cls._mask = np.fromiter((chr(c).isalpha() for c in range(0x10000)), dtype=bool, count=0x10000)
-        return cls._mask
+            cls._mask = np.append(np.fromiter((chr(c).isalpha() for c in range(0x3FFFF)), dtype=bool, count=0x3FFFF), False)
+        return cls._mask[np.minimum(points, 0x3FFFF)]
 
 
 def presence(text: str | None) -> np.ndarray:
@@ -43,8 +43,7 @@ def presence(text: str | None) -> np.ndarray:
     if not text:
         return out
     points = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
-    letter = Letters.mask()[np.minimum(points, 0xFFFF)]
-    letter |= points > 0xFFFF
+    letter = Letters.among(points)
     if not letter.any():
         return out
     keep = letter.copy()
