@@ -290,5 +290,5 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, wor
     first = prints.groupBy("id").agg(F.min("doc_id").alias("first"), F.min("print").alias("print"))
     member = components(similar_links(first.select("id", "print"), words64, most, block_bits))
     rooted = first.select("id", "first").join(member, F.col("id") == F.col("node"), "left").select("id", "first", F.coalesce("root", "id").alias("root"))
-    least = rooted.groupBy("root").agg(F.min("first").alias("component_id"))
+    least = cut(rooted.groupBy("root").agg(F.min("first").alias("component_id")), compact=True)  # so that a large group's rows can be split in the join
     return prints.select("doc_id", "id").join(rooted.join(least, "root").select("id", "component_id"), "id").select("doc_id", "component_id")
