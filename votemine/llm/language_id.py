@@ -95,9 +95,9 @@ def train(present: np.ndarray, languages: list[str], landmarks: int = 128, ridge
     by_language = [np.flatnonzero(y == i) for i in range(len(names))]
     turn = [rows[k] for k in range(max(map(len, by_language))) for rows in by_language if k < len(rows)]
     chosen = np.array(turn[: max(landmarks, len(names))])
-    rows = present.astype(np.float64)
-    rows /= np.sqrt(np.maximum(rows.sum(axis=1, keepdims=True), 1))
-    cross = rows @ rows[chosen].T
+    base, size = present[chosen].astype(np.float32), np.maximum(present.sum(axis=1), 1).astype(np.float64)
+    shared = np.concatenate([present[i : i + 256].astype(np.float32) @ base.T for i in range(0, len(present), 256)]).astype(np.float64)  # counts: exact
+    cross = shared / np.sqrt(size[:, None] * size[chosen])
     value, vector = np.linalg.eigh(cross[chosen])
     good = value > 1e-8 * value.max()
     root = vector[:, good] / np.sqrt(value[good])
