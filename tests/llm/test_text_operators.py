@@ -97,7 +97,7 @@ def test_marginals_equal_enumeration(extractor):
     r = np.random.default_rng(2)
     tree = dom_extract.parse("<div><p>a</p><ul><li>b</li></ul></div><p>c</p>")
     forest = dom_extract.Forest.of([tree], extractor.vocabulary)
-    w = dom_extract.Weights(r.normal(size=len(extractor.vocabulary.numbers)), r.normal(size=(2, 2, 2)))
+    w = dom_extract.Weights(r.normal(size=len(extractor.vocabulary.numbers)), r.normal(size=(3, 2, 2)))
     n = len(tree.parent)
     own = np.bincount(forest.node, weights=w.own[forest.feature], minlength=n)
     mass = np.zeros(n)
@@ -118,6 +118,23 @@ def test_page_details(spark, extractor):
     assert got.count((1, want, len(want))) == 2 and (2, "", 0) in got and (3, "", 0) in got and (4, "cut off &am", 11) in got and (5, "cut", 3) in got and (None, "t", 1) in got
 
 
+@pytest.mark.parametrize(
+    ("before", "after"),
+    [
+        ('<header><h1>Site</h1><nav><ul><li><a href="/">Home</a></li></ul></nav></header>', "<footer>&copy; x</footer>"),
+        ('<div class="cookie-notice"><p>We use cookies here.</p><button>OK</button></div>', "<aside><h3>Related</h3><p>Long text about another thing.</p></aside>"),
+        ('<div id="menu"><a href="/">x</a></div>', '<section class="comments"><h2>Comments</h2><div class="comment"><p>I liked it a lot.</p></div></section>'),
+        ('<div role="alert">Notice text.</div>', '<form action="/s"><label>Mail</label><p>Sign up now.</p></form><div id="comments"><ol><li><p>Great.</p></li></ol></div>'),
+        ('<div class="sidebar"><p>Subscribe today.</p></div><ul class="nav"><li><a href="/">a</a></li></ul>', '<div class="promo">Promo</div><div class="footer">foot</div>'),
+    ],
+)
+@pytest.mark.parametrize("shell", ["<article>%s</article>", "<main>%s</main>", '<div class="content">%s</div>', '<div class="wrapper"><article class="post">%s</article></div>'])
+def test_parts_around_an_article_go_and_its_own_stay(extractor, before, after, shell):
+    inside = '<h1>Title here.</h1><p>First para.</p><p>Ok.</p><ul><li>item one</li><li>item <a href="/x">two</a></li></ul><div class="ad">Buy.</div><blockquote>Quote it.</blockquote><table><tr><td>a</td><td>7</td></tr></table>'
+    page = f"<!DOCTYPE html><html><head><title>T</title></head><body>{before}{shell % inside}{after}</body></html>"
+    assert extractor.texts([page]) == ["Title here.\nFirst para.\nOk.\nitem one\nitem two\nQuote it.\na\n7"]
+
+
 def test_given_pages_give_the_article(spark, extractor):
     import html
 

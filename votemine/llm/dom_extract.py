@@ -1,7 +1,7 @@
 """Main-text extraction with a tree-structured graphical model over the DOM.
 
 A page is a tree of block elements with its runs of text as leaves. Every node is content or not: log-potentials
-of its own features (tag, words of class and id, length, share of linked text) and of its parent's state. Sum-product messages
+of its own features (tag, words of class and id, share of linked text) and of its parent's state. Sum-product messages
 go up and down the tree, all pages of a batch at once, level by level, and give each node's marginal. Weights maximise the
 likelihood of labelled pages; the gradient is the features' observed minus expected counts. Text leaves with a
 marginal of one half or more are the main text.
@@ -27,6 +27,8 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 RAW = frozenset("script style title noscript template iframe object svg math textarea xmp noembed noframes".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd mark nobr q rp rt ruby s samp small span strike strong sub sup time tt u var".split())
 BLOCK_STARTS = frozenset("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
+#: Elements that carry text wherever they stand; without a telling name they follow their parent.
+FLOW = frozenset("p ul ol li dl dt dd table caption thead tbody tfoot tr td th h1 h2 h3 h4 h5 h6 blockquote pre figure figcaption details summary center".split())
 #: An element in the first place is closed by the start of one in the second.
 CLOSES = {
     "p": BLOCK_STARTS, "li": frozenset({"li"}), "dt": frozenset({"dt", "dd"}), "dd": frozenset({"dt", "dd"}), "option": frozenset({"option", "optgroup"}),
@@ -164,38 +166,30 @@ class Vocabulary:
         return self.numbers.get(name, -1)
 
 
-def _bin(x: float, edges: tuple[float, ...]) -> int:
-    return sum(x >= e for e in edges)
-
-
 def features(tree: Tree, i: int) -> Iterator[str]:
-    tag = tree.tag[i]
+    """Plain flow elements and ordinary text have none: whatever their number, they say nothing against their parent."""
+    tag, names = tree.tag[i], tree.names[i]
     if tag == "#text":
-        text, parent = tree.text[i] or "", tree.tag[tree.parent[i]]
-        words = text.count(" ") + 1
-        size, share = _bin(words, (3, 7, 16, 41)), _bin(tree.linked[i] / max(1, len(text)), (0.01, 0.3, 0.7))
-        yield "leaf"
-        yield f"in:{parent}"
-        yield f"words:{size}"
-        yield f"linked:{share}"
-        yield f"size-linked:{size}:{share}"
-        if text[-1:] in ".!?":
-            yield "ends"
+        text = tree.text[i] or ""
+        if tree.linked[i] >= 0.7 * len(text):
+            yield "linked"
         if "©" in text:
             yield "copyright"
-        return
-    yield f"tag:{tag}"
-    for name in tree.names[i]:
-        yield f"name:{name}"
-    if not tree.names[i]:
-        yield f"plain:{tag}"
+    elif tag not in FLOW or names:
+        yield f"tag:{tag}"
+        if i:
+            yield f"tag:{tag}<{tree.tag[tree.parent[i]]}"
+        for name in names:
+            yield f"name:{name}"
+        if not names:
+            yield f"plain:{tag}"
 
 
 @dataclass
 class Forest:
     parent: np.ndarray
     depth: np.ndarray
-    edge: np.ndarray  # 0: element below element, 1: text below element
+    edge: np.ndarray  # 0: a part below its parent, 1: a plain flow element, 2: text
     node: np.ndarray  # node and number of each feature
     feature: np.ndarray
 
@@ -205,7 +199,7 @@ class Forest:
         for tree in trees:
             parent += [p + base if p >= 0 else -1 for p in tree.parent]
             depth += tree.depth
-            edge += [int(t == "#text") for t in tree.tag]
+            edge += [2 if t == "#text" else int(t in FLOW and not names) for t, names in zip(tree.tag, tree.names, strict=True)]
             for i in range(len(tree.parent)):
                 for name in features(tree, i):
                     if (f := vocabulary(name)) >= 0:
@@ -227,7 +221,11 @@ def _lse(a: np.ndarray, axis: int) -> np.ndarray:
 @dataclass
 class Weights:
     own: np.ndarray  # a feature's weight for content
-    pair: np.ndarray  # edge kind x parent state x child state
+    pair: np.ndarray  # edge kind x parent state x child state: log-shares of the child's states, so children without evidence weigh nothing
+
+    @staticmethod
+    def of(own: np.ndarray, raw: np.ndarray) -> Weights:
+        return Weights(own, raw - _lse(raw, axis=2)[..., None])
 
 
 def marginals(forest: Forest, weights: Weights) -> tuple[np.ndarray, np.ndarray]:
@@ -280,19 +278,21 @@ def train(pages: int = 600, rounds: int = 250, rate: float = 0.1, decay: float =
     vocabulary.open = False
     y = np.array([v for t in trees for v in t.label])
     child = np.flatnonzero(forest.parent >= 0)
-    seen_pair = np.zeros((2, 2, 2))
+    seen_pair = np.zeros((3, 2, 2))
     np.add.at(seen_pair, (forest.edge[child], y[forest.parent[child]], y[child]), 1)
     k = len(vocabulary.numbers)
     seen_own = np.bincount(forest.feature, weights=y[forest.node], minlength=k)
-    flat = np.zeros(k + 8)
+    flat = np.zeros(k + 12)
     m, v = np.zeros_like(flat), np.zeros_like(flat)
     for t in range(1, rounds + 1):
-        content, pairs = marginals(forest, Weights(flat[:k], flat[k:].reshape(2, 2, 2)))
-        expected = np.stack([pairs[child[forest.edge[child] == e]].sum(axis=0) for e in (0, 1)])
-        gradient = np.r_[seen_own - np.bincount(forest.feature, weights=content[forest.node], minlength=k), (seen_pair - expected).ravel()] / pages - decay * flat
+        weights = Weights.of(flat[:k], flat[k:].reshape(3, 2, 2))
+        content, pairs = marginals(forest, weights)
+        by_pair = seen_pair - np.stack([pairs[child[forest.edge[child] == e]].sum(axis=0) for e in (0, 1, 2)])
+        by_pair -= np.exp(weights.pair) * by_pair.sum(axis=2, keepdims=True)
+        gradient = np.r_[seen_own - np.bincount(forest.feature, weights=content[forest.node], minlength=k), by_pair.ravel()] / pages - decay * flat
         m, v = 0.9 * m + 0.1 * gradient, 0.999 * v + 0.001 * gradient**2
         flat = flat + rate * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
-    return Extractor(vocabulary, Weights(flat[:k], flat[k:].reshape(2, 2, 2)))
+    return Extractor(vocabulary, Weights.of(flat[:k], flat[k:].reshape(3, 2, 2)))
 
 
 def extract(pages: DataFrame, extractor: Extractor | None = None, batch_chars: int = 1 << 19) -> DataFrame:
