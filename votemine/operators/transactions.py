@@ -36,10 +36,16 @@ def profile(tx: DataFrame) -> Profile:
     return Profile(total, d, rows[0][0] if rows else 0)
 
 
-def encode(tx: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Transactions over integer codes, frequent items first, and the dictionary (code, item, cnt); empty ones stay."""
-    counts = tx.select(F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("cnt"))
-    words = counts.select((F.row_number().over(Window.orderBy(F.desc("cnt"), "item")) - 1).alias("code"), "item", "cnt")  # one row an item
+def encode(tx: DataFrame, buckets: int = 1024) -> tuple[DataFrame, DataFrame]:
+    """Transactions over dense integer codes and the dictionary (code, item, cnt); empty transactions stay.
+
+    Items are numbered inside hash buckets, frequent ones first, behind the counts of the buckets before: no alphabet is sorted in one task.
+    """
+    counts = tx.select(F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("cnt")).withColumn("bucket", F.pmod(F.xxhash64("item"), F.lit(buckets)))
+    before = Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
+    starts = counts.groupBy("bucket").agg(F.count("*").alias("n")).select("bucket", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("start"))  # at most `buckets` rows
+    inside = Window.partitionBy("bucket").orderBy(F.desc("cnt"), "item")
+    words = counts.withColumn("place", F.row_number().over(inside)).join(F.broadcast(starts), "bucket").select((F.col("start") + F.col("place") - 1).cast("int").alias("code"), "item", "cnt")
     long_ = tx.select("tid", F.explode_outer("items").alias("item")).join(words.select("code", "item"), "item", "left")
     return long_.groupBy("tid").agg(F.array_sort(F.collect_set("code")).alias("items")), words
 
