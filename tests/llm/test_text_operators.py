@@ -327,6 +327,22 @@ def test_similar_groups_find_edited_copies(spark):
     assert together >= 0.95 * 120 and apart == 0
 
 
+def test_similar_groups_find_all_pairs_at_the_similarity(spark):
+    r = random.Random(21)
+    vocabulary = [f"word{i}" for i in range(5000)]
+    rows, alike = [], {}
+    for pair in range(240):
+        words = [r.choice(vocabulary) for _ in range(300)]
+        changed, at = (28, 27, 26, 32)[pair % 4], r.randrange(10, 250)
+        other = words[:at] + [r.choice(vocabulary) for _ in range(changed)] + words[at + changed :]
+        a, b = ({tuple(w[i : i + 5]) for i in range(296)} for w in (words, other))
+        alike[2 * pair] = len(a & b) / len(a | b)
+        rows += [(2 * pair, " ".join(words)), (2 * pair + 1, " ".join(other))]
+    assert all(0.8 <= v <= 0.82 or 0.76 < v < 0.8 for v in alike.values()) and sum(v >= 0.8 for v in alike.values()) >= 180
+    got = {x["doc_id"]: x["component_id"] for x in simhash.similar_groups(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert {a: got[a + 1] == a for a in alike} == {a: v >= 0.8 for a, v in alike.items()}
+
+
 # ---------------------------------------------------------------- language
 
 

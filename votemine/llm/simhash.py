@@ -6,6 +6,9 @@ two that differ in at most `bits` bits agree on at least blocks - bits of them,
 under every combination of that many parts, and only fingerprints of one list are compared. A list is
 packed into chunks of bounded size, chunk pairs are compared by vectorised XOR and popcount, and a task returns only
 the links of a spanning forest of what it saw, never all pairs. Components of the links follow.
+
+Groups by the similarity of shingle sets (similar_groups) take their candidates from bands of minimum hashes and wide
+fingerprints, and verify each link on the sets.
 """
 
 from __future__ import annotations
@@ -164,131 +167,203 @@ def near_duplicates(docs: DataFrame, width: int = 3, bits: int = 3, blocks: int
     return prints.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def wide_text(text: str | None, width: int, words64: int, seed: int = 42) -> np.ndarray:
-    """A SimHash of words64 x 64 bits over the set of shingles; zeros if there is no word."""
+#: Bands and minima a band: a pair at Jaccard 0.8 shares no band with a chance of (1 - 0.8 ** 3) ** 24, 3e-8.
+BANDS, MINIMA = 24, 3
+#: Sets under this size are too small for the distances' normal law: their pairs are verified without a look at the fingerprints.
+SMALL_SET = 64
+_ORDERS = mix64(np.arange(1, BANDS * MINIMA + 1, dtype=np.uint64)) | np.uint64(1)
+
+
+def shingle_set(text: str | None, width: int, seed: int = 42) -> np.ndarray:
+    """Sorted distinct 64-bit hashes of the word shingles; texts under `width` words are one shingle."""
     import xxhash
 
     words = [w for w in (text or "").translate(_FOLD).translate(_SPACE).encode("utf-8", "surrogatepass").split(b" ") if w]
     if not words:
-        return np.zeros(words64, dtype=np.uint64)
+        return np.zeros(0, dtype=np.uint64)
     shingles = {b" ".join(words)} if len(words) < width else set(map(b" ".join, zip(*(words[i:] for i in range(width)), strict=False)))
     digest = xxhash.xxh64_intdigest
-    h = np.array([digest(s, seed) for s in shingles], dtype=np.uint64)
+    return np.unique(np.array([digest(s, seed) for s in shingles], dtype=np.uint64))
+
+
+def wide_print(h: np.ndarray, words64: int) -> np.ndarray:
+    """A SimHash of words64 x 64 bits over a set of hashes; zeros for none."""
     return np.array([majority(mix64(h + np.uint64(i * 0x9E3779B97F4A7C15 & (1 << 64) - 1))) for i in range(words64)], dtype=np.uint64)
 
 
-def _group_forest(keys: np.ndarray, prints: np.ndarray, ids: np.ndarray, most: int, parent: dict[int, int]) -> list[tuple[int, int]]:
-    """Links within runs of equal keys (rows in order) that join two trees of the task's forest.
+def band_keys(h: np.ndarray) -> np.ndarray:
+    """One key a band: the smallest hashes of the set under MINIMA orders. Two sets share a band with chance J ** MINIMA."""
+    if not len(h):
+        return np.zeros(0, dtype=np.int64)
+    least = np.full(len(_ORDERS), np.iinfo(np.uint64).max, dtype=np.uint64)
+    for lo in range(0, len(h), 4096):
+        np.minimum(least, (h[lo : lo + 4096, None] * _ORDERS).min(axis=0), out=least)
+    key = np.arange(1, BANDS + 1, dtype=np.uint64)
+    for one in least.reshape(BANDS, MINIMA).T:
+        key = mix64(key + one)
+    return key.view(np.int64)
 
-    All rows are compared with the rows 1, 2, 3, ... places after them, as long as their run goes on.
-    """
 
-    def top(x: int) -> int:
-        while (up := parent.setdefault(x, x)) != x:
-            parent[x] = x = parent.setdefault(up, up)
-        return x
+def jaccard(a: np.ndarray, b: np.ndarray) -> float:
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return both / (len(a) + len(b) - both) if len(a) + len(b) else 1.0
 
-    links, at, shift = [], np.arange(len(keys)), 1
+
+def _near_pairs(keys: np.ndarray, prints: np.ndarray, size: np.ndarray, most: int, similarity: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Places of the pairs within runs of equal keys (rows in order) that may reach the similarity.
+
+    All rows are compared with the rows 1, 2, 3, ... places after them, as long as their run goes on.
+    """
+    at, shift = np.arange(len(keys)), 1
     while len(at):
         at = at[at + shift < len(keys)]
         at = at[keys[at] == keys[at + shift]]
-        if not len(at):
-            break
         ahead = at + shift
-        near = np.bitwise_count(prints[at] ^ prints[ahead]).sum(axis=1) <= most
-        for a, b in zip(ids[at[near]].tolist(), ids[ahead[near]].tolist(), strict=True):
-            x, y = top(a), top(b)
-            if x != y:
-                parent[max(x, y)] = min(x, y)
-                links.append((a, b))
+        least, largest = np.minimum(size[at], size[ahead]), np.maximum(size[at], size[ahead])
+        near = (least < SMALL_SET) | (np.bitwise_count(prints[at] ^ prints[ahead]).sum(axis=1) <= most)
+        near &= least >= similarity * largest - 1e-9
+        yield at[near], ahead[near]
         shift += 1
-    return links
 
 
-def similar_links(prints: DataFrame, words64: int, most: int, block_bits: int = 16, chunk: int = 2048) -> DataFrame:
-    """Links a, b of ids whose wide fingerprints share a block of block_bits bits and differ in `most` bits at most.
+def shared_bands(first: DataFrame, chunk: int = 2048) -> DataFrame:
+    """key, left, right, id, n, print of the fingerprints `first(id, n, print, bands)` that share a band with another one.
 
-    `prints(id, print)`. Lists longer than `chunk` are compared chunk by chunk, each pair of chunks by itself.
+    Lists longer than `chunk` are compared chunk by chunk, each pair of chunks by itself.
     """
-    per = 64 // block_bits
-
-    def blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            n = batch.num_rows
-            for lo in range(0, n, 2000):
-                part = batch.slice(lo, 2000)
-                bits = np.frombuffer(b"".join(part.column(1).to_pylist()), dtype="<u8").reshape(part.num_rows, words64)
-                value = np.stack([(bits[:, w] >> np.uint64(block_bits * b)) & np.uint64((1 << block_bits) - 1) for w in range(words64) for b in range(per)], axis=1)
-                key = value.astype(np.int64) + (np.arange(words64 * per, dtype=np.int64) << block_bits)
-                again = np.repeat(np.arange(part.num_rows), words64 * per)
-                yield pa.RecordBatch.from_arrays([pa.array(key.ravel()), part.column(0).take(pa.array(again)), part.column(1).take(pa.array(again))], names=["key", "id", "print"])
-
-    listed = prints.select("id", "print").mapInArrow(blocks, "key long, id long, print binary")
-    long_lists = prints.select("id", "print").mapInArrow(blocks, "key long, id long, print binary").groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > chunk)
+    listed = first.select("id", F.explode("bands").alias("key"))
+    sizes = listed.groupBy("key").agg(F.count("*").alias("listed")).where("listed > 1")
     dealt = (
-        listed.join(long_lists, "key", "left").withColumn("chunks", F.ceil(F.coalesce("n", F.lit(1)) / F.lit(chunk)).cast("int"))
+        listed.join(sizes, "key").withColumn("chunks", F.ceil(F.col("listed") / F.lit(chunk)).cast("int"))
         .withColumn("own", F.pmod(F.xxhash64("id"), F.col("chunks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
-        .select("key", F.least("own", "other").alias("left"), F.greatest("own", "other").alias("right"), "id", "print")
+        .select("key", F.least("own", "other").alias("left"), F.greatest("own", "other").alias("right"), "id")
     )
+    return cut(dealt.join(first.select("id", "n", "print"), "id").select("key", "left", "right", "id", "n", "print"))
+
+
+def candidate_pairs(dealt: DataFrame, words64: int, most: int, similarity: float, every: bool) -> DataFrame:
+    """Pairs a, b of ids in one list whose sizes and fingerprints allow the similarity.
+
+    Without `every`, those of a spanning forest of what a task sees; with it, all whose `root` columns differ.
+    """
+    order = ["key", "left", "right"]
+    rows = dealt if every else dealt.withColumn("root", F.col("id"))
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parent: dict[int, int] = {}
-        held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+        held: list[tuple[np.ndarray, ...]] = []
 
-        def merged():
-            return tuple(np.concatenate(c) for c in zip(*held, strict=True))
+        def top(x: int) -> int:
+            while (up := parent.setdefault(x, x)) != x:
+                parent[x] = x = parent.setdefault(up, up)
+            return x
 
-        def out(links):
-            a, b = zip(*links, strict=True)
+        def out(a, b) -> pa.RecordBatch:
             return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
+        def pairs(run, bits, ids, size, roots) -> Iterator[pa.RecordBatch]:
+            for at, ahead in _near_pairs(run, bits, size, most, similarity):
+                if every:
+                    apart = roots[at] != roots[ahead]
+                    a, b = ids[at[apart]], ids[ahead[apart]]
+                    if len(a):
+                        yield out(np.minimum(a, b), np.maximum(a, b))
+                    continue
+                links = []
+                for a, b in zip(ids[at].tolist(), ids[ahead].tolist(), strict=True):
+                    x, y = top(a), top(b)
+                    if x != y:
+                        parent[max(x, y)] = min(x, y)
+                        links.append((min(a, b), max(a, b)))
+                if links:
+                    yield out(*zip(*links, strict=True))
+
         for batch in batches:
             if not batch.num_rows:
                 continue
-            key, left, right, ids = (batch.column(i).to_numpy() for i in range(4))
-            bits = np.frombuffer(b"".join(batch.column(4).to_pylist()), dtype="<u8").reshape(len(ids), words64)
-            run = key * np.int64(1 << 40) + left.astype(np.int64) * (1 << 20) + right
-            held.append((run, bits, ids))
+            key, left, right, ids, size = (batch.column(i).to_numpy() for i in range(5))
+            bits = np.frombuffer(b"".join(batch.column(5).to_pylist()), dtype="<u8").reshape(len(ids), words64)
+            run = mix64(key.view(np.uint64) + mix64((left.astype(np.uint64) << np.uint64(32)) + right.astype(np.uint64)))
+            held.append((run, bits, ids, size, batch.column(6).to_numpy()))
             if sum(len(h[0]) for h in held) < 20_000:
                 continue
-            run, bits, ids = merged()
+            merged = [np.concatenate(c) for c in zip(*held, strict=True)]
+            run = merged[0]
             end = int(np.flatnonzero(run != run[-1])[-1]) + 1 if (run != run[-1]).any() else 0
-            links = _group_forest(run[:end], bits[:end], ids[:end], most, parent)
-            held[:] = [(run[end:], bits[end:], ids[end:])]
+            yield from pairs(*(c[:end] for c in merged))
+            held[:] = [tuple(c[end:] for c in merged)]
             if len(parent) > 100_000:
                 parent.clear()
-            if links:
-                yield out(links)
         if held:
-            run, bits, ids = merged()
-            links = _group_forest(run, bits, ids, most, parent)
-            if links:
-                yield out(links)
+            yield from pairs(*(np.concatenate(c) for c in zip(*held, strict=True)))
 
-    order = ["key", "left", "right"]
-    return dealt.repartition(*order).sortWithinPartitions(*order).mapInArrow(compare, "a long, b long")
+    rows = rows.select(*order, "id", "n", "print", "root").repartition(*order).sortWithinPartitions(*order)
+    return cut(rows.mapInArrow(compare, "a long, b long").distinct())
+
+
+def verified(pairs: DataFrame, docs: DataFrame, first: DataFrame, width: int, similarity: float) -> DataFrame:
+    """The pairs a, b whose shingle sets, made again from the texts, reach the Jaccard similarity."""
+
+    @F.arrow_udf("binary")
+    def shingles(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for column in batches:
+            yield pa.array([shingle_set(column[i].as_py(), width).astype("<u8").tobytes() for i in range(len(column))], pa.binary())
+
+    asked = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
+    texts = first.select("id", "text_hash").join(asked, "id", "left_semi")
+    found = docs.select(F.xxhash64("text").alias("text_hash"), "text").join(texts, "text_hash").groupBy("id").agg(F.first("text").alias("text"))
+    sets = cut(found.select("id", shingles(F.col("text")).alias("set")))
+
+    def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = [jaccard(np.frombuffer(x.as_py(), dtype="<u8"), np.frombuffer(y.as_py(), dtype="<u8")) >= similarity - 1e-12 for x, y in zip(batch.column(2), batch.column(3), strict=True)]
+            yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
+
+    both = pairs.join(sets.select(F.col("id").alias("a"), F.col("set").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("set").alias("y")), "b")
+    return cut(both.select("a", "b", "x", "y").mapInArrow(check, "a long, b long"))
 
 
-def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, words64: int = 8, block_bits: int = 16) -> DataFrame:
-    """doc_id, component_id for every row of `docs(doc_id, text)`: near-duplicates by similarity of shingle sets.
+def similar_rows(docs: DataFrame, width: int = 5, similarity: float = 0.8, words64: int = 8) -> DataFrame:
+    """doc_id, text_hash, id, root, component_id for every row of `docs(doc_id, text)`.
 
-    Fingerprints of words64 x 64 bits tell a Jaccard similarity of 0.8 from one of 0.7 where 64 bits cannot: pairs at the
-    similarity differ in a known share of bits on average; `most` allows one and a half standard deviations more. Null ids,
-    repeated rows and wordless texts as in near_duplicates.
+    text_hash is xxhash64 of the text, id stands for the row's set of shingles, root for its group; component_id as in similar_groups.
     """
     text_batches(docs.sparkSession)
     share = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
     bits = 64 * words64
-    most = int(bits * share + 1.5 * np.sqrt(bits * share * (1 - share)))
+    most = int(bits * share + 6 * np.sqrt(bits * share * (1 - share)))
 
-    @F.arrow_udf("binary")
-    def wide(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        for column in batches:
-            yield pa.array([wide_text(column[i].as_py(), width, words64).astype("<u8").tobytes() for i in range(len(column))], pa.binary())
-
-    prints = cut(docs.select("doc_id", wide(F.col("text")).alias("print")).withColumn("id", F.xxhash64("print")))
-    first = prints.groupBy("id").agg(F.min("doc_id").alias("first"), F.min("print").alias("print"))
-    member = components(similar_links(first.select("id", "print"), words64, most, block_bits))
-    rooted = first.select("id", "first").join(member, F.col("id") == F.col("node"), "left").select("id", "first", F.coalesce("root", "id").alias("root"))
-    least = cut(rooted.groupBy("root").agg(F.min("first").alias("component_id")), compact=True)  # so that a large group's rows can be split in the join
-    return prints.select("doc_id", "id").join(rooted.join(least, "root").select("id", "component_id"), "id").select("doc_id", "component_id")
+    def made(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import xxhash
+
+        for batch in batches:
+            sets = [shingle_set(t.as_py(), width) for t in batch.column(2)]
+            columns = [
+                pa.array([xxhash.xxh64_intdigest(h.tobytes()) for h in sets], pa.uint64()).view(pa.int64()), pa.array([len(h) for h in sets], pa.int32()),
+                pa.array([wide_print(h, words64).astype("<u8").tobytes() for h in sets], pa.binary()), pa.array([band_keys(h) for h in sets], pa.list_(pa.int64())),
+            ]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *columns], names=["doc_id", "text_hash", "id", "n", "print", "bands"])
+
+    prints = cut(docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"), "text").mapInArrow(made, "doc_id long, text_hash long, id long, n int, print binary, bands array<long>"))
+    first = cut(prints.groupBy("id").agg(F.min("doc_id").alias("first"), *[F.first(c).alias(c) for c in ("text_hash", "n", "print", "bands")]))
+    dealt = shared_bands(first)
+    # a forest of candidates first: what its true links join need not be compared again pair by pair
+    links = verified(candidate_pairs(dealt, words64, most, similarity, every=False), docs, first, width, similarity)
+    member = cut(components(links), compact=True)
+    rooted = dealt.join(member, F.col("id") == F.col("node"), "left").withColumn("root", F.coalesce("root", "id")).drop("node")
+    mixed = rooted.groupBy("key", "left", "right").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo != hi").select("key", "left", "right")
+    more = verified(candidate_pairs(rooted.join(mixed, ["key", "left", "right"], "left_semi"), words64, most, similarity, every=True), docs, first, width, similarity)
+    member = components(links.unionByName(more))
+    named = first.select("id", "first").join(member, F.col("id") == F.col("node"), "left").select("id", "first", F.coalesce("root", "id").alias("root"))
+    least = cut(named.groupBy("root").agg(F.min("first").alias("component_id")), compact=True)  # so that a large group's rows can be split in the join
+    return prints.select("doc_id", "text_hash", "id").join(named.join(least, "root").select("id", "root", "component_id"), "id").select("doc_id", "text_hash", "id", "root", "component_id")
+
+
+def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, words64: int = 8) -> DataFrame:
+    """doc_id, component_id for every row of `docs(doc_id, text)`: groups of texts whose shingle sets have that Jaccard similarity.
+
+    Candidates share one of 24 bands of three minima and differ in no more bits of their words64 x 64-bit SimHash than pairs at
+    the similarity do, plus six standard deviations; links are verified on the sets themselves. A pair at 0.8 is missed with a
+    chance of some 1e-7, one above with less; none below is linked. Null ids, repeated rows and wordless texts as in near_duplicates.
+    """
+    return similar_rows(docs, width, similarity, words64).select("doc_id", "component_id")
