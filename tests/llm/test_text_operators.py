@@ -486,6 +486,17 @@ def test_leaks_equal_plain_search(spark):
     assert len(sliced) > 1 and sum(len(b.ids) for b in sliced) == len(items)
 
 
+def test_each_occurrence_of_an_item_is_judged_by_itself(spark):
+    item = "Anna has 12 apples and gives 5 apples to her friend Tom after 30 minutes. How many of the 12 apples does Anna have left in the basket?"
+    one, two = (item.replace("12", n).replace("Anna", who).replace("Tom", "John").replace("30 minutes", t) for n, who, t in (("40", "Maria", "15 hours"), ("77", "Clara", "9 days")))
+    mixed_up = item.replace("has 12", "has 40").replace("the 12", "the 77")
+    filler = "Nothing of this kind is here at all, only other words that say little about fruit. " * 4
+    rows = [(1, f"{one} {two}"), (2, f"{filler} {one} {filler} {two} {filler}"), (3, f"{one} {filler} Eva has 3 apples and gives 8 apples to her friend Max after 2 weeks."), (4, filler), (5, f"{mixed_up.replace('Anna', 'Maria')}")]
+    bench = spark.createDataFrame([(1, item)], "item_id bigint, text string")
+    got = {r["doc_id"]: r["kind"] for r in decontaminate.find_leaks(spark.createDataFrame(rows, "doc_id bigint, text string"), bench).collect()}
+    assert got == {1: "reparameterised", 2: "reparameterised", 3: "reparameterised"}
+
+
 # ---------------------------------------------------------------- registration
 
 

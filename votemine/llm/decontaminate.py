@@ -11,6 +11,7 @@ every text is judged whole, by itself.
 from __future__ import annotations
 
 import re
+from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -124,12 +125,10 @@ def make_book(items: list[tuple[int, str]], window: int, least: int) -> Book:
     return book
 
 
-def judge(text: str, book: Book, codes: Codes, roll: Rolling, share: float, enough: int) -> list[dict]:
-    """The items of `book` that this text holds."""
-    c = canonical(text, codes)
-    sums = roll.sums(c.code)
+def _hits(by_length: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]], sums: np.ndarray, roll: Rolling) -> dict[int, list[tuple[int, int, int]]]:
+    """item number -> (place in the text, place in the item, length) of the windows that agree."""
     hits: dict[int, list[tuple[int, int, int]]] = {}
-    for k, (keys, who, where) in book.by_length.items():
+    for k, (keys, who, where) in by_length.items():
         h = roll.windows(sums, k)
         lo = np.searchsorted(keys, h)
         lo[lo == len(keys)] = 0
@@ -138,23 +137,56 @@ def judge(text: str, book: Book, codes: Codes, roll: Rolling, share: float, enou
             while i < len(keys) and keys[i] == h[p]:
                 hits.setdefault(int(who[i]), []).append((p, int(where[i]), k))
                 i += 1
+    return hits
+
+
+def _consistent(found: list[tuple[int, int, int]], size: int, need: float, slots: np.ndarray, item: list[str], text: list[str]) -> int:
+    """Tokens of the item that one occurrence with consistent values covers, 0 if none covers enough.
+
+    Hits of one alignment (place in the text less place in the item) belong together and must be consistent; alignments up
+    to the item's length apart join them if their values agree, so that words put in or left out do not tear an occurrence.
+    """
+    aligned: dict[int, list[tuple[int, int, int]]] = {}
+    for hit in found:
+        aligned.setdefault(hit[0] - hit[1], []).append(hit)
+    parts = []
+    for shift in sorted(aligned):
+        mask, values, sound = np.zeros(size, dtype=bool), {}, True
+        for _, q, k in aligned[shift]:
+            mask[q : q + k] = True
+        for q in np.flatnonzero(mask & slots).tolist():
+            value = text[shift + q].casefold()
+            sound &= values.setdefault(item[q], value) == value
+        if sound:
+            parts.append((shift, mask, values))
+    for seed in sorted(range(len(parts)), key=lambda i: (-int(parts[i][1].sum()), i)):
+        shift, mask, values = parts[seed][0], parts[seed][1].copy(), dict(parts[seed][2])
+        lo, hi = bisect_left(parts, shift - size, key=lambda x: x[0]), bisect_right(parts, shift + size, key=lambda x: x[0])
+        for other in sorted(range(lo, hi), key=lambda i: (abs(parts[i][0] - shift), i)):
+            _, more, theirs = parts[other]
+            if all(values.get(a, b) == b for a, b in theirs.items()):
+                mask |= more
+                values.update(theirs)
+        if mask.sum() >= need:
+            return int(mask.sum())
+    return 0
+
+
+def judge(text: str, book: Book, codes: Codes, roll: Rolling, share: float, enough: int) -> list[dict]:
+    """The items of `book` that this text holds."""
+    c = canonical(text, codes)
     out = []
-    for item, found in hits.items():
+    for item, found in _hits(book.by_length, roll.sums(c.code), roll).items():
         size = book.sizes[item]
         need = min(share * size, enough)
-        same, any_, values = np.zeros(size, dtype=bool), np.zeros(size, dtype=bool), {}
+        same = np.zeros(size, dtype=bool)
         for p, q, k in found:
-            pairs = [(book.tokens[item][q + j], c.tokens[p + j].casefold()) for j in np.flatnonzero(book.slots[item][q : q + k]).tolist()]
-            any_[q : q + k] = True
-            if all(a == b for a, b in pairs):
+            if all(book.tokens[item][q + j] == c.tokens[p + j].casefold() for j in np.flatnonzero(book.slots[item][q : q + k]).tolist()):
                 same[q : q + k] = True
-            for a, b in pairs:
-                values.setdefault(a, set()).add(b)
-        consistent = all(len(v) == 1 for v in values.values())
         if same.sum() >= need:
             kind, covered = "exact", int(same.sum())
-        elif any_.sum() >= need and consistent:
-            kind, covered = "reparameterised", int(any_.sum())
+        elif covered := _consistent(found, size, need, book.slots[item], book.tokens[item], c.tokens):
+            kind = "reparameterised"
         else:
             continue
         out.append({"item_id": book.ids[item], "kind": kind, "covered": covered, "item_tokens": size})
@@ -191,7 +223,8 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, **measure: float) -> DataF
     """doc_id, item_id, kind, covered, item_tokens for every document of `docs(doc_id, text)` that holds an item of `benchmark(item_id, text)`.
 
     An item is held if windows that agree cover `share` of its tokens, or `enough` tokens: kind `exact` with the
-    item's own numbers, units and names, `reparameterised` with others that replace them consistently. Null texts and null
+    item's own numbers, units and names, `reparameterised` with others that replace them consistently in one occurrence: a
+    text may hold several variants of an item. Null texts and null
     items match nothing, items under five tokens are not looked for, repeated rows give rows each, and other
     columns are ignored. An empty benchmark or an empty table gives an empty result.
     """
