@@ -497,6 +497,15 @@ def test_each_occurrence_of_an_item_is_judged_by_itself(spark):
     assert got == {1: "reparameterised", 2: "reparameterised", 3: "reparameterised"}
 
 
+def test_verbatim_copies_are_found_whatever_they_are_made_of(spark):
+    items = ["Compute 12 + 5 - 3 * 7", "Solve the puzzle with seven coins", "Anna Tom Maria 12 kg 30 minutes"]
+    bench = spark.createDataFrame(list(enumerate(items)), "item_id bigint, text string")
+    rows = [(10 * i + n, text.format(item)) for i, item in enumerate(items) for n, text in enumerate(["{}", "as said before {} and so on", "We Solve. Then Compute it: {} after that we Solve it"])]
+    rows += [(90, "Compute 1 + 2 - 4 * 9"), (91, "Solve it with seven coins")]
+    got = {(r["doc_id"], r["item_id"], r["kind"]) for r in decontaminate.find_leaks(spark.createDataFrame(rows, "doc_id bigint, text string"), bench).collect()}
+    assert got == {(10 * i + n, i, "exact") for i in range(3) for n in range(3)}
+
+
 # ---------------------------------------------------------------- registration
 
 

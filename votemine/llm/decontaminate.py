@@ -1,7 +1,8 @@
 """Benchmark decontamination by template canonicalisation.
 
 Texts become sequences of tokens in which numbers, units and names are typed placeholders. Windows of
-canonical tokens are hash-joined to those of the benchmark; the values behind the placeholders must
+plain lower-case tokens are hash-joined to those of the benchmark for verbatim copies, whatever they are made of. Windows of
+canonical tokens are hash-joined for copies with other values; the values behind the placeholders must
 then map consistently (each value of the question to one value of the document) before a match
 with other numbers or names counts as the same question. The benchmark is cut into slices of bounded
 size; each slice is broadcast and joined inside an Arrow function, so documents are never shuffled and
@@ -55,6 +56,7 @@ class Codes(dict):
 @dataclass
 class Canonical:
     tokens: list[str]  # as written
+    word: np.ndarray  # 64-bit codes of the tokens, lower-cased
     code: np.ndarray  # canonical 64-bit codes
     slot: np.ndarray  # True for placeholders
 
@@ -83,14 +85,15 @@ def canonical(text: str, codes: Codes) -> Canonical:
         unit[[i for i in after.tolist() if tokens[i].casefold() in UNITS]] = True
     out = code.copy()
     out[name], out[number], out[unit] = NAME, NUMBER, UNIT
-    return Canonical(tokens, mix64(out), name | number | unit)
+    return Canonical(tokens, mix64(code), mix64(out), name | number | unit)
 
 
 @dataclass
 class Book:
     """A slice of the benchmark: sorted window hashes with their places, per window length."""
 
-    by_length: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]]  # hash, item number, position
+    literal: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]]  # hash, item number, position
+    by_length: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]]  # the same of canonical windows
     ids: list[int]
     sizes: list[int]
     tokens: list[list[str]]
@@ -100,28 +103,31 @@ class Book:
 def make_book(items: list[tuple[int, str]], window: int, least: int) -> Book:
     """Items under `least` tokens are too short to tell and are left out; those under `window` have one window."""
     codes, roll = Codes(), Rolling()
-    parts: dict[int, list[tuple[np.ndarray, int, np.ndarray]]] = {}
-    book = Book({}, [], [], [], [])
+    literal: dict[int, list[tuple[np.ndarray, int, np.ndarray]]] = {}
+    slotted: dict[int, list[tuple[np.ndarray, int, np.ndarray]]] = {}
+    book = Book({}, {}, [], [], [], [])
     for item, text in items:
         c = canonical(text or "", codes)
         n = len(c.code)
         if n < least:
             continue
         k, number = min(window, n), len(book.ids)
+        literal.setdefault(k, []).append((roll.windows(roll.sums(c.word), k), number, np.arange(n - k + 1)))
         h = roll.windows(roll.sums(c.code), k)
-        literal = np.convolve(~c.slot, np.ones(k, dtype=int), "valid")
-        places = np.flatnonzero(2 * literal >= k)  # windows of mostly placeholders say nothing
-        parts.setdefault(k, []).append((h[places], number, places))
+        words = np.convolve(~c.slot, np.ones(k, dtype=int), "valid")
+        places = np.flatnonzero(2 * words >= k)  # canonical windows of mostly placeholders say nothing
+        slotted.setdefault(k, []).append((h[places], number, places))
         book.ids.append(item)
         book.sizes.append(n)
         book.tokens.append([t.casefold() for t in c.tokens])
         book.slots.append(c.slot)
-    for k, found in parts.items():
-        h = np.concatenate([x[0] for x in found])
-        who = np.concatenate([np.full(len(x[0]), x[1]) for x in found])
-        at = np.concatenate([x[2] for x in found])
-        order = np.argsort(h, kind="stable")
-        book.by_length[k] = (h[order], who[order], at[order])
+    for parts, table in ((literal, book.literal), (slotted, book.by_length)):
+        for k, found in parts.items():
+            h = np.concatenate([x[0] for x in found])
+            who = np.concatenate([np.full(len(x[0]), x[1]) for x in found])
+            at = np.concatenate([x[2] for x in found])
+            order = np.argsort(h, kind="stable")
+            table[k] = (h[order], who[order], at[order])
     return book
 
 
@@ -175,17 +181,17 @@ def _consistent(found: list[tuple[int, int, int]], size: int, need: float, slots
 def judge(text: str, book: Book, codes: Codes, roll: Rolling, share: float, enough: int) -> list[dict]:
     """The items of `book` that this text holds."""
     c = canonical(text, codes)
+    copied, alike = _hits(book.literal, roll.sums(c.word), roll), _hits(book.by_length, roll.sums(c.code), roll)
     out = []
-    for item, found in _hits(book.by_length, roll.sums(c.code), roll).items():
+    for item in copied.keys() | alike.keys():
         size = book.sizes[item]
         need = min(share * size, enough)
         same = np.zeros(size, dtype=bool)
-        for p, q, k in found:
-            if all(book.tokens[item][q + j] == c.tokens[p + j].casefold() for j in np.flatnonzero(book.slots[item][q : q + k]).tolist()):
-                same[q : q + k] = True
+        for _, q, k in copied.get(item, ()):
+            same[q : q + k] = True
         if same.sum() >= need:
             kind, covered = "exact", int(same.sum())
-        elif covered := _consistent(found, size, need, book.slots[item], book.tokens[item], c.tokens):
+        elif covered := _consistent(alike.get(item, []), size, need, book.slots[item], book.tokens[item], c.tokens):
             kind = "reparameterised"
         else:
             continue
@@ -223,8 +229,8 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, **measure: float) -> DataF
     """doc_id, item_id, kind, covered, item_tokens for every document of `docs(doc_id, text)` that holds an item of `benchmark(item_id, text)`.
 
     An item is held if windows that agree cover `share` of its tokens, or `enough` tokens: kind `exact` with the
-    item's own numbers, units and names, `reparameterised` with others that replace them consistently in one occurrence: a
-    text may hold several variants of an item. Null texts and null
+    item's own words, numbers, units and names (case and marks between them do not count), `reparameterised` with others that replace them consistently in one occurrence: a
+    text may hold several variants of an item. For the latter, windows of mostly placeholders do not count. Null texts and null
     items match nothing, items under five tokens are not looked for, repeated rows give rows each, and other
     columns are ignored. An empty benchmark or an empty table gives an empty result.
     """
