@@ -241,6 +241,19 @@ def test_dropping_repeats(spark):
     assert got[2]["text"] == "start  end here" and got[2]["n_chars"] == 15 and got[None]["text"] == a and got[2]["n_words"] == 1
 
 
+@pytest.mark.parametrize("parts", [1, 8])
+def test_repeated_rows_keep_their_first_passage(spark, parts):
+    a, b, c = (" ".join(f"{x}{i}" for i in range(n)) for x, n in (("x", 60), ("y", 30), ("z", 30)))
+    rows = [(1, f"{b} {a}", "en", "s", 0), (1, f"{b} {a}", "en", "s", 0), (2, f"{c} {a}", "en", "s", 0), (3, a, "en", "s", 0), (3, a, "en", "s", 0)]
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", str(parts))
+    try:
+        got = sorted((r["doc_id"], r["text"]) for r in suffix_dedup.drop_repeats(frame(spark, rows)).collect())
+        assert got == [(1, f"{b} {a}"), (1, f"{b} {a}"), (2, f"{c} ")]
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+
+
 # ---------------------------------------------------------------- SimHash
 
 

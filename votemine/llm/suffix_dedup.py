@@ -136,8 +136,7 @@ def settle(rows: dict[str, np.ndarray], length: int, border: bool = False) -> tu
     head = np.flatnonzero(np.r_[True, value[1:] != value[:-1]]) if len(value) else np.zeros(0, dtype=np.int64)
     size = np.diff(np.r_[head, len(value)])
     cross = np.repeat(doc[head] != doc[np.r_[head[1:], len(value)] - 1] if len(head) else np.zeros(0, dtype=bool), size)
-    later = np.ones(len(value), dtype=bool)
-    later[head] = False
+    later = (doc != np.repeat(doc[head], size)) | (start != np.repeat(start[head], size))  # rows repeated whole are one place
     left = (~cross | ~later) if border else np.zeros(len(value), dtype=bool)
     return stretches(*(x[cross] for x in (number, offset, doc, start, later)), length), (doc[left], start[left], cross[left], value[left])
 
