@@ -8,6 +8,7 @@ from __future__ import annotations
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from votemine.llm import decontaminate, language_id, mixing, simhash, suffix_dedup
 from votemine.llm.common import ensure_checkpoint_dir, table
@@ -21,13 +22,19 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates (five-word shingles, similarity 0.8), the one with the smallest doc_id.
 
-    Rows that share the smallest doc_id stay together; rows with a null doc_id stay if their group has no id.
+    Each row is judged by its own text: rows of the group that share the smallest doc_id stay together, rows of one doc_id
+    with texts of other groups are judged there. Rows with a null doc_id go if their group has an id; of a group
+    without any, one row stays.
     """
-    grouped = simhash.similar_groups(docs)
-    gone = grouped.where("doc_id is not null and doc_id != component_id").select("doc_id").distinct()
-    nameless = grouped.where("doc_id is null and component_id is not null").limit(1).count()
-    kept = docs.join(gone, "doc_id", "left_anti").select(*[docs[c] for c in docs.columns])
-    return kept.where("doc_id is not null") if nameless else kept
+    grouped = simhash.similar_rows(docs)
+    nameless = F.col("doc_id").isNull() & F.col("component_id").isNull()
+    least = grouped.where(nameless).groupBy("root").agg(F.min("text_hash").alias("kept_hash"))
+    gone = grouped.where("doc_id != component_id or (doc_id is null and component_id is not null)").select("doc_id", "text_hash").distinct()
+    judged = docs.withColumn("_hash", F.xxhash64("text"))
+    kept = judged.join(gone, judged["doc_id"].eqNullSafe(gone["doc_id"]) & (judged["_hash"] == gone["text_hash"]), "left_anti")
+    named = kept.where("doc_id is not null").select(*docs.columns)
+    first = kept.where("doc_id is null").dropDuplicates(["_hash"]).join(least.select(F.col("kept_hash").alias("_hash")), "_hash", "left_semi")
+    return named.unionByName(first.select(*docs.columns))
 
 
 def repeated_passage_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -54,3 +54,16 @@ def test_stages_survive_odd_tables(spark):
         for name, stage in pipeline.STAGES:
             out = stage(spark, spark.createDataFrame(data, schema), SF)
             assert out.count() <= len(data), name
+
+
+def test_near_duplicates_are_judged_row_by_row(spark):
+    r = random.Random(5)
+    prose = lambda: " ".join(f"w{r.randrange(4000)}" for _ in range(120))
+    near = lambda text: " ".join([*text.split()[:-1], "changed"])
+    a, b, c, d, e = (prose() for _ in range(5))
+    rows = [(1, a), (None, near(a)), (None, b), (None, near(b)), (None, b), (None, c), (2, d), (7, near(d)), (7, e), (8, near(e))]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    got = [(x["doc_id"], x["text"]) for x in dict(pipeline.STAGES)["simhash_near_dedup"](spark, docs, SF).collect()]
+    nameless = [t for i, t in got if i is None]
+    assert len(nameless) == 2 and c in nameless and set(nameless) & {b, near(b)}
+    assert sorted((i, t) for i, t in got if i) == [(1, a), (2, d), (7, e)]
