@@ -1,4 +1,6 @@
 import random
+import re
+from collections import Counter
 from itertools import combinations
 
 import pytest
@@ -224,3 +226,21 @@ def test_vote_main_path_plan(noisy):
     samples = sampling.draw_samples(noisy, plan, 1, universe=600)
     text = vote.estimate(vote.vote(miners.mine_samples(samples, plan, 0.2), plan), plan)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in text and "BatchEvalPython" not in text
+
+
+def test_word_queries_count_whole_texts(spark, tmp_path):
+    from votemine import queries
+
+    head = " ".join(f"head{chr(97 + i)}" for i in range(14))
+    texts = {1: f"{head} Tail other", 2: f"other {head}. TAIL", 3: "tail", 4: None, 5: "12 !"}
+    spark.createDataFrame(list(texts.items()), "doc_id bigint, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([(1, 2, 0), (3, 1, 1)], "doc_id bigint, quality int, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    words = {i: set(re.findall("[a-z]+", t.lower())) for i, t in texts.items() if t and re.findall("[a-z]+", t.lower())}
+    labelled = {1: words[1] | {"quality=2", "toxic=0"}, 3: words[3] | {"quality=1", "toxic=1"}}
+    for name, tx in (("words_exact_len2", words), ("label_items_exact_len2", labelled)):
+        want = Counter(c for items in tx.values() for n in (1, 2) for c in combinations(sorted(items), n))
+        assert {tuple(r["itemset"].split("|")): r["cnt"] for r in queries.QUERIES[name](spark, str(tmp_path)).collect()} == want
+    assert {r["tid"]: set(r["itemset"].split("|")) for r in queries.QUERIES["label_items"](spark, str(tmp_path)).collect()} == labelled
+    for name, tx in (("profile_doc_head_words", words), ("profile_label_items", labelled)):
+        row = queries.QUERIES[name](spark, str(tmp_path)).first()
+        assert row["n"] == len(tx) and row["max_len"] == max(map(len, tx.values()))

@@ -68,8 +68,11 @@ def _profile_sql(view: str) -> str:
 SELECT sum(n)::BIGINT AS n, round(sum(n * len) / sum(n), 6) AS avg_len, max(len)::INT AS max_len, max(least(len, cum))::BIGINT AS d FROM c"""
 
 
+#: Views of whole texts: their SQL stops at twelve words and is no twin; tests hold them against brute force.
+_WHOLE_TEXTS = {"doc_head_words", "label_items"}
+
 for _view in oracle.VIEW_SQL:
-    query(f"profile_{_view}", _profile_sql(_view))(_profile(_view))
+    query(f"profile_{_view}", None if _view in _WHOLE_TEXTS else _profile_sql(_view))(_profile(_view))
 
 
 @query("size_histogram", f"WITH {oracle.tx('order_mixed')} SELECT len(items)::INT AS len, count(*) AS n FROM tx GROUP BY 1")
@@ -104,7 +107,7 @@ def encode_decode_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _exact(name: str, view: str, theta: float, algo: str, longest: int | None, **options) -> None:
-    sql = oracle.exact(view, theta) if longest is None else oracle.exact_levels(view, theta, longest)
+    sql = None if view in _WHOLE_TEXTS else oracle.exact(view, theta) if longest is None else oracle.exact_levels(view, theta, longest)
 
     @query(name, sql)
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -640,7 +643,7 @@ def order_context_items(spark: SparkSession, sf_dir: str) -> DataFrame:
     return basket(spark, sf_dir, "order_context").select(F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("cnt"))
 
 
-@query("label_items", f"WITH {oracle.tx('label_items')} SELECT tid, list_aggregate(items, 'string_agg', '|') AS itemset FROM tx")
+@query("label_items")
 def label_items(spark: SparkSession, sf_dir: str) -> DataFrame:
     return basket(spark, sf_dir, "label_items").select("tid", fx.itemset_key(F.col("items")).alias("itemset"))
 

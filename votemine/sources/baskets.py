@@ -86,8 +86,9 @@ def user_day_kinds(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def doc_head_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Distinct words of whole texts; the name is from the time when only the head was read."""
     words = F.regexp_extract_all(F.lower("text"), F.lit("[a-z]+"), F.lit(0))
-    return table(spark, sf_dir, "documents").where("text is not null").select(F.col("doc_id").alias("tid"), canon(F.slice(words, 1, 12)).alias("items")).where(F.size("items") > 0)
+    return table(spark, sf_dir, "documents").where("text is not null").select(F.col("doc_id").alias("tid"), canon(words).alias("items")).where(F.size("items") > 0)
 
 
 def embedding_peaks(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -114,7 +115,7 @@ def order_context(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def label_items(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Head words of labelled documents with their classes as items."""
+    """Words of labelled documents with their classes as items."""
     labels = table(spark, sf_dir, "labels").select(F.col("doc_id").alias("tid"), F.array(F.concat(F.lit("quality="), F.col("quality").cast("string")), F.concat(F.lit("toxic="), F.col("toxic").cast("string"))).alias("classes"))
     return doc_head_words(spark, sf_dir).join(labels, "tid").select("tid", canon(F.concat("items", "classes")).alias("items"))
 
