@@ -244,3 +244,24 @@ def test_word_queries_count_whole_texts(spark, tmp_path):
     for name, tx in (("profile_doc_head_words", words), ("profile_label_items", labelled)):
         row = queries.QUERIES[name](spark, str(tmp_path)).first()
         assert row["n"] == len(tx) and row["max_len"] == max(map(len, tx.values()))
+
+
+def test_exact_queries_return_itemsets_of_any_size(spark, tmp_path):
+    from votemine import queries
+
+    r = random.Random(8)
+    parts = [(i, f"Brand#{i % 3}", f"TYPE {i % 2}") for i in range(6)]
+    lines = [(o, r.randrange(6), r.choice("AN"), r.choice("FO")) for o in range(40) for _ in range(2)]
+    spark.createDataFrame(parts, "p_partkey bigint, p_brand string, p_type string").write.parquet(str(tmp_path / "part.parquet"))
+    spark.createDataFrame(lines, "l_orderkey bigint, l_partkey bigint, l_returnflag string, l_linestatus string").write.parquet(str(tmp_path / "lineitem.parquet"))
+    tx = {}
+    for order, part, flag, status in lines:
+        tx.setdefault(order, set()).update({f"b:{parts[part][1]}", f"t:{parts[part][2]}", f"r:{flag}", f"s:{status}"})
+    count = Counter(c for items in tx.values() for n in range(1, len(items) + 1) for c in combinations(sorted(items), n))
+    for name, theta, keep in (("exact_mixed_len3", 0.09, None), ("growth_library_mixed_len3", 0.12, None), ("growth_sharded_mixed_len3", 0.12, None), ("exact_brands_len2", 0.02, "b:")):
+        if keep:
+            brands = [sorted(x[2:] for x in items if x.startswith(keep)) for items in tx.values()]
+            count = Counter(c for items in brands for n in range(1, len(items) + 1) for c in combinations(items, n))
+        want = {c: n for c, n in count.items() if n >= params.at_least(theta, len(tx))}
+        assert {tuple(x["itemset"].split("|")): x["cnt"] for x in queries.QUERIES[name](spark, str(tmp_path)).collect()} == want
+        assert keep or max(map(len, want)) > 3

@@ -106,24 +106,25 @@ def encode_decode_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
 # ---------------------------------------------------------------- exact methods and baselines
 
 
-def _exact(name: str, view: str, theta: float, algo: str, longest: int | None, **options) -> None:
-    sql = None if view in _WHOLE_TEXTS else oracle.exact(view, theta) if longest is None else oracle.exact_levels(view, theta, longest)
+def _exact(name: str, view: str, theta: float, algo: str, levels: int | None, twin: bool = True, **options) -> None:
+    """All itemsets. The SQL twin counts any size over a small alphabet, or unrolls `levels`: none where the given tables have longer itemsets."""
+    sql = None if view in _WHOLE_TEXTS or not twin else oracle.exact(view, theta) if levels is None else oracle.exact_levels(view, theta, levels)
 
     @query(name, sql)
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        found = exact.exact_itemsets(basket(spark, sf_dir, view), theta, algo, **options)
-        return shown(found.where(F.size("items") <= longest) if longest else found)
+        return shown(exact.exact_itemsets(basket(spark, sf_dir, view), theta, algo, **options))
 
 
 _exact("exact_types", "order_types", 0.1, "brute", None)
-_exact("exact_brands_len2", "order_brands", 0.02, "levelwise", 2, max_len=2)
-_exact("exact_lineattrs", "line_attrs", 0.1, "levelwise", 3, max_len=3)
+_exact("exact_brands_len2", "order_brands", 0.02, "levelwise", 2)
+_exact("exact_lineattrs", "line_attrs", 0.1, "levelwise", 3)
 _exact("exact_userday", "user_day_events", 0.05, "library", None)
-_exact("exact_userday_kinds_len2", "user_day_kinds", 0.02, "levelwise", 2, max_len=2)
-_exact("exact_embedding_peaks", "embedding_peaks", 0.06, "levelwise", 2, max_len=2)
-_exact("exact_mixed_len3", "order_mixed", 0.09, "library", 3)
+_exact("exact_userday_kinds_len2", "user_day_kinds", 0.02, "levelwise", 2)
+_exact("exact_embedding_peaks", "embedding_peaks", 0.06, "levelwise", 2)
+_exact("exact_mixed_len3", "order_mixed", 0.09, "library", None, twin=False)
 _exact("exact_parts_empty", "order_parts", 0.06, "levelwise", 2)
 _exact("exact_names_len2", "order_names", 0.06, "levelwise", 2)
+# items and pairs, as larger sets of whole texts' words are too many to write down: one set of 29 words has 2^29
 _exact("words_exact_len2", "doc_head_words", 0.09, "levelwise", 2, max_len=2)
 _exact("context_exact_len3", "order_context", 0.02, "library", 3)
 _exact("label_items_exact_len2", "label_items", 0.09, "levelwise", 2, max_len=2)
@@ -131,9 +132,9 @@ _exact("powerset_types", "order_types", 0.1, "powerset", None)
 _exact("powerset_uncombined_types", "order_types", 0.1, "powerset", None, combine=False)
 _exact("powerset_userday", "user_day_events", 0.05, "powerset", None)
 _exact("growth_library_types", "order_types", 0.1, "library", None)
-_exact("growth_library_mixed_len3", "order_mixed", 0.12, "library", 3)
+_exact("growth_library_mixed_len3", "order_mixed", 0.12, "library", None, twin=False)
 _exact("growth_sharded_types", "order_types", 0.1, "sharded", None)
-_exact("growth_sharded_mixed_len3", "order_mixed", 0.12, "sharded", 3)
+_exact("growth_sharded_mixed_len3", "order_mixed", 0.12, "sharded", None, twin=False)
 _exact("levelwise_types", "order_types", 0.1, "levelwise", None)
 
 _VIEWS_BY_COST = ["order_types", "order_brands", "order_mixed", "order_parts", "order_names", "line_attrs", "customer_brands", "user_day_events"]
