@@ -96,6 +96,14 @@ def test_stream_sessions_static_join_and_mining(spark, tmp_path):
     assert kept and kept[-1] > 0
 
 
+def test_stream_sessions_equal_the_batch(spark):
+    from votemine import queries
+
+    key = lambda r: (r["user_id"], str(r["start"]), r["events"], r["itemset"])
+    got, want = (sorted(map(key, queries.QUERIES[n](spark, SF).collect())) for n in ("stream_sessions", "session_baskets"))
+    assert len(want) > 0 and got == want
+
+
 def test_reservoirs_are_full_and_repeatable(spark, tmp_path):
     stream = _events(spark, tmp_path, [[(i, i / 10, 1, "abcde"[i % 5]) for i in range(100)]])
     rows = streams.run_available(streams.reservoirs(stream, 2, 20), "update").collect()

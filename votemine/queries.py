@@ -679,7 +679,7 @@ def stream_dedupe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("stream_sessions")
 def stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = streams.run_available(streams.session_baskets(_event_stream(spark, sf_dir)))
+    done = streams.run_available(streams.session_baskets(_event_stream(spark, sf_dir)), "complete")
     return done.select("user_id", "start", "stop", F.array_join("items", "|").alias("itemset"), "events")
 
 
