@@ -226,13 +226,27 @@ def test_spans_equal_brute_force(spark, documents, parts):
         df = spark.createDataFrame(rows, "doc_id bigint, text string")
         every, later = repeated_words(rows, 50)
         for want, got in ((every, covered(suffix_dedup.repeated_spans(df))), (later, covered(suffix_dedup.repeated_spans(df, later_only=True)))):
-            assert set(want) == set(got)
-            assert all(want[d] <= got[d] for d in want)
-            assert sum(len(got[d] - want[d]) for d in got) <= 0.01 * sum(map(len, want.values()))
+            assert dict(want) == dict(got)
     finally:
         spark.conf.set("spark.sql.shuffle.partitions", before)
 
 
+def test_passages_one_word_short_are_no_repeats(spark):
+    rows = []
+    for i in range(600):
+        shared = [f"s{i}x{j}" for j in range(49)]
+        rows += [(2 * i, " ".join([f"a{i}", *shared, f"b{i}"])), (2 * i + 1, " ".join([f"c{i}", *shared, f"d{i}"]))]
+    assert suffix_dedup.repeated_spans(spark.createDataFrame(rows, "doc_id bigint, text string")).count() == 0
+
+
+def test_a_very_long_text_and_a_hot_passage(spark):
+    long_ = [f"v{i}" for i in range(30_000)]
+    hot = [f"h{i}" for i in range(55)]
+    rows = [(0, " ".join(long_)), (1, " ".join(["x", *long_[12_000:12_100], "y"]))] + [(10 + i, " ".join([f"p{i}", *hot, f"q{i}"])) for i in range(300)]
+    got = {(r["doc_id"], r["start_word"], r["stop_word"]) for r in suffix_dedup.repeated_spans(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got == {(0, 12_000, 12_100), (1, 1, 101)} | {(10 + i, 1, 56) for i in range(300)}
+
+
 def test_dropping_repeats(spark):
     a, b = " ".join(f"x{i}" for i in range(60)), " ".join(f"y{i}" for i in range(30))
     rows = [(1, f"{b}\n{a}", "en", "s", 0), (2, f"start  {a}\tend here", "en", "s", 0), (3, a, "en", "s", 0), (4, None, None, None, None), (None, a, "en", "s", 9)]
@@ -495,7 +509,7 @@ def test_leaks_equal_plain_search(spark):
     want = {(r["doc_id"], i) for r in docs.collect() for i, t in items.items() if t in r["text"]}
     got = {(r["doc_id"], r["item_id"]) for r in decontaminate.find_leaks(docs, bench).collect()}
     assert want and want <= got and len(got - want) <= 0.05 * len(want) + 1
-    sliced = decontaminate.books(bench, slice_bytes=2000)
+    sliced = [b.value for b in decontaminate.books(bench, slice_bytes=2000)]
     assert len(sliced) > 1 and sum(len(b.ids) for b in sliced) == len(items)
 
 
@@ -519,6 +533,49 @@ def test_verbatim_copies_are_found_whatever_they_are_made_of(spark):
     assert got == {(10 * i + n, i, "exact") for i in range(3) for n in range(3)}
 
 
+def plain_templates(text, item):
+    """Brute force: does any stretch of the text as long as the item have its template, with consistent values?"""
+    codes = decontaminate.Codes()
+    t, q = decontaminate.canonical(text, codes), decontaminate.canonical(item, codes)
+    n = len(q.tokens)
+    for p in range(len(t.tokens) - n + 1):
+        if [int(x) for x in t.code[p : p + n]] != [int(x) for x in q.code]:
+            continue
+        pairs = {(int(k), a.casefold(), b.casefold()) for k, a, b in zip(q.slot, q.tokens, t.tokens[p : p + n], strict=True) if k}
+        one = len({(k, a) for k, a, _ in pairs}) == len(pairs)
+        names = [(k, b) for k, _, b in pairs if k != int(decontaminate.NUMBER)]
+        if one and len(names) == len(set(names)):
+            return True
+    return False
+
+
+def test_changed_questions_equal_brute_force(spark):
+    r = random.Random(5)
+    people = ["Anna", "Tom", "Maria", "John", "Clara", "Paul"]
+    shape = "one day {a} has {x} apples and gives {y} apples to {b} after {z} minutes of work. How many of the {x} apples does {a} have left when {b} leaves?"
+    items = [(i, shape.format(a="Anna", b="Tom", x=12 + i, y=5, z=30).replace("apples", fruit)) for i, fruit in enumerate(["apples", "pears", "nuts"])]
+    rows = []
+    for i in range(60):
+        fruit = r.choice(["apples", "pears", "nuts", "eggs"])
+        a, b = r.choice(people), r.choice(people)
+        text = shape.format(a=a, b=b, x=r.randint(2, 99), y=r.randint(2, 99), z=r.randint(2, 99)).replace("apples", fruit)
+        if r.random() < 0.3:
+            text = text.replace("of the ", "of the 1", 1)  # one value, two replacements
+        rows.append((i, f"they say that {text} and that is all there is to it"))
+    got = {(x["doc_id"], x["item_id"]) for x in decontaminate.find_leaks(spark.createDataFrame(rows, "doc_id bigint, text string"), spark.createDataFrame(items, "item_id bigint, text string"), share=1.0).collect()}
+    assert got == {(d, i) for d, t in rows for i, q in items if plain_templates(t, q)} and 10 < len(got) < 60
+
+
+def test_scraps_of_a_long_item_are_no_copy(spark):
+    item = " ".join(f"w{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(200))
+    words = item.split()
+    scraps = " so it goes on ".join(" ".join(words[a : a + 8]) for a in (10, 80, 150))
+    rows = [(1, " ".join(words[30:50])), (2, scraps), (3, " ".join(words[:130])), (4, " ".join([*words[:70], "and", "more", *words[72:150]])), (5, "no"), (6, "oh no not that")]
+    bench = spark.createDataFrame([(1, item), (2, "no")], "item_id bigint, text string")
+    got = {(x["doc_id"], x["item_id"], x["kind"]) for x in decontaminate.find_leaks(spark.createDataFrame(rows, "doc_id bigint, text string").withColumn("kind", F.lit(1)).withColumn("leak", F.lit(2)), bench.withColumn("doc_id", F.lit(3))).collect()}
+    assert got == {(3, 1, "exact"), (4, 1, "exact"), (5, 2, "exact"), (6, 2, "exact")}
+
+
 # ---------------------------------------------------------------- registration
 
 

@@ -2,20 +2,20 @@
 
 Only suffixes that start at content-selected positions are kept: of every `slack + 1` successive
 grams of `length - slack` words the one with the least hash, so every passage of `length` words
-holds one at the same place in all its occurrences. A suffix is a row of fixed size: the hash of its gram, one byte
-for each of the `slack` words after it and before it. The rows are sorted over the cluster by range (equal
-grams that many documents share are split, none lands in one task), runs of equal grams are compared
-with what precedes and follows them in the sort, and matches are extended right and left over the kept words:
-a window of `length` words around the gram repeats if its left and right parts agree with another row's.
-Runs cut by the border of a range are settled by a second, small exchange of their windows.
-
-A passage of `length` words that occurs in two documents is always found. One byte a word leaves a chance of
-1 in 255 that a passage is taken as one word longer than it is, at either end.
+holds one at the same place in all its occurrences. A suffix is a row of fixed size: the hash of its gram and, for each
+of the `slack + 1` ways to extend the gram left and right to `length` words, 32 bits of the hash of all those words. The
+rows are sorted over the cluster by range (equal grams that many documents share are split, none lands in one task; the
+bounds come from a small sample of documents and only balance the work), runs of equal grams are compared with what
+precedes and follows them in the sort, and a window of `length` words around the gram repeats if another row of the run has
+the same extension. Runs cut by the border of a range are settled by a second, small exchange of their windows.
+
+A passage of `length` words that occurs in two documents is always found. Words count in full: two windows that
+differ pass for equal with a chance of 2^-32 if they share their gram, of 2^-96 else.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -24,37 +24,32 @@ from pyspark.sql import functions as F
 
 from votemine.llm.common import Rolling, WordHashes, cut, mix64, text_batches
 
-#: Words on either side of a gram; they fill two longs a side.
+#: Words by which a gram is shorter than a passage.
 SLACK = 16
 _WORDS_RE = r"[^\x20\x09-\x0D]+"
-_SUFFIX = ["key", "r0", "r1", "l0", "l1", "doc_id", "pos"]
+_CODES = [f"c{i}" for i in range((SLACK + 2) // 2)]  # two extensions a long
+_SUFFIX = ["key", *_CODES, "doc_id", "pos"]
 _FOUND = "doc_id long, start int, stop int, later boolean, open_window long"
 
 
-def _pack(bytes_: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Rows of 16 bytes, nearest word first, as two big-endian longs."""
-    two = np.ascontiguousarray(bytes_).view(">u8").astype(np.uint64)
-    return two[:, 0].view(np.int64), two[:, 1].view(np.int64)
-
-
 def anchors(words: list[str], hashes: WordHashes, roll: Rolling, length: int) -> tuple[np.ndarray, ...] | None:
-    """key, r0, r1, l0, l1, pos of the kept suffixes of one text."""
+    """key, codes and pos of the kept suffixes of one text; codes of windows that leave the text are zero."""
     n, gram = len(words), length - SLACK
     if n < length:
         return None
-    h = hashes.of(words)
-    keys = roll.windows(roll.sums(h), gram)
+    sums = roll.sums(hashes.of(words))
+    keys = roll.windows(sums, gram)
     view = np.lib.stride_tricks.sliding_window_view(keys, SLACK + 1)
     pos = np.unique(np.arange(len(view)) + view.argmin(axis=1))
-    near = np.zeros(n + 2 * SLACK, dtype=np.uint8)
-    near[SLACK : n + SLACK] = (h >> np.uint64(7)) % np.uint64(255) + np.uint64(1)  # zero: there is no word
-    right = near[(pos + gram + SLACK)[:, None] + np.arange(SLACK)]
-    left = near[(pos + SLACK - 1)[:, None] - np.arange(SLACK)]
-    return (keys[pos].view(np.int64), *_pack(right), *_pack(left), pos.astype(np.int32))
+    codes = np.zeros(n + 2 * SLACK, dtype=np.uint32)
+    codes[SLACK : SLACK + n - length + 1] = np.maximum(roll.windows(sums, length) >> np.uint64(32), np.uint64(1))
+    made = np.zeros((len(pos), 2 * len(_CODES)), dtype=np.uint32)
+    made[:, : SLACK + 1] = codes[(pos + SLACK)[:, None] - np.arange(SLACK + 1)]
+    return (keys[pos].view(np.int64), *np.ascontiguousarray(made.view(np.int64).T), pos.astype(np.int32))
 
 
-def sparse_suffixes(docs: DataFrame, length: int) -> DataFrame:
-    """The kept suffixes of every text of `docs(doc_id, text)` with `length` words at least."""
+def sparse_suffixes(docs: DataFrame, length: int, then: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]] | None = None) -> DataFrame:
+    """The kept suffixes of every text of `docs(doc_id, text)` with `length` words at least; `then` may add the range of each."""
     import re
 
     rule = re.compile(_WORDS_RE)
@@ -77,45 +72,58 @@ def sparse_suffixes(docs: DataFrame, length: int) -> DataFrame:
                 yield _rows(found, ids)
 
     def _rows(found, ids):
-        key, r0, r1, l0, l1, pos = (np.concatenate(c) for c in zip(*found, strict=True))
-        return pa.RecordBatch.from_arrays([pa.array(c) for c in (key, r0, r1, l0, l1, np.concatenate(ids), pos)], names=_SUFFIX)
+        *codes, pos = (np.concatenate(c) for c in zip(*found, strict=True))
+        return pa.RecordBatch.from_arrays([pa.array(c) for c in (*codes, np.concatenate(ids), pos)], names=_SUFFIX)
 
     text_batches(docs.sparkSession)
     usable = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
-    return usable.mapInArrow(run, "key long, r0 long, r1 long, l0 long, l1 long, doc_id long, pos int")
+    schema = f"key long, {', '.join(f'{c} long' for c in _CODES)}, doc_id long, pos int"
+    return usable.mapInArrow(run, schema) if then is None else usable.mapInArrow(lambda batches: then(run(batches)), f"{schema}, part int")
+
 
+def _order(key: np.ndarray, code: np.ndarray, doc: np.ndarray) -> np.ndarray:
+    """Byte strings that sort by (signed) key, then extension, then a mix of doc_id."""
+    three = np.stack([key.view(np.uint64) ^ np.uint64(1 << 63), code.view(np.uint64), mix64(doc.view(np.uint64))], axis=1)
+    return np.ascontiguousarray(three.astype(">u8")).view("S24").ravel()
 
-def _prefix_masks() -> np.ndarray:
-    """Masks over two longs that keep the first 0..SLACK bytes."""
-    out = np.zeros((SLACK + 1, 2), dtype=np.uint64)
-    for n in range(SLACK + 1):
-        for half in range(2):
-            keep = min(max(n - 8 * half, 0), 8)
-            out[n, half] = ((1 << 64) - 1) ^ ((1 << (64 - 8 * keep)) - 1) if keep else 0
-    return out
 
+def range_bounds(docs: DataFrame, length: int, parts: int, per_part: int = 20, thin: int = 8) -> np.ndarray:
+    """Borders of `parts` ranges of suffixes, from about parts x per_part documents in hash order and every `thin`-th of their suffixes.
+
+    They balance the ranges and decide nothing else: any borders give the same result.
+    """
+    rows = docs.select("doc_id").where("doc_id is not null").count()
+    share = min(1.0, parts * per_part / max(rows, 1))
+    some = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(1 << 30)) < F.lit(int(share * (1 << 30))))
+    seen = sparse_suffixes(some, length).where(F.pmod(F.xxhash64("doc_id", "pos"), F.lit(thin)) == 0).select("key", "c0", "doc_id").toArrow()
+    order = np.sort(_order(*(seen[c].to_numpy() for c in ("key", "c0", "doc_id"))))
+    return np.unique(order[(np.arange(1, parts) * len(order)) // parts]) if len(order) else order
+
+
+def sorted_ranges(docs: DataFrame, length: int, range_bytes: int = 32 << 20) -> DataFrame:
+    """The kept suffixes, dealt by range and sorted by key inside; the suffixes of texts are made once.
+
+    There are as many ranges as shuffle partitions are set, more where a range would hold more than `range_bytes` of text's suffixes.
+    """
+    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    parts = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-size // range_bytes))
+    borders = docs.sparkSession.sparkContext.broadcast(range_bounds(docs, length, parts))
+
+    def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at = np.searchsorted(borders.value, _order(*(batch.column(c).to_numpy() for c in ("key", "c0", "doc_id"))), side="right")
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(at.astype(np.int32))], names=[*_SUFFIX, "part"])
 
-def _words_there(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Words in two packed longs: the bytes before the first zero."""
-    both = np.stack([a, b], axis=1).astype(">u8").view(np.uint8).reshape(len(a), SLACK)
-    return (both != 0).sum(axis=1)
+    dealt = sparse_suffixes(docs, length, place).repartitionById(parts, "part").drop("part")
+    return dealt.sortWithinPartitions("key", "c0", "doc_id", "pos")
 
 
 def windows_of(rows: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Row number, words left of the gram and hash of every window that lies inside its text."""
-    masks, u = _prefix_masks(), {k: rows[k].view(np.uint64) for k in _SUFFIX[:5]}
-    there_l, there_r = _words_there(u["l0"], u["l1"]), _words_there(u["r0"], u["r1"])
-    number, offset, value = [], [], []
-    for o in range(SLACK + 1):
-        (r0, r1), (l0, l1) = masks[SLACK - o], masks[o]
-        ok = np.flatnonzero((there_l >= o) & (there_r >= SLACK - o))
-        x = mix64(u["key"][ok] + np.uint64(o))
-        for part in (u["r0"][ok] & r0, u["r1"][ok] & r1, u["l0"][ok] & l0, u["l1"][ok] & l1):
-            x = mix64(x ^ part) + part
-        number.append(ok)
-        offset.append(np.full(len(ok), o))
-        value.append(x)
-    return np.concatenate(number), np.concatenate(offset), np.concatenate(value)
+    codes = np.ascontiguousarray(np.stack([rows[c] for c in _CODES], axis=1)).view(np.uint32)[:, : SLACK + 1]
+    number, offset = np.nonzero(codes)
+    x = mix64(rows["key"].view(np.uint64)[number] + offset.astype(np.uint64))
+    return number, offset, mix64(x ^ codes[number, offset].astype(np.uint64))
 
 
 def settle(rows: dict[str, np.ndarray], length: int, border: bool = False) -> tuple[tuple[np.ndarray, ...], tuple[np.ndarray, ...]]:
@@ -154,7 +162,7 @@ def stretches(number, offset, doc, start, later, length) -> tuple[np.ndarray, ..
 
 
 def compare_sorted(suffixes: DataFrame, length: int) -> DataFrame:
-    """Stretches of repeated words, and the windows of runs that a range border cuts."""
+    """`suffixes`: dealt and sorted as by sorted_ranges. Stretches of repeated words, and the windows of runs that a range border cuts."""
 
     def frame(doc, start, stop, later, window) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays(
@@ -198,8 +206,7 @@ def compare_sorted(suffixes: DataFrame, length: int) -> DataFrame:
         if held is not None and len(held["key"]):
             yield from compared(held, border=True)
 
-    order = ["key", "r0", "r1", "l0", "l1", "doc_id"]
-    return suffixes.repartitionByRange(*order).sortWithinPartitions(*order, "pos").mapInArrow(run, _FOUND)
+    return suffixes.mapInArrow(run, _FOUND)
 
 
 def repeated_spans(docs: DataFrame, length: int = 50, later_only: bool = False) -> DataFrame:
@@ -211,7 +218,7 @@ def repeated_spans(docs: DataFrame, length: int = 50, later_only: bool = False)
     null texts and texts under `length` words have no stretches; rows that share a doc_id count as one document. Other
     columns are ignored.
     """
-    found = cut(compare_sorted(sparse_suffixes(docs, length), length))
+    found = cut(compare_sorted(sorted_ranges(docs, length), length))
     settled = found.where("open_window is null").select("doc_id", "start", "stop", "later")
     opened = found.where("open_window is not null").withColumnRenamed("later", "crossed").select("open_window", "doc_id", "start", "stop", "crossed")
     shared = (
