@@ -3,21 +3,25 @@
 Texts become sequences of tokens in which numbers, units and names are typed placeholders. Windows of
 plain lower-case tokens are hash-joined to those of the benchmark for verbatim copies, whatever they are made of. Windows of
 canonical tokens are hash-joined for copies with other values; the values behind the placeholders must
-then map consistently (each value of the question to one value of the document) before a match
-with other numbers or names counts as the same question. The benchmark is cut into slices of bounded
-size; each slice is broadcast and joined inside an Arrow function, so documents are never shuffled and
-every text is judged whole, by itself.
+then map consistently (each value of the question to one value of the document, and no two names or units to one)
+before a match with other numbers or names counts as the same question. Every occurrence, verbatim or not, is judged by
+itself: hits of one alignment (place in the text less place in the item) belong together, and alignments near them join in.
+The benchmark is canonicalised on the cluster and dealt in slices of bounded size; each slice is broadcast and joined inside
+an Arrow function, so documents are never shuffled and every text is judged whole, by itself.
 """
 
 from __future__ import annotations
 
+import pickle
 import re
 from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -58,7 +62,7 @@ class Canonical:
     tokens: list[str]  # as written
     word: np.ndarray  # 64-bit codes of the tokens, lower-cased
     code: np.ndarray  # canonical 64-bit codes
-    slot: np.ndarray  # True for placeholders
+    slot: np.ndarray  # kind of placeholder, 0 for words
 
 
 def canonical(text: str, codes: Codes) -> Canonical:
@@ -83,9 +87,10 @@ def canonical(text: str, codes: Codes) -> Canonical:
     if number.any():
         after = np.flatnonzero(np.r_[False, number[:-1]])
         unit[[i for i in after.tolist() if tokens[i].casefold() in UNITS]] = True
-    out = code.copy()
-    out[name], out[number], out[unit] = NAME, NUMBER, UNIT
-    return Canonical(tokens, mix64(code), mix64(out), name | number | unit)
+    out, slot = code.copy(), np.zeros(len(code), dtype=np.uint8)
+    for where, mark in ((name, NAME), (number, NUMBER), (unit, UNIT)):
+        out[where], slot[where] = mark, int(mark)
+    return Canonical(tokens, mix64(code), mix64(out), slot)
 
 
 @dataclass
@@ -97,11 +102,11 @@ class Book:
     ids: list[int]
     sizes: list[int]
     tokens: list[list[str]]
-    slots: list[np.ndarray]
+    slots: list[np.ndarray]  # kind of each token's placeholder, 0 for words
 
 
 def make_book(items: list[tuple[int, str]], window: int, least: int) -> Book:
-    """Items under `least` tokens are too short to tell and are left out; those under `window` have one window."""
+    """Items under `window` tokens have one window; those under `least` tokens say too little without their own words and have no canonical one."""
     codes, roll = Codes(), Rolling()
     literal: dict[int, list[tuple[np.ndarray, int, np.ndarray]]] = {}
     slotted: dict[int, list[tuple[np.ndarray, int, np.ndarray]]] = {}
@@ -109,14 +114,15 @@ def make_book(items: list[tuple[int, str]], window: int, least: int) -> Book:
     for item, text in items:
         c = canonical(text or "", codes)
         n = len(c.code)
-        if n < least:
+        if not n:
             continue
         k, number = min(window, n), len(book.ids)
         literal.setdefault(k, []).append((roll.windows(roll.sums(c.word), k), number, np.arange(n - k + 1)))
         h = roll.windows(roll.sums(c.code), k)
-        words = np.convolve(~c.slot, np.ones(k, dtype=int), "valid")
+        words = np.convolve(c.slot == 0, np.ones(k, dtype=int), "valid")
         places = np.flatnonzero(2 * words >= k)  # canonical windows of mostly placeholders say nothing
-        slotted.setdefault(k, []).append((h[places], number, places))
+        if n >= least:
+            slotted.setdefault(k, []).append((h[places], number, places))
         book.ids.append(item)
         book.sizes.append(n)
         book.tokens.append([t.casefold() for t in c.tokens])
@@ -146,31 +152,40 @@ def _hits(by_length: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]], sums:
     return hits
 
 
-def _consistent(found: list[tuple[int, int, int]], size: int, need: float, slots: np.ndarray, item: list[str], text: list[str]) -> int:
+def _agree(values: dict[tuple[int, str], str], more: dict[tuple[int, str], str]) -> bool:
+    """True if both maps give every value the same replacement, and no replacement of a name or unit stands for two."""
+    if any(values.get(a, b) != b for a, b in more.items()):
+        return False
+    whole = values | more
+    single = [(kind, b) for (kind, _), b in whole.items() if kind != int(NUMBER)]
+    return len(set(single)) == len(single)
+
+
+def covered(found: list[tuple[int, int, int]], size: int, need: float, slots: np.ndarray, item: list[str], text: list[str]) -> int:
     """Tokens of the item that one occurrence with consistent values covers, 0 if none covers enough.
 
-    Hits of one alignment (place in the text less place in the item) belong together and must be consistent; alignments up
-    to the item's length apart join them if their values agree, so that words put in or left out do not tear an occurrence.
+    Hits of one alignment belong together and must be consistent; alignments up to the item's length apart join them if
+    their values agree, so that words put in or left out do not tear an occurrence.
     """
-    aligned: dict[int, list[tuple[int, int, int]]] = {}
-    for hit in found:
-        aligned.setdefault(hit[0] - hit[1], []).append(hit)
+    aligned: dict[int, list[tuple[int, int]]] = {}
+    for p, q, k in found:
+        aligned.setdefault(p - q, []).append((q, k))
     parts = []
     for shift in sorted(aligned):
         mask, values, sound = np.zeros(size, dtype=bool), {}, True
-        for _, q, k in aligned[shift]:
+        for q, k in aligned[shift]:
             mask[q : q + k] = True
-        for q in np.flatnonzero(mask & slots).tolist():
-            value = text[shift + q].casefold()
-            sound &= values.setdefault(item[q], value) == value
-        if sound:
+        for q in np.flatnonzero(mask & (slots > 0)).tolist():
+            key, value = (int(slots[q]), item[q]), text[shift + q].casefold()
+            sound &= values.setdefault(key, value) == value
+        if sound and _agree(values, {}):
             parts.append((shift, mask, values))
     for seed in sorted(range(len(parts)), key=lambda i: (-int(parts[i][1].sum()), i)):
         shift, mask, values = parts[seed][0], parts[seed][1].copy(), dict(parts[seed][2])
         lo, hi = bisect_left(parts, shift - size, key=lambda x: x[0]), bisect_right(parts, shift + size, key=lambda x: x[0])
         for other in sorted(range(lo, hi), key=lambda i: (abs(parts[i][0] - shift), i)):
             _, more, theirs = parts[other]
-            if all(values.get(a, b) == b for a, b in theirs.items()):
+            if _agree(values, theirs):
                 mask |= more
                 values.update(theirs)
         if mask.sum() >= need:
@@ -178,71 +193,72 @@ def _consistent(found: list[tuple[int, int, int]], size: int, need: float, slots
     return 0
 
 
-def judge(text: str, book: Book, codes: Codes, roll: Rolling, share: float, enough: int) -> list[dict]:
+def judge(text: str, book: Book, codes: Codes, roll: Rolling, share: float) -> list[dict]:
     """The items of `book` that this text holds."""
     c = canonical(text, codes)
     copied, alike = _hits(book.literal, roll.sums(c.word), roll), _hits(book.by_length, roll.sums(c.code), roll)
     out = []
     for item in copied.keys() | alike.keys():
-        size = book.sizes[item]
-        need = min(share * size, enough)
-        same = np.zeros(size, dtype=bool)
-        for _, q, k in copied.get(item, ()):
-            same[q : q + k] = True
-        if same.sum() >= need:
-            kind, covered = "exact", int(same.sum())
-        elif covered := _consistent(alike.get(item, []), size, need, book.slots[item], book.tokens[item], c.tokens):
+        size, words = book.sizes[item], (book.tokens[item], c.tokens)
+        if n := covered(copied.get(item, []), size, share * size, np.zeros(size, dtype=np.uint8), *words):
+            kind = "exact"
+        elif n := covered(alike.get(item, []), size, share * size, book.slots[item], *words):
             kind = "reparameterised"
         else:
             continue
-        out.append({"item_id": book.ids[item], "kind": kind, "covered": covered, "item_tokens": size})
+        out.append({"item_id": book.ids[item], "kind": kind, "covered": n, "item_tokens": size})
     return sorted(out, key=lambda x: x["item_id"])
 
 
 _LEAK = pa.list_(pa.struct([("item_id", pa.int64()), ("kind", pa.string()), ("covered", pa.int32()), ("item_tokens", pa.int32())]))
 
 
-def leaks(text: Column, book: Book, share: float = 0.6, enough: int = 20) -> Column:
-    """Array of the benchmark items found in a text; empty for null."""
+def leaks(text: Column, book: Broadcast, share: float = 0.6) -> Column:
+    """Array of the benchmark items found in a text; empty for null. `book` is a broadcast Book."""
 
     @F.arrow_udf("array<struct<item_id:long,kind:string,covered:int,item_tokens:int>>")
     def run(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        codes, roll = Codes(), Rolling()
+        codes, roll, own = Codes(), Rolling(), book.value
         for column in batches:
             texts = (column[i].as_py() for i in range(len(column)))
-            yield pa.array([judge(t, book, codes, roll, share, enough) if t else [] for t in texts], _LEAK)
+            yield pa.array([judge(t, own, codes, roll, share) if t else [] for t in texts], _LEAK)
 
     return run(text)
 
 
-def books(benchmark: DataFrame, window: int = 8, least: int = 5, slice_bytes: int = 32 << 20) -> list[Book]:
-    """The benchmark in slices of at most about `slice_bytes` of text each (one at least)."""
+def books(benchmark: DataFrame, window: int = 8, least: int = 5, slice_bytes: int = 32 << 20) -> Iterator[Broadcast]:
+    """The benchmark in slices of about `slice_bytes` of text each, one at a time: made on the cluster, broadcast as they are."""
     text_batches(benchmark.sparkSession)
-    rows = benchmark.select("item_id", "text").where("item_id is not null and text is not null")
+    rows = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").where("item_id is not null and text is not null")
     total = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     slices = max(1, -(-total // slice_bytes))
-    dealt = rows.withColumn("slice", F.pmod(F.xxhash64("item_id"), F.lit(slices)))
-    return [make_book([(r["item_id"], r["text"]) for r in dealt.where(F.col("slice") == s).collect()], window, least) for s in range(slices)]
+
+    def made(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        items = [x for batch in batches for x in zip(*(c.to_pylist() for c in batch.columns), strict=True)]
+        yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(make_book(sorted(items), window, least))], pa.binary())], names=["book"])
+
+    for s in range(slices):
+        part = rows.where(F.pmod(F.xxhash64("item_id"), F.lit(slices)) == s)
+        row = part.coalesce(1).mapInArrow(made, "book binary").first()  # none for a table without partitions
+        yield benchmark.sparkSession.sparkContext.broadcast(pickle.loads(row["book"]) if row else make_book([], window, least))
 
 
-def find_leaks(docs: DataFrame, benchmark: DataFrame, **measure: float) -> DataFrame:
+def find_leaks(docs: DataFrame, benchmark: DataFrame, slice_bytes: int = 32 << 20, **measure: float) -> DataFrame:
     """doc_id, item_id, kind, covered, item_tokens for every document of `docs(doc_id, text)` that holds an item of `benchmark(item_id, text)`.
 
-    An item is held if windows that agree cover `share` of its tokens, or `enough` tokens: kind `exact` with the
-    item's own words, numbers, units and names (case and marks between them do not count), `reparameterised` with others that replace them consistently in one occurrence: a
-    text may hold several variants of an item. For the latter, windows of mostly placeholders do not count. Null texts and null
-    items match nothing, items under five tokens are not looked for, repeated rows give rows each, and other
-    columns are ignored. An empty benchmark or an empty table gives an empty result.
+    An item is held if windows that agree cover `share` of its tokens in one occurrence: kind `exact` with the item's own
+    words, numbers, units and names (case and marks between them do not count), `reparameterised` with others that replace
+    them consistently. A text may hold several variants of an item. Items under eight tokens must stand whole; items under
+    five are looked for verbatim only, as are windows of mostly placeholders. Null texts, null items and items without
+    tokens match nothing, repeated rows give rows each, and other columns are ignored. An empty benchmark or an empty table
+    gives an empty result. One pass over the texts for each `slice_bytes` of benchmark.
     """
-    found = None
-    for book in books(benchmark):
-        part = docs.select("doc_id", F.explode(leaks(F.col("text"), book, **measure)).alias("leak")).select("doc_id", "leak.*")
-        found = part if found is None else found.unionByName(part)
-    return found
+    parts = [docs.select("doc_id", F.explode(leaks(F.col("text"), book, **measure)).alias("leak")).select("doc_id", "leak.*") for book in books(benchmark, slice_bytes=slice_bytes)]
+    return reduce(DataFrame.unionByName, parts)
 
 
-def drop_leaks(docs: DataFrame, benchmark: DataFrame, **measure: float) -> DataFrame:
+def drop_leaks(docs: DataFrame, benchmark: DataFrame, slice_bytes: int = 32 << 20, **measure: float) -> DataFrame:
     """`docs` without the rows whose text holds a benchmark item; null texts stay."""
-    for book in books(benchmark):
+    for book in books(benchmark, slice_bytes=slice_bytes):
         docs = docs.where(F.size(leaks(F.col("text"), book, **measure)) == 0)
     return docs
