@@ -1,8 +1,10 @@
 """Approximate nearest neighbours by inner product: inverted file, product-quantised residuals, exact reranking.
 
-Coarse centroids and residual codebooks are fitted on a bounded sample in hash order. Every vector is coded and
-listed; every query probes the lists that a calibration on the sample asks for. Lists are dealt in blocks of bounded
-size, so neither a hot list nor many queries meet in one task. Inside a block, asymmetric distance tables give
+Coarse centroids and residual codebooks are fitted on a bounded sample in hash order; beyond as many lists as the sample can
+fit, every list is split by a second set of centroids of its residuals, so lists grow with the root of the rows. Every vector is
+coded and listed once; every query probes the lists that a calibration on the sample asks for. Lists are packed into shards of bounded
+size (a larger list is spread over several), a query is sent once to each shard that holds some of its lists, and a shard meets
+its queries in blocks of bounded size. There, asymmetric distance tables, made once a query and shard, give
 approximate products; a candidate is reranked with the original vectors in double precision if its approximation comes within
 the quantiser's error of the query's floor: its k-th best product with those rows of a bounded part of the sample
 that lie in the lists it probes. Nothing below the floor can be among its k nearest found.
@@ -18,10 +20,13 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from votemine.llm.common import cut
+
 
 @dataclass
 class Index:
-    coarse: np.ndarray  # lists x dim
+    first: np.ndarray  # centroids of the first level x dim
+    second: np.ndarray  # centroids of their residuals x dim, one row of zeros where one level is enough
     books: np.ndarray  # parts x codes x dim/part, zero-padded
     probes: int
     slack: float  # approximate products are this much too low at most, but for a small share
@@ -29,11 +34,15 @@ class Index:
     floor_ids: np.ndarray
     floor_lists: np.ndarray
 
+    def __post_init__(self) -> None:
+        self.coarse = (self.first[:, None, :] + self.second[None, :, :]).reshape(-1, self.first.shape[1])  # lists x dim
+
     def padded(self, x: np.ndarray) -> np.ndarray:
         return np.pad(x, ((0, 0), (0, self.books.shape[0] * self.books.shape[2] - x.shape[1])))
 
     def nearest_list(self, x: np.ndarray) -> np.ndarray:
-        return _nearest(x, self.coarse)
+        one = _nearest(x, self.first)
+        return one * len(self.second) + _nearest(x - self.first[one], self.second)
 
     def encode(self, x: np.ndarray, lists: np.ndarray) -> np.ndarray:
         parts, _, width = self.books.shape
@@ -43,14 +52,19 @@ class Index:
     def tables(self, q: np.ndarray) -> np.ndarray:
         """queries x parts x codes products of query parts and code words."""
         parts, _, width = self.books.shape
-        return np.einsum("qpw,pcw->qpc", self.padded(q).reshape(len(q), parts, width), self.books)
+        split = self.padded(q).reshape(len(q), parts, width).transpose(1, 0, 2)
+        return np.matmul(split, self.books.transpose(0, 2, 1)).transpose(1, 0, 2)
 
     def approximate(self, q: np.ndarray, codes: np.ndarray, lists: np.ndarray) -> np.ndarray:
-        table = self.tables(q)
-        out = (q @ self.coarse.T)[:, lists]
-        for p in range(codes.shape[1]):
-            out += table[:, p][:, codes[:, p]]
-        return out
+        return (q @ self.coarse.T)[:, lists] + looked_up(self.tables(q), codes)
+
+
+def looked_up(tables: np.ndarray, codes: np.ndarray) -> np.ndarray:
+    """queries x coded rows: the sum of each row's table entries."""
+    out = tables[:, 0].take(codes[:, 0], axis=1)
+    for p in range(1, codes.shape[1]):
+        out += tables[:, p].take(codes[:, p], axis=1)
+    return out
 
 
 def _nearest(x: np.ndarray, centres: np.ndarray) -> np.ndarray:
@@ -76,15 +90,19 @@ def fit_index(ids: np.ndarray, sample: np.ndarray, rows: int, k: int, floor_rows
     """Lists about the root of the number of rows; probes and slack calibrated on the sample's own neighbours."""
     rng = np.random.default_rng(seed)
     x = sample.astype(np.float32)
-    lists = int(np.clip(round(np.sqrt(rows)), 1, max(1, min(2048, len(x) // 8))))
-    coarse = k_means(x, lists, 8, rng)
-    near = _nearest(x, coarse)
+    lists = max(1, round(np.sqrt(rows)))
+    first = k_means(x, min(lists, max(1, len(x) // 8)), 8, rng)
+    split = -(-lists // len(first))  # above one only where the rows ask for more lists than the sample can fit
+    rest = x - first[_nearest(x, first)]
+    second = k_means(rest, split, 8, rng) if split > 1 else np.zeros((1, x.shape[1]), dtype=np.float32)
+    index = Index(first, second, np.zeros((1, 1, x.shape[1]), dtype=np.float32), 0, 0.0, x[:0], ids[:0], ids[:0])
+    coarse, near = index.coarse, index.nearest_list(x)
     parts = min(parts, x.shape[1])
     width = -(-x.shape[1] // parts)
     rest = np.pad(x - coarse[near], ((0, 0), (0, parts * width - x.shape[1]))).reshape(len(x), parts, width)[:8192]
     books = np.stack([k_means(rest[:, p], codes, 6, rng) for p in range(parts)])
     part = rng.permutation(len(x))[:floor_rows]
-    index = Index(coarse, books, len(coarse), 0.0, sample[part], ids[part], near[part])
+    index = Index(first, second, books, len(coarse), 0.0, sample[part], ids[part], near[part])
     trial = rng.choice(len(x), min(256, len(x)), replace=False)
     exact = x[trial] @ x.T
     exact[np.arange(len(trial)), trial] = -np.inf
@@ -108,13 +126,59 @@ def _matrix(column: pa.ChunkedArray | pa.Array, dim: int) -> np.ndarray:
     return whole.flatten().to_numpy(zero_copy_only=False).reshape(-1, dim)
 
 
-def search(vectors: DataFrame, is_query: Column, k: int = 20, sample_rows: int = 20_000, block: int = 2048) -> DataFrame:
+def pack(sizes: np.ndarray, shard_rows: int) -> tuple[np.ndarray, np.ndarray, int]:
+    """First shard and number of shards of every list, and how many shards there are: small lists share one, large ones are spread."""
+    start, spread, at, room = np.zeros(len(sizes), dtype=np.int64), np.ones(len(sizes), dtype=np.int64), 0, shard_rows
+    for i, n in enumerate(sizes.tolist()):
+        if n > shard_rows:
+            at += room < shard_rows
+            start[i], spread[i] = at, -(-n // shard_rows)
+            at, room = at + int(spread[i]), shard_rows
+            continue
+        if n > room:
+            at, room = at + 1, shard_rows
+        start[i], room = at, room - n
+    return start, spread, at + 1
+
+
+def best_of_shard(own: Index, x: np.ndarray, codes: np.ndarray, lists: np.ndarray, v_ids: np.ndarray, q: np.ndarray, q_ids: np.ndarray, floor: np.ndarray, probed: np.ndarray, k: int) -> tuple[np.ndarray, ...]:
+    """Query, vector and exact score of the k best of each query among the rows of its lists. `probed`: queries x lists of the shard, in the order of np.unique(lists)."""
+    order = np.argsort(lists, kind="stable")
+    x, codes, v_ids = x[order], codes[order], v_ids[order]
+    names, head = np.unique(lists[order], return_index=True)
+    tail = np.r_[head[1:], len(x)]
+    tables, base = own.tables(q.astype(np.float32)), q.astype(np.float32) @ own.coarse[names].T
+    got_q, got_v = [], []
+    for j in range(len(names)):
+        asks = np.flatnonzero(probed[:, j])
+        if len(asks):
+            approx = looked_up(tables[asks], codes[head[j] : tail[j]])
+            qi, vi = np.nonzero(approx >= (floor[asks] - own.slack - 1e-6 - base[asks, j])[:, None])
+            got_q.append(asks[qi])
+            got_v.append(vi + head[j])
+    qi, vi = (np.concatenate(c) if c else np.zeros(0, dtype=np.int64) for c in (got_q, got_v))
+    score = np.concatenate([np.einsum("ij,ij->i", q[qi[i : i + 65536]].astype(np.float64), x[vi[i : i + 65536]].astype(np.float64)) for i in range(0, max(1, len(qi)), 65536)])
+    keep = (q_ids[qi] != v_ids[vi]) & (score >= floor[qi] - 1e-9)
+    qi, vi, score = q_ids[qi[keep]], v_ids[vi[keep]], score[keep]
+    if len(np.unique(v_ids)) < len(v_ids) or len(np.unique(q_ids)) < len(q_ids):  # rows that share an id count once, with their best score
+        order = np.lexsort((-score, vi, qi))
+        order = order[np.r_[True, (qi[order][1:] != qi[order][:-1]) | (vi[order][1:] != vi[order][:-1])]] if len(order) else order
+        qi, vi, score = qi[order], vi[order], score[order]
+    order = np.lexsort((vi, -score, qi))
+    qi, vi, score = qi[order], vi[order], score[order]
+    heads = np.flatnonzero(np.r_[True, qi[1:] != qi[:-1]]) if len(qi) else np.zeros(0, dtype=int)
+    best = np.arange(len(qi)) - np.repeat(heads, np.diff(np.r_[heads, len(qi)])) < k
+    return qi[best], vi[best], score[best]
+
+
+def search(vectors: DataFrame, is_query: Column, k: int = 20, sample_rows: int = 20_000, shard_rows: int = 32_768, block: int = 8192) -> DataFrame:
     """query_id, rank, vec_id, score: the k nearest found of every query of `vectors(vec_id, embedding)`.
 
     Nearness is the inner product of the original vectors in double precision; ties go to the smaller vec_id. Null,
     empty and zero vectors, vectors with null or non-finite components or of another length than most, and null ids take no part. Rows
     that share a vec_id count once, with their best score. With no more than k candidates, all are returned.
     """
+    spark = vectors.sparkSession
     wide = vectors.schema["embedding"].dataType.elementType
     kind = "float" if isinstance(wide, T.FloatType) else "double"
     good = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast(f"array<{kind}>").alias("embedding"), is_query.alias("asks"))
@@ -122,14 +186,15 @@ def search(vectors: DataFrame, is_query: Column, k: int = 20, sample_rows: int =
     lengths = good.groupBy(F.size("embedding").alias("dim")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "dim").limit(1).collect()
     result = "query_id long, rank int, vec_id long, score double"
     if not lengths:
-        return vectors.sparkSession.createDataFrame([], result)
+        return spark.createDataFrame([], result)
     dim, rows = lengths[0]["dim"], lengths[0]["n"]
     good = good.where(F.size("embedding") == dim)
     drawn = good.select("vec_id", "embedding").orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample_rows).toArrow()
     ids, first = np.unique(drawn["vec_id"].to_numpy(), return_index=True)
     index = fit_index(ids, _matrix(drawn["embedding"], dim)[first], rows, k)
-    shared = vectors.sparkSession.sparkContext.broadcast(index)
+    shared = spark.sparkContext.broadcast(index)
     n_lists = len(index.coarse)
+    vec = f"embedding array<{kind}>"
 
     def listed(batches):
         own = shared.value
@@ -138,26 +203,40 @@ def search(vectors: DataFrame, is_query: Column, k: int = 20, sample_rows: int =
                 x = _matrix(batch.column("embedding"), dim).astype(np.float32)
                 near = own.nearest_list(x)
                 codes = own.encode(x, near)
-                yield pa.RecordBatch.from_arrays([pa.array(near.astype(np.int32)), batch.column("vec_id"), pa.array([c.tobytes() for c in codes], pa.binary()), batch.column("embedding")], names=["list", "vec_id", "code", "embedding"])
+                yield pa.RecordBatch.from_arrays([pa.array(near.astype(np.int32)), batch.column("vec_id"), pa.array([c.tobytes() for c in codes], pa.binary()), batch.column("embedding"), batch.column("asks")], names=["list", "vec_id", "code", "embedding", "asks"])
 
-    vec = f"embedding array<{kind}>"
-    entries = good.select("vec_id", "embedding").mapInArrow(listed, f"list int, vec_id long, code binary, {vec}")
-    sizes = dict.fromkeys(range(n_lists), 0) | {r["list"]: r["n"] for r in entries.groupBy("list").agg(F.count("*").alias("n")).collect()}
-    held = np.array([sizes[i] for i in range(n_lists)])
+    entries = cut(good.mapInArrow(listed, f"list int, vec_id long, code binary, {vec}, asks boolean"))
+    held = np.zeros(n_lists, dtype=np.int64)
+    for r in entries.groupBy("list").agg(F.count("*").alias("n")).collect():  # one row a list: about the root of the rows
+        held[r["list"]] = r["n"]
+    room = int(np.clip(rows // (4 * spark.sparkContext.defaultParallelism), 1024, shard_rows))  # small tables still use every core
+    start, spread, _ = pack(held, room)
+    where = spark.sparkContext.broadcast((held, start, spread))
+    offered = pa.list_(pa.struct([("vec_id", pa.int64()), ("score", pa.float64())]))
+    sent = pa.list_(pa.struct([("shard", pa.int64()), ("lists", pa.list_(pa.int32()))]))
 
     def probed(batches):
-        own = shared.value
+        own, (held, start, spread) = shared.value, where.value
         for batch in batches:
             if batch.num_rows:
                 q = _matrix(batch.column("embedding"), dim)
                 order = np.argsort(-(q.astype(np.float32) @ own.coarse.T), axis=1, kind="stable")
-                enough = (np.cumsum(held[order], axis=1) > k).argmax(axis=1) + 1  # fewer lists hold too few candidates
-                enough[np.cumsum(held[order], axis=1)[:, -1] <= k] = n_lists
+                full = np.cumsum(held[order], axis=1)
+                enough = (full > k).argmax(axis=1) + 1  # fewer lists hold too few candidates
+                enough[full[:, -1] <= k] = n_lists
                 take = np.maximum(enough, own.probes)
                 q_ids = batch.column("vec_id").to_numpy()
                 reach = np.zeros((len(q), n_lists), dtype=bool)
+                to = []
                 for i, n in enumerate(take.tolist()):
-                    reach[i, order[i, :n]] = True
+                    chosen = order[i, :n]
+                    reach[i, chosen] = True
+                    chosen = np.sort(chosen[held[chosen] > 0])
+                    by_shard: dict[int, list[int]] = {}
+                    for one, s, m in zip(chosen.tolist(), start[chosen].tolist(), spread[chosen].tolist(), strict=True):
+                        for shard in range(s, s + m):
+                            by_shard.setdefault(shard, []).append(one)
+                    to.append([{"shard": s, "lists": x} for s, x in by_shard.items()])
                 exact = q.astype(np.float64) @ own.floor_rows.astype(np.float64).T
                 exact[(q_ids[:, None] == own.floor_ids) | ~reach[:, own.floor_lists]] = -np.inf
                 m = min(k, exact.shape[1])
@@ -165,55 +244,38 @@ def search(vectors: DataFrame, is_query: Column, k: int = 20, sample_rows: int =
                 best = np.take_along_axis(exact, top, axis=1)
                 floor = best.min(axis=1) if m == k else np.full(len(q), -np.inf)
                 known = [[{"vec_id": v, "score": s} for v, s in zip(own.floor_ids[t].tolist(), b.tolist(), strict=True) if s > -np.inf] for t, b in zip(top, best, strict=True)]
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column("vec_id"), batch.column("embedding"), pa.array(floor), pa.array([order[i, :n].astype(np.int32).tolist() for i, n in enumerate(take.tolist())], pa.list_(pa.int32())),
-                     pa.array(known, pa.list_(pa.struct([("vec_id", pa.int64()), ("score", pa.float64())])))],
-                    names=["query_id", "embedding", "floor", "lists", "known"],
-                )
-
-    asked = good.where("asks")
-    n_queries = asked.count()
-    query_blocks = max(1, -(-n_queries // block))
-    probes = asked.select("vec_id", "embedding").mapInArrow(probed, f"query_id long, {vec}, floor double, lists array<int>, known array<struct<vec_id:long,score:double>>")
-    blocks = F.element_at(F.array(*[F.lit(int(max(1, -(-n // block)))) for n in held]), F.col("list") + 1)
+                yield pa.RecordBatch.from_arrays([batch.column("vec_id"), batch.column("embedding"), pa.array(floor), pa.array(to, sent), pa.array(known, offered)], names=["query_id", "embedding", "floor", "sent", "known"])
+
+    schema = f"query_id long, {vec}, floor double, sent array<struct<shard:long,lists:array<int>>>, known array<struct<vec_id:long,score:double>>"
+    probes = cut(entries.where("asks").select("vec_id", "embedding").mapInArrow(probed, schema))
+    asked = probes.select("query_id", "embedding", "floor", F.explode("sent").alias("to")).select("query_id", "embedding", "floor", "to.shard", "to.lists")
+    blocks = cut(asked.groupBy("shard").agg(F.ceil(F.count("*") / F.lit(block)).cast("int").alias("blocks")), compact=True)  # one row a shard
+    places = spark.createDataFrame(pa.table({"list": pa.array(np.arange(n_lists, dtype=np.int32)), "start": pa.array(start), "spread": pa.array(spread)}))  # one row a list
     left = (
-        entries.withColumn("part", F.pmod(F.xxhash64("vec_id"), blocks).cast("int"))
-        .withColumn("asked", F.explode(F.sequence(F.lit(0), F.lit(query_blocks - 1))))
-    )
-    right = (
-        probes.withColumn("asked", F.pmod(F.xxhash64("query_id"), F.lit(query_blocks)).cast("int")).withColumn("list", F.explode("lists")).drop("lists", "known")
-        .withColumn("part", F.explode(F.sequence(F.lit(0), blocks - 1)))
+        entries.join(F.broadcast(places), "list").withColumn("shard", F.col("start") + F.pmod(F.xxhash64("vec_id"), F.col("spread")))
+        .join(F.broadcast(blocks), "shard").withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("shard", "block", "list", "vec_id", "code", "embedding")
     )
+    right = asked.join(F.broadcast(blocks), "shard").withColumn("block", F.pmod(F.xxhash64("query_id"), F.col("blocks")).cast("int")).drop("blocks")
 
     def compare(left: pa.Table, right: pa.Table) -> pa.Table:
         schema = pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.float64())])
         if not left.num_rows or not right.num_rows:
             return schema.empty_table()
-        own = shared.value
         x, q = _matrix(left["embedding"], dim), _matrix(right["embedding"], dim)
         codes = np.frombuffer(b"".join(left["code"].to_pylist()), dtype=np.uint8).reshape(len(x), -1)
-        v_ids, q_ids, floor = left["vec_id"].to_numpy(), right["query_id"].to_numpy(), right["floor"].to_numpy()
-        which = int(left["list"][0].as_py())
-        out = []
-        for lo in range(0, len(q), 256):
-            approx = own.approximate(q[lo : lo + 256].astype(np.float32), codes, np.full(len(x), which))
-            qi, vi = np.nonzero(approx >= (floor[lo : lo + 256] - own.slack - 1e-6)[:, None])
-            qi += lo
-            score = np.concatenate([np.einsum("ij,ij->i", q[qi[i : i + 65536]].astype(np.float64), x[vi[i : i + 65536]].astype(np.float64)) for i in range(0, max(1, len(qi)), 65536)])
-            keep = (q_ids[qi] != v_ids[vi]) & (score >= floor[qi] - 1e-9)
-            qi, vi, score = q_ids[qi[keep]], v_ids[vi[keep]], score[keep]
-            order = np.lexsort((vi, -score, qi))
-            qi, vi, score = qi[order], vi[order], score[order]
-            fresh = np.r_[True, (qi[1:] != qi[:-1]) | (vi[1:] != vi[:-1])] if len(qi) else np.zeros(0, dtype=bool)
-            qi, vi, score = qi[fresh], vi[fresh], score[fresh]
-            heads = np.flatnonzero(np.r_[True, qi[1:] != qi[:-1]]) if len(qi) else np.zeros(0, dtype=int)
-            place = np.arange(len(qi)) - np.repeat(heads, np.diff(np.r_[heads, len(qi)]))
-            best = place < k
-            out.append(pa.table([qi[best], vi[best], score[best]], schema=schema))
-        return pa.concat_tables(out)
-
-    keys = ["list", "part", "asked"]
-    found = left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(compare, "query_id long, vec_id long, score double")
+        lists = left["list"].to_numpy()
+        names = np.unique(lists)
+        wanted = right["lists"].combine_chunks()
+        flat, row = wanted.flatten().to_numpy(), np.repeat(np.arange(len(q)), np.diff(wanted.offsets.to_numpy()))
+        at = np.minimum(np.searchsorted(names, flat), len(names) - 1)
+        there = names[at] == flat
+        ask = np.zeros((len(q), len(names)), dtype=bool)
+        ask[row[there], at[there]] = True
+        q_ids, v_ids, floor = right["query_id"].to_numpy(), left["vec_id"].to_numpy(), right["floor"].to_numpy()
+        found = [best_of_shard(shared.value, x, codes, lists, v_ids, q[i : i + 256], q_ids[i : i + 256], floor[i : i + 256], ask[i : i + 256], k) for i in range(0, len(q), 256)]
+        return pa.table([np.concatenate(c) for c in zip(*found, strict=True)], schema=schema)
+
+    found = left.groupBy("shard", "block").cogroup(right.groupBy("shard", "block")).applyInArrow(compare, "query_id long, vec_id long, score double")
     known = probes.select("query_id", F.explode("known").alias("hit")).select("query_id", "hit.vec_id", "hit.score")
     found = found.unionByName(known).groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
