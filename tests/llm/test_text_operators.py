@@ -135,6 +135,21 @@ def test_parts_around_an_article_go_and_its_own_stay(extractor, before, after, s
     assert extractor.texts([page]) == ["Title here.\nFirst para.\nOk.\nitem one\nitem two\nQuote it.\na\n7"]
 
 
+def test_other_attributes_say_nothing(extractor):
+    marks = ['data-id="nav"', 'data-grid="comments"', 'aria-hidden="false"', 'aria-label="menu footer"', 'title="class=nav id=footer"', "data-class='sidebar'", "hidden", 'style="display:none"', 'data-y-role="footer"']
+    body = "".join(f"<p {m}>Paragraph number {i} of the story.</p>" for i, m in enumerate(marks))
+    page = f'<html><body><nav><a href="/">Home</a></nav><article><h1>Title</h1>{body}<div class="ad">Buy now</div></article><footer>Ours</footer></body></html>'
+    assert extractor.texts([page]) == ["\n".join(["Title", *(f"Paragraph number {i} of the story." for i in range(len(marks)))])]
+
+
+def test_empty_table_and_a_very_long_page(spark, extractor):
+    pages = spark.read.parquet(f"{SF}/pages.parquet").withColumn("text", F.lit("x")).withColumn("n_chars", F.lit(0))
+    assert dom_extract.extract(pages.limit(0), extractor).collect() == []
+    long_ = "<article>" + "".join(f"<p>Part {i} &amp; so on.</p>" for i in range(20_000)) + "</article>"
+    got = dom_extract.extract(spark.createDataFrame([(1, None, long_)], "page_id bigint, url string, html string"), extractor).first()
+    assert got["text"] == "\n".join(f"Part {i} & so on." for i in range(20_000)) and got["n_chars"] == len(got["text"])
+
+
 def test_given_pages_give_the_article(spark, extractor):
     import html
 

@@ -13,6 +13,7 @@ import html as html_lib
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import cached_property, lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -45,7 +46,9 @@ TOKEN = re.compile(
     r"""<!--(?:>|->|.*?(?:--!?>|\Z))|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']++|"[^"]*+"|'[^']*+')*+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)(?:>|\Z)|</[^>]*(?:>|\Z)""",
     re.S,
 )
-ATTRIBUTE = re.compile(r"""(class|id|role|data-y|hidden|style)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""", re.I)
+ATTRIBUTE = re.compile(r"""([^\s"'<>/=]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""")
+#: Attributes that name a part. Others, such as data-* or aria-*, say nothing, and hidden parts are judged by their names like any other.
+NAMING = frozenset("class id role".split())
 _NAME_WORDS = re.compile(r"[A-Z]?[a-z]+|[A-Z]+")
 
 
@@ -144,9 +147,7 @@ def parse(page: str) -> Tree:
             key, value = a[1].lower(), a[2] or a[3] or a[4] or ""
             if key == "data-y":
                 label = int(value == "1")
-            elif key == "hidden" or (key == "style" and "display:none" in value.replace(" ", "").lower()):
-                names.add("~hidden")
-            elif key != "style":
+            elif key in NAMING:
                 names.update(w.lower() for w in _NAME_WORDS.findall(value) if w.lower() in NAMES)
         stack.append(tree.add(stack[-1], name, names, label))
     flush()
@@ -209,9 +210,20 @@ class Forest:
         return Forest(*(np.array(x, dtype=np.int64) for x in (parent, depth, edge, node, feature)))
 
     def levels(self) -> list[np.ndarray]:
-        order = np.argsort(self.depth, kind="stable")
+        """Nodes by depth, those of one parent next to each other."""
+        order = np.lexsort((self.parent, self.depth))
         return np.split(order, np.searchsorted(self.depth[order], np.arange(1, self.depth.max() + 1))) if len(order) else []
 
+    @cached_property
+    def steps(self) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """For each level below the roots: its nodes, the first node of each family, and the families' parents."""
+        out = []
+        for nodes in self.levels()[1:]:
+            parents = self.parent[nodes]
+            first = np.flatnonzero(np.r_[True, parents[1:] != parents[:-1]])
+            out.append((nodes, first, parents[first]))
+        return out
+
 
 def _lse(a: np.ndarray, axis: int) -> np.ndarray:
     m = a.max(axis=axis, keepdims=True)
@@ -230,21 +242,22 @@ class Weights:
 
 def marginals(forest: Forest, weights: Weights) -> tuple[np.ndarray, np.ndarray]:
     """Probability of content per node, and of each (parent state, child state) per node with a parent."""
-    n, levels = len(forest.parent), forest.levels()
+    n = len(forest.parent)
     up = np.zeros((n, 2))
     up[:, 1] = np.bincount(forest.node, weights=weights.own[forest.feature], minlength=n)
     sent = np.zeros((n, 2))
-    for nodes in levels[:0:-1]:
-        sent[nodes] = _lse(weights.pair[forest.edge[nodes]] + up[nodes][:, None, :], axis=2)
-        np.add.at(up, forest.parent[nodes], sent[nodes])
+    for nodes, first, parents in forest.steps[::-1]:
+        sent[nodes] = message = np.logaddexp.reduce(weights.pair[forest.edge[nodes]] + up[nodes][:, None, :], axis=2)
+        up[parents] += np.add.reduceat(message, first, axis=0)
     belief = up.copy()
     pairs = np.zeros((n, 2, 2))
-    for nodes in levels[1:]:
+    for nodes, _, _ in forest.steps:
         parents = forest.parent[nodes]
         joint = weights.pair[forest.edge[nodes]] + (belief[parents] - sent[nodes])[:, :, None] + up[nodes][:, None, :]
-        pairs[nodes] = np.exp(joint - _lse(joint.reshape(-1, 4), axis=1)[:, None, None])
-        belief[nodes] = _lse(joint, axis=1)
-    return np.exp(belief[:, 1] - _lse(belief, axis=1)), pairs
+        by_child = np.logaddexp(joint[:, 0], joint[:, 1])
+        pairs[nodes] = np.exp(joint - np.logaddexp(by_child[:, 0], by_child[:, 1])[:, None, None])
+        belief[nodes] = by_child
+    return np.exp(belief[:, 1] - np.logaddexp(belief[:, 0], belief[:, 1])), pairs
 
 
 @dataclass
@@ -264,6 +277,7 @@ class Extractor:
         return out
 
 
+@lru_cache(maxsize=4)
 def train(pages: int = 600, rounds: int = 250, rate: float = 0.1, decay: float = 3e-4) -> Extractor:
     """Likelihood ascent (Adam) on seeded labelled pages. An element counts as content if any text below it does."""
     vocabulary, trees = Vocabulary(), [parse(labelled_page(s)) for s in range(pages)]
@@ -281,13 +295,14 @@ def train(pages: int = 600, rounds: int = 250, rate: float = 0.1, decay: float =
     seen_pair = np.zeros((3, 2, 2))
     np.add.at(seen_pair, (forest.edge[child], y[forest.parent[child]], y[child]), 1)
     k = len(vocabulary.numbers)
+    kinds = [child[forest.edge[child] == e] for e in (0, 1, 2)]
     seen_own = np.bincount(forest.feature, weights=y[forest.node], minlength=k)
     flat = np.zeros(k + 12)
     m, v = np.zeros_like(flat), np.zeros_like(flat)
     for t in range(1, rounds + 1):
         weights = Weights.of(flat[:k], flat[k:].reshape(3, 2, 2))
         content, pairs = marginals(forest, weights)
-        by_pair = seen_pair - np.stack([pairs[child[forest.edge[child] == e]].sum(axis=0) for e in (0, 1, 2)])
+        by_pair = seen_pair - np.stack([pairs[nodes].sum(axis=0) for nodes in kinds])
         by_pair -= np.exp(weights.pair) * by_pair.sum(axis=2, keepdims=True)
         gradient = np.r_[seen_own - np.bincount(forest.feature, weights=content[forest.node], minlength=k), by_pair.ravel()] / pages - decay * flat
         m, v = 0.9 * m + 0.1 * gradient, 0.999 * v + 0.001 * gradient**2
