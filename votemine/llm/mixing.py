@@ -10,6 +10,7 @@ those before it, so that no length of a source is ranked in one task.
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -43,28 +44,37 @@ def targets(sizes: list[tuple[str | None, int]], weights: tuple[float, ...], bud
 def knapsack(lengths: list[int], counts: list[int], budget: int) -> list[int]:
     """Copies of each length whose sum is as near to `budget` from below as can be (bounded knapsack).
 
-    Reachable sums are bits of one integer; a table per binary part of a count lets the choice be read back.
+    Reachable sums are bits of one integer; for each sum the binary part of a count that first reached it is kept, so the choice
+    can be read back from one table of `budget` entries, whatever the number of lengths.
     """
-    full = (1 << (budget + 1)) - 1
-    reach, steps = 1, []
+    full, reach, steps = (1 << (budget + 1)) - 1, 1, [(0, 0)]
+    reached_by = np.zeros(budget + 1, dtype=np.int64)
     for i, (n, c) in enumerate(zip(lengths, counts, strict=True)):
         part, c = 1, min(c, budget // n) if n else 0
         while c > 0 and not reach >> budget & 1:
             take = min(part, c)
-            steps.append((i, take, reach))
-            reach |= (reach << (n * take)) & full
+            new = (reach << (n * take)) & full & ~reach
+            if new:
+                bits = np.unpackbits(np.frombuffer(new.to_bytes(budget // 8 + 1, "little"), dtype=np.uint8), bitorder="little")
+                reached_by[np.flatnonzero(bits)] = len(steps)
+                steps.append((i, take))
+                reach |= new
             c -= take
             part *= 2
     at, out = reach.bit_length() - 1, [0] * len(lengths)
-    for i, take, before in reversed(steps):
-        if not before >> at & 1:
-            out[i] += take
-            at -= take * lengths[i]
+    while at:
+        i, take = steps[reached_by[at]]
+        out[i] += take
+        at -= take * lengths[i]
     return out
 
 
-def fit(lengths: list[int], counts: list[int], budget: int, table_words: int = 1 << 16, table_lengths: int = 512) -> list[int]:
-    """Documents of each length to take, each at most once, with a sum near `budget`."""
+def fit(lengths: list[int], counts: list[int], budget: int, table_words: int = 1 << 16) -> list[int]:
+    """Documents of each length to take, each at most once, with a sum near `budget` and never above it.
+
+    A proportional share of each length first, then long lengths down to the last `table_words` words, then the table over all
+    lengths. Where documents are so long that more than that is left, the table counts in units of several words.
+    """
     total = sum(n * c for n, c in zip(lengths, counts, strict=True))
     if budget >= total:
         return list(counts)
@@ -79,19 +89,9 @@ def fit(lengths: list[int], counts: list[int], budget: int, table_words: int = 1
         if k > 0:
             take[i] += k
             rest -= k * lengths[i]
-    # lengths with documents left for the table: all short ones first, where fine steps are
-    free = [i for i in reversed(by_length) if counts[i] > take[i] and lengths[i] <= rest]
-    if len(free) > table_lengths:
-        stride = len(free) / (table_lengths // 2)
-        free = sorted({*free[: table_lengths // 2], *(free[int(j * stride)] for j in range(table_lengths // 2))}, key=lambda i: lengths[i])
-    if rest > table_words:  # only where few long documents are left over
-        for i in free[::-1]:
-            k = min(counts[i] - take[i], rest // lengths[i])
-            take[i] += k
-            rest -= k * lengths[i]
-        return take
-    free = free[::-1]
-    for i, k in zip(free, knapsack([lengths[i] for i in free], [counts[i] - take[i] for i in free], rest), strict=True):
+    unit = max(1, -(-rest // table_words))
+    free = [i for i in by_length if counts[i] > take[i] and lengths[i] <= rest]
+    for i, k in zip(free, knapsack([-(-lengths[i] // unit) for i in free], [counts[i] - take[i] for i in free], rest // unit), strict=True):
         take[i] += k
     return take
 
