@@ -401,6 +401,38 @@ def test_language_accuracy_and_fold(spark):
     assert again == {i: (r["lang_pred"], r["score"]) for i, r in got.items()}
 
 
+def plain_grams(text):
+    """The n-grams of the runs of letters, as strings; runs of other characters are one blank."""
+    kept = re.sub(r"[^\W\d_]+|(.)", lambda m: m[0] if m[1] is None else "\0", text.lower(), flags=re.S)
+    kept = " " + re.sub("\0+", " ", kept).strip(" ") + " "
+    return {kept[i : i + n] for n in language_id.SIZES for i in range(len(kept) - n + 1)}
+
+
+def test_scores_equal_a_direct_kernel_and_dense_ridge(documents):
+    rows = [(r["lang"], r["text"][:400]) for r in documents.collect() if r["lang"] and r["text"] and any(c.isalpha() for c in r["text"][:400])]
+    learn, ask = rows[:60], rows[60:120]
+    model = language_id.train(np.stack([np.packbits(language_id.presence(t)) for _, t in learn]), [x for x, _ in learn], landmarks=len(learn))
+    got = model.scores(np.stack([language_id.presence(t) for _, t in ask]))
+    kernel = lambda a, b: len(a & b) / (len(a) * len(b)) ** 0.5
+    one, two = [plain_grams(t) for _, t in learn], [plain_grams(t) for _, t in ask]
+    inner, outer = np.array([[kernel(a, b) for b in one] for a in one]), np.array([[kernel(a, b) for b in one] for a in two])
+    names = sorted({x for x, _ in learn})
+    y = np.array([[1.0 if x == n else -1.0 for n in names] for x, _ in learn])
+    weight = np.array([1 / sum(z == x for z, _ in learn) for x, _ in learn])
+    value = outer @ np.linalg.solve(weight[:, None] * inner + 1e-2 * np.eye(len(learn)), weight[:, None] * y)
+    want = np.exp(model.sharpness * (value - value.max(axis=1, keepdims=True)))
+    want /= want.sum(axis=1, keepdims=True)
+    assert model.languages == names and np.abs(got - want).max() < 0.03
+    assert (got.argmax(axis=1) == want.argmax(axis=1)).mean() >= 0.98
+
+
+def test_a_repeated_id_does_not_swell_the_sample(spark):
+    texts = [f"the words of text {chr(97 + i % 26)}{chr(97 + i // 26)} are here" for i in range(300)]
+    docs = frame(spark, [(3, t, "en", "s", 0) for t in texts] * 3 + [(4, "one text", "de", "s", 0)] * 200 + [(i, f"los otros textos son {i} largos", "es", "s", 0) for i in range(2, 40)])
+    model = language_id.fit(docs, sample_rows=20)
+    assert model.languages == ["de", "en", "es"] and len(model.landmarks) <= 21
+
+
 def test_odd_documents_in_language(spark):
     rows = {r["doc_id"]: r for r in language_id.identify(odd(spark)).collect()}
     assert rows[1]["lang_pred"] == rows[2]["lang_pred"] == rows[4]["lang_pred"] == "und" and rows[4]["score"] == 0.0 and rows[5]["lang_pred"] == "en"
@@ -477,6 +509,19 @@ def test_fit_is_near_any_budget():
             assert all(0 <= t <= c for t, c in zip(take, counts, strict=True)) and made <= budget and budget - made <= max(lengths)
     best = max(s for s in {sum(3 * a + 7 * b for a, b in [(i, j)]) for i in range(5) for j in range(4)} if s <= 20)
     assert sum(x * y for x, y in zip([3, 7], mixing.knapsack([3, 7], [4, 3], 20), strict=True)) == best
+    for _ in range(200):
+        lengths = sorted(r.sample(range(1, 60), r.randint(1, 5)))
+        counts = [r.randint(0, 3) for _ in lengths]
+        budget = r.randint(0, 200)
+        sums = {0}
+        for n, c in zip(lengths, counts, strict=True):
+            sums = {s + n * k for s in sums for k in range(c + 1)}
+        take = mixing.knapsack(lengths, counts, budget)
+        assert all(0 <= k <= c for k, c in zip(take, counts, strict=True))
+        assert sum(n * k for n, k in zip(lengths, take, strict=True)) == max(s for s in sums if s <= budget)
+    odd_lengths = list(range(1001, 3001, 2))  # more lengths than a table of lengths could hold
+    take = mixing.fit(odd_lengths, [1] * 1000, 1_000_003, 1 << 12)
+    assert max(take) <= 1 and 0 <= 1_000_003 - sum(n * k for n, k in zip(odd_lengths, take, strict=True)) <= 1001
 
 
 def test_mix_is_near_its_targets_and_repeats(spark, documents):

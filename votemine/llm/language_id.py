@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from votemine.llm.common import text_batches
 
 SIZES = (1, 2, 3)
-BINS = 1 << 14
+BINS = 1 << 16
 #: Odd multipliers, one for each place in an n-gram.
 _PLACES = np.array([0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D, 0x27D4EB2F, 0x165667B1], dtype=np.uint32)
 
@@ -62,6 +62,10 @@ def presence(text: str | None) -> np.ndarray:
     return out
 
 
+def _unpacked(packed: np.ndarray) -> np.ndarray:
+    return np.unpackbits(packed, axis=1, count=BINS).astype(np.float32)
+
+
 @dataclass
 class Model:
     languages: list[str]
@@ -78,7 +82,7 @@ class Model:
     def scores(self, present: np.ndarray) -> np.ndarray:
         """Softmax of the regressions' values for a batch of presence rows."""
         if self._bits is None:
-            bits = np.unpackbits(self.landmarks, axis=1, count=BINS).astype(np.float32)
+            bits = _unpacked(self.landmarks)
             self._bits = bits, np.sqrt(bits.sum(axis=1))
         bits, norm = self._bits
         rows = present.astype(np.float32)
@@ -88,15 +92,15 @@ class Model:
         return value / value.sum(axis=1, keepdims=True)
 
 
-def train(present: np.ndarray, languages: list[str], landmarks: int = 128, ridge: float = 1e-2) -> Model:
-    """Nystroem features from every language in turn, then one ridge regression against the rest for each."""
+def train(packed: np.ndarray, languages: list[str], landmarks: int = 128, ridge: float = 1e-2) -> Model:
+    """Nystroem features from every language in turn, then one ridge regression against the rest for each. `packed`: presence bits, a row a text."""
     names = sorted(set(languages))
     y = np.array([names.index(x) for x in languages])
     by_language = [np.flatnonzero(y == i) for i in range(len(names))]
     turn = [rows[k] for k in range(max(map(len, by_language))) for rows in by_language if k < len(rows)]
     chosen = np.array(turn[: max(landmarks, len(names))])
-    base, size = present[chosen].astype(np.float32), np.maximum(present.sum(axis=1), 1).astype(np.float64)
-    shared = np.concatenate([present[i : i + 256].astype(np.float32) @ base.T for i in range(0, len(present), 256)]).astype(np.float64)  # counts: exact
+    base, size = _unpacked(packed[chosen]), np.maximum(np.bitwise_count(packed).sum(axis=1, dtype=np.int64), 1).astype(np.float64)
+    shared = np.concatenate([_unpacked(packed[i : i + 256]) @ base.T for i in range(0, len(packed), 256)]).astype(np.float64)  # counts: exact
     cross = shared / np.sqrt(size[:, None] * size[chosen])
     value, vector = np.linalg.eigh(cross[chosen])
     good = value > 1e-8 * value.max()
@@ -106,7 +110,7 @@ def train(present: np.ndarray, languages: list[str], landmarks: int = 128, ridge
     target = np.where(y[:, None] == np.arange(len(names)), 1.0, -1.0)
     gram = (features * weight[:, None]).T @ features + ridge * np.eye(features.shape[1])
     solved = np.linalg.solve(gram, (features * weight[:, None]).T @ target)
-    return Model(names, np.packbits(present[chosen], axis=1), (root @ solved).astype(np.float32))
+    return Model(names, packed[chosen], (root @ solved).astype(np.float32))
 
 
 def held_out(doc_id: Column) -> Column:
@@ -127,23 +131,25 @@ def fit(docs: DataFrame, sample_rows: int = 2000, landmarks: int = 128) -> Model
         return pa.array([np.packbits(presence(column[i].as_py())).tobytes() for i in range(len(column))], pa.binary())
 
     usable = docs.where("doc_id is not null and lang is not null and text is not null").where(~held_out(F.col("doc_id"))).select("doc_id", "lang", "text")
-    spoken_rows = {r["lang"]: r["n"] for r in usable.groupBy("lang").agg(F.count("*").alias("n")).collect()}  # one row a language
+    hashed = usable.withColumn("text_hash", F.xxhash64("text"))
+    spoken_rows = {r["lang"]: r["n"] for r in hashed.groupBy("lang").agg(F.approx_count_distinct(F.xxhash64("doc_id", "text_hash")).alias("n")).collect()}  # one row a language
     if not spoken_rows:
         return None
     quota = max(1, sample_rows // len(spoken_rows))
     # rows whose hash falls in the lowest share that holds about twice the quota; the quota is cut from those
-    shares = usable.sparkSession.createDataFrame([(k, min(1.0, 2.0 * quota / n)) for k, n in spoken_rows.items()], "lang string, share double")
-    draw = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 40)) / F.lit(float(1 << 40))
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    low = usable.select("doc_id", "lang").join(F.broadcast(shares), "lang").where(draw < F.col("share"))
-    picked = low.withColumn("place", F.row_number().over(order)).where(F.col("place") <= quota).select("doc_id").distinct()
-    rows = usable.join(F.broadcast(picked), "doc_id", "left_semi").select("doc_id", "lang", packed("text").alias("bits"))
-    got = sorted({(r["lang"], r["doc_id"], bytes(r["bits"])) for r in rows.collect()})
-    present = np.unpackbits(np.frombuffer(b"".join(b for _, _, b in got), dtype=np.uint8).reshape(len(got), -1), axis=1, count=BINS).astype(bool)
-    spoken = present.any(axis=1)
+    shares = usable.sparkSession.createDataFrame([(k, min(1.0, 2.0 * quota / max(n, 1))) for k, n in spoken_rows.items()], "lang string, share double")
+    mixed = F.xxhash64("doc_id", "text_hash")
+    draw = F.pmod(mixed, F.lit(1 << 40)) / F.lit(float(1 << 40))
+    order = Window.partitionBy("lang").orderBy(mixed, "doc_id", "text_hash")
+    low = hashed.select("doc_id", "lang", "text_hash").join(F.broadcast(shares), "lang").where(draw < F.col("share")).distinct()
+    picked = low.withColumn("place", F.row_number().over(order)).where(F.col("place") <= quota).select("doc_id", "lang", "text_hash")  # sample_rows at most
+    rows = hashed.join(F.broadcast(picked), ["doc_id", "lang", "text_hash"], "left_semi").select("doc_id", "lang", "text_hash", packed("text").alias("bits"))
+    got = sorted((r["lang"], r["doc_id"], bytes(r["bits"])) for r in rows.groupBy("doc_id", "lang", "text_hash").agg(F.max("bits").alias("bits")).collect())  # repeated rows once
+    bits = np.frombuffer(b"".join(b for _, _, b in got), dtype=np.uint8).reshape(len(got), -1)
+    spoken = bits.any(axis=1)
     if not spoken.any():
         return None
-    return train(present[spoken], [g[0] for g, ok in zip(got, spoken, strict=True) if ok], landmarks)
+    return train(bits[spoken], [g[0] for g, ok in zip(got, spoken, strict=True) if ok], landmarks)
 
 
 def predict(text: Column, model: Model | None, batch: int = 64) -> Column:
@@ -180,7 +186,8 @@ def identify(docs: DataFrame, **bounds: int) -> DataFrame:
     return made.select("doc_id", "held_out", F.col("said.lang").alias("lang_pred"), F.col("said.score").alias("score"))
 
 
-def keep_identified(docs: DataFrame, least: float = 0.3, **bounds: int) -> DataFrame:
-    """`docs` without the rows whose language cannot be told: no letters, or a best score under `least`."""
+def keep_identified(docs: DataFrame, least: float = 1.2, **bounds: int) -> DataFrame:
+    """`docs` without the rows whose language cannot be told: no letters, or a best score under `least` times an even share of the languages."""
     model = fit(docs, **bounds)
-    return docs.withColumn("_said", predict(F.col("text"), model)).where((F.col("_said.lang") != "und") & (F.col("_said.score") >= least)).select(*[docs[c] for c in docs.columns])
+    bound = least / len(model.languages) if model and len(model.languages) > 1 else 0.0
+    return docs.withColumn("_said", predict(F.col("text"), model)).where((F.col("_said.lang") != "und") & (F.col("_said.score") >= bound)).select(*[docs[c] for c in docs.columns])
