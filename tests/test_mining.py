@@ -132,7 +132,7 @@ def test_subsets_and_predicates(spark):
     assert list(got)[1:] == [True, True, True, True]
 
 
-@pytest.mark.parametrize("mode", ["hashed", "partitioned"])
+@pytest.mark.parametrize("mode", ["onepass", "hashed", "partitioned"])
 def test_samples_have_exact_sizes(noisy, mode):
     plan = params.plan_min_transfer(0.1, 0.1, 5)
     drawn = sampling.draw_samples(noisy, plan, 3, mode)
@@ -151,10 +151,99 @@ def test_draws_are_uniform(spark):
     assert len(rows) == n and chi < 95  # 49 degrees of freedom, 1 in 10000
 
 
-def test_index_is_dense_in_order(spark):
-    ids = spark.createDataFrame([(x,) for x in (5, 90, -3, 1_000_000, 7)], "tid bigint")
-    got = sorted((r["tid"], r["idx"]) for r in sampling.indexed(ids, buckets=3).collect())
-    assert got == [(-3, 0), (5, 1), (7, 2), (90, 3), (1_000_000, 4)]
+def test_numbers_are_dense_in_order(spark):
+    rows = spark.createDataFrame([(x,) for x in (5, None, 90, -3, 2**62, -(2**62), 7, 7)], "tid bigint")
+    made, n = sampling.numbered(rows)
+    got = sorted((r["idx"], r["tid"]) for r in made.collect())
+    assert n == 8 and got == list(enumerate([None, -(2**62), -3, 5, 7, 7, 90, 2**62]))
+
+
+ODD_IDS = {
+    "null": lambda i: None if i % 2 else i,
+    "repeated": lambda i: i % 10,
+    "negative": lambda i: -i,
+    "wide": lambda i: (i * 0x9E3779B97F4A7C15 + 2**63) % 2**64 - 2**63,
+    "outlier": lambda i: i if i else 2**62,
+    "one": lambda i: 1,
+}
+
+
+@pytest.mark.parametrize("kind", list(ODD_IDS))
+def test_rows_are_drawn_whatever_their_ids(spark, kind):
+    rows = [(ODD_IDS[kind](i), ["a", "b"] if i % 2 else ["a"]) for i in range(100)]
+    tx = spark.createDataFrame(rows, "tid bigint, items array<string>").repartition(4)
+    plan = params.plan_min_transfer(0.1, 0.1, 2)
+    truth = exact.growth_library(tx, 0.2)
+    for mode in ("onepass", "hashed", "partitioned"):
+        drawn = sampling.draw_samples(tx, plan, 3, mode)
+        got = {r["sample_id"]: r["n"] for r in drawn.groupBy("sample_id").agg(F.sum("mult").alias("n")).collect()}
+        assert got == dict.fromkeys(range(plan.n_samples), plan.sample_rows)
+        mined = api.mine_itemsets(tx, 0.3, 0.1, 0.1, mode=mode)
+        assert all(r["violations"] == 0 for r in quality.check_itemsets(mined.result, truth, 0.3, 0.1).collect())
+
+
+@pytest.mark.parametrize("mode", ["onepass", "partitioned"])
+def test_split_local_draws_are_uniform_and_independent(spark, mode):
+    n, plan = 60, params.plan_fixed_rows(5000, 0.1, 0.1, 2, 40)
+    tx = spark.createDataFrame([(i, ["a"]) for i in range(n)], "tid bigint, items array<string>").repartitionByRange(5, "tid")
+    rows = sampling.draw_samples(tx, plan, 9, mode).collect()
+    count = {(r["sample_id"], r["tid"]): r["mult"] for r in rows}
+    each = [sum(count.get((s, i), 0) for s in range(40)) for i in range(n)]
+    assert sum((m - 40 * 5000 / n) ** 2 / (40 * 5000 / n) for m in each) < 105  # 59 degrees of freedom, 1 in 5000
+    half = [sum(count.get((s, i), 0) for i in range(n // 2)) for s in range(40)]  # binomial over samples: as uneven as chance has it
+    assert 20 < sum((h - 2500) ** 2 / 1250 for h in half) < 75
+
+
+def test_too_few_draws_are_an_error(spark, noisy):
+    with pytest.raises(Exception, match="ShortSample"):
+        sampling.draw_samples(noisy, params.plan_min_transfer(0.1, 0.1, 5), 1, "onepass", universe=10_000)
+    for mode in ("onepass", "hashed", "partitioned", "poisson"):
+        assert sampling.draw_samples(noisy.limit(0), params.plan_min_transfer(0.1, 0.1, 5), 1, mode).count() == 0
+
+
+def test_sampling_reads_the_input_once(spark, tmp_path):
+    path = str(tmp_path / "tx")
+    spark.createDataFrame([(i, ["a", "b"][: 1 + i % 2]) for i in range(1000)], "tid bigint, items array<string>").repartition(4).write.parquet(path)
+    tx = spark.read.parquet(path)
+    plan = params.plan_min_transfer(0.1, 0.1, 2)
+    made = sampling.one_pass_draws(tx, plan, 1, 1000)
+    assert "Exchange" not in made._jdf.queryExecution().executedPlan().toString() and not sampling.moves_rows(tx)
+    assert sampling.partition_draws(tx, plan, 1)._jdf.queryExecution().executedPlan().toString().count("Scan parquet") == 1
+
+
+def test_text_baskets_with_hashed_ids_are_mined(spark, tmp_path):
+    from votemine.sources.files import read_basket_text
+
+    (tmp_path / "b.txt").write_text("\n".join("milk bread" if i % 3 else "milk eggs" for i in range(300)))
+    got = {tuple(r["items"]): r["freq_est"] for r in api.mine_itemsets(read_basket_text(spark, str(tmp_path / "b.txt")), 0.5, 0.1, 0.1).result.collect()}
+    assert set(got) >= {("milk",), ("bread",), ("bread", "milk")} and abs(got[("milk",)] - 1) < 0.1
+
+
+def test_odd_rows_are_counted_alike_by_both_ways(spark):
+    rows = [(1, ["a", "b"]), (1, ["a", "b"]), (1, ["a"]), (None, ["b"]), (2, []), (3, None), (4, ["a", "a", "b"])]
+    tx = spark.createDataFrame(rows, "tid bigint, items array<string>")
+    wanted = spark.createDataFrame([(["a"],), (["a", "b"],), (["z"],), ([],)], "items array<string>")
+    few, many = (as_dict(transactions.support(tx, wanted, most_broadcast=n)) for n in (100, 1))
+    assert few == many == {("a",): 4, ("a", "b"): 3, ("z",): 0, (): 6}
+    for most in (1, 1000):
+        coded, words = transactions.encode(tx, most=most)
+        back = transactions.decode(coded, words, most=most).collect()
+        assert sorted((str(r["tid"]), str(r["items"])) for r in back) == sorted((str(t), str(sorted(set(x)) if x is not None else None)) for t, x in rows)
+
+
+def test_recount_equals_brute_force_both_ways(noisy):
+    plan = params.plan_min_transfer(0.1, 0.1, 5)
+    samples = sampling.draw_samples(noisy, plan, 4)
+    wanted = noisy.sparkSession.createDataFrame([(["a", "b"],), (["c"],), (["a", "z"],)], "items array<string>")
+    held = [(r["sample_id"], set(r["items"]), r["mult"]) for r in samples.collect()]
+    for most in (1, 100):
+        got = {(r["grp"], tuple(r["items"])): r["cnt"] for r in transactions.containing(samples.select(F.col("sample_id").alias("grp"), "items", "mult"), wanted, most).collect()}
+        want = Counter()
+        for s, items, m in held:
+            for w in (("a", "b"), ("c",)):
+                if set(w) <= items:
+                    want[(s, w)] += m
+        assert got == dict(want)
 
 
 def test_one_partition_a_sample(noisy):

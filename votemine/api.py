@@ -35,7 +35,7 @@ def _plan(kind: str, tx: DataFrame, strategy: str, d_upper: int | None, universe
     return plan_min_transfer(eps, delta, d, n_slots, mem_rows, kind, **rest), rows
 
 
-def mine_itemsets(tx: DataFrame, theta: float, eps: float = 0.05, delta: float = 0.01, n_slots: int = 64, mem_rows: int = 10**9, seed: int = 1, mode: str = "hashed", miner: str = "vertical",
+def mine_itemsets(tx: DataFrame, theta: float, eps: float = 0.05, delta: float = 0.01, n_slots: int = 64, mem_rows: int = 10**9, seed: int = 1, mode: str = "onepass", miner: str = "vertical",
                   strategy: str = "vote", d_upper: int | None = None, universe: int | None = None, recount: bool = False, clip: bool = False) -> Mined:
     """An eps-approximation of the itemsets with frequency theta or more, with probability 1 - delta."""
     if not eps / 2 < theta <= 1:
@@ -55,7 +55,7 @@ def mine_single(tx: DataFrame, theta: float, eps: float = 0.05, delta: float = 0
     return mine_itemsets(tx, theta, eps, delta, 1, mem_rows, seed, strategy="single", **options)
 
 
-def mine_topk(tx: DataFrame, k: int, eps: float = 0.05, delta: float = 0.01, n_slots: int = 64, mem_rows: int = 10**9, seed: int = 1, mode: str = "hashed", miner: str = "vertical",
+def mine_topk(tx: DataFrame, k: int, eps: float = 0.05, delta: float = 0.01, n_slots: int = 64, mem_rows: int = 10**9, seed: int = 1, mode: str = "onepass", miner: str = "vertical",
               strategy: str = "vote", d_upper: int | None = None, universe: int | None = None, clip: bool = False) -> Mined:
     """An eps-approximation of the k best itemsets: holds all of them, and more within the band."""
     plan, rows = _plan("topk", tx, strategy, d_upper, universe, eps, delta, n_slots, mem_rows, k=k)
@@ -71,7 +71,7 @@ def best_k(mined: Mined, k: int) -> DataFrame:
     return mined.result.withColumn("place", F.rank().over(Window.orderBy(F.desc("freq_est")))).where(F.col("place") <= k)
 
 
-def mine_rules(tx: DataFrame, theta: float, gamma: float, eps: float = 0.05, delta: float = 0.01, c: float = 4.0, n_slots: int = 64, mem_rows: int = 10**9, seed: int = 1, mode: str = "hashed", miner: str = "vertical",
+def mine_rules(tx: DataFrame, theta: float, gamma: float, eps: float = 0.05, delta: float = 0.01, c: float = 4.0, n_slots: int = 64, mem_rows: int = 10**9, seed: int = 1, mode: str = "onepass", miner: str = "vertical",
                strategy: str = "vote", d_upper: int | None = None, universe: int | None = None, clip: bool = False) -> Mined:
     """An eps-approximation of the rules with frequency theta and confidence gamma; rules are made on the workers."""
     plan, rows = _plan("rules", tx, strategy, d_upper, universe, eps, delta, n_slots, mem_rows, theta=theta, gamma=gamma, c=c)

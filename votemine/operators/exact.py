@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from votemine.functions.itemsets import contains_itemset, subsets
+from votemine.functions.itemsets import subsets
 from votemine.operators.miners import MINERS, _item_type
 from votemine.plans.params import at_least
 from votemine.session import cut
@@ -121,8 +121,8 @@ def brute_force(tx: DataFrame, theta: float, max_len: int | None = None, most_it
         raise BlowUp(f"{len(items)} items are too many for brute force")
     rows = tx.count()
     alphabet = F.array(*[F.lit(x) for x in items]) if items else F.array().cast("array<string>")
-    bit = lambda x: F.expr(f"shiftleft(1L, cast(array_position({'array(' + ', '.join(repr(i) for i in items) + ')'}, {x}) - 1 as int))")
-    masks = tx.select("tid", F.explode("items").alias("item")).groupBy("tid").agg(F.bit_or(bit("item")).alias("mask")).groupBy("mask").agg(F.count("*").alias("m"))
+    bits = F.transform("items", lambda x: F.call_function("shiftleft", F.lit(1).cast("long"), (F.array_position(alphabet, x) - 1).cast("int")))
+    masks = tx.where(F.size("items") > 0).groupBy(F.aggregate(bits, F.lit(0).cast("long"), lambda a, b: a.bitwiseOR(b)).alias("mask")).agg(F.count("*").alias("m"))
     every = spark.range(1, 1 << len(items)).withColumnRenamed("id", "want")
     hit = F.col("mask").bitwiseAND(F.col("want")) == F.col("want")
     found = every.join(F.broadcast(masks), hit).groupBy("want").agg(F.sum("m").alias("cnt"))  # at most 2^most_items masks
@@ -199,8 +199,3 @@ def rule_metrics(rules: DataFrame, found: DataFrame) -> DataFrame:
         (F.col("freq") - F.col("a_freq") * F.col("c_freq")).alias("leverage"),
         F.when(F.col("conf") < 1, (1 - F.col("c_freq")) / (1 - F.col("conf"))).alias("conviction"),
     )
-
-
-def candidates_containing(tx: DataFrame, itemsets: DataFrame) -> DataFrame:
-    """Theta join of transactions and itemsets, for comparison with the support join."""
-    return tx.select(F.col("items").alias("t")).join(F.broadcast(itemsets.select("items").limit(1000)), contains_itemset(F.col("t"), F.col("items")))

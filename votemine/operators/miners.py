@@ -274,7 +274,7 @@ def mine_levels(samples: DataFrame, plan, threshold: float, longest: int = 64) -
     from votemine.session import cut
 
     least = at_least(threshold, plan.sample_rows)
-    weighted = cut(samples.groupBy("sample_id", "items").agg(F.sum("mult").alias("mult")).withColumn("row", F.xxhash64("items")))
+    weighted = cut(samples.groupBy("sample_id", "items").agg(F.sum("mult").alias("mult")).withColumn("row", F.monotonically_increasing_id()))
     one = weighted.select("sample_id", "row", "mult", F.explode("items").alias("item"))
     level = one.groupBy("sample_id", "item").agg(F.sum("mult").alias("cnt")).where(F.col("cnt") >= least)
     one = cut(one.join(level.select("sample_id", "item"), ["sample_id", "item"], "left_semi"))

@@ -2,10 +2,17 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_type
+
+from votemine.session import cut
 
 
 @dataclass(frozen=True)
@@ -36,8 +43,26 @@ def profile(tx: DataFrame) -> Profile:
     return Profile(total, d, rows[0][0] if rows else 0)
 
 
-def encode(tx: DataFrame, buckets: int = 1024) -> tuple[DataFrame, DataFrame]:
-    """Transactions over dense integer codes and the dictionary (code, item, cnt); empty transactions stay.
+def _replaced(rows: DataFrame, book: DataFrame, old: str, new: str, most: int) -> DataFrame:
+    """`rows` with each of their items looked up in `book(old, new)`: by a broadcast map while it has up to `most` entries, else by a join.
+
+    Either way every row stays one row: empty and null arrays stay as they are, equal rows are joined once and given back as often
+    as they came.
+    """
+    kind = T.ArrayType(book.schema[new].dataType)
+    if book.limit(most + 1).count() <= most:
+        one = book.agg(F.map_from_entries(F.collect_list(F.struct(old, new))).alias("_book"))
+        looked = F.array_sort(F.array_distinct(F.transform("items", lambda c: F.element_at("_book", c))))
+        return rows.join(F.broadcast(one)).withColumn("items", looked).drop("_book").select(*rows.columns)  # one row
+    once = rows.groupBy(*rows.columns).agg(F.count("*").alias("_copies"))
+    parts = once.withColumn("_item", F.explode_outer("items")).join(book.select(F.col(old).alias("_item"), F.col(new).alias("_new")), "_item", "left")
+    back = parts.groupBy(*rows.columns, "_copies").agg(F.array_sort(F.collect_set("_new")).alias("_items"))
+    whole = F.when(F.col("items").isNotNull(), F.col("_items")).cast(kind)
+    return back.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).withColumn("items", whole).select(*rows.columns)
+
+
+def encode(tx: DataFrame, buckets: int = 1024, most: int = 1_000_000) -> tuple[DataFrame, DataFrame]:
+    """Transactions over dense integer codes and the dictionary (code, item, cnt); every row stays, empty ones and repeated ids too.
 
     Items are numbered inside hash buckets, frequent ones first, behind the counts of the buckets before: no alphabet is sorted in one task.
     """
@@ -45,31 +70,87 @@ def encode(tx: DataFrame, buckets: int = 1024) -> tuple[DataFrame, DataFrame]:
     before = Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     starts = counts.groupBy("bucket").agg(F.count("*").alias("n")).select("bucket", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("start"))  # at most `buckets` rows
     inside = Window.partitionBy("bucket").orderBy(F.desc("cnt"), "item")
-    words = counts.withColumn("place", F.row_number().over(inside)).join(F.broadcast(starts), "bucket").select((F.col("start") + F.col("place") - 1).cast("int").alias("code"), "item", "cnt")
-    long_ = tx.select("tid", F.explode_outer("items").alias("item")).join(words.select("code", "item"), "item", "left")
-    return long_.groupBy("tid").agg(F.array_sort(F.collect_set("code")).alias("items")), words
+    words = cut(counts.withColumn("place", F.row_number().over(inside)).join(F.broadcast(starts), "bucket").select((F.col("start") + F.col("place") - 1).cast("int").alias("code"), "item", "cnt"))
+    return _replaced(tx.select("tid", "items"), words, "item", "code", most), words
 
 
 def decode(result: DataFrame, dictionary: DataFrame, most: int = 1_000_000) -> DataFrame:
-    """Item codes back to strings: by a map while the dictionary is small, else by a join."""
-    if dictionary.limit(most + 1).count() <= most:
-        book = dictionary.agg(F.map_from_entries(F.collect_list(F.struct("code", "item"))).alias("_book"))
-        return result.crossJoin(F.broadcast(book)).withColumn("items", F.array_sort(F.transform("items", lambda c: F.element_at("_book", c)))).drop("_book")
-    keyed = result.withColumn("_codes", F.col("items"))
-    others = [c for c in result.columns if c != "items"]
-    back = keyed.select("_codes", *others, F.explode("items").alias("code")).join(dictionary.select("code", "item"), "code")
-    return back.groupBy("_codes", *others).agg(F.array_sort(F.collect_set("item")).alias("items")).drop("_codes")
+    """Item codes back to strings, in `items` of any table; rows and their number stay."""
+    return _replaced(result, dictionary, "code", "item", most)
+
+
+def _walk(itemsets: list[tuple], bits: dict, whole: int) -> Iterator[int]:
+    """Row bits of every itemset, in order: each shares the intersections of the items it has in common with the one before."""
+    path, held = [], [whole]
+    for items in itemsets:
+        same = 0
+        while same < min(len(path), len(items)) and path[same] == items[same]:
+            same += 1
+        del path[same:], held[same + 1 :]
+        for x in items[same:]:
+            path.append(x)
+            held.append(held[-1] & bits.get(x, 0))
+        yield held[-1]
+
+
+def _item_bits(items: pa.ListArray) -> dict:
+    """item -> one long integer with a bit for each row of a batch that holds it."""
+    coded = items.flatten().dictionary_encode()
+    codes = coded.indices.to_numpy(zero_copy_only=False)
+    row = np.repeat(np.arange(len(items)), items.value_lengths().fill_null(0).to_numpy(zero_copy_only=False))
+    order = np.argsort(codes, kind="stable")
+    ends = np.searchsorted(codes[order], np.arange(len(coded.dictionary) + 1))
+    held = np.zeros(len(items), dtype=bool)
+    out = {}
+    for i, x in enumerate(coded.dictionary.to_pylist()):
+        rows = row[order[ends[i] : ends[i + 1]]]
+        held[rows] = True
+        out[x] = int.from_bytes(np.packbits(held, bitorder="little").tobytes(), "little")
+        held[rows] = False
+    return out
+
+
+def containing(rows: DataFrame, itemsets: DataFrame, most_broadcast: int = 100_000) -> DataFrame:
+    """grp, items, cnt: the sum of `mult` over the rows of `rows(grp int, items, mult)` that hold each of `itemsets(items)`; none, no row.
+
+    Up to `most_broadcast` itemsets are broadcast and counted in the scan, on bits of the rows of a batch; more are joined item by
+    item to the distinct rows. A row's repeated items count once; null arrays hold nothing.
+    """
+    rows, wanted = rows.select("grp", "items", F.col("mult").cast("long").alias("mult")).where("items is not null"), cut(itemsets.select("items").distinct())
+    if wanted.limit(most_broadcast + 1).count() > most_broadcast:
+        once = rows.groupBy("grp", "items").agg(F.sum("mult").alias("mult"))
+        held = once.select("grp", "items", "mult", F.explode(F.array_distinct("items")).alias("item"))
+        parts = wanted.select(F.col("items").alias("want"), F.explode("items").alias("item"))
+        whole = held.join(parts, "item").groupBy("grp", "items", "mult", "want").agg(F.count("*").alias("k")).where(F.col("k") == F.size("want")).select("grp", "want", "mult")
+        none = once.join(F.broadcast(wanted.where("size(items) = 0").select(F.col("items").alias("want")))).select("grp", "want", "mult")  # one row at most
+        return whole.unionByName(none).groupBy("grp", F.col("want").alias("items")).agg(F.sum("mult").alias("cnt"))
+    kind = wanted.schema["items"].dataType
+    shared = rows.sparkSession.sparkContext.broadcast(sorted(tuple(r["items"]) for r in wanted.collect()))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        itemsets, counts = shared.value, {}
+        for batch in batches:
+            groups, mult = batch.column(0).to_numpy(), batch.column(2).to_numpy()
+            for g in np.unique(groups).tolist():
+                at = np.flatnonzero(groups == g)
+                bits = _item_bits(batch.column(1).take(pa.array(at)))
+                weights = mult[at]
+                # rows of one weight at a time, so that counts are bit counts
+                for m in np.unique(weights).tolist():
+                    whole = int.from_bytes(np.packbits(weights == m, bitorder="little").tobytes(), "little")
+                    own = counts.setdefault(g, np.zeros(len(itemsets), dtype=np.int64))
+                    own += m * np.fromiter((x.bit_count() for x in _walk(itemsets, bits, whole)), dtype=np.int64, count=len(itemsets))
+        for g, own in counts.items():
+            got = np.flatnonzero(own)
+            arrays = pa.array([list(itemsets[i]) for i in got.tolist()], to_arrow_type(kind))
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(got), g, dtype=np.int32)), arrays, pa.array(own[got])], names=["grp", "items", "cnt"])
+
+    made = rows.mapInArrow(run, f"grp int, items {kind.simpleString()}, cnt long")
+    return made.groupBy("grp", "items").agg(F.sum("cnt").alias("cnt"))
 
 
 def support(tx: DataFrame, itemsets: DataFrame, rows: int | None = None, most_broadcast: int = 100_000) -> DataFrame:
-    """items, cnt, freq of given itemsets: few are broadcast and tested in the scan, many are joined item by item."""
+    """items, cnt, freq of given itemsets (items in order). Every row is a transaction, whatever its tid."""
     n = rows if rows is not None else tx.count()
-    wanted = itemsets.select("items").distinct()
-    if wanted.limit(most_broadcast + 1).count() <= most_broadcast:
-        hit = F.size(F.array_intersect(F.col("t"), F.col("items"))) == F.size("items")
-        found = tx.select(F.col("items").alias("t")).join(F.broadcast(wanted), hit).groupBy("items").agg(F.count("*").alias("cnt"))
-    else:
-        long_ = tx.select("tid", F.explode("items").alias("item"))
-        parts = wanted.select("items", F.explode("items").alias("item"))
-        found = long_.join(parts, "item").groupBy("tid", "items").agg(F.count("*").alias("k")).where(F.col("k") == F.size("items")).groupBy("items").agg(F.count("*").alias("cnt"))
-    return wanted.join(found, "items", "left").select("items", F.coalesce("cnt", F.lit(0)).alias("cnt"), (F.coalesce("cnt", F.lit(0)) / F.lit(n)).alias("freq"))
+    found = containing(tx.select(F.lit(0).alias("grp"), "items", F.lit(1).alias("mult")), itemsets, most_broadcast).drop("grp")
+    return itemsets.select("items").distinct().join(found, "items", "left").select("items", F.coalesce("cnt", F.lit(0)).alias("cnt"), (F.coalesce("cnt", F.lit(0)) / F.lit(n)).alias("freq"))

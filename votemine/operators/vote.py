@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from votemine.functions.itemsets import shortest_interval
+from votemine.operators.transactions import containing
 
 
 def _bounds(best: Column, half: float, clip: bool) -> tuple[Column, Column, Column]:
@@ -60,8 +61,6 @@ def vote_rules(local: DataFrame, plan, clip: bool = False) -> DataFrame:
 
 def recount(samples: DataFrame, voted: DataFrame, plan) -> DataFrame:
     """Votes of every kept itemset in all samples: missing votes are counted, so intervals rest on N values."""
-    merged = samples.groupBy("sample_id", "items").agg(F.sum("mult").alias("mult"))
-    wanted = F.broadcast(voted.select(F.col("items").alias("want")))  # an answer of the vote: small by construction
-    inside = F.size(F.array_intersect("items", "want")) == F.size("want")
-    counted = merged.join(wanted, inside).groupBy("sample_id", "want").agg(F.sum("mult").alias("cnt"))
-    return counted.select("sample_id", F.col("want").alias("items"), "cnt", F.lit(plan.sample_rows).cast("long").alias("rows"))
+    rows = samples.select(F.col("sample_id").alias("grp"), "items", "mult")
+    counted = containing(rows, voted).withColumnRenamed("grp", "sample_id")
+    return counted.select("sample_id", "items", "cnt", F.lit(plan.sample_rows).cast("long").alias("rows"))

@@ -8,7 +8,7 @@ closed form, so the best plan is the least of N w over N = 1 .. n_slots; no solv
 from __future__ import annotations
 
 import math
-from dataclasses import asdict, dataclass, replace
+from dataclasses import asdict, dataclass
 
 SLACK = 1e-9
 
@@ -207,10 +207,6 @@ def vote_failure_exact(n: int, phi: float, q: int) -> float:
     return sum(math.comb(n, i) * (1 - phi) ** i * phi ** (n - i) for i in range(0, min(q, n) + 1))
 
 
-def with_theta(plan: VotePlan, theta: float) -> VotePlan:
-    return replace(plan, theta=theta)
-
-
 def at_least(threshold: float, rows: int) -> int:
     """Smallest count whose share of `rows` reaches the threshold."""
     return max(1, math.ceil(threshold * rows - SLACK))

@@ -299,8 +299,8 @@ _RULE = params.plan_min_transfer(0.1, 0.1, 6, kind="rules", theta=0.2, gamma=0.4
 _SINGLE = params.plan_single(0.05, 0.01, 6, theta=0.12)
 
 
-def types_mined(spark: SparkSession, sf_dir: str, theta: float = 0.12, **options) -> api.Mined:
-    return api.mine_itemsets(basket(spark, sf_dir, "order_types"), theta, 0.05, 0.01, d_upper=6, **options)
+def types_mined(spark: SparkSession, sf_dir: str, theta: float = 0.12, mode: str = "hashed", **options) -> api.Mined:
+    return api.mine_itemsets(basket(spark, sf_dir, "order_types"), theta, 0.05, 0.01, d_upper=6, mode=mode, **options)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -353,22 +353,22 @@ def local_itemsets_types(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("vote_itemsets_userday", oracle.voted("user_day_events", _DAYS, 0.12 - 0.05))
 def vote_itemsets_userday(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shown_votes(api.mine_itemsets(basket(spark, sf_dir, "user_day_events"), 0.12, 0.1, 0.1, d_upper=5).result)
+    return shown_votes(api.mine_itemsets(basket(spark, sf_dir, "user_day_events"), 0.12, 0.1, 0.1, d_upper=5, mode="hashed").result)
 
 
 @query("single_sample_types", oracle.voted("order_types", _SINGLE, 0.12 - 0.025))
 def single_sample_types(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shown_votes(api.mine_single(basket(spark, sf_dir, "order_types"), 0.12, 0.05, 0.01, d_upper=6).result)
+    return shown_votes(api.mine_single(basket(spark, sf_dir, "order_types"), 0.12, 0.05, 0.01, d_upper=6, mode="hashed").result)
 
 
 @query("vote_topk_types", oracle.topk("order_types", _TOP, 10))
 def vote_topk_types(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shown_votes(api.mine_topk(basket(spark, sf_dir, "order_types"), 10, 0.1, 0.1, d_upper=6).result)
+    return shown_votes(api.mine_topk(basket(spark, sf_dir, "order_types"), 10, 0.1, 0.1, d_upper=6, mode="hashed").result)
 
 
 @query("vote_rules_types", oracle.rules("order_types", _RULE))
 def vote_rules_types(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shown_rules(api.mine_rules(basket(spark, sf_dir, "order_types"), 0.2, 0.4, 0.1, 0.1, d_upper=6).result)
+    return shown_rules(api.mine_rules(basket(spark, sf_dir, "order_types"), 0.2, 0.4, 0.1, 0.1, d_upper=6, mode="hashed").result)
 
 
 def _recount_sql() -> str:
@@ -391,7 +391,7 @@ def draw_then_build_types(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The same answer without building all transactions: ids first, then only the drawn orders' lines."""
     lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey").join(table(spark, sf_dir, "part").select("p_partkey", "p_type"), F.col("l_partkey") == F.col("p_partkey"))
     ids = table(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("tid")).distinct()
-    samples = sampling.draw_then_build(lines, "l_orderkey", "p_type", ids, _TYPES)
+    samples = sampling.draw_then_build(lines, "l_orderkey", "p_type", ids, _TYPES, mode="hashed")
     local = miners.mine_samples(samples, _TYPES, 0.12 - 0.025)
     return shown_votes(vote.estimate(vote.vote(local, _TYPES), _TYPES))
 
@@ -457,7 +457,7 @@ SELECT {theta}::DOUBLE AS theta, count(*) FILTER (cnt >= {oracle.least(theta)})
 
 @query("afp_table_types", " UNION ALL ".join(_afp_sql(t) for t in workloads.THETAS))
 def afp_table_types(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.false_positive_table(spark, sf_dir, "order_types", d_upper=6).drop("afp_share")
+    return workloads.false_positive_table(spark, sf_dir, "order_types", d_upper=6, mode="hashed").drop("afp_share")
 
 
 def _six_sql(value: str, prefix: str) -> str:
@@ -502,7 +502,7 @@ SELECT unnest(['1_missed', '2_forbidden', '3a_error', '3b_outside', '3c_width'])
   count(*) FILTER (freq_est IS NOT NULL AND NOT (lo <= f + 1e-9 AND f <= hi + 1e-9)), count(*) FILTER (hi - lo > 0.2::DOUBLE + 1e-9)]) AS violations FROM both_""",
 )
 def topk_check_types(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = api.mine_topk(basket(spark, sf_dir, "order_types"), 10, 0.1, 0.1, d_upper=6).result
+    found = api.mine_topk(basket(spark, sf_dir, "order_types"), 10, 0.1, 0.1, d_upper=6, mode="hashed").result
     return quality.check_topk(found, _truth(spark, sf_dir, 0.01), 10, 0.1)
 
 
@@ -519,13 +519,13 @@ both_ AS (SELECT * FROM truth LEFT JOIN out USING (aw, bw))"""
   count(*) FILTER (freq_est IS NOT NULL AND (abs(c - conf_est) > 0.1::DOUBLE + 1e-9 OR NOT (c_lo <= c + 1e-9 AND c <= c_hi + 1e-9) OR c_hi - c_lo > 0.2::DOUBLE + 1e-9))]) AS violations FROM both_""",
 )
 def rule_check_types(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = api.mine_rules(basket(spark, sf_dir, "order_types"), 0.2, 0.4, 0.1, 0.1, d_upper=6).result
+    found = api.mine_rules(basket(spark, sf_dir, "order_types"), 0.2, 0.4, 0.1, 0.1, d_upper=6, mode="hashed").result
     return quality.check_rules(found, exact.exact_rules(_truth(spark, sf_dir, 0.1), 0.3), 0.2, 0.4, 0.1)
 
 
 @query("confidence_error_types", f"{_RULES_BOTH} SELECT count(*) AS rules, {_six_sql('abs(conf_est - c)', 'err')}, {_six_sql('(c_hi - c_lo)', 'width')} FROM both_ WHERE freq_est IS NOT NULL")
 def confidence_error_types(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = api.mine_rules(basket(spark, sf_dir, "order_types"), 0.2, 0.4, 0.1, 0.1, d_upper=6).result
+    found = api.mine_rules(basket(spark, sf_dir, "order_types"), 0.2, 0.4, 0.1, 0.1, d_upper=6, mode="hashed").result
     return _rounded(quality.confidence_error(found, exact.exact_rules(_truth(spark, sf_dir, 0.05), 0.01)))
 
 

@@ -2,19 +2,27 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 
 from pyspark.sql import DataFrame, SparkSession
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Use the shared folder the cluster names; make one only where none is named (tests)."""
+    """Use the shared folder the cluster names; make one only in local mode, where driver and executors are one process."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
         named = sc.getConf().get("spark.checkpoint.dir", None)
+        if named is None and not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="votemine-ckpt-"))
 
 
+def moves_rows(df: DataFrame) -> bool:
+    """True if the plan shuffles on the way: its partitions may then hold other rows, or the same in another order, when it runs again."""
+    return bool(re.search(r"(?<!Broadcast)Exchange", df._jdf.queryExecution().executedPlan().toString()))
+
+
 def cut(df: DataFrame, compact: bool = False) -> DataFrame:
     """Materialise a plan in the shared checkpoint folder; lost executors do not lose it.
 

@@ -48,14 +48,14 @@ def segments_vs_theta(spark: SparkSession, sf_dir: str, view: str = "order_mixed
     return spark.createDataFrame(rows, "theta double, segment string, seconds double")
 
 
-def false_positive_table(spark: SparkSession, sf_dir: str, view: str, thetas: tuple[float, ...] = THETAS, eps: float = 0.05, delta: float = 0.01, seed: int = 1, d_upper: int | None = None) -> DataFrame:
+def false_positive_table(spark: SparkSession, sf_dir: str, view: str, thetas: tuple[float, ...] = THETAS, eps: float = 0.05, delta: float = 0.01, seed: int = 1, d_upper: int | None = None, mode: str = "onepass") -> DataFrame:
     """Real itemsets, allowed false positives in the answer and at most, for each theta."""
     tx = basket(spark, sf_dir, view).cache()
     seen = profile(tx)
     d = d_upper or seen.d
     out = []
     for theta in thetas:
-        mined = api.mine_itemsets(tx, theta, eps, delta, seed=seed, d_upper=d, universe=seen.rows).result
+        mined = api.mine_itemsets(tx, theta, eps, delta, seed=seed, d_upper=d, universe=seen.rows, mode=mode).result
         truth = exact.growth_library(tx, theta - eps)
         out.append(quality.false_positives(mined, truth, theta, eps, seen.rows))
     return union(out)
