@@ -595,13 +595,14 @@ def test_verbatim_copies_are_found_whatever_they_are_made_of(spark):
 
 def plain_templates(text, item):
     """Brute force: does any stretch of the text as long as the item have its template, with consistent values?"""
-    codes = decontaminate.Codes()
-    t, q = decontaminate.canonical(text, codes), decontaminate.canonical(item, codes)
-    n = len(q.tokens)
-    for p in range(len(t.tokens) - n + 1):
-        if [int(x) for x in t.code[p : p + n]] != [int(x) for x in q.code]:
+    roll = decontaminate.Rolling()
+    t, q = decontaminate.canonical([text], roll), decontaminate.canonical([item], roll)
+    theirs, own = t.tokens(0), q.tokens(0)
+    n = len(own)
+    for p in range(len(theirs) - n + 1):
+        if t.code[p : p + n].tolist() != q.code.tolist():
             continue
-        pairs = {(int(k), a.casefold(), b.casefold()) for k, a, b in zip(q.slot, q.tokens, t.tokens[p : p + n], strict=True) if k}
+        pairs = {(int(k), a, b) for k, a, b in zip(q.slot, own, theirs[p : p + n], strict=True) if k}
         one = len({(k, a) for k, a, _ in pairs}) == len(pairs)
         names = [(k, b) for k, _, b in pairs if k != int(decontaminate.NUMBER)]
         if one and len(names) == len(set(names)):
@@ -609,6 +610,21 @@ def plain_templates(text, item):
     return False
 
 
+def test_tokens_equal_a_pattern(documents):
+    rule = re.compile(r"[^\W\d_]+(?:['’][^\W\d_]+)*|\d+(?:[.,]\d+)*|[$€£](?=\d)|(?<=\d)%|[.!?\n]")
+    r = random.Random(8)
+    alphabet = ["a", "B", "é", "ß", "'", "’", "1", "23", ".", ",", "$", "%", "€", " ", "\n", "_", "½", "文", "😀", "-", "!", "Word", "UP", "kg"]
+    texts = ["".join(r.choice(alphabet) for _ in range(r.randint(0, 40))) for _ in range(800)] + [x["text"] or "" for x in documents.limit(40).collect()]
+    made = decontaminate.canonical(texts, decontaminate.Rolling())
+    for i, text in enumerate(texts):
+        assert made.tokens(i) == [t.lower() for t in rule.findall(text) if t not in ".!?\n"]
+    words = {}
+    for i in range(len(texts)):
+        for t, c in zip(made.tokens(i), made.word[made.first[i] : made.first[i + 1]].tolist(), strict=True):
+            assert words.setdefault(t, c) == c
+    assert len(set(words.values())) == len(words)
+
+
 def test_changed_questions_equal_brute_force(spark):
     r = random.Random(5)
     people = ["Anna", "Tom", "Maria", "John", "Clara", "Paul"]

@@ -13,11 +13,10 @@ an Arrow function, so documents are never shuffled and every text is judged whol
 from __future__ import annotations
 
 import pickle
-import re
 from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 from dataclasses import dataclass
-from functools import reduce
+from functools import lru_cache, reduce
 
 import numpy as np
 import pyarrow as pa
@@ -33,64 +32,97 @@ UNITS = frozenset(
     "second seconds minute minutes hour hours day days week weeks month months year years percent degree degrees dollar dollars euro euros "
     "cent cents pound pounds kmh mph watt watts volt volts".split()
 )
-#: Words, numbers, currency and percent signs beside digits, and the marks that end a sentence.
-TOKEN_RE = re.compile(r"[^\W\d_]+(?:['’][^\W\d_]+)*|\d+(?:[.,]\d+)*|[$€£](?=\d)|(?<=\d)%|[.!?\n]")
 NUMBER, UNIT, NAME = (np.uint64(x) for x in (0x11, 0x12, 0x13))
-_LOWER, _TITLE, _STOP, _DIGITS, _SIGN = range(5)
+#: Kinds of code points. Tokens are words (with apostrophes between letters), numbers (with points and commas between digits),
+#: currency signs before a digit, percent signs after one, and the marks that end a sentence.
+_OTHER, _LETTER, _DIGIT, _APOSTROPHE, _POINT, _COMMA, _CURRENCY, _PERCENT, _END = range(9)
+_WORD, _NUMBER, _SIGN, _STOP = range(1, 5)
 
 
-class Codes(dict):
-    """token -> hash of its lower-case form with the token's kind in the low bits."""
-
-    def __init__(self, keep: int = 150_000):
-        super().__init__()
-        self.keep = keep
-
-    def __missing__(self, token: str) -> int:
-        import xxhash
-
-        if len(self) >= self.keep:
-            self.clear()
-        c = token[0]
-        kind = _DIGITS if c.isdigit() else _STOP if c in ".!?\n" else _SIGN if not c.isalpha() else _TITLE if c.isupper() and not (len(token) > 1 and token.isupper()) else _LOWER
-        self[token] = code = (xxhash.xxh64_intdigest(token.casefold().encode("utf-8", "surrogatepass")) & ~7) | kind
-        return code
+@lru_cache(maxsize=1)
+def _alphabet() -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Kind, lower-case form, and whether it is upper or lower case, of every assigned code point; the last entry stands for all beyond."""
+    chars = [chr(c) for c in range(0x3FFFF)]
+    kind = np.array([_DIGIT if c.isdecimal() else _LETTER if c.isalnum() else _OTHER for c in chars] + [_OTHER], dtype=np.uint8)
+    for marks, what in (("'\u2019", _APOSTROPHE), (".", _POINT), (",", _COMMA), ("$\u20ac\u00a3", _CURRENCY), ("%", _PERCENT), ("!?\n", _END)):
+        kind[[ord(c) for c in marks]] = what
+    lower = np.array([ord(x) if len(x := c.lower()) == 1 else i for i, c in enumerate(chars)] + [0], dtype=np.uint64)
+    return kind, lower, np.array([c.isupper() for c in chars] + [False]), np.array([c.islower() or c.istitle() and not c.isupper() for c in chars] + [False])
 
 
 @dataclass
 class Canonical:
-    tokens: list[str]  # as written
+    """The tokens of several texts, one after the other, without the marks that end a sentence."""
+
+    texts: list[str]
+    first: np.ndarray  # first token of each text, and the end of the last
+    start: np.ndarray  # place of each token in its text
+    stop: np.ndarray
     word: np.ndarray  # 64-bit codes of the tokens, lower-cased
     code: np.ndarray  # canonical 64-bit codes
     slot: np.ndarray  # kind of placeholder, 0 for words
 
-
-def canonical(text: str, codes: Codes) -> Canonical:
+    def tokens(self, i: int) -> list[str]:
+        """Lower-cased."""
+        here = slice(self.first[i], self.first[i + 1])
+        return [self.texts[i][a:b].lower() for a, b in zip(self.start[here].tolist(), self.stop[here].tolist(), strict=True)]
+
+
+def _tokens(points: np.ndarray, roll: Rolling) -> tuple[np.ndarray, ...]:
+    """Start, stop, kind, code (of the lower-case form) and title case of every token."""
+    kinds, lower, upper, small = _alphabet()
+    points = np.minimum(points, np.uint32(0x3FFFF))
+    kind = kinds[points]
+    before, after = np.r_[np.uint8(_OTHER), kind[:-1]], np.r_[kind[1:], np.uint8(_OTHER)]
+    what = np.zeros(len(kind), dtype=np.uint8)
+    what[(kind == _LETTER) | ((kind == _APOSTROPHE) & (before == _LETTER) & (after == _LETTER))] = _WORD
+    inside = (before == _DIGIT) & (after == _DIGIT)
+    what[(kind == _DIGIT) | (((kind == _POINT) | (kind == _COMMA)) & inside)] = _NUMBER
+    what[((kind == _CURRENCY) & (after == _DIGIT)) | ((kind == _PERCENT) & (before == _DIGIT))] = _SIGN
+    what[(kind == _END) | ((kind == _POINT) & ~inside)] = _STOP
+    fresh = np.r_[True, what[1:] != what[:-1]] | (what >= _SIGN) if len(what) else np.zeros(0, dtype=bool)
+    start = np.flatnonzero(fresh)
+    stop = np.r_[start[1:], len(what)]
+    keep = what[start] > 0
+    start, stop = start[keep], stop[keep]
+    code = roll.spans(roll.sums(mix64(lower[points] + np.uint64(1))), start, stop)
+    smalls = np.r_[0, np.cumsum(small[points])]
+    title = (what[start] == _WORD) & upper[points[start]] & ((stop - start == 1) | (smalls[stop] > smalls[start]))
+    return start, stop, what[start], code, title
+
+
+def _points(texts: list[str]) -> np.ndarray:
+    return np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
+
+
+@lru_cache(maxsize=1)
+def _unit_codes() -> np.ndarray:
+    return np.sort(_tokens(_points([" ".join(UNITS)]), Rolling())[3])
+
+
+def canonical(texts: list[str], roll: Rolling) -> Canonical:
     """Numbers, units after numbers and names become placeholders; sentence marks go.
 
     A word is a name if it has a capital inside a sentence; at the start of one only if the same text also has it inside.
     """
-    found = TOKEN_RE.findall(text)
-    raw = np.fromiter(map(codes.__getitem__, found), dtype=np.uint64, count=len(found))
-    kind = raw & np.uint64(7)
-    stop = kind == _STOP
-    starts = np.r_[True, stop[:-1]] if len(raw) else stop
-    keep = ~stop
-    raw, kind, starts = raw[keep], kind[keep], starts[keep]
-    tokens = [t for t, k in zip(found, keep.tolist(), strict=True) if k] if stop.any() else found
-    code = raw & ~np.uint64(7)
-    title = kind == _TITLE
-    inner = title & ~starts
-    name = inner | (title & np.isin(code, code[inner])) if inner.any() else inner
-    number = kind == _DIGITS
-    unit = kind == _SIGN
+    ends = np.cumsum([len(t) + 1 for t in texts], dtype=np.int64)
+    start, stop, kind, code, title = _tokens(_points([t + "\0" for t in texts]), roll)
+    of = np.searchsorted(ends, start, side="right")
+    opens = np.r_[True, (kind[:-1] == _STOP) | (of[1:] != of[:-1])] if len(kind) else np.zeros(0, dtype=bool)
+    keep = kind != _STOP
+    start, stop, kind, code, title, of, opens = (x[keep] for x in (start, stop, kind, code, title, of, opens))
+    inner = title & ~opens
+    own = mix64(code + of.astype(np.uint64))  # a word of one text
+    name = inner | (title & np.isin(own, own[inner])) if inner.any() else inner
+    number, unit = kind == _NUMBER, kind == _SIGN
     if number.any():
-        after = np.flatnonzero(np.r_[False, number[:-1]])
-        unit[[i for i in after.tolist() if tokens[i].casefold() in UNITS]] = True
+        after = np.flatnonzero(np.r_[False, number[:-1] & (of[1:] == of[:-1])])
+        unit[after[np.isin(code[after], _unit_codes())]] = True
     out, slot = code.copy(), np.zeros(len(code), dtype=np.uint8)
     for where, mark in ((name, NAME), (number, NUMBER), (unit, UNIT)):
         out[where], slot[where] = mark, int(mark)
-    return Canonical(tokens, mix64(code), mix64(out), slot)
+    offset = np.r_[0, ends[:-1]][of] if len(of) else of
+    return Canonical(texts, np.searchsorted(of, np.arange(len(texts) + 1)), start - offset, stop - offset, mix64(code), mix64(out), slot)
 
 
 @dataclass
@@ -107,12 +139,12 @@ class Book:
 
 def make_book(items: list[tuple[int, str]], window: int, least: int) -> Book:
     """Items under `window` tokens have one window; those under `least` tokens say too little without their own words and have no canonical one."""
-    codes, roll = Codes(), Rolling()
+    roll = Rolling()
     literal: dict[int, list[tuple[np.ndarray, int, np.ndarray]]] = {}
     slotted: dict[int, list[tuple[np.ndarray, int, np.ndarray]]] = {}
     book = Book({}, {}, [], [], [], [])
     for item, text in items:
-        c = canonical(text or "", codes)
+        c = canonical([text or ""], roll)
         n = len(c.code)
         if not n:
             continue
@@ -125,7 +157,7 @@ def make_book(items: list[tuple[int, str]], window: int, least: int) -> Book:
             slotted.setdefault(k, []).append((h[places], number, places))
         book.ids.append(item)
         book.sizes.append(n)
-        book.tokens.append([t.casefold() for t in c.tokens])
+        book.tokens.append(c.tokens(0))
         book.slots.append(c.slot)
     for parts, table in ((literal, book.literal), (slotted, book.by_length)):
         for k, found in parts.items():
@@ -137,17 +169,24 @@ def make_book(items: list[tuple[int, str]], window: int, least: int) -> Book:
     return book
 
 
-def _hits(by_length: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]], sums: np.ndarray, roll: Rolling) -> dict[int, list[tuple[int, int, int]]]:
-    """item number -> (place in the text, place in the item, length) of the windows that agree."""
-    hits: dict[int, list[tuple[int, int, int]]] = {}
+def _hits(by_length: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]], codes: np.ndarray, first: np.ndarray, roll: Rolling) -> dict[tuple[int, int], list[tuple[int, int, int]]]:
+    """(text, item number) -> (place in the text, place in the item, length) of the windows that agree."""
+    hits: dict[tuple[int, int], list[tuple[int, int, int]]] = {}
+    sums = roll.sums(codes)
     for k, (keys, who, where) in by_length.items():
         h = roll.windows(sums, k)
+        if not len(keys) or not len(h):
+            continue
         lo = np.searchsorted(keys, h)
         lo[lo == len(keys)] = 0
-        for p in np.flatnonzero(keys[lo] == h).tolist() if len(keys) else ():
+        at = np.flatnonzero(keys[lo] == h)
+        of = np.searchsorted(first, at, side="right") - 1
+        for p, text in zip(at.tolist(), of.tolist(), strict=True):
+            if p + k > first[text + 1]:  # no window reaches into the next text
+                continue
             i = int(lo[p])
             while i < len(keys) and keys[i] == h[p]:
-                hits.setdefault(int(who[i]), []).append((p, int(where[i]), k))
+                hits.setdefault((text, int(who[i])), []).append((p - int(first[text]), int(where[i]), k))
                 i += 1
     return hits
 
@@ -176,7 +215,7 @@ def covered(found: list[tuple[int, int, int]], size: int, need: float, slots: np
         for q, k in aligned[shift]:
             mask[q : q + k] = True
         for q in np.flatnonzero(mask & (slots > 0)).tolist():
-            key, value = (int(slots[q]), item[q]), text[shift + q].casefold()
+            key, value = (int(slots[q]), item[q]), text[shift + q]
             sound &= values.setdefault(key, value) == value
         if sound and _agree(values, {}):
             parts.append((shift, mask, values))
@@ -193,35 +232,41 @@ def covered(found: list[tuple[int, int, int]], size: int, need: float, slots: np
     return 0
 
 
-def judge(text: str, book: Book, codes: Codes, roll: Rolling, share: float) -> list[dict]:
-    """The items of `book` that this text holds."""
-    c = canonical(text, codes)
-    copied, alike = _hits(book.literal, roll.sums(c.word), roll), _hits(book.by_length, roll.sums(c.code), roll)
-    out = []
-    for item in copied.keys() | alike.keys():
-        size, words = book.sizes[item], (book.tokens[item], c.tokens)
-        if n := covered(copied.get(item, []), size, share * size, np.zeros(size, dtype=np.uint8), *words):
+def judge(texts: list[str], book: Book, roll: Rolling, share: float) -> list[list[dict]]:
+    """The items of `book` that each text holds."""
+    c = canonical(texts, roll)
+    copied, alike = _hits(book.literal, c.word, c.first, roll), _hits(book.by_length, c.code, c.first, roll)
+    out: list[list[dict]] = [[] for _ in texts]
+    for text, item in sorted(copied.keys() | alike.keys(), key=lambda x: (x[0], book.ids[x[1]])):
+        size, hit = book.sizes[item], (text, item)
+        if n := covered(copied.get(hit, []), size, share * size, np.zeros(size, dtype=np.uint8), [], []):
             kind = "exact"
-        elif n := covered(alike.get(item, []), size, share * size, book.slots[item], *words):
+        elif n := covered(alike.get(hit, []), size, share * size, book.slots[item], book.tokens[item], c.tokens(text)):
             kind = "reparameterised"
         else:
             continue
-        out.append({"item_id": book.ids[item], "kind": kind, "covered": n, "item_tokens": size})
-    return sorted(out, key=lambda x: x["item_id"])
+        out[text].append({"item_id": book.ids[item], "kind": kind, "covered": n, "item_tokens": size})
+    return out
 
 
 _LEAK = pa.list_(pa.struct([("item_id", pa.int64()), ("kind", pa.string()), ("covered", pa.int32()), ("item_tokens", pa.int32())]))
 
 
-def leaks(text: Column, book: Broadcast, share: float = 0.6) -> Column:
-    """Array of the benchmark items found in a text; empty for null. `book` is a broadcast Book."""
+def leaks(text: Column, book: Broadcast, share: float = 0.6, batch_chars: int = 1 << 17) -> Column:
+    """Array of the benchmark items found in a text; empty for null. `book` is a broadcast Book; texts are judged some at a time."""
 
     @F.arrow_udf("array<struct<item_id:long,kind:string,covered:int,item_tokens:int>>")
     def run(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        codes, roll, own = Codes(), Rolling(), book.value
+        roll, own = Rolling(), book.value
         for column in batches:
-            texts = (column[i].as_py() for i in range(len(column)))
-            yield pa.array([judge(t, own, codes, roll, share) if t else [] for t in texts], _LEAK)
+            done, held, size = [], [], 0
+            for i in range(len(column)):
+                held.append(column[i].as_py() or "")
+                size += len(held[-1])
+                if size >= batch_chars:
+                    done += judge(held, own, roll, share)
+                    held, size = [], 0
+            yield pa.array(done + (judge(held, own, roll, share) if held else []), _LEAK)
 
     return run(text)
 
