@@ -46,25 +46,6 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
-class WordHashes(dict):
-    """word -> 64-bit hash, remembered; forgets everything when it has grown to `keep` words."""
-
-    def __init__(self, keep: int = 150_000, seed: int = 0):
-        super().__init__()
-        self.keep, self.seed = keep, seed
-
-    def __missing__(self, word: str) -> int:
-        import xxhash
-
-        if len(self) >= self.keep:
-            self.clear()
-        h = self[word] = xxhash.xxh64_intdigest(word.encode("utf-8", "surrogatepass"), self.seed)
-        return h
-
-    def of(self, words: list[str]) -> np.ndarray:
-        return np.fromiter(map(self.__getitem__, words), dtype=np.uint64, count=len(words))
-
-
 #: An odd multiplier and its inverse modulo 2**64.
 _BASE = 0x9E3779B97F4A7C15
 _BASE_INVERSE = pow(_BASE, -1, 1 << 64)
@@ -100,3 +81,26 @@ class Rolling:
     def spans(self, sums: np.ndarray, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
         """Hash of [lo, hi) for pairs of bounds."""
         return mix64((sums[hi] - sums[lo]) * self._down[lo] + (hi - lo).astype(np.uint64))
+
+
+def _byte_codes(fold: bool) -> np.ndarray:
+    """A number for every byte; with `fold`, A-Z have those of a-z."""
+    codes = mix64(np.arange(1, 257, dtype=np.uint64))
+    if fold:
+        codes[[ord(c) for c in UPPER]] = codes[[ord(c) for c in LOWER]]
+    return codes
+
+
+_SPACES = np.isin(np.arange(256), [0x20, *range(0x09, 0x0E)])
+_CODES = {fold: _byte_codes(fold) for fold in (False, True)}
+
+
+def word_hashes(texts: list[str], roll: Rolling, fold: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hashes of the ASCII-space-separated words of all texts, and the first word of each text (and the end of the last)."""
+    raw = [t.encode("utf-8", "surrogatepass") for t in texts]
+    data = np.frombuffer(b" ".join([*raw, b""]), dtype=np.uint8)
+    space = _SPACES[data]
+    edge = np.diff(np.r_[True, space].astype(np.int8))
+    start, stop = np.flatnonzero(edge == -1), np.flatnonzero(edge == 1)
+    ends = np.cumsum([0, *(len(x) + 1 for x in raw)])
+    return roll.spans(roll.sums(_CODES[fold][data]), start, stop), np.searchsorted(start, ends)

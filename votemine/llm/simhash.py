@@ -13,7 +13,7 @@ fingerprints, and verify each link on the sets.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from itertools import combinations
 
 import numpy as np
@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from votemine.llm.common import LOWER, UPPER, cut, mix64, text_batches
+from votemine.llm.common import LOWER, UPPER, Rolling, cut, mix64, text_batches, word_hashes
 from votemine.llm.components import components
 
 _FOLD = str.maketrans(UPPER, LOWER)
@@ -30,18 +30,17 @@ _SPACE = str.maketrans({c: " " for c in "\t\n\x0b\x0c\r"})
 _LANES = np.uint64(0x0101010101010101)
 
 
-def majority(h: np.ndarray) -> int:
-    """Bits set in over half of the hashes; zero for none."""
-    n = len(h)
-    if not n:
-        return 0
-    counts = np.zeros((8, 8), dtype=np.int64)  # [bit within byte, byte]
-    starts = np.arange(0, n, 255)
-    for bit in range(8):
-        lanes = np.add.reduceat((h >> np.uint64(bit)) & _LANES, starts)
-        counts[bit] = lanes.view(np.uint8).reshape(-1, 8).sum(axis=0, dtype=np.int64)
-    won = counts * 2 > n
-    return sum(1 << (8 * byte + bit) for bit in range(8) for byte in range(8) if won[bit, byte])
+def majorities(h: np.ndarray) -> np.ndarray:
+    """Bits set in over half of the rows of `h` (rows x numbers), as one 64-bit number a column; zeros for no rows."""
+    n, width = h.shape
+    counts = np.zeros((8, width, 8), dtype=np.int64)  # [bit within byte, number, byte]
+    if n:
+        starts = np.arange(0, n, 255)
+        for bit in range(8):
+            lanes = np.add.reduceat((h >> np.uint64(bit)) & _LANES, starts, axis=0)
+            counts[bit] = lanes.view(np.uint8).reshape(-1, width, 8).sum(axis=0, dtype=np.int64)
+    won = (counts * 2 > n).transpose(1, 2, 0)  # [number, byte, bit]
+    return np.packbits(won.reshape(width, 64), axis=1, bitorder="little").view("<u8").ravel()
 
 
 def fingerprint_text(text: str | None, width: int, seed: int = 42) -> int:
@@ -56,7 +55,7 @@ def fingerprint_text(text: str | None, width: int, seed: int = 42) -> int:
     else:
         shingles = map(b" ".join, zip(*(words[i:] for i in range(width)), strict=False))
     digest = xxhash.xxh64_intdigest
-    return majority(np.array([digest(s, seed) for s in shingles], dtype=np.uint64))
+    return int(majorities(np.array([digest(s, seed) for s in shingles], dtype=np.uint64)[:, None])[0])
 
 
 def fingerprint(text: Column, width: int = 3) -> Column:
@@ -174,21 +173,32 @@ SMALL_SET = 64
 _ORDERS = mix64(np.arange(1, BANDS * MINIMA + 1, dtype=np.uint64)) | np.uint64(1)
 
 
-def shingle_set(text: str | None, width: int, seed: int = 42) -> np.ndarray:
-    """Sorted distinct 64-bit hashes of the word shingles; texts under `width` words are one shingle."""
-    import xxhash
+def shingle_sets_of(texts: list[str | None], width: int, roll: Rolling) -> list[np.ndarray]:
+    """Sorted distinct 64-bit hashes of the word shingles of each text, A-Z folded; texts under `width` words are one shingle."""
+    h, first = word_hashes([t or "" for t in texts], roll, fold=True)
+    sums = roll.sums(h)
+    whole, out = roll.windows(sums, width), []
+    for a, b in zip(first[:-1].tolist(), first[1:].tolist(), strict=True):
+        out.append(np.unique(whole[a : b - width + 1] if b - a >= width else roll.spans(sums, np.array([a]), np.array([b])) if b > a else whole[:0]))
+    return out
 
-    words = [w for w in (text or "").translate(_FOLD).translate(_SPACE).encode("utf-8", "surrogatepass").split(b" ") if w]
-    if not words:
-        return np.zeros(0, dtype=np.uint64)
-    shingles = {b" ".join(words)} if len(words) < width else set(map(b" ".join, zip(*(words[i:] for i in range(width)), strict=False)))
-    digest = xxhash.xxh64_intdigest
-    return np.unique(np.array([digest(s, seed) for s in shingles], dtype=np.uint64))
+
+def in_batches(texts: Iterable[str | None], width: int, roll: Rolling, batch_chars: int = 1 << 17) -> Iterator[np.ndarray]:
+    """shingle_sets_of for any number of texts, some at a time."""
+    held, size = [], 0
+    for text in texts:
+        held.append(text)
+        size += len(text or "")
+        if size >= batch_chars:
+            yield from shingle_sets_of(held, width, roll)
+            held, size = [], 0
+    yield from shingle_sets_of(held, width, roll)
 
 
 def wide_print(h: np.ndarray, words64: int) -> np.ndarray:
     """A SimHash of words64 x 64 bits over a set of hashes; zeros for none."""
-    return np.array([majority(mix64(h + np.uint64(i * 0x9E3779B97F4A7C15 & (1 << 64) - 1))) for i in range(words64)], dtype=np.uint64)
+    apart = np.arange(words64, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    return majorities(mix64(h[:, None] + apart))
 
 
 def band_keys(h: np.ndarray) -> np.ndarray:
@@ -209,8 +219,8 @@ def jaccard(a: np.ndarray, b: np.ndarray) -> float:
     return both / (len(a) + len(b) - both) if len(a) + len(b) else 1.0
 
 
-def _near_pairs(keys: np.ndarray, prints: np.ndarray, size: np.ndarray, most: int, similarity: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Places of the pairs within runs of equal keys (rows in order) that may reach the similarity.
+def _near_pairs(keys: np.ndarray, prints: np.ndarray, size: np.ndarray, most: int, similarity: float) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Places and differing bits of the pairs within runs of equal keys (rows in order) that may reach the similarity.
 
     All rows are compared with the rows 1, 2, 3, ... places after them, as long as their run goes on.
     """
@@ -220,12 +230,29 @@ def _near_pairs(keys: np.ndarray, prints: np.ndarray, size: np.ndarray, most: in
         at = at[keys[at] == keys[at + shift]]
         ahead = at + shift
         least, largest = np.minimum(size[at], size[ahead]), np.maximum(size[at], size[ahead])
-        near = (least < SMALL_SET) | (np.bitwise_count(prints[at] ^ prints[ahead]).sum(axis=1) <= most)
-        near &= least >= similarity * largest - 1e-9
-        yield at[near], ahead[near]
+        apart = np.bitwise_count(prints[at] ^ prints[ahead]).sum(axis=1, dtype=np.int64)
+        near = ((least < SMALL_SET) | (apart <= most)) & (least >= similarity * largest - 1e-9)
+        yield at[near], ahead[near], np.minimum(apart[near], most)
         shift += 1
 
 
+def _nearest_tree(prints: np.ndarray, size: np.ndarray, most: int, similarity: float) -> Iterator[tuple[int, int]]:
+    """The edges of a spanning forest with the fewest differing bits over one long run: each row is met once, with all others."""
+    far = most + 1
+    best, best_from, waiting = np.full(len(size), far, dtype=np.int64), np.zeros(len(size), dtype=np.int64), np.ones(len(size), dtype=bool)
+    for _ in range(len(size)):
+        at = int(np.where(waiting, best, far + 1).argmin())
+        if best[at] < far:
+            yield int(best_from[at]), at
+        waiting[at] = False
+        apart = np.bitwise_count(prints ^ prints[at]).sum(axis=1, dtype=np.int64)
+        least, largest = np.minimum(size, size[at]), np.maximum(size, size[at])
+        apart[(least < SMALL_SET) & (apart > most)] = most
+        apart[least < similarity * largest - 1e-9] = far
+        closer = waiting & (apart < best)
+        best[closer], best_from[closer] = apart[closer], at
+
+
 def shared_bands(first: DataFrame, chunk: int = 2048) -> DataFrame:
     """key, left, right, id, n, print of the fingerprints `first(id, n, print, bands)` that share a band with another one.
 
@@ -241,50 +268,55 @@ def shared_bands(first: DataFrame, chunk: int = 2048) -> DataFrame:
     return cut(dealt.join(first.select("id", "n", "print"), "id").select("key", "left", "right", "id", "n", "print"))
 
 
-def candidate_pairs(dealt: DataFrame, words64: int, most: int, similarity: float, every: bool) -> DataFrame:
-    """Pairs a, b of ids in one list whose sizes and fingerprints allow the similarity.
+#: Runs of more rows than this are spanned row by row, shorter ones pair by pair, many at a time.
+LONG_RUN = 32
+
 
-    Without `every`, those of a spanning forest of what a task sees; with it, all whose `root` columns differ.
+def likeliest_pairs(dealt: DataFrame, words64: int, most: int, similarity: float) -> DataFrame:
+    """Pairs a, b of ids: the edges, fewest differing bits first, of a spanning forest of each list's candidate graph.
+
+    Two ids of a list are candidates if their sizes and fingerprints allow the similarity. The edges are each row's likeliest
+    partners, and connect whatever candidates connect.
     """
     order = ["key", "left", "right"]
-    rows = dealt if every else dealt.withColumn("root", F.col("id"))
+
+    def spanned(run, bits, size) -> list[tuple[int, int]]:
+        head = np.flatnonzero(np.r_[True, run[1:] != run[:-1]])
+        length = np.diff(np.r_[head, len(run)])
+        long_ = length > LONG_RUN
+        edges = [(lo + i, lo + j) for lo, n in zip(head[long_].tolist(), length[long_].tolist(), strict=True) for i, j in _nearest_tree(bits[lo : lo + n], size[lo : lo + n], most, similarity)]
+        short = np.flatnonzero(np.repeat(~long_, length))
+        found = list(_near_pairs(run[short], bits[short], size[short], most, similarity)) if len(short) else []
+        if found:
+            at, ahead, apart = (np.concatenate(x) for x in zip(*found, strict=True))
+            nearest, parent = np.argsort(apart, kind="stable"), {}
+
+            def top(x: int) -> int:
+                while (up := parent.setdefault(x, x)) != x:
+                    parent[x] = x = parent.setdefault(up, up)
+                return x
+
+            for i, j in zip(short[at[nearest]].tolist(), short[ahead[nearest]].tolist(), strict=True):
+                x, y = top(i), top(j)
+                if x != y:
+                    parent[y] = x
+                    edges.append((i, j))
+        return edges
+
+    def pairs(run, bits, ids, size) -> Iterator[pa.RecordBatch]:
+        if edges := spanned(run, bits, size):
+            at, ahead = np.array(edges).T
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(ids[at], ids[ahead])), pa.array(np.maximum(ids[at], ids[ahead]))], names=["a", "b"])
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parent: dict[int, int] = {}
         held: list[tuple[np.ndarray, ...]] = []
-
-        def top(x: int) -> int:
-            while (up := parent.setdefault(x, x)) != x:
-                parent[x] = x = parent.setdefault(up, up)
-            return x
-
-        def out(a, b) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
-
-        def pairs(run, bits, ids, size, roots) -> Iterator[pa.RecordBatch]:
-            for at, ahead in _near_pairs(run, bits, size, most, similarity):
-                if every:
-                    apart = roots[at] != roots[ahead]
-                    a, b = ids[at[apart]], ids[ahead[apart]]
-                    if len(a):
-                        yield out(np.minimum(a, b), np.maximum(a, b))
-                    continue
-                links = []
-                for a, b in zip(ids[at].tolist(), ids[ahead].tolist(), strict=True):
-                    x, y = top(a), top(b)
-                    if x != y:
-                        parent[max(x, y)] = min(x, y)
-                        links.append((min(a, b), max(a, b)))
-                if links:
-                    yield out(*zip(*links, strict=True))
-
         for batch in batches:
             if not batch.num_rows:
                 continue
             key, left, right, ids, size = (batch.column(i).to_numpy() for i in range(5))
             bits = np.frombuffer(b"".join(batch.column(5).to_pylist()), dtype="<u8").reshape(len(ids), words64)
             run = mix64(key.view(np.uint64) + mix64((left.astype(np.uint64) << np.uint64(32)) + right.astype(np.uint64)))
-            held.append((run, bits, ids, size, batch.column(6).to_numpy()))
+            held.append((run, bits, ids, size))
             if sum(len(h[0]) for h in held) < 20_000:
                 continue
             merged = [np.concatenate(c) for c in zip(*held, strict=True)]
@@ -292,27 +324,35 @@ def candidate_pairs(dealt: DataFrame, words64: int, most: int, similarity: float
             end = int(np.flatnonzero(run != run[-1])[-1]) + 1 if (run != run[-1]).any() else 0
             yield from pairs(*(c[:end] for c in merged))
             held[:] = [tuple(c[end:] for c in merged)]
-            if len(parent) > 100_000:
-                parent.clear()
         if held:
             yield from pairs(*(np.concatenate(c) for c in zip(*held, strict=True)))
 
-    rows = rows.select(*order, "id", "n", "print", "root").repartition(*order).sortWithinPartitions(*order)
-    return cut(rows.mapInArrow(compare, "a long, b long").distinct())
+    # dealt by an expression of its own: a repartition by the keys of a join below is optimised out, and the join may then run without it
+    rows = dealt.select(*order, "id", "n", "print").repartition(F.xxhash64(*order)).sortWithinPartitions(*order)
+    return cut(rows.mapInArrow(compare, "a long, b long").distinct(), compact=True)
+
+
+#: Ids whose texts are looked up by a broadcast; beyond, texts are shuffled to them.
+BROADCAST_IDS = 2_000_000
 
 
-def verified(pairs: DataFrame, docs: DataFrame, first: DataFrame, width: int, similarity: float) -> DataFrame:
-    """The pairs a, b whose shingle sets, made again from the texts, reach the Jaccard similarity."""
+def shingle_sets(pairs: DataFrame, docs: DataFrame, first: DataFrame, width: int) -> DataFrame:
+    """id, set (sorted 64-bit hashes, little-endian) of the ids in `pairs(a, b)`, made again from the texts."""
 
     @F.arrow_udf("binary")
     def shingles(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        roll = Rolling()
         for column in batches:
-            yield pa.array([shingle_set(column[i].as_py(), width).astype("<u8").tobytes() for i in range(len(column))], pa.binary())
+            texts = (column[i].as_py() for i in range(len(column)))
+            yield pa.array([h.astype("<u8").tobytes() for h in in_batches(texts, width, roll)], pa.binary())
 
-    asked = pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct()
-    texts = first.select("id", "text_hash").join(asked, "id", "left_semi")
-    found = docs.select(F.xxhash64("text").alias("text_hash"), "text").join(texts, "text_hash").groupBy("id").agg(F.first("text").alias("text"))
-    sets = cut(found.select("id", shingles(F.col("text")).alias("set")))
+    asked = cut(first.select("id", "text_hash").join(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "id", "left_semi"), compact=True)
+    texts = docs.select(F.xxhash64("text").alias("text_hash"), "text").join(F.broadcast(asked) if asked.count() <= BROADCAST_IDS else asked, "text_hash")
+    return cut(texts.groupBy("id").agg(F.first("text").alias("text")).select("id", shingles(F.col("text")).alias("set")), compact=True)
+
+
+def verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """The pairs a, b whose shingle sets reach the Jaccard similarity."""
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -320,7 +360,53 @@ def verified(pairs: DataFrame, docs: DataFrame, first: DataFrame, width: int, si
             yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
     both = pairs.join(sets.select(F.col("id").alias("a"), F.col("set").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("set").alias("y")), "b")
-    return cut(both.select("a", "b", "x", "y").mapInArrow(check, "a long, b long"))
+    return cut(both.select("a", "b", "x", "y").mapInArrow(check, "a long, b long"), compact=True)
+
+
+def links_between(asks: np.ndarray, ids: np.ndarray, roots: np.ndarray, sets: list[np.ndarray], similarity: float) -> list[tuple[int, int]]:
+    """For each asking row, one link to every other root of the rows that holds a set at the similarity: whole intersections, row against all rows."""
+    size = np.array([len(s) for s in sets], dtype=np.int64)
+    words, flat = np.unique(np.concatenate(sets), return_inverse=True)
+    starts = np.r_[0, np.cumsum(size)[:-1]]
+    held, out = np.zeros(len(words) + 1, dtype=np.int64), []
+    filled = np.flatnonzero(size)
+    for i in np.flatnonzero(asks).tolist():
+        own = flat[starts[i] : starts[i] + size[i]]
+        held[own] = 1
+        both = np.zeros(len(size), dtype=np.int64)
+        if len(filled):
+            both[filled] = np.add.reduceat(held[flat], starts[filled])
+        held[own] = 0
+        near = (both >= (similarity - 1e-12) * (size + size[i] - both)) & (roots != roots[i])
+        for root in np.unique(roots[near]).tolist():
+            out.append((int(ids[i]), int(ids[near & (roots == root)][0])))
+    return out
+
+
+def clouded_links(nodes: DataFrame, sets: DataFrame, similarity: float, chunk: int = 512, shingles: int = 150_000) -> DataFrame:
+    """Links a, b between the roots of a cloud of `nodes(id, n, cloud, root)`, n the size of an id's set.
+
+    The rows outside a cloud's largest root ask all its rows; both sides are dealt in chunks, each chunk of asking rows meets each
+    chunk of rows in a group of its own. Whole sets are intersected there, so no pair is ever a row.
+    """
+    chunks = lambda rows, n: F.ceil(F.greatest(rows / F.lit(chunk), n / F.lit(shingles), F.lit(1))).cast("int")
+    by_root = nodes.groupBy("cloud", "root").agg(F.count("*").alias("rows"), F.sum("n").alias("n"))
+    clouds = (
+        by_root.groupBy("cloud").agg(F.sum("rows").alias("rows"), F.sum("n").alias("n"), F.max(F.struct("rows", "root", "n")).alias("top"), F.count("*").alias("roots")).where("roots > 1")
+        .select("cloud", F.col("top.root").alias("largest"), chunks(F.col("rows"), F.col("n")).alias("chunks"), chunks(F.col("rows") - F.col("top.rows"), F.col("n") - F.col("top.n")).alias("asking"))
+    )
+    held = nodes.join(clouds, "cloud")
+    place = lambda n: F.pmod(F.xxhash64("id"), n).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), n - 1))
+    rows = held.withColumn("chunk", place(F.col("chunks"))).withColumn("q", every(F.col("asking"))).withColumn("asks", F.lit(False))
+    asks = held.where("root != largest").withColumn("q", place(F.col("asking"))).withColumn("chunk", every(F.col("chunks"))).withColumn("asks", F.lit(True))
+    dealt = rows.select("cloud", "q", "chunk", "asks", "id", "root").unionByName(asks.select("cloud", "q", "chunk", "asks", "id", "root")).join(sets, "id")
+
+    def compare(table: pa.Table) -> pa.Table:
+        found = links_between(table["asks"].to_numpy(), table["id"].to_numpy(), table["root"].to_numpy(), [np.frombuffer(x, dtype="<u8") for x in table["set"].to_pylist()], similarity)
+        return pa.table({"a": pa.array([min(x) for x in found], pa.int64()), "b": pa.array([max(x) for x in found], pa.int64())})
+
+    return cut(dealt.groupBy("cloud", "q", "chunk").applyInArrow(compare, "a long, b long").distinct(), compact=True)
 
 
 def similar_rows(docs: DataFrame, width: int = 5, similarity: float = 0.8, words64: int = 8) -> DataFrame:
@@ -336,8 +422,9 @@ def similar_rows(docs: DataFrame, width: int = 5, similarity: float = 0.8, words
     def made(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
+        roll = Rolling()
         for batch in batches:
-            sets = [shingle_set(t.as_py(), width) for t in batch.column(2)]
+            sets = list(in_batches((t.as_py() for t in batch.column(2)), width, roll))
             columns = [
                 pa.array([xxhash.xxh64_intdigest(h.tobytes()) for h in sets], pa.uint64()).view(pa.int64()), pa.array([len(h) for h in sets], pa.int32()),
                 pa.array([wide_print(h, words64).astype("<u8").tobytes() for h in sets], pa.binary()), pa.array([band_keys(h) for h in sets], pa.list_(pa.int64())),
@@ -347,13 +434,13 @@ def similar_rows(docs: DataFrame, width: int = 5, similarity: float = 0.8, words
     prints = cut(docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"), "text").mapInArrow(made, "doc_id long, text_hash long, id long, n int, print binary, bands array<long>"))
     first = cut(prints.groupBy("id").agg(F.min("doc_id").alias("first"), *[F.first(c).alias(c) for c in ("text_hash", "n", "print", "bands")]))
     dealt = shared_bands(first)
-    # a forest of candidates first: what its true links join need not be compared again pair by pair
-    links = verified(candidate_pairs(dealt, words64, most, similarity, every=False), docs, first, width, similarity)
-    member = cut(components(links), compact=True)
-    rooted = dealt.join(member, F.col("id") == F.col("node"), "left").withColumn("root", F.coalesce("root", "id")).drop("node")
-    mixed = rooted.groupBy("key", "left", "right").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo != hi").select("key", "left", "right")
-    more = verified(candidate_pairs(rooted.join(mixed, ["key", "left", "right"], "left_semi"), words64, most, similarity, every=True), docs, first, width, similarity)
-    member = components(links.unionByName(more))
+    # the likeliest pairs of every list first; then, where their links leave a cloud of candidates in several roots, whole sets
+    pairs = likeliest_pairs(shared_bands(first), words64, most, similarity)
+    sets = shingle_sets(pairs, docs, first, width)
+    links = verified(pairs, sets, similarity)
+    rooted = components(links).select(F.col("node").alias("id"), "root")
+    nodes = cut(components(pairs).select(F.col("node").alias("id"), F.col("root").alias("cloud")).join(rooted, "id", "left").withColumn("root", F.coalesce("root", "id")).join(first.select("id", "n"), "id"), compact=True)
+    member = components(links.unionByName(clouded_links(nodes, sets, similarity)))
     named = first.select("id", "first").join(member, F.col("id") == F.col("node"), "left").select("id", "first", F.coalesce("root", "id").alias("root"))
     least = cut(named.groupBy("root").agg(F.min("first").alias("component_id")), compact=True)  # so that a large group's rows can be split in the join
     return prints.select("doc_id", "text_hash", "id").join(named.join(least, "root").select("id", "root", "component_id"), "id").select("doc_id", "text_hash", "id", "root", "component_id")

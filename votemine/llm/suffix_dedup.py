@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from votemine.llm.common import Rolling, WordHashes, cut, mix64, text_batches
+from votemine.llm.common import Rolling, cut, mix64, text_batches, word_hashes
 
 #: Words by which a gram is shorter than a passage.
 SLACK = 16
@@ -32,48 +32,41 @@ _SUFFIX = ["key", *_CODES, "doc_id", "pos"]
 _FOUND = "doc_id long, start int, stop int, later boolean, open_window long"
 
 
-def anchors(words: list[str], hashes: WordHashes, roll: Rolling, length: int) -> tuple[np.ndarray, ...] | None:
-    """key, codes and pos of the kept suffixes of one text; codes of windows that leave the text are zero."""
-    n, gram = len(words), length - SLACK
-    if n < length:
-        return None
-    sums = roll.sums(hashes.of(words))
-    keys = roll.windows(sums, gram)
-    view = np.lib.stride_tricks.sliding_window_view(keys, SLACK + 1)
-    pos = np.unique(np.arange(len(view)) + view.argmin(axis=1))
-    codes = np.zeros(n + 2 * SLACK, dtype=np.uint32)
-    codes[SLACK : SLACK + n - length + 1] = np.maximum(roll.windows(sums, length) >> np.uint64(32), np.uint64(1))
+def anchors(texts: list[str], roll: Rolling, length: int) -> tuple[np.ndarray, ...]:
+    """Number of the text, key, codes and pos of the kept suffixes of some texts; codes of windows that leave the text are zero."""
+    h, first = word_hashes(texts, roll)
+    sums, gram = roll.sums(h), length - SLACK
+    of = np.repeat(np.arange(len(texts)), np.diff(first))
+    keys, whole = roll.windows(sums, gram), roll.windows(sums, length)
+    starts = np.flatnonzero(of[: len(whole)] == of[length - 1 :][: len(whole)]) if len(whole) else np.zeros(0, dtype=np.int64)  # windows inside a text
+    codes = np.zeros(len(h) + 2 * SLACK, dtype=np.uint32)
+    codes[SLACK + starts] = np.maximum(whole[starts] >> np.uint64(32), np.uint64(1))
+    pos = starts
+    if len(starts):
+        view = np.lib.stride_tricks.sliding_window_view(keys, SLACK + 1)
+        pos = np.unique(np.concatenate([s + view[s].argmin(axis=1) for s in np.array_split(starts, -(-len(starts) // 4096))]))
     made = np.zeros((len(pos), 2 * len(_CODES)), dtype=np.uint32)
     made[:, : SLACK + 1] = codes[(pos + SLACK)[:, None] - np.arange(SLACK + 1)]
-    return (keys[pos].view(np.int64), *np.ascontiguousarray(made.view(np.int64).T), pos.astype(np.int32))
+    inside = pos - first[of[pos]]
+    made[:, : SLACK + 1][np.arange(SLACK + 1) > inside[:, None]] = 0  # windows that begin in the text before
+    return (of[pos], keys[pos].view(np.int64), *np.ascontiguousarray(made.view(np.int64).T), inside.astype(np.int32))
 
 
-def sparse_suffixes(docs: DataFrame, length: int, then: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]] | None = None) -> DataFrame:
+def sparse_suffixes(docs: DataFrame, length: int, then: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]] | None = None, batch_chars: int = 1 << 17) -> DataFrame:
     """The kept suffixes of every text of `docs(doc_id, text)` with `length` words at least; `then` may add the range of each."""
-    import re
-
-    rule = re.compile(_WORDS_RE)
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes, roll = WordHashes(), Rolling()
+        roll = Rolling()
         for batch in batches:
-            found, ids, size = [], [], 0
+            held, ids, size = [], [], 0
             for i in range(batch.num_rows):
-                made = anchors(rule.findall(batch.column(1)[i].as_py()), hashes, roll, length)
-                if made is None:
-                    continue
-                found.append(made)
-                ids.append(np.full(len(made[0]), batch.column(0)[i].as_py(), dtype=np.int64))
-                size += len(made[0])
-                if size > 50_000 or i == batch.num_rows - 1:
-                    yield _rows(found, ids)
-                    found, ids, size = [], [], 0
-            if found:
-                yield _rows(found, ids)
-
-    def _rows(found, ids):
-        *codes, pos = (np.concatenate(c) for c in zip(*found, strict=True))
-        return pa.RecordBatch.from_arrays([pa.array(c) for c in (*codes, np.concatenate(ids), pos)], names=_SUFFIX)
+                held.append(batch.column(1)[i].as_py())
+                ids.append(batch.column(0)[i].as_py())
+                size += len(held[-1])
+                if size >= batch_chars or i == batch.num_rows - 1:
+                    of, *columns = anchors(held, roll, length)
+                    if len(of):
+                        yield pa.RecordBatch.from_arrays([*map(pa.array, columns[:-1]), pa.array(np.array(ids, dtype=np.int64)[of]), pa.array(columns[-1])], names=_SUFFIX)
+                    held, ids, size = [], [], 0
 
     text_batches(docs.sparkSession)
     usable = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
