@@ -93,8 +93,8 @@ def _walk(itemsets: list[tuple], bits: dict, whole: int) -> Iterator[int]:
         yield held[-1]
 
 
-def _item_bits(items: pa.ListArray) -> dict:
-    """item -> one long integer with a bit for each row of a batch that holds it."""
+def _item_bits(items: pa.ListArray, times: np.ndarray) -> dict:
+    """item -> one long integer with as many bits for each row of a batch that holds it as `times` says."""
     coded = items.flatten().dictionary_encode()
     codes = coded.indices.to_numpy(zero_copy_only=False)
     row = np.repeat(np.arange(len(items)), items.value_lengths().fill_null(0).to_numpy(zero_copy_only=False))
@@ -105,7 +105,7 @@ def _item_bits(items: pa.ListArray) -> dict:
     for i, x in enumerate(coded.dictionary.to_pylist()):
         rows = row[order[ends[i] : ends[i + 1]]]
         held[rows] = True
-        out[x] = int.from_bytes(np.packbits(held, bitorder="little").tobytes(), "little")
+        out[x] = int.from_bytes(np.packbits(np.repeat(held, times), bitorder="little").tobytes(), "little")
         held[rows] = False
     return out
 
@@ -133,12 +133,11 @@ def containing(rows: DataFrame, itemsets: DataFrame, most_broadcast: int = 100_0
             groups, mult = batch.column(0).to_numpy(), batch.column(2).to_numpy()
             for g in np.unique(groups).tolist():
                 at = np.flatnonzero(groups == g)
-                bits = _item_bits(batch.column(1).take(pa.array(at)))
-                weights = mult[at]
-                # rows of one weight at a time, so that counts are bit counts
-                for m in np.unique(weights).tolist():
-                    whole = int.from_bytes(np.packbits(weights == m, bitorder="little").tobytes(), "little")
-                    own = counts.setdefault(g, np.zeros(len(itemsets), dtype=np.int64))
+                items, weights, own = batch.column(1).take(pa.array(at)), mult[at], counts.setdefault(g, np.zeros(len(itemsets), dtype=np.int64))
+                # few repeats: a bit each; else the rows of one weight at a time
+                few = weights.sum() <= 8 * len(at)
+                bits = _item_bits(items, weights if few else np.ones(len(at), dtype=np.int64))
+                for m, whole in [(1, (1 << int(weights.sum())) - 1)] if few else [(m, int.from_bytes(np.packbits(weights == m, bitorder="little").tobytes(), "little")) for m in np.unique(weights).tolist()]:
                     own += m * np.fromiter((x.bit_count() for x in _walk(itemsets, bits, whole)), dtype=np.int64, count=len(itemsets))
         for g, own in counts.items():
             got = np.flatnonzero(own)

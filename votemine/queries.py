@@ -106,9 +106,9 @@ def encode_decode_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
 # ---------------------------------------------------------------- exact methods and baselines
 
 
-def _exact(name: str, view: str, theta: float, algo: str, levels: int | None, twin: bool = True, **options) -> None:
-    """All itemsets. The SQL twin counts any size over a small alphabet, or unrolls `levels`: none where the given tables have longer itemsets."""
-    sql = None if view in _WHOLE_TEXTS or not twin else oracle.exact(view, theta) if levels is None else oracle.exact_levels(view, theta, levels)
+def _exact(name: str, view: str, theta: float, algo: str, levels: int | None, wide: bool = False, **options) -> None:
+    """All itemsets. The SQL twin counts any subset of a small alphabet, goes on size by size over a wide one, or unrolls `levels`."""
+    sql = None if view in _WHOLE_TEXTS else oracle.wide_exact(view, theta) if wide else oracle.exact(view, theta) if levels is None else oracle.exact_levels(view, theta, levels)
 
     @query(name, sql)
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -116,25 +116,25 @@ def _exact(name: str, view: str, theta: float, algo: str, levels: int | None, tw
 
 
 _exact("exact_types", "order_types", 0.1, "brute", None)
-_exact("exact_brands_len2", "order_brands", 0.02, "levelwise", 2)
-_exact("exact_lineattrs", "line_attrs", 0.1, "levelwise", 3)
+_exact("exact_brands", "order_brands", 0.02, "levelwise", None, wide=True)
+_exact("exact_lineattrs", "line_attrs", 0.1, "levelwise", None, wide=True)
 _exact("exact_userday", "user_day_events", 0.05, "library", None)
-_exact("exact_userday_kinds_len2", "user_day_kinds", 0.02, "levelwise", 2)
+_exact("exact_userday_kinds", "user_day_kinds", 0.02, "levelwise", None, wide=True)
 _exact("exact_embedding_peaks", "embedding_peaks", 0.06, "levelwise", 2)
-_exact("exact_mixed_len3", "order_mixed", 0.09, "library", None, twin=False)
+_exact("exact_mixed", "order_mixed", 0.09, "library", None, wide=True)
 _exact("exact_parts_empty", "order_parts", 0.06, "levelwise", 2)
-_exact("exact_names_len2", "order_names", 0.06, "levelwise", 2)
+_exact("exact_names", "order_names", 0.06, "levelwise", 2)
 # items and pairs, as larger sets of whole texts' words are too many to write down: one set of 29 words has 2^29
 _exact("words_exact_len2", "doc_head_words", 0.09, "levelwise", 2, max_len=2)
-_exact("context_exact_len3", "order_context", 0.02, "library", 3)
+_exact("context_exact", "order_context", 0.02, "library", None, wide=True)
 _exact("label_items_exact_len2", "label_items", 0.09, "levelwise", 2, max_len=2)
 _exact("powerset_types", "order_types", 0.1, "powerset", None)
 _exact("powerset_uncombined_types", "order_types", 0.1, "powerset", None, combine=False)
 _exact("powerset_userday", "user_day_events", 0.05, "powerset", None)
 _exact("growth_library_types", "order_types", 0.1, "library", None)
-_exact("growth_library_mixed_len3", "order_mixed", 0.12, "library", None, twin=False)
+_exact("growth_library_mixed", "order_mixed", 0.12, "library", None, wide=True)
 _exact("growth_sharded_types", "order_types", 0.1, "sharded", None)
-_exact("growth_sharded_mixed_len3", "order_mixed", 0.12, "sharded", None, twin=False)
+_exact("growth_sharded_mixed", "order_mixed", 0.12, "sharded", None, wide=True)
 _exact("levelwise_types", "order_types", 0.1, "levelwise", None)
 
 _VIEWS_BY_COST = ["order_types", "order_brands", "order_mixed", "order_parts", "order_names", "line_attrs", "customer_brands", "user_day_events"]
@@ -296,6 +296,9 @@ _TYPES = params.plan_min_transfer(0.05, 0.01, 6, theta=0.12)
 _DAYS = params.plan_min_transfer(0.1, 0.1, 5, theta=0.12)
 _TOP = params.plan_min_transfer(0.1, 0.1, 6, kind="topk", k=10)
 _RULE = params.plan_min_transfer(0.1, 0.1, 6, kind="rules", theta=0.2, gamma=0.4)
+_MIXED = params.plan_min_transfer(0.05, 0.01, 22, theta=0.06)
+_MIXED_TOP = params.plan_min_transfer(0.1, 0.1, 22, kind="topk", k=25)
+_MIXED_RULE = params.plan_min_transfer(0.1, 0.1, 22, kind="rules", theta=0.3, gamma=0.5)
 _SINGLE = params.plan_single(0.05, 0.01, 6, theta=0.12)
 
 
@@ -396,35 +399,75 @@ def draw_then_build_types(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shown_votes(vote.estimate(vote.vote(local, _TYPES), _TYPES))
 
 
-@query("vote_itemsets_mixed")
+@query("vote_itemsets_mixed", oracle.wide_voted("order_mixed", _MIXED, 0.09))
 def vote_itemsets_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Main workload: transactions with ten items on average."""
-    return shown_votes(api.mine_itemsets(basket(spark, sf_dir, "order_mixed"), 0.09, d_upper=22).result)
+    return shown_votes(api.mine_itemsets(basket(spark, sf_dir, "order_mixed"), 0.09, d_upper=22, mode="hashed").result)
 
 
-@query("draw_then_build_mixed")
+@query("draw_then_build_mixed", oracle.wide_voted("order_mixed", _MIXED, 0.12))
 def draw_then_build_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    plan = params.plan_min_transfer(0.05, 0.01, 22, theta=0.12)
     ids = table(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("tid")).distinct()
-    samples = sampling.draw_then_build(mixed_lines(spark, sf_dir), "l_orderkey", "item", ids, plan)
-    return shown_votes(vote.estimate(vote.vote(miners.mine_samples(samples, plan, 0.095), plan), plan))
+    samples = sampling.draw_then_build(mixed_lines(spark, sf_dir), "l_orderkey", "item", ids, _MIXED, mode="hashed")
+    return shown_votes(vote.estimate(vote.vote(miners.mine_samples(samples, _MIXED, 0.12 - 0.025), _MIXED), _MIXED))
 
 
-@query("vote_partitioned")
-def vote_partitioned(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shown_votes(types_mined(spark, sf_dir, mode="partitioned").result)
+@query("recount_mixed", oracle.wide_recount("order_mixed", _MIXED, 0.12))
+def recount_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_votes(api.mine_itemsets(basket(spark, sf_dir, "order_mixed"), 0.12, d_upper=22, mode="hashed", recount=True).result)
 
 
-@query("vote_poisson")
-def vote_poisson(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shown_votes(types_mined(spark, sf_dir, mode="poisson").result)
+@query("vote_topk_mixed", oracle.wide_topk("order_mixed", _MIXED_TOP, 25, 0.2))
+def vote_topk_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_votes(api.mine_topk(basket(spark, sf_dir, "order_mixed"), 25, 0.1, 0.1, d_upper=22, mode="hashed").result)
 
 
-@query("vote_codes_brands")
+@query("vote_rules_mixed", oracle.wide_rules("order_mixed", _MIXED_RULE))
+def vote_rules_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_rules(api.mine_rules(basket(spark, sf_dir, "order_mixed"), 0.3, 0.5, 0.1, 0.1, d_upper=22, mode="hashed").result)
+
+
+@query("vote_itemsets_brands", oracle.wide_voted("order_brands", params.plan_min_transfer(0.05, 0.01, 12), 0.09))
+def vote_itemsets_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shown_votes(api.mine_itemsets(basket(spark, sf_dir, "order_brands"), 0.09, d_upper=12, mode="hashed").result)
+
+
+_CODES = params.plan_min_transfer(0.1, 0.1, 12, theta=0.12)
+
+
+@query("vote_codes_brands", oracle.wide_voted("order_brands", _CODES, 0.12))
 def vote_codes_brands(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Mining over dictionary codes, decoded at the end."""
+    """Mining over dictionary codes, decoded at the end; rows are numbered by tid, whatever their codes."""
     coded, words = transactions.encode(basket(spark, sf_dir, "order_brands"))
-    return shown_votes(transactions.decode(api.mine_itemsets(coded, 0.12, 0.1, 0.1, d_upper=12).result, words))
+    return shown_votes(transactions.decode(api.mine_itemsets(coded, 0.12, 0.1, 0.1, d_upper=12, mode="hashed").result, words))
+
+
+def _sizes(mode: str) -> None:
+    """What SQL knows of draws it cannot repeat: how many samples, that each holds exactly w rows, and none that the table lacks."""
+
+    @query(f"sample_sizes_{mode}", f"SELECT s::INT AS sample_id, {_TYPES.sample_rows}::BIGINT AS sample_rows, 0::BIGINT AS strangers FROM range({_TYPES.n_samples}) t(s)")
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        tx = basket(spark, sf_dir, "order_types")
+        drawn = sampling.draw_samples(tx, _TYPES, 1, mode)
+        known = tx.select("tid", F.col("items").alias("own"))
+        return drawn.join(known, "tid", "left").groupBy("sample_id").agg(F.sum("mult").cast("long").alias("sample_rows"), F.count_if(~F.col("items").eqNullSafe(F.col("own"))).alias("strangers"))
+
+
+_NO_VIOLATIONS = "SELECT unnest(['1_missed', '2_forbidden', '3a_error', '3b_outside', '3c_width']) AS property, 0::BIGINT AS violations"
+
+
+def _kept_promise(mode: str) -> None:
+    """The guarantee is the twin: no violation, by whichever way samples are drawn."""
+
+    @query(f"vote_{mode}_check", _NO_VIOLATIONS)
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return quality.check_itemsets(types_mined(spark, sf_dir, mode=mode).result, _truth(spark, sf_dir, 0.07), 0.12, 0.05)
+
+
+for _mode in ("onepass", "partitioned"):
+    _sizes(_mode)
+for _mode in ("onepass", "partitioned", "poisson"):
+    _kept_promise(_mode)
 
 
 # ---------------------------------------------------------------- accuracy
@@ -529,14 +572,33 @@ def confidence_error_types(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _rounded(quality.confidence_error(found, exact.exact_rules(_truth(spark, sf_dir, 0.05), 0.01)))
 
 
-@query("guarantee_runs_types")
-def guarantee_runs_types(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.guarantee_runs(spark, sf_dir, "order_types", 0.12, 0.1, 0.1, range(1, 4))
+_ACCURACY_TAIL = f"""SELECT {{theta}}::DOUBLE AS theta, count(*) AS itemsets, {_six_sql('abs(freq_est - cnt / n)', 'err')}, {_six_sql('(hi - lo)', 'width')}, count(*) FILTER (hi - lo > 0.1::DOUBLE + 1e-9) AS too_wide FROM {{source}} WHERE freq_est IS NOT NULL AND cnt IS NOT NULL"""
+
 
+def _wide_afp_tail(theta: float) -> str:
+    hit, band = oracle.wide_least(theta), oracle.wide_least(theta - 0.05)
+    return f"""SELECT {theta}::DOUBLE AS theta, count(*) FILTER (cnt >= {hit}) AS real_fi, count(*) FILTER (cnt >= {hit} AND freq_est IS NULL) AS missed,
+  count(*) FILTER (freq_est IS NOT NULL AND cnt >= {band} AND cnt < {hit}) AS afp, count(*) FILTER (cnt >= {band} AND cnt < {hit}) AS max_afp,
+  count(*) FILTER (freq_est IS NOT NULL AND coalesce(cnt, 0) < {band}) AS forbidden,
+  round(count(*) FILTER (freq_est IS NOT NULL AND cnt >= {band} AND cnt < {hit}) / nullif(count(*) FILTER (cnt >= {band} AND cnt < {hit}), 0), 6) AS afp_share FROM {{source}}"""
 
-@query("accuracy_vs_theta_mixed")
+
+@query("afp_table_mixed", oracle.wide_accuracy("order_mixed", _MIXED, workloads.THETAS, _wide_afp_tail))
+def afp_table_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The published table of allowed false positives, at its four thresholds."""
+    return workloads.false_positive_table(spark, sf_dir, "order_mixed", d_upper=22, mode="hashed").withColumn("afp_share", r6("afp_share"))
+
+
+@query("accuracy_vs_theta_mixed", oracle.wide_accuracy("order_mixed", _MIXED, workloads.THETAS, lambda theta: _ACCURACY_TAIL.replace("{theta}", str(theta))))
 def accuracy_vs_theta_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.accuracy_vs_theta(spark, sf_dir, "order_mixed", (0.12, 0.15))
+    """Errors and interval widths at the four thresholds, for every itemset of the answer."""
+    return _rounded(workloads.accuracy_vs_theta(spark, sf_dir, "order_mixed", d_upper=22, mode="hashed"))
+
+
+@query("guarantee_runs_types", "SELECT s::INT AS seed, 0::BIGINT AS violations FROM range(1, 21) t(s)")
+def guarantee_runs_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Twenty runs, none with a violation (delta allows one in ten)."""
+    return workloads.guarantee_runs(spark, sf_dir, "order_types", 0.12, 0.1, 0.1, range(1, 21)).select("seed", "violations")
 
 
 # ---------------------------------------------------------------- operators around the methods

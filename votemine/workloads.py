@@ -9,9 +9,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from votemine import api
-from votemine.operators import costs, exact, quality
+from votemine.operators import costs, exact, miners, quality, sampling, vote
 from votemine.operators.transactions import profile
 from votemine.plans import params
+from votemine.session import cut
 from votemine.sources.baskets import basket
 from votemine.sources.synth import LONG, SHORT, synth_baskets
 
@@ -29,10 +30,8 @@ def repeated(tx: DataFrame, times: int) -> DataFrame:
 
 def runtime_vs_size(spark: SparkSession, sf_dir: str, view: str = "order_mixed", theta: float = 0.1, sizes: tuple[int, ...] = (1, 5, 10)) -> DataFrame:
     """method, seconds for growing data."""
-    tx = basket(spark, sf_dir, view).cache()
-    out = union(costs.compare_runtimes(spark, repeated(tx, s), theta).withColumn("times", F.lit(s)) for s in sizes)
-    tx.unpersist()
-    return out
+    tx = cut(basket(spark, sf_dir, view))
+    return union(costs.compare_runtimes(spark, repeated(tx, s), theta).withColumn("times", F.lit(s)) for s in sizes)
 
 
 def segments_vs_size(spark: SparkSession, sf_dir: str, view: str = "order_mixed", theta: float = 0.1, sizes: tuple[int, ...] = (1, 5)) -> DataFrame:
@@ -42,46 +41,71 @@ def segments_vs_size(spark: SparkSession, sf_dir: str, view: str = "order_mixed"
 
 
 def segments_vs_theta(spark: SparkSession, sf_dir: str, view: str = "order_mixed", thetas: tuple[float, ...] = THETAS) -> DataFrame:
-    tx = basket(spark, sf_dir, view).cache()
+    tx = cut(basket(spark, sf_dir, view))
     rows = [(t, r["segment"], r["seconds"]) for t in thetas for r in costs.segments(tx, t)]
-    tx.unpersist()
     return spark.createDataFrame(rows, "theta double, segment string, seconds double")
 
 
+def answers(tx: DataFrame, thetas: Iterable[float], eps: float, delta: float, d: int, rows: int, seed: int = 1, mode: str = "onepass") -> list[tuple[float, DataFrame]]:
+    """The answer at every threshold, from one set of samples mined once at the least of them."""
+    low = min(thetas)
+    plan = params.plan_min_transfer(eps, delta, d, theta=low)
+    local = cut(miners.mine_samples(sampling.draw_samples(tx, plan, seed, mode, rows), plan, low - eps / 2))
+    kept = lambda theta: local.where(F.col("cnt") >= params.at_least(theta - eps / 2, plan.sample_rows))
+    return [(theta, vote.estimate(vote.vote(kept(theta), plan), plan)) for theta in thetas]
+
+
+def _truth(tx: DataFrame, theta: float, rows: int) -> DataFrame:
+    """All itemsets from `theta` on, counted once; below one transaction's share there is nothing more to count."""
+    return cut(exact.growth_library(tx, max(theta, 1 / rows)))
+
+
 def false_positive_table(spark: SparkSession, sf_dir: str, view: str, thetas: tuple[float, ...] = THETAS, eps: float = 0.05, delta: float = 0.01, seed: int = 1, d_upper: int | None = None, mode: str = "onepass") -> DataFrame:
-    """Real itemsets, allowed false positives in the answer and at most, for each theta."""
-    tx = basket(spark, sf_dir, view).cache()
+    """Real itemsets, allowed false positives in the answer and at most, and their share, for each theta."""
+    tx = cut(basket(spark, sf_dir, view))
     seen = profile(tx)
-    d = d_upper or seen.d
-    out = []
-    for theta in thetas:
-        mined = api.mine_itemsets(tx, theta, eps, delta, seed=seed, d_upper=d, universe=seen.rows, mode=mode).result
-        truth = exact.growth_library(tx, theta - eps)
-        out.append(quality.false_positives(mined, truth, theta, eps, seen.rows))
-    return union(out)
+    truth = _truth(tx, min(thetas) - eps, seen.rows)
+    return union(quality.false_positives(found, truth, theta, eps, seen.rows) for theta, found in answers(tx, thetas, eps, delta, d_upper or seen.d, seen.rows, seed, mode))
 
 
-def accuracy_vs_theta(spark: SparkSession, sf_dir: str, view: str, thetas: tuple[float, ...] = THETAS, eps: float = 0.05, delta: float = 0.01, seed: int = 1) -> DataFrame:
+def accuracy_vs_theta(spark: SparkSession, sf_dir: str, view: str, thetas: tuple[float, ...] = THETAS, eps: float = 0.05, delta: float = 0.01, seed: int = 1, d_upper: int | None = None, mode: str = "onepass") -> DataFrame:
     """Error and width summaries for each theta."""
-    tx = basket(spark, sf_dir, view).cache()
-    seen, out = profile(tx), []
-    for theta in thetas:
-        mined = api.mine_itemsets(tx, theta, eps, delta, seed=seed, d_upper=seen.d, universe=seen.rows).result
-        truth = exact.growth_library(tx, theta - eps)
-        both = quality.frequency_error(mined, truth).crossJoin(quality.interval_width(mined, eps).drop("itemsets"))  # one row each
+    tx = cut(basket(spark, sf_dir, view))
+    seen = profile(tx)
+    truth, out = _truth(tx, min(thetas) - eps, seen.rows), []
+    for theta, found in answers(tx, thetas, eps, delta, d_upper or seen.d, seen.rows, seed, mode):
+        both = quality.frequency_error(found, truth).crossJoin(quality.interval_width(found, eps).drop("itemsets"))  # one row each
         out.append(both.withColumn("theta", F.lit(theta)))
     return union(out)
 
 
-def guarantee_runs(spark: SparkSession, sf_dir: str, view: str, theta: float, eps: float, delta: float, seeds: Iterable[int]) -> DataFrame:
-    """seed, violations: the share of runs with any violation must stay under delta."""
-    tx = basket(spark, sf_dir, view).cache()
+def guarantee_runs(spark: SparkSession, sf_dir: str, view: str, theta: float, eps: float, delta: float, seeds: Iterable[int], d_upper: int | None = None, mode: str = "onepass") -> DataFrame:
+    """seed, violations of one cell of the grid."""
+    tx = cut(basket(spark, sf_dir, view))
     seen = profile(tx)
-    truth = exact.growth_library(tx, max(theta - eps, 1 / seen.rows)).cache()
-    runs = [quality.check_itemsets(api.mine_itemsets(tx, theta, eps, delta, seed=s, d_upper=seen.d, universe=seen.rows).result, truth, theta, eps).agg(F.sum("violations").alias("violations")).withColumn("seed", F.lit(s)) for s in seeds]
+    truth = _truth(tx, theta - eps, seen.rows)
+    runs = [quality.check_itemsets(answers(tx, [theta], eps, delta, d_upper or seen.d, seen.rows, s, mode)[0][1], truth, theta, eps).agg(F.sum("violations").alias("violations")).withColumn("seed", F.lit(s)) for s in seeds]
     return union(runs)
 
 
+def guarantee_grid(spark: SparkSession, sf_dir: str, views: Iterable[str], thetas: tuple[float, ...], eps: Iterable[float], delta: Iterable[float], seeds: Iterable[int], mode: str = "onepass") -> DataFrame:
+    """view, theta, eps, delta, runs, failed_runs, failure_rate: every run is held against all five properties; the rate must stay under delta."""
+    out = []
+    for view in views:
+        tx = cut(basket(spark, sf_dir, view))
+        seen = profile(tx)
+        for e in eps:
+            truth = _truth(tx, min(thetas) - e, seen.rows)
+            for dl in delta:
+                runs = []
+                for seed in seeds:
+                    for theta, found in answers(tx, thetas, e, dl, seen.d, seen.rows, seed, mode):
+                        one = quality.check_itemsets(found, truth, theta, e).agg(F.sum("violations").alias("violations"))
+                        runs.append(one.withColumns({"view": F.lit(view), "theta": F.lit(theta), "eps": F.lit(e), "delta": F.lit(dl)}))
+                out.append(cut(union(runs)))
+    return union(out).groupBy("view", "theta", "eps", "delta").agg(F.count("*").alias("runs"), F.count_if(F.col("violations") > 0).alias("failed_runs")).withColumn("failure_rate", F.col("failed_runs") / F.col("runs"))
+
+
 def speedup(seconds_by_cores: dict[int, float]) -> dict[int, float]:
     """Times faster than on the smallest number of cores measured."""
     base = seconds_by_cores[min(seconds_by_cores)]
