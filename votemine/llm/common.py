@@ -20,11 +20,23 @@ def text_batches(spark: SparkSession) -> None:
     Spark's defaults (10000 rows an Arrow batch, 4096 rows a Parquet batch) would hold hundreds of MB of long texts
     a task. Both are run-time settings; a session that has its own values keeps them.
     """
-    for name, default, ours in (("spark.sql.execution.arrow.maxRecordsPerBatch", "10000", "1000"), ("spark.sql.parquet.columnarReaderBatchSize", "4096", "512")):
+    for name, default, ours in (("spark.sql.execution.arrow.maxRecordsPerBatch", "10000", "500"), ("spark.sql.parquet.columnarReaderBatchSize", "4096", "256")):
         if spark.conf.get(name) == default:
             spark.conf.set(name, ours)
 
 
+def give_back() -> None:
+    """Return freed memory to the system: Python workers live on between tasks, and what they once held would count with them."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def ascii_lower(col: Column) -> Column:
     """Lower-case A-Z alone; every other code point stays."""
     return F.translate(col, UPPER, LOWER)

@@ -24,7 +24,7 @@ from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from votemine.llm.common import Rolling, mix64, text_batches
+from votemine.llm.common import Rolling, give_back, mix64, text_batches
 
 #: Units of measure that follow numbers.
 UNITS = frozenset(
@@ -267,6 +267,7 @@ def leaks(text: Column, book: Broadcast, share: float = 0.6, batch_chars: int =
                     done += judge(held, own, roll, share)
                     held, size = [], 0
             yield pa.array(done + (judge(held, own, roll, share) if held else []), _LEAK)
+        give_back()
 
     return run(text)
 

@@ -17,10 +17,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from votemine.llm.common import text_batches
+from votemine.llm.common import give_back, text_batches
 
 SIZES = (1, 2, 3)
-BINS = 1 << 16
+BINS = 1 << 15
 #: Odd multipliers, one for each place in an n-gram.
 _PLACES = np.array([0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D, 0x27D4EB2F, 0x165667B1], dtype=np.uint32)
 
@@ -79,6 +79,9 @@ class Model:
     def __getstate__(self):
         return self.__dict__ | {"_bits": None}
 
+    def forget(self) -> None:
+        self._bits = None
+
     def scores(self, present: np.ndarray) -> np.ndarray:
         """Softmax of the regressions' values for a batch of presence rows."""
         if self._bits is None:
@@ -171,6 +174,9 @@ def predict(text: Column, model: Model | None, batch: int = 64) -> Column:
                 names += [model.languages[b] if ok else "und" for b, ok in zip(best.tolist(), spoken.tolist(), strict=True)]
                 values += [float(score[i, b]) if ok else 0.0 for i, (b, ok) in enumerate(zip(best.tolist(), spoken.tolist(), strict=True))]
             yield pa.StructArray.from_arrays([pa.array(names, pa.string()), pa.array(values, pa.float64())], names=["lang", "score"])
+        if model is not None:
+            model.forget()
+        give_back()
 
     return run(text)
 

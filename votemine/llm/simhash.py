@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from votemine.llm.common import LOWER, UPPER, Rolling, cut, mix64, text_batches, word_hashes
+from votemine.llm.common import LOWER, UPPER, Rolling, cut, give_back, mix64, text_batches, word_hashes
 from votemine.llm.components import components
 
 _FOLD = str.maketrans(UPPER, LOWER)
@@ -345,6 +345,7 @@ def shingle_sets(pairs: DataFrame, docs: DataFrame, first: DataFrame, width: int
         for column in batches:
             texts = (column[i].as_py() for i in range(len(column)))
             yield pa.array([h.astype("<u8").tobytes() for h in in_batches(texts, width, roll)], pa.binary())
+        give_back()
 
     asked = cut(first.select("id", "text_hash").join(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "id", "left_semi"), compact=True)
     texts = docs.select(F.xxhash64("text").alias("text_hash"), "text").join(F.broadcast(asked) if asked.count() <= BROADCAST_IDS else asked, "text_hash")
@@ -358,6 +359,7 @@ def verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
         for batch in batches:
             keep = [jaccard(np.frombuffer(x.as_py(), dtype="<u8"), np.frombuffer(y.as_py(), dtype="<u8")) >= similarity - 1e-12 for x, y in zip(batch.column(2), batch.column(3), strict=True)]
             yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
+        give_back()
 
     both = pairs.join(sets.select(F.col("id").alias("a"), F.col("set").alias("x")), "a").join(sets.select(F.col("id").alias("b"), F.col("set").alias("y")), "b")
     return cut(both.select("a", "b", "x", "y").mapInArrow(check, "a long, b long"), compact=True)
@@ -430,6 +432,7 @@ def similar_rows(docs: DataFrame, width: int = 5, similarity: float = 0.8, words
                 pa.array([wide_print(h, words64).astype("<u8").tobytes() for h in sets], pa.binary()), pa.array([band_keys(h) for h in sets], pa.list_(pa.int64())),
             ]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *columns], names=["doc_id", "text_hash", "id", "n", "print", "bands"])
+        give_back()
 
     prints = cut(docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"), "text").mapInArrow(made, "doc_id long, text_hash long, id long, n int, print binary, bands array<long>"))
     first = cut(prints.groupBy("id").agg(F.min("doc_id").alias("first"), *[F.first(c).alias(c) for c in ("text_hash", "n", "print", "bands")]))

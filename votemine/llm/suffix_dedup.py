@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from votemine.llm.common import Rolling, cut, mix64, text_batches, word_hashes
+from votemine.llm.common import Rolling, cut, give_back, mix64, text_batches, word_hashes
 
 #: Words by which a gram is shorter than a passage.
 SLACK = 16
@@ -67,6 +67,7 @@ def sparse_suffixes(docs: DataFrame, length: int, then: Callable[[Iterator[pa.Re
                     if len(of):
                         yield pa.RecordBatch.from_arrays([*map(pa.array, columns[:-1]), pa.array(np.array(ids, dtype=np.int64)[of]), pa.array(columns[-1])], names=_SUFFIX)
                     held, ids, size = [], [], 0
+        give_back()
 
     text_batches(docs.sparkSession)
     usable = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
@@ -198,6 +199,7 @@ def compare_sorted(suffixes: DataFrame, length: int) -> DataFrame:
                 held = {k: v[max(lo, hi):] for k, v in held.items()}
         if held is not None and len(held["key"]):
             yield from compared(held, border=True)
+        give_back()
 
     return suffixes.mapInArrow(run, _FOUND)
 
