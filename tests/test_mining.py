@@ -347,7 +347,7 @@ def test_exact_queries_return_itemsets_of_any_size(spark, tmp_path):
     for order, part, flag, status in lines:
         tx.setdefault(order, set()).update({f"b:{parts[part][1]}", f"t:{parts[part][2]}", f"r:{flag}", f"s:{status}"})
     count = Counter(c for items in tx.values() for n in range(1, len(items) + 1) for c in combinations(sorted(items), n))
-    for name, theta, keep in (("exact_mixed_len3", 0.09, None), ("growth_library_mixed_len3", 0.12, None), ("growth_sharded_mixed_len3", 0.12, None), ("exact_brands_len2", 0.02, "b:")):
+    for name, theta, keep in (("exact_mixed", 0.09, None), ("growth_library_mixed", 0.12, None), ("growth_sharded_mixed", 0.12, None), ("exact_brands", 0.02, "b:")):
         if keep:
             brands = [sorted(x[2:] for x in items if x.startswith(keep)) for items in tx.values()]
             count = Counter(c for items in brands for n in range(1, len(items) + 1) for c in combinations(items, n))

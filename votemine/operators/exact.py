@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import heapq
 from collections import defaultdict
 from itertools import combinations
 
@@ -10,9 +11,10 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from votemine.functions.itemsets import subsets
-from votemine.operators.miners import MINERS, _item_type
+from votemine.operators.miners import MINERS, _item_type, intersect, item_columns
+from votemine.operators.transactions import containing
 from votemine.plans.params import at_least
-from votemine.session import cut
+from votemine.session import cut, stored
 
 
 class BlowUp(RuntimeError):
@@ -53,12 +55,22 @@ def growth_library(tx: DataFrame, theta: float) -> DataFrame:
 
 
 def item_groups(tx: DataFrame, theta: float, groups: int) -> tuple[DataFrame, int, int]:
-    """item, rank (frequent first) and group of the frequent items; rows and least count."""
+    """item, rank (frequent first) and group of the frequent items; rows and least count.
+
+    Items go to the group with the least load so far, heaviest first; an item's load is its rows times the items before it.
+    """
     rows = tx.count()
     least = at_least(theta, rows)
     counts = tx.select(F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("cnt")).where(F.col("cnt") >= least)
-    ranked = counts.select("item", (F.row_number().over(Window.orderBy(F.desc("cnt"), "item")) - 1).alias("rank"))
-    return ranked.withColumn("grp", F.col("rank") % F.lit(groups)), rows, least
+    found = sorted(((-r["cnt"], r["item"]) for r in counts.collect()))  # frequent items: at most longest transaction / theta
+    load, dealt = [(0, g) for g in range(groups)], {}
+    for weight, rank in sorted(((-c * (i + 1), i) for i, (c, _) in enumerate(found)), reverse=True):
+        total, g = heapq.heappop(load)
+        dealt[rank] = g
+        heapq.heappush(load, (total + weight, g))
+    kind = tx.schema["items"].dataType.elementType.simpleString()
+    ranked = tx.sparkSession.createDataFrame([(item, i, dealt[i]) for i, (_, item) in enumerate(found)], f"item {kind}, rank int, grp int")
+    return ranked, rows, least
 
 
 def group_transactions(tx: DataFrame, ranked: DataFrame) -> DataFrame:
@@ -70,19 +82,43 @@ def group_transactions(tx: DataFrame, ranked: DataFrame) -> DataFrame:
     return out.select("tid", F.col("to.grp").alias("grp"), F.transform(F.filter("path", lambda x: x["rank"] <= F.col("to.last")), lambda x: x["item"]).alias("items"))
 
 
-def growth_sharded(tx: DataFrame, theta: float, groups: int = 8, miner: str = "growth") -> DataFrame:
-    """Parallel pattern growth by item groups, written out: replication is visible in group_transactions."""
+def owned_itemsets(table: pa.Table, rank: dict, grp: int, least: int, most: int) -> dict[tuple, int]:
+    """Itemsets whose last item by rank belongs to the group: each such item is mined with the items before it, among the rows that hold it."""
+    columns = item_columns(table)
+    names = sorted((x for x in columns if x in rank), key=lambda x: rank[x][0])
+    found: dict[tuple, int] = {}
+    for i, x in enumerate(names):
+        if rank[x][1] != grp:
+            continue
+        with_x = columns[x]
+        before = [(y, with_x & columns[y]) for y in names[:i]]
+        before = [(y, bits) for y, bits in before if bits.bit_count() >= least]
+        found[(x,)] = with_x.bit_count()
+        found |= {(*items, x): c for items, c in intersect([y for y, _ in before], [bits for _, bits in before], least, most).items()}
+    return {k: c for k, c in found.items() if c >= least}
+
+
+def growth_sharded(tx: DataFrame, theta: float, groups: int | None = None, miner: str = "vertical", most: int = 5_000_000) -> DataFrame:
+    """Parallel pattern growth by item groups, written out: replication is visible in group_transactions.
+
+    There are twice as many groups as cores unless told, balanced by load. `vertical` mines from Arrow tables as the vote miner
+    does, the other miners from prefix trees or levels of Python rows.
+    """
+    groups = groups or 2 * tx.sparkSession.sparkContext.defaultParallelism
     ranked, rows, least = item_groups(tx, theta, groups)
     kind, arrow = _item_type(tx)
-    owner = tx.sparkSession.sparkContext.broadcast({r["item"]: (r["rank"], r["grp"]) for r in ranked.collect()})  # frequent items: at most 1/theta x longest transaction
+    owner = tx.sparkSession.sparkContext.broadcast({r["item"]: (r["rank"], r["grp"]) for r in ranked.collect()})
     schema = pa.schema([("items", pa.list_(arrow)), ("cnt", pa.int64())])
 
     def run(table: pa.Table) -> pa.Table:
-        held: dict = defaultdict(int)
-        for items, m in zip(table.column("items").to_pylist(), table.column("mult").to_pylist(), strict=True):
-            held[tuple(items)] += m
         grp, own = table.column("grp")[0].as_py(), owner.value
-        found = {k: c for k, c in MINERS[miner](held, least).items() if max(own[x] for x in k)[1] == grp}
+        if miner == "vertical":
+            found = owned_itemsets(table, own, grp, least, most)
+        else:
+            held: dict = defaultdict(int)
+            for items, m in zip(table.column("items").to_pylist(), table.column("mult").to_pylist(), strict=True):
+                held[tuple(items)] += m
+            found = {k: c for k, c in MINERS[miner](held, least).items() if max(own[x] for x in k)[1] == grp}
         return pa.table([[sorted(k) for k in found], list(found.values())], schema=schema)
 
     dealt = group_transactions(tx, ranked).groupBy("grp", "items").agg(F.count("*").alias("mult"))
@@ -95,21 +131,30 @@ def replication(tx: DataFrame, theta: float, groups: int) -> DataFrame:
     return group_transactions(tx, ranked).agg(F.lit(groups).alias("groups"), F.lit(rows).cast("long").alias("n"), F.count("*").alias("sent"))
 
 
+def next_candidates(level: DataFrame, size: int) -> DataFrame:
+    """items of `size` that two itemsets of `level` (size - 1 items in order) make which differ in the last item alone, and all of whose parts are in `level`."""
+    ends = level.select(F.slice("items", 1, size - 2).alias("prefix"), F.element_at("items", -1).alias("last"), "items")
+    joined = ends.select("prefix", "last", "items").join(ends.select("prefix", F.col("last").alias("more")), "prefix").where(F.col("more") > F.col("last"))
+    made = joined.select(F.array_append("items", F.col("more")).alias("made"))
+    if size == 2:
+        return made.select(F.col("made").alias("items"))
+    parts = made.select("made", F.explode(F.transform("made", lambda x: F.array_remove("made", x))).alias("items"))
+    lacking = parts.join(level.select("items"), "items", "left_anti").select("made").distinct()
+    return made.join(lacking, "made", "left_anti").select(F.col("made").alias("items"))
+
+
 def levelwise_exact(tx: DataFrame, theta: float, max_len: int = 64, rows: int | None = None) -> DataFrame:
-    """A scan of occurrences for each size; candidates grow by one item and need frequent parts."""
+    """A scan for each size: candidates are joined by prefix, lose those with an infrequent part, and are counted in the scan."""
     n = rows if rows is not None else tx.count()
     least = at_least(theta, n)
-    one = tx.select("tid", F.explode("items").alias("item"))
-    level = one.groupBy("item").agg(F.count("*").alias("cnt")).where(F.col("cnt") >= least)
-    one = cut(one.join(level.select("item"), "item", "left_semi"))
-    held, out = one.select("tid", F.array("item").alias("items")), level.select(F.array("item").alias("items"), "cnt")
-    for _ in range(2, max_len + 1):
-        wider = held.join(one, "tid").where(F.col("item") > F.element_at("items", -1)).select("tid", F.array_append("items", F.col("item")).alias("items"))
-        level = cut(wider.groupBy("items").agg(F.count("*").alias("cnt")).where(F.col("cnt") >= least))
+    one = tx.select(F.explode(F.array_distinct("items")).alias("item")).groupBy("item").agg(F.count("*").alias("cnt")).where(F.col("cnt") >= least)
+    level = stored(one.select(F.array("item").alias("items"), "cnt"))
+    out, marked = level, tx.select(F.lit(0).alias("grp"), "items", F.lit(1).alias("mult"))
+    for size in range(2, max_len + 1):
+        level = stored(containing(marked, next_candidates(level, size)).where(F.col("cnt") >= least).select("items", "cnt"))
         if level.isEmpty():
             break
         out = out.unionByName(level)
-        held = cut(wider.join(level.select("items"), "items", "left_semi"))
     return _counted(out, n, least)
 
 
@@ -144,11 +189,11 @@ def exact_itemsets(tx: DataFrame, theta: float, algo: str = "library", **options
 
 def exact_topk(tx: DataFrame, k: int, algo: str = "library", start: float = 0.5) -> DataFrame:
     """All itemsets at the k-th best frequency or above (ties make more than k)."""
-    theta = start
+    theta, rows = start, tx.count()
     while True:
         found = cut(exact_itemsets(tx, theta, algo))
         best = found.orderBy(F.desc("cnt")).limit(k).agg(F.count("*").alias("n"), F.min("cnt").alias("kth")).first()
-        if best["n"] >= k or theta * tx.count() <= 1:
+        if best["n"] >= k or theta * rows <= 1:
             return found.where(F.col("cnt") >= (best["kth"] or 0))
         theta /= 2
 

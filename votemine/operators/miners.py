@@ -51,7 +51,7 @@ def _matrix(rows: Weighted, least: int) -> tuple[list, np.ndarray, np.ndarray]:
     return names, bits, np.fromiter(merged.values(), dtype=float, count=len(merged))
 
 
-def _intersect(names: list, columns: list[int], least: int, most: int) -> Found:
+def intersect(names: list, columns: list[int], least: int, most: int) -> Found:
     """Itemsets of frequent items in order, from one long integer of transaction bits for each."""
     found: Found = {}
 
@@ -82,23 +82,32 @@ def _bits(rows: np.ndarray, repeat: np.ndarray) -> int:
 def vertical(rows: Weighted, least: int, most: int = 5_000_000) -> Found:
     names, bits, weights = _matrix(rows, least)
     repeat = weights.astype(np.int64)
-    return _intersect(names, [_bits(np.flatnonzero(bits[:, i]), repeat) for i in range(len(names))], least, most)
+    return intersect(names, [_bits(np.flatnonzero(bits[:, i]), repeat) for i in range(len(names))], least, most)
 
 
-def vertical_table(table: pa.Table, most: int = 5_000_000) -> Callable[[int], Found]:
-    """vertical for an Arrow table (items, mult), without a Python object for each item of each row."""
+def item_columns(table: pa.Table, least: int = 0) -> dict:
+    """item -> bits of the drawn transactions that hold it, for an Arrow table (items, mult), without a Python object for each item of each row."""
     items, repeat = table.column("items").combine_chunks(), table.column("mult").to_numpy().astype(np.int64)
     coded = items.flatten().dictionary_encode()
-    codes, words = coded.indices.to_numpy(), coded.dictionary.to_pylist()
+    codes, words = coded.indices.to_numpy(zero_copy_only=False), coded.dictionary.to_pylist()
     row = np.repeat(np.arange(len(items)), np.diff(items.offsets.to_numpy()))
     counts = np.bincount(codes, weights=repeat[row], minlength=len(words))
     order = np.argsort(codes, kind="stable")
     ends = np.cumsum(np.bincount(codes, minlength=len(words)))
+    return {words[i]: _bits(row[order[ends[i - 1] if i else 0 : ends[i]]], repeat) for i in range(len(words)) if counts[i] >= least}
+
+
+def vertical_table(table: pa.Table, most: int = 5_000_000) -> Callable[[int], Found]:
+    """vertical for an Arrow table (items, mult)."""
+    known: dict[int, dict] = {}
 
     def mine(least: int) -> Found:
-        good = sorted((i for i in range(len(words)) if counts[i] >= least), key=words.__getitem__)
-        columns = [_bits(row[order[ends[i - 1] if i else 0 : ends[i]]], repeat) for i in good]
-        return _intersect([words[i] for i in good], columns, least, most)
+        if not known or min(known) > least:  # columns of a lower count serve higher ones
+            known.clear()
+            known[least] = item_columns(table, least)
+        columns = next(iter(known.values()))
+        names = sorted(x for x, bits in columns.items() if bits.bit_count() >= least)
+        return intersect(names, [columns[x] for x in names], least, most)
 
     return mine
 

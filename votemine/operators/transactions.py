@@ -110,7 +110,7 @@ def _item_bits(items: pa.ListArray, times: np.ndarray) -> dict:
     return out
 
 
-def containing(rows: DataFrame, itemsets: DataFrame, most_broadcast: int = 100_000) -> DataFrame:
+def containing(rows: DataFrame, itemsets: DataFrame, most_broadcast: int = 500_000) -> DataFrame:
     """grp, items, cnt: the sum of `mult` over the rows of `rows(grp int, items, mult)` that hold each of `itemsets(items)`; none, no row.
 
     Up to `most_broadcast` itemsets are broadcast and counted in the scan, on bits of the rows of a batch; more are joined item by
@@ -148,7 +148,7 @@ def containing(rows: DataFrame, itemsets: DataFrame, most_broadcast: int = 100_0
     return made.groupBy("grp", "items").agg(F.sum("cnt").alias("cnt"))
 
 
-def support(tx: DataFrame, itemsets: DataFrame, rows: int | None = None, most_broadcast: int = 100_000) -> DataFrame:
+def support(tx: DataFrame, itemsets: DataFrame, rows: int | None = None, most_broadcast: int = 500_000) -> DataFrame:
     """items, cnt, freq of given itemsets (items in order). Every row is a transaction, whatever its tid."""
     n = rows if rows is not None else tx.count()
     found = containing(tx.select(F.lit(0).alias("grp"), "items", F.lit(1).alias("mult")), itemsets, most_broadcast).drop("grp")
