@@ -1,4 +1,5 @@
 import datetime as dt
+from collections import Counter
 
 import pytest
 from pyspark.sql import functions as F
@@ -46,9 +47,9 @@ def test_synthetic_baskets(spark):
 def test_costs(spark):
     tx = basket(spark, SF, "order_types").cache()
     rows = costs.segments(tx, 0.12)
-    assert [r["segment"] for r in rows] == ["scan", "stage1_map", "stage1_shuffle", "stage1_reduce", "stage2_shuffle", "stage2_reduce"]
+    assert [r["segment"] for r in rows] == costs.SEGMENTS
     assert 0 <= costs.scan_share(rows) <= 1 and costs.relative_gain(5.0, 10.0) == 0.5
-    assert {r["method"] for r in costs.compare_runtimes(spark, tx, 0.12).collect()} == {"vote_miner", "library_growth", "sharded_growth", "powerset_counter"}
+    assert [m for m, _ in costs.compare_runtimes(tx, 0.12)] == list(costs.METHODS)
     assert workloads.speedup({2: 10.0, 4: 5.0}) == {2: 1.0, 4: 2.0}
     assert exact.replication(tx, 0.1, 3).first()["sent"] <= 3 * tx.count()
 
@@ -62,8 +63,8 @@ def test_repeated_keeps_frequencies(spark):
 
 def test_table_functions(spark):
     fx.register(spark)
-    assert spark.sql("SELECT * FROM subsets_of(array('b', 'a'), 2)").count() == 3
-    assert spark.sql("SELECT * FROM rules_of(array('c', 'a', 'b'))").count() == 6
+    assert spark.sql("SELECT explode(x) FROM (SELECT subsets_of(array('b', 'a'), 2) AS x)").count() == 3 == fx.with_subsets(spark.sql("SELECT array('b', 'a') AS items"), 2).count()
+    assert spark.sql("SELECT explode(x) FROM (SELECT rules_of(array('c', 'a', 'b')) AS x)").count() == 6 == fx.with_rules(spark.sql("SELECT array('c', 'a', 'b') AS items")).count()
 
 
 def _events(spark, tmp_path, batches):
@@ -104,11 +105,33 @@ def test_stream_sessions_equal_the_batch(spark):
     assert len(want) > 0 and got == want
 
 
-def test_reservoirs_are_full_and_repeatable(spark, tmp_path):
-    stream = _events(spark, tmp_path, [[(i, i / 10, 1, "abcde"[i % 5]) for i in range(100)]])
-    rows = streams.run_available(streams.reservoirs(stream, 2, 20), "update").collect()
-    assert {r["sample_id"] for r in rows} == {0, 1} and all(len(r["slots"]) == 20 and "" not in r["slots"] for r in rows)
-    assert max(r["seen"] for r in rows) == 100
+def test_reservoirs_are_full_and_uniform(spark, tmp_path):
+    """Three batches of events, dealt over shards and merged: every event as likely as any other."""
+    stream = _events(spark, tmp_path, [[(100 * b + i, b * 24 + i / 10, 1, f"t{100 * b + i}") for i in range(100)] for b in range(3)])
+    shards = streams.run_available(streams.reservoirs(stream, 4, 1500, shards=5), "update")
+    rows = streams.merged_reservoirs(shards, 1500).collect()
+    assert {r["sample_id"] for r in rows} == {0, 1, 2, 3} and all(len(r["slots"]) == 1500 and "" not in r["slots"] and r["seen"] == 300 for r in rows)
+    count = Counter(x for r in rows for x in r["slots"])
+    assert len(count) == 300 and sum((c - 20) ** 2 / 20 for c in count.values()) < 400  # 299 degrees of freedom, 1 in 10000
+
+
+def test_balanced_groups_and_candidates(spark):
+    tx = spark.createDataFrame([(i, [f"x{j}" for j in range(6) if (i >> j) & 1 or j < 2]) for i in range(256)], "tid bigint, items array<string>")
+    ranked, rows, least = exact.item_groups(tx, 0.2, 3)
+    assert rows == 256 and {r["grp"] for r in ranked.collect()} == {0, 1, 2}
+    want = {tuple(r["items"]): r["cnt"] for r in exact.growth_library(tx, 0.2).collect()}
+    for groups in (1, 3, 50):
+        for miner in ("vertical", "growth"):
+            assert {tuple(r["items"]): r["cnt"] for r in exact.growth_sharded(tx, 0.2, groups, miner).collect()} == want
+    level = spark.createDataFrame([(["a", "b"],), (["a", "c"],), (["b", "c"],), (["a", "d"],)], "items array<string>")
+    assert [r["items"] for r in exact.next_candidates(level, 3).collect()] == [["a", "b", "c"]]
+
+
+def test_stage_metrics_are_those_of_the_run(spark):
+    log = costs.StageLog(spark)
+    spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count().collect()
+    stages = log.since()
+    assert len(stages) >= 2 and any(s["written_mb"] > 0 for s in stages) and any(s["read_mb"] > 0 for s in stages) and log.since() == []
 
 
 def test_entry_point():

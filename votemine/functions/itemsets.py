@@ -2,16 +2,11 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-_STRINGS = T.ArrayType(T.StringType())
-
-
 def canon(items: Column) -> Column:
     """Sorted, distinct, without nulls."""
     return F.array_sort(F.array_distinct(F.filter(items, lambda x: x.isNotNull())))
@@ -68,9 +63,9 @@ def subsets(items: Column, least: int = 1, most: int | None = None) -> Column:
     return F.filter(F.aggregate(items, start, grow), lambda s: F.size(s) >= least)
 
 
-def sample_size_expr(eps: float, d: Column, phi: Column) -> Column:
+def sample_size_expr(eps: Column, d: Column, phi: Column) -> Column:
     """The itemset sample size as a SQL expression."""
-    return F.ceil(F.lit(2 / eps**2) * (d + F.log(1 / phi)) - 1e-9)
+    return F.ceil(2 / (eps * eps) * (d + F.log(1 / phi)) - 1e-9)
 
 
 def vote_threshold_expr(n: Column, phi: Column, delta: Column) -> Column:
@@ -95,35 +90,30 @@ def shortest_vote_interval(values: pd.Series, window: pd.Series) -> list:
     return [None, None] if best[1] is None else [best[1], best[1] + best[0]]
 
 
-@F.udtf(returnType=T.StructType([T.StructField("subset", _STRINGS)]))
-class SubsetsOf:
-    """Table function: the subsets of an array of items with at most `most` of them."""
+def with_subsets(df: DataFrame, most: int, column: str = "items") -> DataFrame:
+    """A row for each subset of 1 to `most` items, as column `subset`."""
+    return df.withColumn("subset", F.explode(subsets(F.array_sort(column), 1, most)))
 
-    def eval(self, items: list, most: int) -> Iterator[tuple]:
-        from itertools import combinations
 
-        for n in range(1, min(most, len(items)) + 1):
-            for s in combinations(sorted(items), n):
-                yield (list(s),)
+def with_rules(df: DataFrame, column: str = "items") -> DataFrame:
+    """A row for every way to cut an itemset into two parts, as columns `antecedent` and `consequent`."""
+    made = df.withColumn("antecedent", F.explode(subsets(F.array_sort(column), 1))).where(F.size("antecedent") < F.size(column))
+    return made.withColumn("consequent", F.array_except(F.array_sort(column), "antecedent"))
 
 
-@F.udtf(returnType=T.StructType([T.StructField("antecedent", _STRINGS), T.StructField("consequent", _STRINGS)]))
-class RulesOf:
-    """Table function: every way to cut an itemset into two parts."""
-
-    def eval(self, items: list) -> Iterator[tuple]:
-        from itertools import combinations
-
-        items = sorted(items)
-        for n in range(1, len(items)):
-            for s in combinations(items, n):
-                yield list(s), [x for x in items if x not in s]
+#: SQL functions over arrays: every subset of 1 to `most` items, and every cut of an itemset in two. Expressions, not Python.
+SQL_FUNCTIONS = """
+CREATE OR REPLACE TEMPORARY FUNCTION subsets_of(items ARRAY<STRING>, most INT) RETURNS ARRAY<ARRAY<STRING>>
+RETURN filter(aggregate(array_sort(items), array(cast(array() AS ARRAY<STRING>)), (acc, x) -> concat(acc, transform(filter(acc, s -> size(s) < most), s -> array_append(s, x)))), s -> size(s) > 0);
+CREATE OR REPLACE TEMPORARY FUNCTION rules_of(items ARRAY<STRING>) RETURNS ARRAY<STRUCT<antecedent: ARRAY<STRING>, consequent: ARRAY<STRING>>>
+RETURN transform(filter(aggregate(array_sort(items), array(cast(array() AS ARRAY<STRING>)), (acc, x) -> concat(acc, transform(acc, s -> array_append(s, x)))), s -> size(s) > 0 AND size(s) < size(items)), s -> named_struct('antecedent', s, 'consequent', array_except(array_sort(items), s)))
+"""
 
 
 def register(spark) -> None:
-    """Make the table and aggregate functions callable from SQL."""
-    spark.udtf.register("subsets_of", SubsetsOf)
-    spark.udtf.register("rules_of", RulesOf)
+    """Make the array and aggregate functions callable from SQL."""
+    for made in SQL_FUNCTIONS.split(";"):
+        spark.sql(made)
     spark.udf.register("shortest_vote_interval", shortest_vote_interval)
 
 

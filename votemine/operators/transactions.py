@@ -79,6 +79,36 @@ def decode(result: DataFrame, dictionary: DataFrame, most: int = 1_000_000) -> D
     return _replaced(result, dictionary, "code", "item", most)
 
 
+def decode_in_arrow(coded: DataFrame, dictionary: DataFrame, most: int = 1_000_000) -> DataFrame:
+    """As decode, with the dictionary as one array that an Arrow function takes from; dictionaries above `most` entries go by decode's join."""
+    if dictionary.limit(most + 1).count() > most:
+        return decode(coded, dictionary, most)
+    book = dictionary.select("code", "item").toArrow()  # at most `most` entries
+    words: list = [None] * (1 + max(book["code"].to_pylist(), default=-1))
+    for code, item in zip(book["code"].to_pylist(), book["item"].to_pylist(), strict=True):
+        words[code] = item
+    shared = coded.sparkSession.sparkContext.broadcast(pa.array(words, to_arrow_type(dictionary.schema["item"].dataType)))
+    at = coded.columns.index("items")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            codes = batch.column(at)
+            flat = shared.value.take(codes.flatten())
+            ends = np.r_[0, np.cumsum(codes.value_lengths().fill_null(0).to_numpy(zero_copy_only=False))].astype(np.int32)
+            items = pa.ListArray.from_arrays(pa.array(ends), flat, mask=codes.is_null() if codes.null_count else None)
+            yield pa.RecordBatch.from_arrays([items if i == at else c for i, c in enumerate(batch.columns)], names=batch.schema.names)
+
+    types = ", ".join(f"`{f.name}` {'array<' + dictionary.schema['item'].dataType.simpleString() + '>' if f.name == 'items' else f.dataType.simpleString()}" for f in coded.schema.fields)
+    return coded.mapInArrow(run, types).withColumn("items", F.array_sort("items"))
+
+
+def salted_join(big: DataFrame, small: DataFrame, key: str, parts: int = 8) -> DataFrame:
+    """Equi join whose hot keys are split: rows of `big` are dealt over `parts` salts, every row of `small` is there once for each."""
+    salted = big.withColumn("_salt", F.pmod(F.xxhash64(*big.columns), F.lit(parts)))
+    copies = small.withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(parts - 1).cast("long"))))
+    return salted.join(copies.hint("shuffle_hash"), [key, "_salt"]).drop("_salt")
+
+
 def _walk(itemsets: list[tuple], bits: dict, whole: int) -> Iterator[int]:
     """Row bits of every itemset, in order: each shares the intersections of the items it has in common with the one before."""
     path, held = [], [whole]

@@ -16,7 +16,7 @@ from votemine.functions import itemsets as fx
 from votemine.operators import costs, exact, miners, quality, sampling, transactions, vote
 from votemine.plans import params
 from votemine.schemas import EVENTS
-from votemine.session import table
+from votemine.session import stored, table
 from votemine.sources.baskets import basket, mixed_lines
 from votemine.streaming import baskets as streams
 
@@ -227,10 +227,15 @@ def _values(rows: list[tuple]) -> str:
     return ", ".join("(" + ", ".join(f"{x}::DOUBLE" if isinstance(x, float) else str(x) for x in r) + ")" for r in rows)
 
 
-_PLAN_SQL = f"""WITH grid(eps, delta, d) AS (VALUES {_values(_grid_rows('plan'))}),
-scan AS (SELECT *, 1 - power((sqrt(2 * ln(1 / delta)) + sqrt(2 * ln(1 / delta) + 4 * (n / 2.0::DOUBLE + 1))) / 2, 2) / n AS phi FROM grid, range(1, 65) t(n)),
-sized AS (SELECT *, ceil(2 / (eps * eps) * (d + ln(1 / phi)) - 1e-9)::BIGINT AS w FROM scan WHERE phi > 0),
-best AS (SELECT *, row_number() OVER (PARTITION BY eps, delta, d ORDER BY n * w, n) AS pick, n * (1 - phi) - sqrt(n * (1 - phi) * 2 * ln(1 / delta)) AS r FROM sized)
+#: For each N the largest phi that leaves N/2 + 1 sure votes, found by halving: the vote condition itself is tested, no formula for phi.
+_PLAN_SQL = f"""WITH RECURSIVE grid(eps, delta, d) AS (VALUES {_values(_grid_rows('plan'))}),
+start AS (SELECT *, 0::DOUBLE AS lo, 1::DOUBLE AS hi, 0 AS step FROM grid, range(1, 65) t(n)),
+halved AS (SELECT * FROM start UNION ALL SELECT eps, delta, d, n,
+  CASE WHEN n * (1 - (lo + hi) / 2) - sqrt(n * (1 - (lo + hi) / 2) * 2 * ln(1 / delta)) >= n / 2.0::DOUBLE + 1 THEN (lo + hi) / 2 ELSE lo END,
+  CASE WHEN n * (1 - (lo + hi) / 2) - sqrt(n * (1 - (lo + hi) / 2) * 2 * ln(1 / delta)) >= n / 2.0::DOUBLE + 1 THEN hi ELSE (lo + hi) / 2 END, step + 1 FROM halved WHERE step < 60),
+scan AS (SELECT eps, delta, d, n, lo AS phi FROM halved WHERE step = 60 AND lo > 1e-12),
+sized AS (SELECT *, ceil(2 / (eps * eps) * (d + ln(1 / phi)) - 1e-9)::BIGINT AS w, n * (1 - phi) - sqrt(n * (1 - phi) * 2 * ln(1 / delta)) AS r FROM scan),
+best AS (SELECT *, row_number() OVER (PARTITION BY eps, delta, d ORDER BY n * w, n) AS pick FROM sized)
 SELECT eps, delta, d::INT AS d, n::INT AS n_samples, w::INT AS sample_rows, (n * w)::BIGINT AS rows_shuffled, ceil(r - 1e-9)::INT AS min_votes, ceil(n - r + 1 - 1e-9)::INT AS window_votes, round(phi, 6) AS phi FROM best WHERE pick = 1"""
 
 
@@ -715,7 +720,7 @@ def label_items(spark: SparkSession, sf_dir: str) -> DataFrame:
 def subset_table_function(spark: SparkSession, sf_dir: str) -> DataFrame:
     fx.register(spark)
     basket(spark, sf_dir, "order_types").createOrReplaceTempView("type_baskets")
-    return spark.sql("SELECT array_join(subset, '|') AS itemset, count(*) AS cnt FROM type_baskets, LATERAL subsets_of(items, 2) GROUP BY 1")
+    return spark.sql("SELECT array_join(subset, '|') AS itemset, count(*) AS cnt FROM (SELECT subsets_of(items, 2) AS every FROM type_baskets) LATERAL VIEW explode(every) AS subset GROUP BY 1")
 
 
 # ---------------------------------------------------------------- streams
@@ -739,16 +744,25 @@ def stream_dedupe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return done.groupBy("event_type").agg(F.count("*").alias("events"))
 
 
-@query("stream_sessions")
+@query(
+    "stream_sessions",
+    """WITH g AS (SELECT *, CASE WHEN ts - lag(ts) OVER w <= INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
+s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM g)
+SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS stop, list_aggregate(list_sort(list(DISTINCT event_type)), 'string_agg', '|') AS itemset, count(*) AS events FROM s GROUP BY user_id, session""",
+)
 def stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All sessions, those still open when the input ends too."""
     done = streams.run_available(streams.session_baskets(_event_stream(spark, sf_dir)), "complete")
-    return done.select("user_id", "start", "stop", F.array_join("items", "|").alias("itemset"), "events")
+    return done.select("user_id", F.col("start").cast("timestamp_ntz").alias("start"), F.col("stop").cast("timestamp_ntz").alias("stop"), F.array_join("items", "|").alias("itemset"), "events")
 
 
-@query("stream_reservoirs")
+@query("stream_reservoirs", "SELECT s::INT AS sample_id, (SELECT count(*) FROM events) AS seen, 50 AS rows, 0::BIGINT AS strangers FROM range(3) t(s)")
 def stream_reservoirs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = streams.run_available(streams.reservoirs(_event_stream(spark, sf_dir), 3, 50), "update")
-    return done.select("sample_id", "seen", F.size("slots").alias("rows"))
+    """Three samples of fifty events each over the whole stream; SQL knows their sizes and that nothing else is in them."""
+    shards = streams.run_available(streams.reservoirs(_event_stream(spark, sf_dir), 3, 50), "update")
+    known = table(spark, sf_dir, "events").agg(F.collect_set("event_type").alias("known"))  # one row
+    merged = streams.merged_reservoirs(shards, 50).crossJoin(known)
+    return merged.select("sample_id", "seen", F.size("slots").alias("rows"), F.size(F.array_except("slots", "known")).cast("long").alias("strangers"))
 
 
 # ---------------------------------------------------------------- costs and synthetic data
@@ -766,24 +780,132 @@ def shuffle_cost_types(spark: SparkSession, sf_dir: str) -> DataFrame:
     return costs.shuffled(types_mined(spark, sf_dir))
 
 
-@query("keys_per_reducer_types")
+@query("keys_per_reducer_types", oracle.voted("order_types", _TYPES, 0.095, tail="SELECT count(DISTINCT w) AS keys, 1 AS every_key_once FROM local"))
 def keys_per_reducer_types(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return costs.keys_per_reducer(types_mined(spark, sf_dir).local, 8)
+    """The keys of stage 2, as its shuffle deals them over eight reducers."""
+    return costs.keys_per_reducer(types_mined(spark, sf_dir).local, 8).agg(F.sum("keys").alias("keys"), F.when(F.count_distinct("reducer") == F.count("*"), 1).otherwise(0).alias("every_key_once"))
 
 
-@query("synth_tab1")
-def synth_tab1(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shown_votes(api.mine_itemsets(workloads.synthetic(spark, 20_000), 0.1, 0.1, 0.1).result)
+@query("stage_costs", "SELECT unnest(['profile', 'stage1_map', 'stage1_shuffle', 'stage1_reduce', 'stage2_shuffle', 'stage2_reduce']) AS segment, true AS measured")
+def stage_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Segments of a run from Spark's own stage metrics; SQL knows their names."""
+    rows = costs.segments(basket(spark, sf_dir, "order_types"), 0.12)
+    return spark.createDataFrame([(r["segment"], r["seconds"] >= 0) for r in rows], "segment string, measured boolean")
 
 
-@query("synth_tab2")
-def synth_tab2(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shown_votes(api.mine_itemsets(workloads.synthetic(spark, 20_000, long=True), 0.1, 0.1, 0.1).result)
+def _synthetic(name: str, long: bool) -> None:
+    @query(name, _NO_VIOLATIONS)
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """The published generator settings at the published accuracy, held against exact growth: no violation."""
+        tx = stored(workloads.synthetic(spark, 50_000, long=long))
+        found = api.mine_itemsets(tx, 0.1, 0.05, 0.01).result
+        return quality.check_itemsets(found, exact.growth_sharded(tx, 0.05), 0.1, 0.05)
 
 
-@query("stage_costs")
-def stage_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.createDataFrame(costs.segments(basket(spark, sf_dir, "order_types"), 0.12), "segment string, seconds double, total double")
+_synthetic("synth_tab1", False)
+_synthetic("synth_tab2", True)
+
+
+@query(
+    "patterns_vs_size",
+    f"""{oracle.wide_masks('order_mixed')}, {oracle.level_counts('fi', oracle.WHOLE, oracle.wide_least(0.12))}, {oracle.wide_names('fi')}
+SELECT (n * times)::BIGINT AS n, (SELECT count(*) FROM fi) AS itemsets, (SELECT max(len) FROM name)::INT AS longest FROM (VALUES (1), (4)) t(times), size""",
+)
+def patterns_vs_size(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As many itemsets from four times the data: the time of mining follows the patterns, not n."""
+    tx = stored(basket(spark, sf_dir, "order_mixed"))
+    rows = tx.count()
+    return costs.patterns_by_size(spark, {rows * times: workloads.repeated(tx, times) for times in (1, 4)}, 0.12)
+
+
+# ---------------------------------------------------------------- relational operators on results
+
+
+@query("items_without_pairs", f"{oracle.masks('order_types')}, hit AS (SELECT w, cnt, len FROM fi JOIN name USING (w) WHERE cnt >= {oracle.least(0.3)}) SELECT itemset FROM hit JOIN name USING (w) WHERE hit.len = 1 AND NOT EXISTS (SELECT 1 FROM hit up WHERE up.len = 2 AND (up.w & hit.w) = hit.w)")
+def items_without_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Anti join: frequent items that are in no frequent pair."""
+    found = exact.growth_library(basket(spark, sf_dir, "order_types"), 0.3)
+    paired = found.where(F.size("items") == 2).select(F.explode("items").alias("item")).distinct()
+    return found.where(F.size("items") == 1).select(F.get("items", 0).alias("item")).join(paired, "item", "left_anti").select(F.col("item").alias("itemset"))
+
+
+@query(
+    "prefix_candidates_mixed",
+    f"""{oracle.wide_masks('order_mixed')}, {oracle.level_counts('fi', oracle.WHOLE, oracle.wide_least(0.15))},
+two AS (SELECT w FROM fi WHERE bit_count(w) = 2), three AS (SELECT DISTINCT a.w | b.w AS w FROM two a JOIN two b ON bit_count(a.w | b.w) = 3),
+whole AS (SELECT w FROM three JOIN item ON ((w >> pos::BIGINT) & 1) = 1 GROUP BY w HAVING count(*) FILTER ((w & ~(1::BIGINT << pos::BIGINT)) IN (SELECT w FROM two)) = 3), {oracle.wide_names('whole')}
+SELECT itemset FROM whole JOIN name USING (w)""",
+)
+def prefix_candidates_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Prefix self join: triples whose every pair is frequent."""
+    pairs = exact.levelwise_exact(basket(spark, sf_dir, "order_mixed"), 0.15, max_len=2).where(F.size("items") == 2)
+    return exact.next_candidates(pairs, 3).select(fx.itemset_key(F.col("items")).alias("itemset"))
+
+
+@query("both_thresholds", f"{oracle.masks('order_types')} SELECT itemset FROM fi JOIN name USING (w) WHERE cnt >= {oracle.least(0.15)}")
+def both_thresholds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Intersection of two answers."""
+    tx = basket(spark, sf_dir, "order_types")
+    key = lambda theta: exact.growth_library(tx, theta).select(fx.itemset_key(F.col("items")).alias("itemset"))
+    return key(0.1).intersect(key(0.15))
+
+
+@query("lower_threshold_only", f"{oracle.masks('order_types')} SELECT itemset FROM fi JOIN name USING (w) WHERE cnt >= {oracle.least(0.1)} AND cnt < {oracle.least(0.15)}")
+def lower_threshold_only(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Difference of two answers."""
+    tx = basket(spark, sf_dir, "order_types")
+    key = lambda theta: exact.growth_library(tx, theta).select(fx.itemset_key(F.col("items")).alias("itemset"))
+    return key(0.1).exceptAll(key(0.15))
+
+
+@query("best_and_worst_by_length", f"{_FI_LEN} SELECT len::INT AS len, arg_max(itemset, (cnt, itemset)) AS best, arg_min(itemset, (cnt, itemset)) AS worst FROM hit JOIN name USING (w, len) GROUP BY 1")
+def best_and_worst_by_length(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = exact.growth_library(basket(spark, sf_dir, "order_types"), 0.07).select(fx.itemset_key(F.col("items")).alias("itemset"), F.size("items").alias("len"), "cnt")
+    order = F.struct("cnt", "itemset")
+    return found.groupBy("len").agg(F.max_by("itemset", order).alias("best"), F.min_by("itemset", order).alias("worst"))
+
+
+@query(
+    "rank_distribution",
+    f"{_FI_LEN} SELECT itemset, ntile(4) OVER o AS quarter, round(percent_rank() OVER o, 6) AS percent_rank, round(cume_dist() OVER o, 6) AS cume_dist FROM hit JOIN name USING (w, len) WINDOW o AS (PARTITION BY len ORDER BY cnt DESC, itemset)",
+)
+def rank_distribution(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = exact.growth_library(basket(spark, sf_dir, "order_types"), 0.07).select(fx.itemset_key(F.col("items")).alias("itemset"), F.size("items").alias("len"), "cnt")
+    w = Window.partitionBy("len").orderBy(F.desc("cnt"), "itemset")
+    return found.select("itemset", F.ntile(4).over(w).alias("quarter"), r6(F.percent_rank().over(w)).alias("percent_rank"), r6(F.cume_dist().over(w)).alias("cume_dist"))
+
+
+@query("approximate_counts", f"WITH {oracle.tx('order_parts')} SELECT true AS distinct_near, true AS median_near")
+def approximate_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sketches beside exact values: distinct items within 5 %, the median length within one rank in a hundred."""
+    tx = basket(spark, sf_dir, "order_parts")
+    items = tx.select(F.explode("items").alias("item")).agg(F.approx_count_distinct("item", 0.02).alias("near"), F.count_distinct("item").alias("exact"))
+    sizes = tx.select(F.size("items").alias("len")).agg(F.percentile_approx("len", 0.5, 1000).alias("m"), F.percentile("len", F.lit(0.49)).alias("lo"), F.percentile("len", F.lit(0.51)).alias("hi"))
+    return items.crossJoin(sizes).select((F.abs(F.col("near") / F.col("exact") - 1) < 0.05).alias("distinct_near"), F.col("m").between(F.floor("lo"), F.ceil("hi")).alias("median_near"))  # one row each
+
+
+@query("salted_item_counts", f"WITH {oracle.tx('order_mixed')} SELECT item, count(*) AS cnt FROM (SELECT unnest(items) AS item FROM tx) GROUP BY 1")
+def salted_item_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts through a salted join: hot items meet a copy of the dictionary's row in each of eight parts."""
+    occurrences = basket(spark, sf_dir, "order_mixed").select("tid", F.explode("items").alias("item"))
+    dictionary = occurrences.select("item").distinct()
+    return transactions.salted_join(occurrences, dictionary, "item").groupBy("item").agg(F.count("*").alias("cnt"))
+
+
+@query("decode_in_arrow", f"WITH {oracle.tx('order_brands')} SELECT tid, list_aggregate(items, 'string_agg', '|') AS itemset FROM tx")
+def decode_in_arrow(spark: SparkSession, sf_dir: str) -> DataFrame:
+    coded, words = transactions.encode(basket(spark, sf_dir, "order_brands"))
+    return transactions.decode_in_arrow(coded, words).select("tid", fx.itemset_key(F.col("items")).alias("itemset"))
+
+
+@query(
+    "plan_formulas_as_sql",
+    f"WITH grid(eps, d, phi) AS (VALUES {_values(_SIZES)}) SELECT eps, d::INT AS d, phi, ceil(2 / (eps * eps) * (d + ln(1 / phi)) - 1e-9)::BIGINT AS w, round(64 * (1 - phi) - sqrt(64 * (1 - phi) * 2 * ln(1 / 0.01::DOUBLE)), 6) AS r FROM grid",
+)
+def plan_formulas_as_sql(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sample size and vote threshold as column expressions over a table of settings."""
+    grid = spark.createDataFrame(_SIZES, "eps double, d int, phi double")
+    return grid.select("eps", "d", "phi", fx.sample_size_expr(F.col("eps"), F.col("d"), F.col("phi")).cast("long").alias("w"), r6(fx.vote_threshold_expr(F.lit(64), F.col("phi"), F.lit(0.01))).alias("r"))
 
 
 __all__ = ["EVENTS", "ORACLE_SQL", "QUERIES", "flagship"]

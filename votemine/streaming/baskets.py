@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-import random
 import uuid
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -49,23 +49,38 @@ def with_tags(events: DataFrame, tags: DataFrame) -> DataFrame:
     return events.join(tags, "event_type", "left")
 
 
-def reservoirs(events: DataFrame, n_samples: int, rows: int, seed: int = 1) -> DataFrame:
-    """N samples of `rows` items each, uniform with replacement over all that came so far: each slot of a
-    sample is replaced by the t-th item with chance 1/t. Emits the samples that changed, in update mode."""
+def reservoirs(events: DataFrame, n_samples: int, rows: int, seed: int = 1, shards: int = 16) -> DataFrame:
+    """shard, seen, slots: for each shard of the events, N x `rows` slots uniform with replacement over what came so far.
+
+    Events are dealt to shards by event_id, so no sample is one task's work and no event is copied. A batch of b events after t
+    replaces each slot with chance b / (t + b) by one of them. Emits the shards that changed, in update mode; merged_reservoirs
+    makes samples of the latest rows.
+    """
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        seen, slots = state.get if state.exists else (0, [""] * rows)
-        slots = list(slots)
+        seen, slots = state.get if state.exists else (0, [""] * (n_samples * rows))
+        slots = np.array(slots, dtype=object)
         for batch in batches:
-            for item in batch.sort_values("event_id")["event_type"]:
-                seen += 1
-                rng = random.Random(f"{seed}:{key[0]}:{seen}")
-                slots = [item if rng.random() < 1.0 / seen else s for s in slots]
-        state.update((seen, slots))
-        yield pd.DataFrame({"sample_id": [key[0]], "seen": [seen], "slots": [slots]})
-
-    copies = events.withColumn("sample_id", F.explode(F.sequence(F.lit(0), F.lit(n_samples - 1))))
-    return copies.groupBy("sample_id").applyInPandasWithState(step, "sample_id int, seen long, slots array<string>", "seen long, slots array<string>", "update", "NoTimeout")
+            items = batch.sort_values("event_id")["event_type"].to_numpy(dtype=object)
+            rng = np.random.default_rng([seed, int(key[0]), seen])
+            fresh = np.flatnonzero(rng.random(len(slots)) < len(items) / (seen + len(items)))
+            slots[fresh] = items[rng.integers(0, len(items), len(fresh))]
+            seen += len(items)
+        state.update((seen, slots.tolist()))
+        yield pd.DataFrame({"shard": [key[0]], "seen": [seen], "slots": [slots.tolist()]})
+
+    dealt = events.withColumn("shard", F.pmod(F.xxhash64("event_id"), F.lit(shards)).cast("int"))
+    return dealt.groupBy("shard").applyInPandasWithState(step, "shard int, seen long, slots array<string>", "seen long, slots array<string>", "update", "NoTimeout")
+
+
+def merged_reservoirs(shards: DataFrame, rows: int, seed: int = 1) -> DataFrame:
+    """sample_id, seen, slots: every slot is taken from one shard's, with a chance of the events it has seen."""
+    latest = shards.groupBy("shard").agg(F.max_by("slots", "seen").alias("slots"), F.max("seen").alias("seen"))
+    one = latest.select("shard", "seen", F.posexplode("slots").alias("place", "item"))
+    u = (F.pmod(F.xxhash64(F.lit(seed), "shard", "place"), F.lit(1 << 52)) + 0.5) / F.lit(float(1 << 52))
+    slot = one.withColumn("wait", -F.log(u) / F.col("seen")).groupBy("place").agg(F.min_by("item", "wait").alias("item"), F.sum("seen").alias("seen"))
+    placed = slot.withColumn("sample_id", F.floor(F.col("place") / F.lit(rows)).cast("int"))
+    return placed.groupBy("sample_id").agg(F.max("seen").alias("seen"), F.transform(F.array_sort(F.collect_list(F.struct("place", "item"))), lambda x: x["item"]).alias("slots"))
 
 
 def run_available(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, int], None] | None = None) -> DataFrame:

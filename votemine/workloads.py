@@ -12,7 +12,7 @@ from votemine import api
 from votemine.operators import costs, exact, miners, quality, sampling, vote
 from votemine.operators.transactions import profile
 from votemine.plans import params
-from votemine.session import cut
+from votemine.session import cut, stored
 from votemine.sources.baskets import basket
 from votemine.sources.synth import LONG, SHORT, synth_baskets
 
@@ -28,22 +28,31 @@ def repeated(tx: DataFrame, times: int) -> DataFrame:
     return tx.withColumn("_copy", F.explode(F.sequence(F.lit(0), F.lit(times - 1)))).select((F.col("tid") * times + F.col("_copy")).alias("tid"), "items")
 
 
-def runtime_vs_size(spark: SparkSession, sf_dir: str, view: str = "order_mixed", theta: float = 0.1, sizes: tuple[int, ...] = (1, 5, 10)) -> DataFrame:
-    """method, seconds for growing data."""
-    tx = cut(basket(spark, sf_dir, view))
-    return union(costs.compare_runtimes(spark, repeated(tx, s), theta).withColumn("times", F.lit(s)) for s in sizes)
+def growing(spark: SparkSession, sf_dir: str, source: str, size: int) -> DataFrame:
+    """Stored transactions: `synth_short` and `synth_long` with `size` rows of the two published generator settings, a view `size` times over."""
+    if source.startswith("synth_"):
+        return stored(synthetic(spark, size, long=source == "synth_long"))
+    return stored(repeated(basket(spark, sf_dir, source), size))
+
+
+def runtime_vs_size(spark: SparkSession, sf_dir: str, source: str = "order_mixed", theta: float = 0.1, sizes: tuple[int, ...] = (1, 5, 10), times: int = 3, methods: tuple[str, ...] = costs.METHODS, **options) -> DataFrame:
+    """rows, method, seconds (the median of `times` runs, null where subset counting is refused) for growing data at eps 0.05, delta 0.01."""
+    out = []
+    for size in sizes:
+        tx = growing(spark, sf_dir, source, size)
+        out += [(tx.count(), *row) for row in costs.compare_runtimes(tx, theta, times, methods, **options)]
+    return spark.createDataFrame(out, "rows long, method string, seconds double")
 
 
 def segments_vs_size(spark: SparkSession, sf_dir: str, view: str = "order_mixed", theta: float = 0.1, sizes: tuple[int, ...] = (1, 5)) -> DataFrame:
-    tx = basket(spark, sf_dir, view)
-    rows = [(s, r["segment"], r["seconds"]) for s in sizes for r in costs.segments(repeated(tx, s), theta)]
-    return spark.createDataFrame(rows, "times int, segment string, seconds double")
+    rows = [(s, *r.values()) for s in sizes for r in costs.segments(growing(spark, sf_dir, view, s), theta)]
+    return spark.createDataFrame(rows, "times int, segment string, seconds double, mb double, rows long")
 
 
 def segments_vs_theta(spark: SparkSession, sf_dir: str, view: str = "order_mixed", thetas: tuple[float, ...] = THETAS) -> DataFrame:
-    tx = cut(basket(spark, sf_dir, view))
-    rows = [(t, r["segment"], r["seconds"]) for t in thetas for r in costs.segments(tx, t)]
-    return spark.createDataFrame(rows, "theta double, segment string, seconds double")
+    tx = growing(spark, sf_dir, view, 1)
+    rows = [(t, *r.values()) for t in thetas for r in costs.segments(tx, t)]
+    return spark.createDataFrame(rows, "theta double, segment string, seconds double, mb double, rows long")
 
 
 def answers(tx: DataFrame, thetas: Iterable[float], eps: float, delta: float, d: int, rows: int, seed: int = 1, mode: str = "onepass") -> list[tuple[float, DataFrame]]:
