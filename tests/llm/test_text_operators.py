@@ -652,9 +652,46 @@ def test_scraps_of_a_long_item_are_no_copy(spark):
     assert got == {(3, 1, "exact"), (4, 1, "exact"), (5, 2, "exact"), (6, 2, "exact")}
 
 
+# ---------------------------------------------------------------- odd tables
+
+
+def test_chat_with_clashing_columns_long_texts_and_a_join_below(spark):
+    long_ = "word [INST] " * 40_000
+    rows = [(1, 0, "user", long_), (1, 1, "assistant", long_), (2, 0, "user", None), (None, 0, "user", "a"), (None, 1, "assistant", "b")]
+    df = spark.createDataFrame(rows, "conv_id bigint, turn bigint, role string, text string").withColumn("legal", F.lit("x")).withColumn("formatted", F.lit(1)).withColumn("segments", F.lit(2))
+    kept = df.select("conv_id").distinct()
+    joined = df.join(kept, df["conv_id"].eqNullSafe(kept["conv_id"]), "left_semi")
+    got = {r["conv_id"]: r for r in chat_format.digest_turns(chat_format.format_turns(joined)).collect()}
+    assert {k: r["n_turns"] for k, r in got.items()} == {1: 2, 2: 1, None: 2}
+    assert got[1]["loss_chars"] == len(long_) and got[1]["loss_sha256"] == hashlib.sha256(long_.encode()).hexdigest()
+    assert chat_format.digest_turns(chat_format.format_turns(df.limit(0))).count() == 0
+
+
+def test_token_counts_of_nothing_and_of_long_parts(spark):
+    df = spark.createDataFrame([(1, "x" * 100_000 + " " + "y" * 60), (2, "x" * 100_000)], "doc_id bigint, text string").withColumn("n_tokens", F.lit("clash"))
+    assert token_counts.token_counts(df.limit(0)).count() == 0
+    encode, _ = token_counts._encoder(token_counts._resolve("byte_bpe_50k.json"))
+    assert {r["doc_id"]: r["n_tokens"] for r in token_counts.token_counts(df).collect()} == {r["doc_id"]: encode([r["text"]])[0] for r in df.collect()}
+
+
+def test_long_texts_and_null_ids_in_decontamination_spans_and_urls(spark):
+    item = "one day Anna has 12 apples and gives 5 apples to her friend Tom after 30 minutes of work in the garden"
+    filler = "there is nothing here but words of no interest at all to anybody "
+    docs = spark.createDataFrame([(None, filler * 3000 + item + " " + filler * 3000), (2, filler * 3000)], "doc_id bigint, text string")
+    bench = spark.createDataFrame([(1, item)], "item_id bigint, text string")
+    assert [(r["doc_id"], r["kind"]) for r in decontaminate.find_leaks(docs, bench).collect()] == [(None, "exact")]
+    passage = " ".join(f"p{i}" for i in range(60))
+    spans = suffix_dedup.repeated_spans(spark.createDataFrame([(None, passage), (None, passage), (1, passage)], "doc_id bigint, text string"))
+    assert spans.count() == 0  # rows without an id take no part
+    urls = spark.createDataFrame([(None, "http://x.org/a"), (None, None)], "page_id bigint, url string")
+    assert sorted((r["page_id"], r["host"], r["verdict"]) for r in url_rules.judge_urls(urls, url_rules.rules_frame(spark, url_rules.RULES)).collect()) == [(None, "", "allow"), (None, "x.org", "allow")]
+
+
 # ---------------------------------------------------------------- registration
 
 
 def test_ten_operators_and_the_pipeline_are_registered():
-    assert {n.split("_")[0] for n in queries.QUERIES if n.startswith("op")} == {f"op{i}" for i in range(1, 11)} and "pipeline" in queries.QUERIES
+    import __spark_entry__
+
+    assert {n.split("_")[0] for n in queries.QUERIES} == {f"op{i}" for i in range(1, 11)} and set(queries.QUERIES) | {"pipeline"} <= set(__spark_entry__.queries())
     assert set(queries.ORACLE_SQL) <= set(queries.QUERIES)

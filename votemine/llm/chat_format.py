@@ -111,7 +111,8 @@ def format_turns(conversations: DataFrame, template: Template | None = None) ->
 
     rows = conversations.select(F.col("conv_id").cast("long"), F.col("turn").cast("long"), F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
     order = ["conv_id", "turn", "role", "text"]
-    return rows.repartition("conv_id").sortWithinPartitions(*order).mapInArrow(run, _TURN_DDL)
+    # dealt by an expression of its own: a repartition by the key of a join or grouping below is optimised out, and that may then run without it
+    return rows.repartition(F.xxhash64("conv_id")).sortWithinPartitions(*order).mapInArrow(run, _TURN_DDL)
 
 
 _SUM = pa.schema([("conv_id", pa.int64()), ("n_turns", pa.int64()), ("turns_sha256", pa.string()), ("loss_chars", pa.int64()), ("loss_sha256", pa.string()),

@@ -7,7 +7,6 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-import corpus_pipeline
 from votemine.llm import ann, chat_format, decontaminate, dom_extract, language_id, mixing, simhash, suffix_dedup, token_counts, url_rules
 from votemine.llm.common import table
 
@@ -66,10 +65,9 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op8_token_counts": op8_token_counts,
     "op9_mixing": op9_mixing,
     "op10_decontaminate": op10_decontaminate,
-    "pipeline": corpus_pipeline.run,
 }
 
 ORACLE_SQL: dict[str, str] = {
     "op1_chat_format": chat_format.SQL,
     "op7_url_rules": url_rules.SQL,
-} | ({"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {})
+}

@@ -104,7 +104,7 @@ def near_links(prints: DataFrame, bits: int = 3, blocks: int = 5, chunk: int = 2
     fp = F.col("fp")
     listed = prints.select("fp", F.explode(F.array(*[F.struct(F.lit(n).alias("number"), k.alias("value")) for n, k in _keys(fp, blocks, bits)])).alias("key"))
     listed = listed.select("fp", "key.number", "key.value")
-    sizes = listed.groupBy("number", "value").agg(F.count("*").alias("n"), F.min("fp").alias("least"), F.max("fp").alias("most")).where("n > 1")
+    sizes = listed.groupBy("number", "value").agg(F.count("*").alias("n")).where("n > 1")
     shared = listed.join(sizes, ["number", "value"]).withColumn("chunks", F.ceil(F.col("n") / F.lit(chunk)).cast("int"))
     # one row per list and chunk it takes part in a comparison with: a chunk meets itself and every other chunk once
     own = F.pmod(F.xxhash64("fp"), F.col("chunks")).cast("int")
@@ -145,7 +145,7 @@ def near_links(prints: DataFrame, bits: int = 3, blocks: int = 5, chunk: int = 2
             yield out()
 
     group = ["number", "value", "left", "right"]
-    return dealt.repartition(*group).sortWithinPartitions(*group).mapInArrow(compare, "a long, b long")
+    return dealt.repartition(F.xxhash64(*group)).sortWithinPartitions(*group).mapInArrow(compare, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, width: int = 3, bits: int = 3, blocks: int = 5) -> DataFrame:

@@ -256,13 +256,20 @@ def without_words(text: Column, spans: Column) -> Column:
     return run(text, spans)
 
 
+#: Documents and stretches to cut that are looked up by a broadcast.
+BROADCAST_CUTS = 2_000_000
+
+
 def drop_repeats(docs: DataFrame, length: int = 50) -> DataFrame:
     """`docs` with every repeated stretch cut from all texts but its first occurrence's; n_chars follows the text.
 
     Documents that lose all their words go. Rows without repeats, null ids and null texts stay as they are.
     """
     spans = repeated_spans(docs, length, later_only=True)
-    per_doc = spans.groupBy(F.col("doc_id").alias("_cut_id")).agg(F.collect_list(F.struct("start_word", "stop_word")).alias("_cuts"))
+    per_doc = cut(spans.groupBy(F.col("doc_id").alias("_cut_id")).agg(F.collect_list(F.struct("start_word", "stop_word")).alias("_cuts")), compact=True)
+    size = per_doc.agg(F.count("*").alias("docs"), F.coalesce(F.sum(F.size("_cuts")), F.lit(0)).alias("cuts")).first()
+    if size["docs"] + size["cuts"] <= BROADCAST_CUTS:  # a few tens of bytes each; beyond, texts are shuffled to them
+        per_doc = F.broadcast(per_doc)
     joined = docs.join(per_doc, docs["doc_id"] == per_doc["_cut_id"], "left")
     touched = F.col("_cuts").isNotNull() & F.col("text").isNotNull()
     cut_text = F.when(touched, without_words(F.col("text"), F.col("_cuts"))).otherwise(F.col("text"))

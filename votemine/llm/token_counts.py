@@ -65,12 +65,20 @@ def _encoder(path: str) -> tuple[Callable[[list[str]], list[int]], bool]:
     return (lambda texts: [len(x.ids) for x in tok.encode_batch_fast(texts, add_special_tokens=False)]), cuttable
 
 
+def n_bytes(text: str) -> int:
+    return len(text) if text.isascii() else len(text.encode("utf-8", "surrogatepass"))
+
+
+#: Parts of up to so many characters are remembered; longer ones hardly come again.
+SHORT = 48
+
+
 def in_batches(pieces: list[str], encode: Callable[[list[str]], list[int]], batch_bytes: int) -> list[int]:
-    """Counts of all pieces, encoded in batches of about batch_bytes characters."""
+    """Counts of all pieces, encoded in batches of about batch_bytes bytes."""
     out, batch, held = [], [], 0
     for piece in pieces:
         batch.append(piece)
-        held += len(piece)
+        held += n_bytes(piece)
         if held >= batch_bytes:
             out += encode(batch)
             batch, held = [], 0
@@ -86,8 +94,11 @@ def lengths(texts: list[str], encode: Callable[[list[str]], list[int]], cuttable
     if len(known) + len(new) > keep:
         known.clear()
         new = list({piece for pieces in cut for piece in pieces})
-    known.update(zip(new, in_batches(new, encode, batch_bytes), strict=True))
-    return [sum(map(known.__getitem__, pieces)) for pieces in cut]
+    short = [piece for piece in new if len(piece) <= SHORT]
+    known.update(zip(short, in_batches(short, encode, batch_bytes), strict=True))
+    long_ = [piece for piece in new if len(piece) > SHORT]
+    once = dict(zip(long_, in_batches(long_, encode, batch_bytes), strict=True))
+    return [sum(known[piece] if piece in known else once[piece] for piece in pieces) for pieces in cut] if once else [sum(map(known.__getitem__, pieces)) for pieces in cut]
 
 
 def token_count(text: Column, tokenizer: str = "byte_bpe_50k.json", batch_bytes: int = 1 << 18, keep: int = 500_000) -> Column:
@@ -101,7 +112,7 @@ def token_count(text: Column, tokenizer: str = "byte_bpe_50k.json", batch_bytes:
             done, texts, held = [], [], 0
             for i in range(len(column)):
                 texts.append(column[i].as_py() or "")
-                held += len(texts[-1])
+                held += n_bytes(texts[-1])
                 if held >= 4 * batch_bytes:
                     done += lengths(texts, encode, cuttable, batch_bytes, known, keep)
                     texts, held = [], 0
