@@ -89,3 +89,15 @@ def test_monotone_sizes_and_errors():
     with pytest.raises(ValueError):
         p.rule_constants(0.1, 0.2, 0.4, c=3.0)
     assert p.plan_fixed_rows(19000, 0.05, 0.01, 10, 60).n_samples == 60
+
+
+@pytest.mark.parametrize("kind", ["itemsets", "topk", "rules"])
+def test_inverse_plans_of_every_kind_agree_with_the_plan(kind):
+    rest = {"theta": 0.2, "gamma": 0.4} if kind == "rules" else {}
+    plan = p.plan_min_transfer(0.1, 0.05, 6, 64, kind=kind, **rest)
+    least = p.plan_min_memory(64, 0.1, 0.05, 6, kind, **rest)
+    assert least <= plan.sample_rows
+    eps = p.plan_min_eps(64, least, 0.05, 6, kind, **rest)
+    assert abs(eps - 0.1) < 1e-3 and p.plan_min_eps(64, 4 * least, 0.05, 6, kind, **rest) < eps
+    assert p.plan_min_delta(64, least, 0.1, 6, kind, **rest) <= 0.05 * 1.01
+    assert p.plan_min_slots(plan.sample_rows, 0.1, 0.05, 6, kind=kind, **rest) <= plan.n_samples

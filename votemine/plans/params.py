@@ -158,17 +158,30 @@ def plan_fixed_rows(w: int, eps: float, delta: float, d: int, n_samples: int) ->
     return VotePlan("itemsets", eps, delta, d, phi, n_samples, w, vote_threshold(n_samples, phi, delta), n_samples, w)
 
 
-def plan_min_eps(n_slots: int, mem_rows: int, delta: float, d: int) -> float:
-    """Best accuracy that the slots and the memory allow."""
-    best = [math.sqrt(2 * (d + math.log(1 / phi)) / mem_rows) for n in range(1, n_slots + 1) if 0 < (phi := phi_max(n, delta)) < 1]
-    if not best:
+def _phis(n_slots: int, delta: float) -> list[float]:
+    found = [phi for n in range(1, n_slots + 1) if 0 < (phi := phi_max(n, delta)) < 1]
+    if not found:
         raise InfeasiblePlan(f"delta={delta} needs {least_samples(delta)} samples at least")
-    return min(best)
+    return found
 
 
-def plan_min_delta(n_slots: int, mem_rows: int, eps: float, d: int) -> float:
+def plan_min_eps(n_slots: int, mem_rows: int, delta: float, d: int, kind: str = "itemsets", theta: float = 0.0, gamma: float = 0.0, c: float = 4.0) -> float:
+    """Best accuracy that the slots and the memory allow."""
+    phi = max(_phis(n_slots, delta))  # the fewest rows a sample
+    if kind != "rules":
+        return math.sqrt((8 if kind == "topk" else 2) * (d + math.log(1 / phi)) / mem_rows)
+    low, high = 0.0, max(theta, gamma) * (1 - 1e-9)  # samples shrink as eps grows
+    if sample_size_rules(high, theta, gamma, d, phi, c) > mem_rows:
+        raise InfeasiblePlan("memory is too small for any accuracy")
+    for _ in range(100):
+        mid = (low + high) / 2
+        low, high = (low, mid) if mid > 0 and sample_size_rules(mid, theta, gamma, d, phi, c) <= mem_rows else (mid, high)
+    return high
+
+
+def plan_min_delta(n_slots: int, mem_rows: int, eps: float, d: int, kind: str = "itemsets", theta: float = 0.0, gamma: float = 0.0, c: float = 4.0) -> float:
     """Least failure probability that the slots and the memory allow."""
-    low = phi_min("itemsets", eps, d, mem_rows)
+    low = phi_min(kind, eps, d, mem_rows, theta, gamma, c)
     best = math.inf
     for n in range(1, n_slots + 1):
         x = n * (1 - low)
@@ -179,21 +192,18 @@ def plan_min_delta(n_slots: int, mem_rows: int, eps: float, d: int) -> float:
     return best
 
 
-def plan_min_slots(mem_rows: int, eps: float, delta: float, d: int, limit: int = 100_000) -> int:
+def plan_min_slots(mem_rows: int, eps: float, delta: float, d: int, limit: int = 100_000, kind: str = "itemsets", theta: float = 0.0, gamma: float = 0.0, c: float = 4.0) -> int:
     """Fewest samples that reach the accuracy within the memory."""
-    low = phi_min("itemsets", eps, d, mem_rows)
+    low = phi_min(kind, eps, d, mem_rows, theta, gamma, c)
     for n in range(1, limit + 1):
         if phi_max(n, delta) >= max(low, 1e-300) and phi_max(n, delta) > 0:
             return n
     raise InfeasiblePlan("no number of samples is enough")
 
 
-def plan_min_memory(n_slots: int, eps: float, delta: float, d: int) -> int:
+def plan_min_memory(n_slots: int, eps: float, delta: float, d: int, kind: str = "itemsets", theta: float = 0.0, gamma: float = 0.0, c: float = 4.0) -> int:
     """Fewest rows of memory with which the slots reach the accuracy."""
-    sizes = [sample_size_itemsets(eps, d, phi) for n in range(1, n_slots + 1) if 0 < (phi := phi_max(n, delta)) < 1]
-    if not sizes:
-        raise InfeasiblePlan(f"delta={delta} needs {least_samples(delta)} samples at least")
-    return min(sizes)
+    return min(sample_size(kind, eps, d, phi, theta, gamma, c) for phi in _phis(n_slots, delta))
 
 
 def vote_failure_bound(n: int, phi: float, q: float) -> float:

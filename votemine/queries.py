@@ -606,6 +606,15 @@ def guarantee_runs_types(spark: SparkSession, sf_dir: str) -> DataFrame:
     return workloads.guarantee_runs(spark, sf_dir, "order_types", 0.12, 0.1, 0.1, range(1, 21)).select("seed", "violations")
 
 
+_GRID_SQL = "SELECT view, theta, eps, delta, 3::BIGINT AS runs, 0::BIGINT AS failed_runs, 0::DOUBLE AS failure_rate FROM (VALUES ('order_types'), ('user_day_events')) v(view), (VALUES (0.12::DOUBLE), (0.15::DOUBLE)) t(theta), (VALUES (0.05::DOUBLE), (0.1::DOUBLE)) e(eps), (VALUES (0.01::DOUBLE), (0.1::DOUBLE)) d(delta)"
+
+
+@query("guarantee_grid", _GRID_SQL)
+def guarantee_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Runs and failures over views, thresholds, eps and delta; the promise, and the twin, is that none fails more often than delta."""
+    return workloads.guarantee_grid(spark, sf_dir, ("order_types", "user_day_events"), (0.12, 0.15), (0.05, 0.1), (0.01, 0.1), range(1, 4))
+
+
 # ---------------------------------------------------------------- operators around the methods
 
 _FI_LEN = f"{oracle.masks('order_types')}, hit AS (SELECT w, cnt, len, cnt >= {oracle.least(0.12)} AS real FROM fi JOIN name USING (w) WHERE cnt >= {oracle.least(0.07)})"
@@ -858,6 +867,15 @@ def lower_threshold_only(spark: SparkSession, sf_dir: str) -> DataFrame:
     return key(0.1).exceptAll(key(0.15))
 
 
+@query("bits_by_length", f"{oracle.masks('order_types')} SELECT bit_count(mask)::INT AS len, bit_or(mask) AS any_of, bit_and(mask) AS all_of, bit_xor(mask) AS odd_of FROM txm GROUP BY 1")
+def bits_by_length(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Transactions as bit masks of the sorted alphabet, aggregated bit by bit."""
+    tx = basket(spark, sf_dir, "order_types").select("tid", F.explode("items").alias("item"))
+    places = tx.select("item").distinct().withColumn("pos", F.row_number().over(Window.orderBy("item")) - 1)  # the alphabet
+    masks = tx.join(F.broadcast(places), "item").groupBy("tid").agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("pos"))).alias("mask"))
+    return masks.groupBy(F.bit_count("mask").cast("int").alias("len")).agg(F.bit_or("mask").alias("any_of"), F.bit_and("mask").alias("all_of"), F.bit_xor("mask").alias("odd_of"))
+
+
 @query("best_and_worst_by_length", f"{_FI_LEN} SELECT len::INT AS len, arg_max(itemset, (cnt, itemset)) AS best, arg_min(itemset, (cnt, itemset)) AS worst FROM hit JOIN name USING (w, len) GROUP BY 1")
 def best_and_worst_by_length(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = exact.growth_library(basket(spark, sf_dir, "order_types"), 0.07).select(fx.itemset_key(F.col("items")).alias("itemset"), F.size("items").alias("len"), "cnt")

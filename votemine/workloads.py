@@ -44,6 +44,11 @@ def runtime_vs_size(spark: SparkSession, sf_dir: str, source: str = "order_mixed
     return spark.createDataFrame(out, "rows long, method string, seconds double")
 
 
+def patterns_vs_size(spark: SparkSession, sf_dir: str, source: str = "order_mixed", sizes: tuple[int, ...] = (1, 5, 10), theta: float = 0.1) -> DataFrame:
+    tables = [growing(spark, sf_dir, source, size) for size in sizes]
+    return costs.patterns_by_size(spark, {tx.count(): tx for tx in tables}, theta)
+
+
 def segments_vs_size(spark: SparkSession, sf_dir: str, view: str = "order_mixed", theta: float = 0.1, sizes: tuple[int, ...] = (1, 5)) -> DataFrame:
     rows = [(s, *r.values()) for s in sizes for r in costs.segments(growing(spark, sf_dir, view, s), theta)]
     return spark.createDataFrame(rows, "times int, segment string, seconds double, mb double, rows long")
