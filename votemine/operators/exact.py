@@ -54,10 +54,11 @@ def growth_library(tx: DataFrame, theta: float) -> DataFrame:
     return _counted(found, rows, least)
 
 
-def item_groups(tx: DataFrame, theta: float, groups: int) -> tuple[DataFrame, int, int]:
+def item_groups(tx: DataFrame, theta: float, groups: int, balanced: bool = True) -> tuple[DataFrame, int, int]:
     """item, rank (frequent first) and group of the frequent items; rows and least count.
 
-    Items go to the group with the least load so far, heaviest first; an item's load is its rows times the items before it.
+    Items go to the group with the least load so far, heaviest first; an item's load is its rows times the items before it. Without
+    `balanced`, items are dealt in turn.
     """
     rows = tx.count()
     least = at_least(theta, rows)
@@ -65,9 +66,10 @@ def item_groups(tx: DataFrame, theta: float, groups: int) -> tuple[DataFrame, in
     found = sorted(((-r["cnt"], r["item"]) for r in counts.collect()))  # frequent items: at most longest transaction / theta
     load, dealt = [(0, g) for g in range(groups)], {}
     for weight, rank in sorted(((-c * (i + 1), i) for i, (c, _) in enumerate(found)), reverse=True):
-        total, g = heapq.heappop(load)
+        total, g = heapq.heappop(load) if balanced else (0, rank % groups)
         dealt[rank] = g
-        heapq.heappush(load, (total + weight, g))
+        if balanced:
+            heapq.heappush(load, (total + weight, g))
     kind = tx.schema["items"].dataType.elementType.simpleString()
     ranked = tx.sparkSession.createDataFrame([(item, i, dealt[i]) for i, (_, item) in enumerate(found)], f"item {kind}, rank int, grp int")
     return ranked, rows, least
@@ -125,9 +127,9 @@ def growth_sharded(tx: DataFrame, theta: float, groups: int | None = None, miner
     return _counted(dealt.groupBy("grp").applyInArrow(run, f"items array<{kind}>, cnt bigint"), rows, least)
 
 
-def replication(tx: DataFrame, theta: float, groups: int) -> DataFrame:
+def replication(tx: DataFrame, theta: float, groups: int, balanced: bool = True) -> DataFrame:
     """groups, n, sent: transactions sent to groups against transactions there are."""
-    ranked, rows, _ = item_groups(tx, theta, groups)
+    ranked, rows, _ = item_groups(tx, theta, groups, balanced)
     return group_transactions(tx, ranked).agg(F.lit(groups).alias("groups"), F.lit(rows).cast("long").alias("n"), F.count("*").alias("sent"))
 
 

@@ -156,7 +156,8 @@ SELECT 3 AS groups, (SELECT count(*) FROM tx) AS n, count(*) AS sent FROM (SELEC
 
 @query("growth_replication", _REPLICATION_SQL)
 def growth_replication(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return exact.replication(basket(spark, sf_dir, "order_types"), 0.1, 3)
+    """Items dealt in turn, as SQL can."""
+    return exact.replication(basket(spark, sf_dir, "order_types"), 0.1, 3, balanced=False)
 
 
 @query(
