@@ -39,10 +39,10 @@ def components(links: DataFrame, rounds: int = 60, most_hubs: int = 100_000) ->
         )
         after = stored(small)
         # finished when every node hangs on a root that hangs on nothing
-        chained = after.join(after.select(F.col("hi").alias("lo")).distinct(), "lo", "left_semi").limit(1).count()
-        forked = after.groupBy("hi").agg(F.count("*").alias("n")).where("n > 1").limit(1).count()
+        chained = after.join(after.select(F.col("hi").alias("lo")).distinct(), "lo", "left_semi").select("hi")
+        forked = after.groupBy("hi").agg(F.count("*").alias("n")).where("n > 1").select("hi")
         edges = after
-        if not chained and not forked:
+        if chained.unionByName(forked).isEmpty():
             break
     else:
         raise RuntimeError("components did not settle")

@@ -152,7 +152,9 @@ def fit(docs: DataFrame, sample_rows: int = 2000, landmarks: int = 128) -> Model
     spoken = bits.any(axis=1)
     if not spoken.any():
         return None
-    return train(bits[spoken], [g[0] for g, ok in zip(got, spoken, strict=True) if ok], landmarks)
+    model = train(bits[spoken], [g[0] for g, ok in zip(got, spoken, strict=True) if ok], landmarks)
+    give_back()
+    return model
 
 
 def predict(text: Column, model: Model | None, batch: int = 64) -> Column:

@@ -91,7 +91,10 @@ def range_bounds(docs: DataFrame, length: int, parts: int, per_part: int = 20, t
     some = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(1 << 30)) < F.lit(int(share * (1 << 30))))
     seen = sparse_suffixes(some, length).where(F.pmod(F.xxhash64("doc_id", "pos"), F.lit(thin)) == 0).select("key", "c0", "doc_id").toArrow()
     order = np.sort(_order(*(seen[c].to_numpy() for c in ("key", "c0", "doc_id"))))
-    return np.unique(order[(np.arange(1, parts) * len(order)) // parts]) if len(order) else order
+    borders = np.unique(order[(np.arange(1, parts) * len(order)) // parts]) if len(order) else order
+    del seen, order
+    give_back()
+    return borders
 
 
 def sorted_ranges(docs: DataFrame, length: int, range_bytes: int = 32 << 20) -> DataFrame:
