@@ -279,6 +279,15 @@ def test_recount_clip_single_partitioned(noisy):
         assert all(r["violations"] == 0 for r in quality.check_itemsets(mined.result, truth, 0.3, 0.1).collect())
 
 
+def test_lines_are_mined_without_building_transactions(spark, noisy):
+    lines = noisy.select("tid", F.explode("items").alias("item"))
+    truth = exact.growth_library(noisy, 0.2)
+    for options in ({"ids": noisy.select("tid")}, {"ids": noisy.select("tid"), "d_upper": 7, "mode": "hashed"}):
+        mined = api.mine_lines(lines, "tid", "item", 0.3, 0.1, 0.1, **options)
+        assert all(r["violations"] == 0 for r in quality.check_itemsets(mined.result, truth, 0.3, 0.1).collect())
+    assert api.mine_lines(lines, "tid", "item", 0.3, 0.1, 0.1).plan.d == transactions.profile(noisy).d
+
+
 def test_topk_and_rules_keep_their_promise(noisy):
     top = api.mine_topk(noisy, 5, 0.1, 0.1).result
     assert all(r["violations"] == 0 for r in quality.check_topk(top, exact.growth_library(noisy, 0.1), 5, 0.1).collect())

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from votemine.operators import miners, sampling, vote
-from votemine.operators.transactions import profile
+from votemine.operators.transactions import d_of, profile
 from votemine.plans.params import VotePlan, plan_min_transfer, plan_single
 from votemine.session import cut
 
@@ -50,6 +50,24 @@ def mine_itemsets(tx: DataFrame, theta: float, eps: float = 0.05, delta: float =
     return Mined(vote.estimate(vote.vote(local, plan), plan, clip), plan, samples, local)
 
 
+def mine_lines(lines: DataFrame, tid: str, item: str, theta: float, eps: float = 0.05, delta: float = 0.01, n_slots: int = 64, mem_rows: int = 10**9, seed: int = 1, mode: str = "onepass", miner: str = "vertical",
+               d_upper: int | None = None, ids: DataFrame | None = None, clip: bool = False) -> Mined:
+    """As mine_itemsets for long rows (a row for each item of a transaction), without grouping those of transactions that are not drawn.
+
+    `ids(tid)` lists the transactions; without it, they are the distinct ids of `lines`. Without `d_upper`, one aggregate counts items by id.
+    """
+    if not eps / 2 < theta <= 1:
+        raise ValueError("theta must be above eps/2 and at most 1")
+    ids = ids if ids is not None else lines.select(F.col(tid).alias("tid")).distinct()
+    if d_upper is None:
+        sizes = lines.where(F.col(item).isNotNull()).groupBy(tid).agg(F.count_distinct(item).alias("len")).groupBy("len").agg(F.count("*").alias("n"))
+        d_upper = max(1, d_of((r["len"], r["n"]) for r in sizes.collect()))  # one row a length
+    plan = plan_min_transfer(eps, delta, d_upper, n_slots, mem_rows, "itemsets", theta=theta)
+    samples = sampling.draw_then_build(lines, tid, item, ids, plan, seed, mode=mode)
+    local = miners.mine_samples(samples, plan, theta - eps / 2, miner)
+    return Mined(vote.estimate(vote.vote(local, plan), plan, clip), plan, samples, local)
+
+
 def mine_single(tx: DataFrame, theta: float, eps: float = 0.05, delta: float = 0.01, mem_rows: int = 10**9, seed: int = 1, **options) -> Mined:
     """One sample, mined once: an (eps, eps/2)-approximation."""
     return mine_itemsets(tx, theta, eps, delta, 1, mem_rows, seed, strategy="single", **options)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -33,14 +33,19 @@ def d_index(tx: DataFrame) -> DataFrame:
     return cumulated.agg(F.coalesce(F.max(F.least(F.col("len").cast("long"), "at_least")), F.lit(0)).alias("d"))
 
 
-def profile(tx: DataFrame) -> Profile:
-    """Rows, d-index and longest transaction, from one small aggregate."""
-    rows = sorted(((r["len"], r["n"]) for r in size_histogram(tx).collect()), reverse=True)
+def d_of(histogram: Iterable[tuple[int, int]]) -> int:
+    """The d-index from (length, transactions) pairs."""
     d = total = 0
-    for length, n in rows:
+    for length, n in sorted(histogram, reverse=True):
         total += n
         d = max(d, min(length, total))
-    return Profile(total, d, rows[0][0] if rows else 0)
+    return d
+
+
+def profile(tx: DataFrame) -> Profile:
+    """Rows, d-index and longest transaction, from one small aggregate."""
+    rows = [(r["len"], r["n"]) for r in size_histogram(tx).collect()]  # one row a length
+    return Profile(sum(n for _, n in rows), d_of(rows), max((length for length, _ in rows), default=0))
 
 
 def _replaced(rows: DataFrame, book: DataFrame, old: str, new: str, most: int) -> DataFrame:

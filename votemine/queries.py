@@ -414,8 +414,7 @@ def vote_itemsets_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("draw_then_build_mixed", oracle.wide_voted("order_mixed", _MIXED, 0.12))
 def draw_then_build_mixed(spark: SparkSession, sf_dir: str) -> DataFrame:
     ids = table(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("tid")).distinct()
-    samples = sampling.draw_then_build(mixed_lines(spark, sf_dir), "l_orderkey", "item", ids, _MIXED, mode="hashed")
-    return shown_votes(vote.estimate(vote.vote(miners.mine_samples(samples, _MIXED, 0.12 - 0.025), _MIXED), _MIXED))
+    return shown_votes(api.mine_lines(mixed_lines(spark, sf_dir), "l_orderkey", "item", 0.12, d_upper=22, ids=ids, mode="hashed").result)
 
 
 @query("recount_mixed", oracle.wide_recount("order_mixed", _MIXED, 0.12))
