@@ -34,13 +34,13 @@ def cut(df: DataFrame, compact: bool = False) -> DataFrame:
     return (df.coalesce(2 * spark.sparkContext.defaultParallelism) if compact else df).checkpoint(eager=True)
 
 
-def stored(df: DataFrame) -> DataFrame:
-    """As cut, by a table in the same folder. Its size is known again: a checkpoint keeps the estimate of its plan, and in a loop
-    of joins estimates multiply until planning them takes longer than running them."""
+def stored(df: DataFrame, files: int | None = None) -> DataFrame:
+    """As cut, by a table of up to `files` files in the same folder. Its size is known again: a checkpoint keeps the estimate of
+    its plan, and in a loop of joins estimates multiply until planning them takes longer than running them."""
     spark = df.sparkSession
     ensure_checkpoint_dir(spark)
     path = f"{spark.sparkContext.getCheckpointDir().rstrip('/')}/table-{uuid.uuid4().hex}"
-    df.coalesce(2 * spark.sparkContext.defaultParallelism).write.parquet(path)
+    df.coalesce(min(files or 1 << 30, 2 * spark.sparkContext.defaultParallelism)).write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
