@@ -22,22 +22,24 @@ def components(links: DataFrame, rounds: int = 60, most_hubs: int = 100_000) ->
     Each round joins every node's neighbours to the smallest node it knows (larger neighbours
     first, then smaller ones), until nothing changes: O(log n) rounds for chains. Keys are
     pre-aggregated, links are deduplicated before they are shuffled, and the neighbours of a node with a huge number
-    of them stay where they are (at most 2 x `most_hubs` such nodes are broadcast). Every step is written to the checkpoint folder.
+    of them stay where they are (at most 2 x `most_hubs` such nodes are broadcast). Every round is written to the checkpoint folder.
     """
-    edges = stored(links.where("a != b").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct())
+    files = lambda rows: 1 + rows // 200_000  # noqa: E731  small tables are one file
+    edges = stored(links.where("a != b").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct(), files(links.count()))
     for _ in range(rounds):
-        most = max(256, edges.count() // most_hubs)
+        rows = edges.count()
+        most = max(256, rows // most_hubs)
         both = edges.select(F.col("hi").alias("u"), F.col("lo").alias("v")).unionByName(edges.select(F.col("lo").alias("u"), F.col("hi").alias("v")))
-        least = stored(both.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n")).withColumn("m", F.least("u", "m")))
+        least = both.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n")).withColumn("m", F.least("u", "m"))
         # large star: larger neighbours of u go to u's minimum
-        large = stored(_with_least(both.where("v > u"), "u", least, most).select(F.col("v").alias("hi"), F.col("m").alias("lo")).distinct())
+        large = stored(_with_least(both.where("v > u"), "u", least, most).select(F.col("v").alias("hi"), F.col("m").alias("lo")).distinct(), files(2 * rows))
         # small star: u and its smaller neighbours go to the smallest of them
-        floor = stored(large.groupBy("hi").agg(F.min("lo").alias("m"), F.count("*").alias("n")))
+        floor = large.groupBy("hi").agg(F.min("lo").alias("m"), F.count("*").alias("n"))
         small = (
             _with_least(large, "hi", floor, most).select(F.col("lo").alias("hi"), F.col("m").alias("lo")).where("hi != lo")
             .unionByName(floor.select("hi", F.col("m").alias("lo"))).distinct()
         )
-        after = stored(small)
+        after = stored(small, files(2 * rows))
         # finished when every node hangs on a root that hangs on nothing
         chained = after.join(after.select(F.col("hi").alias("lo")).distinct(), "lo", "left_semi").select("hi")
         forked = after.groupBy("hi").agg(F.count("*").alias("n")).where("n > 1").select("hi")
