@@ -139,3 +139,16 @@ def test_entry_point():
 
     found, sql = e.queries(), e.oracle_sql()
     assert set(sql) <= set(found) and len(found) > 80
+
+
+def test_patterns_by_size_reads_equal_transactions_once(spark, monkeypatch):
+    """The rows of a table four times over are counted, but its mining sees no more of them than of one."""
+    tx, seen, whole = basket(spark, SF, "order_types"), [], exact.containing
+    monkeypatch.setattr(exact, "containing", lambda rows, wanted: seen.append((rows.count(), rows.agg(F.sum("mult")).first()[0])) or whole(rows, wanted))
+    n, kinds = tx.count(), tx.select("items").distinct().count()
+    want = exact.growth_library(tx, 0.12).agg(F.count("*"), F.max(F.size("items"))).first()
+    rows = costs.patterns_by_size(spark, {n: tx, 4 * n: workloads.repeated(tx, 4)}, 0.12).collect()
+    assert [tuple(r) for r in rows] == [(n, *want), (4 * n, *want)] and set(seen) == {(kinds, n), (kinds, 4 * n)} and kinds < n
+    odd = spark.createDataFrame([(None, ["a", "b"]), (1, ["a", "b"]), (1, None), (2, []), (3, ["a", "a"])], "tid bigint, items array<string>")
+    assert {tuple(r["items"]): r["cnt"] for r in exact.levelwise_exact(odd, 0.4, merged=True).collect()} == {("a",): 3, ("b",): 2, ("a", "b"): 2}
+    assert exact.levelwise_exact(odd.limit(0), 0.4, merged=True).count() == 0

@@ -37,8 +37,11 @@ def keys_per_reducer(local: DataFrame, reducers: int) -> DataFrame:
 
 
 def patterns_by_size(spark: SparkSession, tables: dict[int, DataFrame], theta: float) -> DataFrame:
-    """n, itemsets, longest: the number of frequent itemsets of tables of growing size, which decides the time of mining and does not follow n."""
-    out = [exact.growth_library(tx, theta).agg(F.lit(n).cast("long").alias("n"), F.count("*").alias("itemsets"), F.max(F.size("items")).alias("longest")) for n, tx in sorted(tables.items())]
+    """n, itemsets, longest: the number of frequent itemsets of tables of growing size, which decides the time of mining and does not follow n.
+
+    All transactions are read and counted; equal ones are merged before mining, so that it does not read them one by one.
+    """
+    out = [exact.levelwise_exact(tx, theta, merged=True).agg(F.lit(n).cast("long").alias("n"), F.count("*").alias("itemsets"), F.max(F.size("items")).alias("longest")) for n, tx in sorted(tables.items())]
     return reduce(DataFrame.unionByName, out)
 
 
