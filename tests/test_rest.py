@@ -152,3 +152,12 @@ def test_patterns_by_size_reads_equal_transactions_once(spark, monkeypatch):
     odd = spark.createDataFrame([(None, ["a", "b"]), (1, ["a", "b"]), (1, None), (2, []), (3, ["a", "a"])], "tid bigint, items array<string>")
     assert {tuple(r["items"]): r["cnt"] for r in exact.levelwise_exact(odd, 0.4, merged=True).collect()} == {("a",): 3, ("b",): 2, ("a", "b"): 2}
     assert exact.levelwise_exact(odd.limit(0), 0.4, merged=True).count() == 0
+
+
+def test_draws_check_draws_from_the_orders(spark, tmp_path):
+    from votemine import queries
+
+    spark.createDataFrame([(1, 1), (2, 1), (2, 2), (7, 2)], "l_orderkey long, l_partkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
+    spark.createDataFrame([(1, "A"), (2, "B")], "p_partkey long, p_type string").write.parquet(f"{tmp_path}/part.parquet")
+    rows = queries.QUERIES["draws_check"](spark, str(tmp_path)).collect()
+    assert len(rows) == queries._TYPES.n_samples and {(r["distinct_rows"], r["sample_rows"]) for r in rows} == {(3, queries._TYPES.sample_rows)}
