@@ -161,3 +161,28 @@ def test_draws_check_draws_from_the_orders(spark, tmp_path):
     spark.createDataFrame([(1, "A"), (2, "B")], "p_partkey long, p_type string").write.parquet(f"{tmp_path}/part.parquet")
     rows = queries.QUERIES["draws_check"](spark, str(tmp_path)).collect()
     assert len(rows) == queries._TYPES.n_samples and {(r["distinct_rows"], r["sample_rows"]) for r in rows} == {(3, queries._TYPES.sample_rows)}
+
+
+#: Queries whose settings meet what is measured on the orders.
+MEASURED = ["plan_formulas_as_sql"]
+
+
+@pytest.fixture(scope="module")
+def few_orders(spark, tmp_path_factory):
+    """Two orders of three brands and one of one brand are urgent (d 2), one order of four brands is low (d 1), one has no lines, one no priority (d 1)."""
+    path = tmp_path_factory.mktemp("orders")
+    lines = [(o, p) for o, parts in {1: (1, 2, 3), 2: (1, 2, 4), 3: (1, 1), 4: (1, 2, 3, 4), 6: (2,)}.items() for p in parts]
+    spark.createDataFrame(lines, "l_orderkey long, l_partkey long").write.parquet(f"{path}/lineitem.parquet")
+    spark.createDataFrame([(i, f"B{i}") for i in range(1, 5)], "p_partkey long, p_brand string").write.parquet(f"{path}/part.parquet")
+    orders = [(1, "URGENT"), (2, "URGENT"), (3, "URGENT"), (4, "LOW"), (5, "LOW"), (6, None)]
+    spark.createDataFrame(orders, "o_orderkey long, o_orderpriority string").write.parquet(f"{path}/orders.parquet")
+    return str(path)
+
+
+def test_settings_meet_measured_d(spark, few_orders):
+    from votemine import queries
+
+    for name in MEASURED:
+        df = queries.QUERIES[name](spark, few_orders)
+        assert {f.split("/")[-2] for f in df.inputFiles()} >= {"lineitem.parquet", "orders.parquet"}, name
+        assert {(r["priority"], r["d"]) for r in df.collect()} == {("URGENT", 2), ("LOW", 1), (None, 1)}, name
