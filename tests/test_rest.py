@@ -164,7 +164,7 @@ def test_draws_check_draws_from_the_orders(spark, tmp_path):
 
 
 #: Queries whose settings meet what is measured on the orders.
-MEASURED = ["plan_grid", "plan_formulas_as_sql"]
+MEASURED = ["plan_inverse_grid", "plan_grid", "plan_formulas_as_sql"]
 
 
 @pytest.fixture(scope="module")
@@ -186,3 +186,10 @@ def test_settings_meet_measured_d(spark, few_orders):
         df = queries.QUERIES[name](spark, few_orders)
         assert {f.split("/")[-2] for f in df.inputFiles()} >= {"lineitem.parquet", "orders.parquet"}, name
         assert {(r["priority"], r["d"]) for r in df.collect()} == {("URGENT", 2), ("LOW", 1), (None, 1)}, name
+
+
+def test_inverse_plans_beyond_the_limits_are_null(spark):
+    from votemine import queries
+
+    assert queries._inverse(46, 9000, 0.05, 0.01, 5)[2:] == (41, 6580)
+    assert queries._inverse(46, 9000, 0.05, 0.01, 25)[1:3] == (None, None)
