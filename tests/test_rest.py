@@ -164,7 +164,7 @@ def test_draws_check_draws_from_the_orders(spark, tmp_path):
 
 
 #: Queries whose settings meet what is measured on the orders.
-MEASURED = ["plan_inverse_grid", "plan_grid", "plan_formulas_as_sql"]
+MEASURED = ["rule_size_grid", "plan_inverse_grid", "plan_grid", "plan_formulas_as_sql"]
 
 
 @pytest.fixture(scope="module")
