@@ -164,7 +164,7 @@ def test_draws_check_draws_from_the_orders(spark, tmp_path):
 
 
 #: Queries whose settings meet what is measured on the orders.
-MEASURED = ["topk_size_grid", "sample_size_grid", "rule_size_grid", "plan_inverse_grid", "plan_grid", "plan_formulas_as_sql"]
+MEASURED = ["vote_failure_grid", "topk_size_grid", "sample_size_grid", "rule_size_grid", "plan_inverse_grid", "plan_grid", "plan_formulas_as_sql"]
 
 
 @pytest.fixture(scope="module")
